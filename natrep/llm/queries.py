@@ -5,6 +5,7 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -23,11 +24,42 @@ def op2_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack_documents(_table(spark, sf_dir, "documents"), word_tokenizer())
 
 
+def op3_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from natrep.llm.quality import classify
+
+    return classify(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels"))
+
+
+SHARDS = [f"shard-{i:03d}" for i in range(64)]
+
+
+def op7_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from natrep.llm.sharding import place
+
+    docs = _table(spark, sf_dir, "documents")
+    sized = docs.select("doc_id", F.coalesce(F.octet_length("text"), F.lit(0)).cast("long").alias("n_bytes"))
+    return place(sized, "doc_id", SHARDS)
+
+
+def _op7_sql() -> str:
+    from natrep.llm.sharding import SLOTS, lookup_table
+
+    owners = "".join(f"{x:02x}" for x in lookup_table(SHARDS))
+    return f"""
+        WITH slots AS (SELECT doc_id, CAST(coalesce(octet_length(encode(text)), 0) AS BIGINT) AS n_bytes,
+                              CAST(CAST('0x' || substr(md5(CAST(doc_id AS VARCHAR)), 1, 15) AS BIGINT) % {SLOTS} AS INTEGER) AS slot
+                       FROM documents),
+             owners AS (SELECT '{owners}' AS hex)
+        SELECT doc_id, n_bytes, slot, CAST('0x' || substr(hex, 2 * slot + 1, 2) AS INTEGER) AS shard FROM slots, owners"""
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op2_packing": op2_packing,
+        "op3_quality": op3_quality,
+        "op7_sharding": op7_sharding,
     }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op7_sharding": _op7_sql()}
