@@ -18,6 +18,12 @@ def word_tokenizer() -> str:
     return _tokenizer_assets.path("word_bpe_49k.json")
 
 
+def op1_quotation_linking(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from natrep.llm.quotes import link_quotes
+
+    return link_quotes(_table(spark, sf_dir, "conversations"))
+
+
 def op2_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     from natrep.llm.packing import pack_documents
 
@@ -53,11 +59,20 @@ def _op7_sql() -> str:
         SELECT doc_id, n_bytes, slot, CAST('0x' || substr(hex, 2 * slot + 1, 2) AS INTEGER) AS shard FROM slots, owners"""
 
 
+def op9_nearest(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from natrep.llm.ann import search, usable
+
+    vectors = usable(_table(spark, sf_dir, "embeddings"))
+    return search(vectors, vectors.where(F.col("vec_id") % 100 == 0))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
+        "op1_quotation_linking": op1_quotation_linking,
         "op2_packing": op2_packing,
         "op3_quality": op3_quality,
         "op7_sharding": op7_sharding,
+        "op9_nearest": op9_nearest,
     }
 
 
