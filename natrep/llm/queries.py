@@ -36,6 +36,12 @@ def op3_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return classify(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels"))
 
 
+def op6_substring(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from natrep.llm.substring import dedup_windows
+
+    return dedup_windows(_table(spark, sf_dir, "documents"))
+
+
 SHARDS = [f"shard-{i:03d}" for i in range(64)]
 
 
@@ -71,6 +77,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op1_quotation_linking": op1_quotation_linking,
         "op2_packing": op2_packing,
         "op3_quality": op3_quality,
+        "op6_substring": op6_substring,
         "op7_sharding": op7_sharding,
         "op9_nearest": op9_nearest,
     }
