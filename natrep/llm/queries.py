@@ -36,6 +36,12 @@ def op3_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return classify(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels"))
 
 
+def op5_suffix_array(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from natrep.llm.suffix import dedup_bytes
+
+    return dedup_bytes(_table(spark, sf_dir, "documents"))
+
+
 def op6_substring(spark: SparkSession, sf_dir: str) -> DataFrame:
     from natrep.llm.substring import dedup_windows
 
@@ -77,6 +83,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op1_quotation_linking": op1_quotation_linking,
         "op2_packing": op2_packing,
         "op3_quality": op3_quality,
+        "op5_suffix_array": op5_suffix_array,
         "op6_substring": op6_substring,
         "op7_sharding": op7_sharding,
         "op9_nearest": op9_nearest,
