@@ -82,8 +82,8 @@ class Words:
 
     __slots__ = ("data", "doc", "ends", "first", "hash", "n_docs", "per_doc", "starts")
 
-    def __init__(self, data: np.ndarray, off: np.ndarray, lower: bool = False, classes: np.ndarray | None = None):
-        """classes: by byte, 0 for white space; a word also ends where the class changes."""
+    def __init__(self, data: np.ndarray, off: np.ndarray, lower: bool = False, classes: np.ndarray | None = None, glue: int | None = None):
+        """classes: by byte, 0 for white space; a word also ends where the class changes, but not next to class glue."""
         self.data = data = LOWER[data] if lower else data
         self.n_docs = len(off) - 1
         n = len(data)
@@ -97,6 +97,9 @@ class Words:
             solid = kind != 0
             begin, end = solid.copy(), solid.copy()
             change = kind[1:] != kind[:-1]
+            if glue is not None:
+                white = (kind[1:] == 0) | (kind[:-1] == 0)
+                change &= white | ((kind[1:] != glue) & (kind[:-1] != glue))
             begin[1:] &= change
             end[:-1] &= change
         inner = off[1:-1]

@@ -24,18 +24,34 @@ from natrep.llm import _text as tx
 
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long"
 PACKED = f"{PIECES}, sequence_id long, offset long"
-CACHE_WORDS = 600_000
+CACHE_WORDS = 1_200_000
+
+#: White space; ASCII letters; other ASCII; bytes that may belong with either neighbour.
+_CLASSES = np.full(256, 2, np.uint8)
+_CLASSES[tx.WHITE] = 0
+for _span in ("az", "AZ"):
+    _CLASSES[ord(_span[0]) : ord(_span[1]) + 1] = 1
+_CLASSES[128:] = _CLASSES[ord("'")] = _GLUE = 3
 
 _encoders: dict[str, _WordEncoder] = {}
 
 
 class _WordEncoder:
-    """Ids of white-space words, remembered by hash. The tokenizer drops white space and never joins across it."""
+    """Ids of words, remembered by hash.
+
+    The tokenizer drops white space, never joins across it, and always divides an ASCII letter from an ASCII sign other than
+    the apostrophe, so words are cut there; it lower-cases, so letters are lowered first unless a combining sign may follow.
+    Words of a slice that spells a special token are cut at white space only and taken as they are.
+    """
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
+        suffix = getattr(self.tokenizer.model, "end_of_word_suffix", None) or "\0"
+        vocabulary = self.tokenizer.get_vocab(with_added_tokens=True)
+        self.ends_word = np.zeros(max(vocabulary.values()) + 1, bool)
+        self.ends_word[[i for t, i in vocabulary.items() if t.endswith(suffix)]] = True
         self.forget()
 
     def forget(self) -> None:
@@ -43,25 +59,43 @@ class _WordEncoder:
         self.pool, self.used = np.zeros(1 << 16, np.uint32), 0
         self.start, self.length = np.zeros(1 << 16, np.int64), np.zeros(1 << 16, np.int64)
 
+    def _ids(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """(ids, length by text)."""
+        found = [e.ids for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
+        lengths = np.fromiter(map(len, found), np.int64, len(found))
+        return np.fromiter((x for e in found for x in e), np.uint32, int(lengths.sum())), lengths
+
+    def _line_ids(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """The same for words of letters alone, which make one pre-token each: many in a call, told apart by the end-of-word ids."""
+        ids, _ = self._ids([" ".join(texts[i : i + 64]) for i in range(0, len(texts), 64)])
+        ends = np.flatnonzero(self.ends_word[ids]) + 1
+        return (ids, np.diff(ends, prepend=0)) if len(ends) == len(texts) else self._ids(texts)
+
     def learn(self, hashes: list[int], texts: list[str]) -> None:
-        for at in range(0, len(texts), 8192):
-            ids = [e.ids for e in self.tokenizer.encode_batch(texts[at : at + 8192], add_special_tokens=False)]
-            lengths = np.fromiter(map(len, ids), np.int64, len(ids))
-            flat = np.fromiter((x for e in ids for x in e), np.uint32, int(lengths.sum()))
+        plain = [t.isalpha() and max(t) < "\u0130" for t in texts]
+        for kind, find in ((True, self._line_ids), (False, self._ids)):
+            mine = [i for i, x in enumerate(plain) if x is kind]
+            if not mine:
+                continue
+            flat, lengths = find([texts[i] for i in mine])
             first = len(self.known)
-            while len(self.start) < first + len(ids):
+            while len(self.start) < first + len(mine):
                 self.start, self.length = (np.concatenate([x, np.zeros_like(x)]) for x in (self.start, self.length))
             while len(self.pool) < self.used + len(flat):
                 self.pool = np.concatenate([self.pool, np.zeros_like(self.pool)])
             self.pool[self.used : self.used + len(flat)] = flat
-            self.start[first : first + len(ids)] = self.used + np.cumsum(lengths) - lengths
-            self.length[first : first + len(ids)] = lengths
+            self.start[first : first + len(mine)] = self.used + np.cumsum(lengths) - lengths
+            self.length[first : first + len(mine)] = lengths
             self.used += len(flat)
-            self.known.update(zip(hashes[at : at + 8192], range(first, first + len(ids)), strict=True))
+            self.known.update(zip((hashes[i] for i in mine), range(first, first + len(mine)), strict=True))
 
     def encode(self, data: np.ndarray, off: np.ndarray, end_id: int) -> tuple[np.ndarray, np.ndarray]:
         """(ids, first id of each document and the end) of a slice, end id after each document."""
-        w = tx.Words(data, off)
+        if b"<|" in data.tobytes():
+            w = tx.Words(data, off)
+        else:
+            alone = np.append(data[1:] < 128, True)
+            w = tx.Words(np.where(alone, tx.LOWER[data], data), off, classes=_CLASSES, glue=_GLUE)
         unique, at, inverse = np.unique(w.hash, return_index=True, return_inverse=True)
         names = unique.tolist()
         if len(self.known) + len(names) > CACHE_WORDS:
