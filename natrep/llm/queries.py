@@ -78,6 +78,12 @@ def op9_nearest(spark: SparkSession, sf_dir: str) -> DataFrame:
     return search(vectors, vectors.where(F.col("vec_id") % 100 == 0))
 
 
+def op10_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from natrep.llm.jaccard import similar
+
+    return similar(_table(spark, sf_dir, "documents"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_quotation_linking": op1_quotation_linking,
@@ -87,6 +93,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op6_substring": op6_substring,
         "op7_sharding": op7_sharding,
         "op9_nearest": op9_nearest,
+        "op10_jaccard": op10_jaccard,
     }
 
 
