@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 #: Bytes of text for each part of an exchange.
-PART_BYTES = 12 << 20
+PART_BYTES = 8 << 20
 
 
 def parts_for(docs: DataFrame, text: str = "text", part_bytes: int = PART_BYTES) -> int:
@@ -45,33 +45,61 @@ def unpack_docs(ids: bytes, counts: bytes) -> np.ndarray:
     return np.repeat(unplanes(ids, 8), unplanes(counts))
 
 
-def binaries(values: np.ndarray, lengths: np.ndarray) -> pa.Array:
-    """Binary column of consecutive runs of values."""
-    values = np.ascontiguousarray(values)
-    offsets = np.concatenate([[0], np.cumsum(lengths)]).astype(np.int64) * values.dtype.itemsize
-    if offsets[-1] >= 1 << 31:
-        raise ValueError("a batch of marks must stay below 2 GB")
-    return pa.Array.from_buffers(pa.binary(), len(lengths), [None, pa.py_buffer(offsets.astype(np.int32)), pa.py_buffer(values)])
+BACK = "bucket int, ids binary, counts binary, marks binary"
+_BACK = pa.schema([("bucket", pa.int32()), ("ids", pa.binary()), ("counts", pa.binary()), ("marks", pa.binary())])
 
 
-def by_doc(doc_ids: np.ndarray, values: np.ndarray, names: tuple[str, str] = ("doc_id", "marks")) -> pa.RecordBatch:
-    """One row a document, with its values."""
-    order = np.argsort(doc_ids, kind="stable")
-    ids, counts = np.unique(doc_ids[order], return_counts=True)
-    return pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), binaries(values[order], counts)], names=list(names))
+def bucket_of(doc_ids: np.ndarray, buckets: int) -> np.ndarray:
+    """The same as bucket(), for arrays."""
+    return ((doc_ids % 2147483629 * 1103515245) >> 16) % buckets
 
 
-def with_marks(docs: DataFrame, marks: DataFrame, name: str = "marks") -> DataFrame:
-    """docs (doc_id, text) with the list of a document's marks, null without any."""
-    return docs.join(marks.groupBy("doc_id").agg(F.collect_list("marks").alias(name)), "doc_id", "left")
+def bucket(doc_id: str, buckets: int) -> F.Column:
+    """Documents of about one part's text, which are brought together with what is known about them."""
+    return F.pmod(F.shiftright(F.pmod(F.col(doc_id), F.lit(2147483629)) * F.lit(1103515245), 16), F.lit(buckets)).cast("int")
+
+
+def send_back(doc_ids: np.ndarray, marks: np.ndarray, buckets: int) -> pa.Table:
+    """One row for each bucket that has marks: its documents, marks of each, and the marks."""
+    if not len(doc_ids):
+        return _BACK.empty_table()
+    home = bucket_of(doc_ids, buckets)
+    order = np.lexsort((doc_ids, home))
+    home, doc_ids, marks = home[order], doc_ids[order], marks[order]
+    cut = np.flatnonzero(np.append(True, home[1:] != home[:-1]))
+    rows: list[list] = [[], [], [], []]
+    for a, b in zip(cut.tolist(), [*cut[1:].tolist(), len(home)], strict=True):
+        ids, counts = np.unique(doc_ids[a:b], return_counts=True)
+        for column, x in zip(rows, (int(home[a]), planes(ids.view(np.uint64), 8), planes(counts), marks[a:b].tobytes()), strict=True):
+            column.append(x)
+    return pa.table([pa.array(c, k) for c, k in zip(rows, _BACK.types, strict=True)], schema=_BACK)
+
+
+class Marks:
+    """Marks of the documents of a bucket."""
+
+    def __init__(self, table: pa.Table, dtype):
+        found = [(unpack_docs(i, n), np.frombuffer(m, dtype)) for i, n, m in zip(*(table.column(c).to_pylist() for c in ("ids", "counts", "marks")), strict=True)]
+        ids, marks = (np.concatenate([f[k] for f in found]) if found else np.zeros(0, np.int64 if not k else dtype) for k in (0, 1))
+        order = np.argsort(ids, kind="stable")
+        self.marks = marks[order]
+        self.ids, first = np.unique(ids[order], return_index=True)
+        self.first = np.append(first, len(ids))
+
+    def of(self, doc_id: int) -> np.ndarray:
+        i = int(np.searchsorted(self.ids, doc_id))
+        return self.marks[self.first[i] : self.first[i + 1]] if i < len(self.ids) and self.ids[i] == doc_id else self.marks[:0]
+
+    def has(self, doc_ids: np.ndarray) -> np.ndarray:
+        return np.isin(doc_ids, self.ids)
+
+
+def meet(docs: DataFrame, marks: DataFrame, buckets: int, run, schema: str) -> DataFrame:
+    """run(documents of a bucket, rows of BACK about it) for every bucket."""
+    left = docs.withColumn("bucket", bucket("doc_id", buckets)).groupBy("bucket")
+    return left.cogroup(marks.groupBy("bucket")).applyInArrow(run, schema)
 
 
 def identified(docs: DataFrame) -> DataFrame:
     """doc_id and text, without rows that have no doc_id."""
     return docs.where(F.col("doc_id").isNotNull()).select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-
-
-def joined(column: pa.Array, row: int, dtype: str) -> np.ndarray:
-    """All marks of one document."""
-    value = column[row]
-    return np.frombuffer(b"".join(value.as_py()), dtype) if value.is_valid else np.zeros(0, dtype)

@@ -71,6 +71,12 @@ def _op7_sql() -> str:
         SELECT doc_id, n_bytes, slot, CAST('0x' || substr(hex, 2 * slot + 1, 2) AS INTEGER) AS shard FROM slots, owners"""
 
 
+def op8_language_model(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from natrep.llm.language_model import score_documents
+
+    return score_documents(_table(spark, sf_dir, "documents"))
+
+
 def op9_nearest(spark: SparkSession, sf_dir: str) -> DataFrame:
     from natrep.llm.ann import search, usable
 
@@ -92,6 +98,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op5_suffix_array": op5_suffix_array,
         "op6_substring": op6_substring,
         "op7_sharding": op7_sharding,
+        "op8_language_model": op8_language_model,
         "op9_nearest": op9_nearest,
         "op10_jaccard": op10_jaccard,
     }
