@@ -36,6 +36,15 @@ def op3_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return classify(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels"))
 
 
+def op4_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every document: whether it holds a benchmark item, which ones, and its text without them."""
+    from natrep.llm.decontaminate import clean, mark
+
+    marked = mark(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "benchmark"))
+    items = F.array_sort(F.array_distinct(F.transform("runs", lambda r: r["item_id"])))
+    return clean(marked).select("doc_id", (F.size("runs") > 0).alias("contaminated"), F.size("runs").alias("n_runs"), items.alias("item_ids"), F.aggregate("runs", F.lit(0).cast("long"), lambda a, r: a + r["n_words"]).alias("n_words_cut"), "text")
+
+
 def op5_suffix_array(spark: SparkSession, sf_dir: str) -> DataFrame:
     from natrep.llm.suffix import dedup_bytes
 
@@ -95,6 +104,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op1_quotation_linking": op1_quotation_linking,
         "op2_packing": op2_packing,
         "op3_quality": op3_quality,
+        "op4_decontamination": op4_decontamination,
         "op5_suffix_array": op5_suffix_array,
         "op6_substring": op6_substring,
         "op7_sharding": op7_sharding,
