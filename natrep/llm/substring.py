@@ -33,14 +33,15 @@ from natrep.llm import _text as tx
 
 WINDOW = 20
 #: Text that a sender gathers before it sends.
-FLUSH_BYTES = 16 << 20
+FLUSH_BYTES = 6 << 20
 _SENT = "part int, ids binary, counts binary, hashes binary, tails binary, places binary, flags binary"
-_MARKED = "doc_id long, marks binary"
+
+
+_EMPTY = pa.schema([("part", pa.int32()), *((c, pa.binary()) for c in ("ids", "counts", "hashes", "tails", "places", "flags"))])
 
 
 def _rows(rows: list[tuple]) -> pa.RecordBatch:
-    kinds = [pa.int32(), *[pa.binary()] * 6]
-    return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], names=["part", "ids", "counts", "hashes", "tails", "places", "flags"])
+    return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), _EMPTY.types, strict=True)], schema=_EMPTY)
 
 
 class _Gathered:
@@ -139,8 +140,16 @@ def _send_blocks(parts: int, block: int):
     return send
 
 
-def _meet_blocks(table: pa.Table) -> pa.Table:
+def _meet_blocks(parts: int):
     """Marks (places of hits) by document."""
+
+    def run(table: pa.Table) -> pa.Table:
+        return _hits(table, parts)
+
+    return run
+
+
+def _hits(table: pa.Table, parts: int) -> pa.Table:
     out, got = [], []
     for ids, place, hashes, _, flags in _received(table):
         if hashes is None:
@@ -158,54 +167,43 @@ def _meet_blocks(table: pa.Table) -> pa.Table:
         hit = order[np.repeat((total > 1) & aligned, size)]
         hit = hit[flags[hit, 1] == 0]
         out.append((ids[hit], place[hit]))
-    return _marks(out)
+    return _marks(out, parts)
 
 
-def _marks(found: list[tuple[np.ndarray, np.ndarray]]) -> pa.Table:
-    schema = pa.schema([("doc_id", pa.int64()), ("marks", pa.binary())])
-    found = [f for f in found if len(f[0])]
-    if not found:
-        return schema.empty_table()
-    ids, place = (np.concatenate([f[i] for f in found]) for i in (0, 1))
-    return pa.Table.from_batches([ex.by_doc(ids, place.astype("<i4"))])
+def _marks(found: list[tuple[np.ndarray, np.ndarray]], parts: int) -> pa.Table:
+    ids, place = (np.concatenate([f[i] for f in found]) if found else np.zeros(0, np.int64) for i in (0, 1))
+    return ex.send_back(ids, place.astype("<i4"), parts)
 
 
 def _send_windows(parts: int, window: int, block: int):
     """Packs the windows around hits; of equal windows held here only the earliest, marking the others."""
 
-    def flush(held: _Gathered, turn: int) -> Iterator[pa.RecordBatch]:
+    def send(docs: pa.Table, back: pa.Table) -> pa.Table:
+        held, hits = _Gathered(), ex.Marks(back, "<i4")
+        doc_ids = docs.column("doc_id").to_numpy()
+        some = np.flatnonzero(hits.has(doc_ids))
+        for row, n, data, off in tx.slices(docs.column("text").take(pa.array(some))):
+            w = tx.Words(data, off)
+            change = np.zeros(len(w.doc) + 1, np.int64)
+            for k in range(n):
+                top = w.per_doc[k] - window
+                if top < 0:
+                    continue
+                at = hits.of(doc_ids[some[row + k]]).astype(np.int64)
+                low, high = np.maximum(at - block, 0), np.minimum(at, top)
+                low, high = low[low <= high], high[low <= high]
+                np.add.at(change, w.first[k] + low, 1)
+                np.add.at(change, w.first[k] + high + 1, -1)
+            at = np.flatnonzero(np.cumsum(change[:-1]) > 0)
+            held.add(doc_ids[some[row : row + n]], len(data), tx.gram_hashes(w.hash, window)[at], w.doc[at], at - w.first[w.doc[at]], tx.gram_hashes(w.hash, window, salt=5)[at])
         ids, hashes, doc, place, tail = held.arrays()
-        order = np.lexsort((place, ids[doc], tail, hashes)) if len(hashes) else np.zeros(0, np.int64)
-        h, t, d, p = hashes[order], tail[order], ids[doc][order], place[order]
-        first, later = _earliest(h, t, d, p)
+        if not len(hashes):
+            return _EMPTY.empty_table()
+        order = np.lexsort((place, ids[doc], tail, hashes))
+        first, later = _earliest(hashes[order], tail[order], ids[doc][order], place[order])
         entry, own = np.sort(order[first]), np.sort(order[later])
-        yield from _send(parts, turn, ids, hashes[entry], doc[entry], place[entry], np.zeros(len(entry), bool), _window_tail(hashes[entry], tail[entry]), doc[own], place[own])
-
-    def send(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held, turn = _Gathered(), 0
-        for batch in batches:
-            doc_ids, marks = batch.column("doc_id").to_numpy(zero_copy_only=False), batch.column("hits")
-            some = np.flatnonzero(marks.is_valid().to_numpy(zero_copy_only=False))
-            text = batch.column("text").take(pa.array(some))
-            for row, n, data, off in tx.slices(text):
-                w = tx.Words(data, off)
-                change = np.zeros(len(w.doc) + 1, np.int64)
-                for k in range(n):
-                    top = w.per_doc[k] - window
-                    if top < 0:
-                        continue
-                    hits = ex.joined(marks, int(some[row + k]), "<i4").astype(np.int64)
-                    low, high = np.maximum(hits - block, 0), np.minimum(hits, top)
-                    low, high = low[low <= high], high[low <= high]
-                    np.add.at(change, w.first[k] + low, 1)
-                    np.add.at(change, w.first[k] + high + 1, -1)
-                at = np.flatnonzero(np.cumsum(change[:-1]) > 0)
-                held.add(doc_ids[some[row : row + n]], len(data), tx.gram_hashes(w.hash, window)[at], w.doc[at], at - w.first[w.doc[at]], tx.gram_hashes(w.hash, window, salt=5)[at])
-                if held.bytes >= FLUSH_BYTES:
-                    yield from flush(held, turn)
-                    held, turn = _Gathered(), turn + 1
-        if held.docs:
-            yield from flush(held, turn)
+        turn = int(ex.bucket_of(doc_ids[:1], parts)[0])
+        return pa.Table.from_batches(_send(parts, turn, ids, hashes[entry], doc[entry], place[entry], np.zeros(len(entry), bool), _window_tail(hashes[entry], tail[entry]), doc[own], place[own]), _EMPTY)
 
     return send
 
@@ -224,8 +222,16 @@ def _earliest(h: np.ndarray, t: np.ndarray, d: np.ndarray, p: np.ndarray) -> tup
     return first, np.flatnonzero((d != d[head]) | (p != p[head]))
 
 
-def _meet_windows(table: pa.Table) -> pa.Table:
+def _meet_windows(parts: int):
     """Marks (starts of windows that start earlier too) by document."""
+
+    def run(table: pa.Table) -> pa.Table:
+        return _later(table, parts)
+
+    return run
+
+
+def _later(table: pa.Table, parts: int) -> pa.Table:
     out, got = [], []
     for ids, place, hashes, tails, _ in _received(table):
         if hashes is None:
@@ -237,7 +243,7 @@ def _meet_windows(table: pa.Table) -> pa.Table:
         order = np.lexsort((place, ids, tails, hashes))
         _, later = _earliest(hashes[order], tails[order], ids[order], place[order])
         out.append((ids[order][later], place[order][later]))
-    return _marks(out)
+    return _marks(out, parts)
 
 
 def covered(n: int, starts: np.ndarray, window: int) -> np.ndarray:
@@ -249,45 +255,44 @@ def covered(n: int, starts: np.ndarray, window: int) -> np.ndarray:
     return np.cumsum(change[:-1]) > 0
 
 
-def marked_windows(docs: DataFrame, window: int = WINDOW) -> DataFrame:
-    """doc_id, marks: starts of the windows to remove, as little-endian 32-bit integers."""
+def marked_windows(docs: DataFrame, window: int, parts: int) -> DataFrame:
+    """By bucket of documents: starts of the windows to remove, as little-endian 32-bit integers."""
     if window % 2:
         raise ValueError("the window must be an even number of words, twice the block")
-    block, parts = window // 2, ex.parts_for(docs)
-    hits = docs.mapInArrow(_send_blocks(parts, block), _SENT).groupBy("part").applyInArrow(_meet_blocks, _MARKED)
-    sent = ex.with_marks(docs, hits, "hits").mapInArrow(_send_windows(parts, window, block), _SENT)
-    return sent.groupBy("part").applyInArrow(_meet_windows, _MARKED)
+    block = window // 2
+    hits = docs.mapInArrow(_send_blocks(parts, block), _SENT).groupBy("part").applyInArrow(_meet_blocks(parts), ex.BACK)
+    return ex.meet(docs, hits, parts, _send_windows(parts, window, block), _SENT).groupBy("part").applyInArrow(_meet_windows(parts), ex.BACK)
 
 
 def dedup_windows(docs: DataFrame, window: int = WINDOW, text: bool = False) -> DataFrame:
     """doc_id, n_words, n_removed, kept_sha256 and, if asked for, kept (the words that stay, joined by blanks)."""
     docs = ex.identified(docs)
+    parts = ex.parts_for(docs)
     schema = "doc_id long, n_words long, n_removed long, kept_sha256 string" + ", kept string" * text
-
-    def apply(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            marks = batch.column("starts")
-            for row, n, data, off in tx.slices(batch.column("text")):
-                w = tx.Words(data, off)
-                drop = np.zeros(len(w.doc), bool)
-                for k in np.flatnonzero(marks.slice(row, n).is_valid().to_numpy(zero_copy_only=False)):
-                    drop[w.first[k] : w.first[k + 1]] = covered(w.per_doc[k], ex.joined(marks, int(row + k), "<i4").astype(np.int64), window)
-                keep = np.flatnonzero(~drop)
-                start, length = w.starts[keep], w.ends[keep] - w.starts[keep] + 1
-                flat = tx.ranges(start, length)
-                blank = np.cumsum(length) - 1
-                flat[blank] = 0
-                kept = w.data[flat] if len(flat) else np.zeros(0, np.uint8)
-                kept[blank] = 0x20
-                size = np.bincount(w.doc[keep], weights=length, minlength=n).astype(np.int64)
-                end = np.cumsum(size)
-                raw = kept.tobytes()
-                texts = [raw[a : max(a, b - 1)] for a, b in zip((end - size).tolist(), end.tolist(), strict=True)]
-                removed = np.bincount(w.doc[drop], minlength=n)
-                columns = [batch.column("doc_id").slice(row, n), pa.array(w.per_doc.astype(np.int64)), pa.array(removed.astype(np.int64)), pa.array([hashlib.sha256(x).hexdigest() for x in texts], pa.string())]
-                names = ["doc_id", "n_words", "n_removed", "kept_sha256"]
-                if text:
-                    columns, names = [*columns, pa.array([x.decode("utf-8", "replace") for x in texts], pa.string())], [*names, "kept"]
-                yield pa.RecordBatch.from_arrays(columns, names=names)
-
-    return ex.with_marks(docs, marked_windows(docs, window), "starts").mapInArrow(apply, schema)
+    kinds = [pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.string()][: 4 + text]
+    names = ["doc_id", "n_words", "n_removed", "kept_sha256", "kept"][: 4 + text]
+
+    def apply(docs: pa.Table, back: pa.Table) -> pa.Table:
+        starts, doc_ids = ex.Marks(back, "<i4"), docs.column("doc_id").to_numpy()
+        marked, out = starts.has(doc_ids), [pa.table([pa.array([], k) for k in kinds], names=names)]
+        for row, n, data, off in tx.slices(docs.column("text")):
+            w = tx.Words(data, off)
+            drop = np.zeros(len(w.doc), bool)
+            for k in np.flatnonzero(marked[row : row + n]):
+                drop[w.first[k] : w.first[k + 1]] = covered(w.per_doc[k], starts.of(doc_ids[row + k]).astype(np.int64), window)
+            keep = np.flatnonzero(~drop)
+            start, length = w.starts[keep], w.ends[keep] - w.starts[keep] + 1
+            flat = tx.ranges(start, length)
+            blank = np.cumsum(length) - 1
+            flat[blank] = 0
+            kept = w.data[flat] if len(flat) else np.zeros(0, np.uint8)
+            kept[blank] = 0x20
+            size = np.bincount(w.doc[keep], weights=length, minlength=n).astype(np.int64)
+            end = np.cumsum(size)
+            raw = kept.tobytes()
+            texts = [raw[a : max(a, b - 1)] for a, b in zip((end - size).tolist(), end.tolist(), strict=True)]
+            columns = [doc_ids[row : row + n], w.per_doc, np.bincount(w.doc[drop], minlength=n), [hashlib.sha256(x).hexdigest() for x in texts], [x.decode("utf-8", "replace") for x in texts] if text else None]
+            out.append(pa.table([pa.array(c, k) for c, k in zip(columns, kinds, strict=False)], names=names))
+        return pa.concat_tables(out)
+
+    return ex.meet(docs, marked_windows(docs, window, parts), parts, apply, schema)
