@@ -188,7 +188,7 @@ def _mark(items: Items):
         for batch in batches:
             for row, n, data, off in tx.slices(batch.column("text")):
                 own: list[list] = [[] for _ in range(n)]
-                for doc, i, first, size, distance in find_runs(items, data, off)[1] if len(items.ids) else []:
+                for doc, i, first, size, distance in find_runs(items, data, off)[1]:
                     own[doc].append({"item_id": int(items.ids[i]), "first_word": first, "n_words": size, "distance": distance})
                 before = batch.column("runs").slice(row, n).to_pylist()
                 yield pa.RecordBatch.from_arrays([batch.column("doc_id").slice(row, n), batch.column("text").slice(row, n), pa.array([(x or []) + y for x, y in zip(before, own, strict=True)], _RUN)], names=["doc_id", "text", "runs"])
@@ -199,15 +199,23 @@ def _mark(items: Items):
 _MARKED = "doc_id long, text string, runs array<struct<item_id:long,first_word:long,n_words:long,distance:long>>"
 
 
-def mark(docs: DataFrame, benchmark: DataFrame, share: float = SHARE) -> DataFrame:
-    """doc_id, text, runs: the contaminated runs of each document."""
-    out = ex.identified(docs).withColumn("runs", F.from_json(F.lit("[]"), "array<struct<item_id:long,first_word:long,n_words:long,distance:long>>"))
+def _blocks(benchmark: DataFrame, share: float) -> Iterator[Items]:
+    """The items, some megabytes of their texts at a time."""
     items = benchmark.where(F.col("item_id").isNotNull() & (F.octet_length("text") > 0)).select(F.col("item_id").cast("long").alias("item_id"), F.col("text").cast("string").alias("text"))
     total = items.agg(F.coalesce(F.sum(F.octet_length("text").cast("long")), F.lit(0))).collect()[0][0]
     blocks = max(1, -(-total // ITEM_BYTES))
     for at in range(blocks):
         rows = sorted(items.where(F.pmod(F.xxhash64("item_id"), F.lit(blocks)) == at).collect(), key=lambda r: (r["item_id"], r["text"]))
-        out = out.mapInArrow(_mark(Items([r["item_id"] for r in rows], [r["text"] for r in rows], share)), _MARKED)
+        found = Items([r["item_id"] for r in rows], [r["text"] for r in rows], share)
+        if len(found.ids):
+            yield found
+
+
+def mark(docs: DataFrame, benchmark: DataFrame, share: float = SHARE) -> DataFrame:
+    """doc_id, text, runs: the contaminated runs of each document."""
+    out = ex.identified(docs).withColumn("runs", F.from_json(F.lit("[]"), "array<struct<item_id:long,first_word:long,n_words:long,distance:long>>"))
+    for items in _blocks(benchmark, share):
+        out = out.mapInArrow(_mark(items), _MARKED)
     return out
 
 
@@ -237,3 +245,21 @@ def _cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def clean(marked: DataFrame) -> DataFrame:
     """doc_id, text (without the contaminated runs), runs."""
     return marked.mapInArrow(_cut, _MARKED)
+
+
+def uncontaminated(docs: DataFrame, benchmark: DataFrame, share: float = SHARE) -> DataFrame:
+    """The rows of docs, all columns, that hold no benchmark item. Narrow passes, one for each block of items."""
+    for items in _blocks(benchmark, share):
+        docs = docs.mapInArrow(_without(items), docs.schema)
+    return docs
+
+
+def _without(items: Items):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for row, n, data, off in tx.slices(batch.column("text")):
+                fine = np.ones(n, bool)
+                fine[[r[0] for r in find_runs(items, data, off)[1]]] = False
+                yield batch.slice(row, n).filter(pa.array(fine))
+
+    return run

@@ -130,3 +130,18 @@ def score(docs: DataFrame, weights: np.ndarray, bits: int = BITS, keep: tuple[st
 
 def classify(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_TRAIN, bits: int = BITS, keep: tuple[str, ...] = ()) -> DataFrame:
     return score(docs, train(docs, labels, max_rows, bits), bits, keep)
+
+
+def accepted(docs: DataFrame, weights: np.ndarray, bits: int = BITS, threshold: float = THRESHOLD) -> DataFrame:
+    """The rows of docs, all columns, whose text scores at least the threshold. One narrow pass."""
+    model = docs.sparkSession.sparkContext.broadcast(weights)
+
+    def choose(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        w = model.value.astype(np.float64)
+        for batch in batches:
+            for row, n, data, off in tx.slices(batch.column("text")):
+                doc, index, value = features(data, off, bits)
+                total = np.bincount(doc, weights=w[index] * value, minlength=n) + w[-1]
+                yield batch.slice(row, n).filter(pa.array(1 / (1 + np.exp(-np.clip(total, -35, 35))) >= threshold))
+
+    return docs.mapInArrow(choose, docs.schema)
