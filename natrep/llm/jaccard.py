@@ -66,7 +66,8 @@ def shingle_sets(data: np.ndarray, off: np.ndarray, k: int = SHINGLE) -> tuple[n
 
 
 _SENT = "part int, ids binary, counts binary, hashes binary, high binary, flags binary"
-_SHARED = "doc_id long, n long, marks binary"
+_SHARED = f"{ex.BACK}, sizes binary"
+_SETS = pa.schema([("doc_id", pa.int64()), ("n", pa.int64()), ("tokens", pa.binary()), ("prefix", pa.list_(pa.int64()))])
 _NAMES = ["part", "ids", "counts", "hashes", "high", "flags"]
 _LEVEL = tx.U64(56)
 
@@ -117,8 +118,16 @@ def _send_tokens(parts: int, shingle: int):
     return send
 
 
-def _meet_tokens(table: pa.Table) -> pa.Table:
-    """By document: its size, or marks: level (one byte) and 56 bits of each token that is in several sets."""
+def _meet_tokens(parts: int):
+    """By document: its size, or level (one byte) and 56 bits of each token that is in several sets."""
+
+    def run(table: pa.Table) -> pa.Table:
+        return _shared_tokens(table, parts)
+
+    return run
+
+
+def _shared_tokens(table: pa.Table, parts: int) -> pa.Table:
     got, out = [], []
     sizes = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
     for ids, counts, hashes, high, flags in zip(*(table.column(c).to_pylist() for c in _NAMES[1:]), strict=True):
@@ -140,32 +149,33 @@ def _meet_tokens(table: pa.Table) -> pa.Table:
         level, shared = np.repeat(level, size), np.repeat((size > 1) | (level == 255), size)
         mine = shared & ~heavy[order]
         out.append((ids[order][mine], (level[mine].astype(np.uint64) << _LEVEL) | (t[mine] >> tx.U64(8))))
+    ids, marks = (np.concatenate([x[i] for x in out]) if out else np.zeros(0, np.uint64 if i else np.int64) for i in (0, 1))
     doc, n = (np.concatenate(x) for x in sizes)
-    tables = [pa.table({"doc_id": pa.array(doc, pa.int64()), "n": pa.array(n, pa.int64()), "marks": pa.nulls(len(doc), pa.binary())})]
-    if out := [x for x in out if len(x[0])]:
-        marks = ex.by_doc(*(np.concatenate([x[i] for x in out]) for i in (0, 1)))
-        tables.append(pa.table({"doc_id": marks.column("doc_id"), "n": pa.nulls(marks.num_rows, pa.int64()), "marks": marks.column("marks")}))
-    return pa.concat_tables(tables)
+    shared, own = ex.send_back(ids, marks, parts), ex.send_back(doc, n, parts)
+    shared = shared.append_column("sizes", pa.nulls(shared.num_rows, pa.binary()))
+    own = own.append_column("sizes", own.column("marks")).set_column(3, "marks", pa.nulls(own.num_rows, pa.binary()))
+    return pa.concat_tables([shared, own])
 
 
 def _survivors(percent: int):
-    """Sets that can be linked: their shared tokens in order, and the prefix in which a linked set shares one."""
-
-    def choose(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            size, marks = batch.column("n").to_pylist(), batch.column("marks")
-            tokens: list[bytes | None] = []
-            prefix: list[np.ndarray | None] = []
-            for k, n in enumerate(size):
-                mine = np.unique(ex.joined(marks, k, "<u8")) if n else np.zeros(0, np.uint64)
-                need = int(needed(np.int64(n or 0), percent))
-                if n and len(mine) >= need:
-                    tokens.append(mine.tobytes())
-                    prefix.append(mine[: n - need + 1 - (n - len(mine))].view(np.int64))
-                else:
-                    tokens.append(None)
-                    prefix.append(None)
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("n"), pa.array(tokens, pa.binary()), pa.array(prefix, pa.list_(pa.int64()))], names=["doc_id", "n", "tokens", "prefix"])
+    """Size of each set of a bucket; and of those that can be linked the shared tokens in order, and the prefix in which a
+    linked set shares one."""
+
+    def choose(back: pa.Table) -> pa.Table:
+        own = back.column("sizes").is_valid()
+        sizes = back.filter(own)
+        size = ex.Marks(sizes.set_column(3, "marks", sizes.column("sizes")), "<i8")
+        shared = ex.Marks(back.filter(back.column("sizes").is_null()), "<u8")
+        out: list[list] = [[], [], [], []]
+        for doc_id in size.ids.tolist():
+            n = int(size.of(doc_id).max())
+            mine = np.unique(shared.of(doc_id))
+            need = int(needed(np.int64(n), percent))
+            fine = n > 0 and len(mine) >= need
+            prefix = mine[: n - need + 1 - (n - len(mine))].view(np.int64) if fine else None
+            for column, x in zip(out, (doc_id, n, mine.tobytes() if fine else None, prefix), strict=True):
+                column.append(x)
+        return pa.table([pa.array(c, k) for c, k in zip(out, _SETS.types, strict=True)], schema=_SETS)
 
     return choose
 
@@ -359,9 +369,8 @@ def similar(docs: DataFrame, shingle: int = SHINGLE, percent: int = PERCENT, blo
     docs = ex.identified(docs)
     checkpoint_dir(docs.sparkSession)
     parts = ex.parts_for(docs)
-    shared = docs.mapInArrow(_send_tokens(parts, shingle), _SENT).groupBy("part").applyInArrow(_meet_tokens, _SHARED)
-    notes = shared.groupBy("doc_id").agg(F.max("n").alias("n"), F.collect_list("marks").alias("marks"))
-    sets = notes.mapInArrow(_survivors(percent), "doc_id long, n long, tokens binary, prefix array<long>").checkpoint()
+    shared = docs.mapInArrow(_send_tokens(parts, shingle), _SENT).groupBy("part").applyInArrow(_meet_tokens(parts), _SHARED)
+    sets = shared.groupBy("bucket").applyInArrow(_survivors(percent), "doc_id long, n long, tokens binary, prefix array<long>").checkpoint()
     candidates = sets.where("tokens IS NOT NULL")
     whole = F.octet_length("tokens") == 8 * F.col("n")  # a set with tokens of its own equals no other
     keyed = candidates.select("doc_id", F.when(whole, F.sha2("tokens", 256)).otherwise(F.concat(F.lit("doc "), F.col("doc_id").cast("string"))).alias("key"))
