@@ -33,14 +33,13 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
 
 from natrep.llm import _exchange as ex
 from natrep.llm import _text as tx
 
 LENGTH, GRAM = 400, 64
-CHUNK_BYTES = 2 << 20
-FLUSH_BYTES = 16 << 20
+CHUNK_BYTES = 1 << 20
+FLUSH_BYTES = 6 << 20
 _HIGH = np.uint64(0xFFFFFFFFFFFFFFFF)
 
 
@@ -246,10 +245,14 @@ def _ceiling(w: int) -> np.uint64:
 
 
 _SENT = "part int, ids binary, counts binary, hashes binary, firsts binary, sizes binary"
-_KEPT = "doc_id long, marks binary"
 _RUN = np.dtype([("f", "<u8"), ("first", "<i4"), ("count", "<i4")])
 
 
+def shard_of(f: np.ndarray, parts: int) -> np.ndarray:
+    """Minimisers are small numbers, so they are hashed again."""
+    return tx.part_of(tx.mix(f ^ tx.U64(0xA5A5A5A55A5A5A5A)), parts)
+
+
 def _send_runs(parts: int, length: int, gram: int):
     """Packs runs by the part of their minimiser; those known to be met again here are settled (a row of full hashes)."""
 
@@ -262,8 +265,8 @@ def _send_runs(parts: int, length: int, gram: int):
         twice = np.unique(small[1:][small[1:] == small[:-1]])
         known = np.isin(f, twice) | (f >= _ceiling(length - gram + 1))
         sent = np.sort(np.unique(f, return_index=True)[1])
-        order = sent[np.argsort(tx.part_of(f[sent], parts), kind="stable")]
-        cut = np.searchsorted(tx.part_of(f[order], parts), np.arange(parts + 1))
+        order = sent[np.argsort(shard_of(f[sent], parts), kind="stable")]
+        cut = np.searchsorted(shard_of(f[order], parts), np.arange(parts + 1))
         rows = []
         for p in np.flatnonzero(np.diff(cut)):
             mine = order[cut[p] : cut[p + 1]]
@@ -290,8 +293,16 @@ def _send_runs(parts: int, length: int, gram: int):
     return send
 
 
-def _meet_runs(table: pa.Table) -> pa.Table:
+def _meet_runs(parts: int):
     """The runs whose minimiser occurs again, by document."""
+
+    def run(table: pa.Table) -> pa.Table:
+        return _again(table, parts)
+
+    return run
+
+
+def _again(table: pa.Table, parts: int) -> pa.Table:
     got, out = [], []
     for ids, counts, hashes, firsts, sizes in zip(*(table.column(c).to_pylist() for c in ("ids", "counts", "hashes", "firsts", "sizes")), strict=True):
         size = ex.unplanes(sizes).astype(np.int32)
@@ -309,56 +320,43 @@ def _meet_runs(table: pa.Table) -> pa.Table:
         again = order[np.repeat(np.add.reduceat(1 + known, first) > 1, size)]
         again = again[entry["count"][again] > 0]
         out.append((ids[again], entry[again]))
-    out = [x for x in out if len(x[0])]
-    if not out:
-        return pa.schema([("doc_id", pa.int64()), ("marks", pa.binary())]).empty_table()
-    return pa.Table.from_batches([ex.by_doc(*(np.concatenate([x[i] for x in out]) for i in (0, 1)))])
+    ids, runs_ = (np.concatenate([x[i] for x in out]) if out else np.zeros(0, np.int64 if not i else _RUN) for i in (0, 1))
+    return ex.send_back(ids, runs_, parts)
 
 
 _REGIONS = "part int, f long, doc_id long, first int, starts int, weight int, body binary"
-_RANGES = "doc_id long, low int, high int"
+_REGION = pa.schema([("part", pa.int32()), ("f", pa.int64()), ("doc_id", pa.int64()), ("first", pa.int32()), ("starts", pa.int32()), ("weight", pa.int32()), ("body", pa.binary())])
+_RANGE = np.dtype([("low", "<i4"), ("high", "<i4")])
 
 
 def _send_regions(parts: int, length: int):
     """Rows of region bytes by shard; a region held several times goes once, its places being settled (a null body)."""
 
-    def flush(held: dict, turn: int) -> Iterator[pa.RecordBatch]:
-        rows = []
-        for (f, body), places in held.items():
-            part, signed = int(tx.part_of(np.array([f], np.uint64), parts)[0]), f - (1 << 64) if f >> 63 else f
+    def send(docs: pa.Table, back: pa.Table) -> pa.Table:
+        held, runs_ = {}, ex.Marks(back, _RUN)
+        doc_ids, texts = docs.column("doc_id").to_numpy(), docs.column("text")
+        for k in np.flatnonzero(runs_.has(doc_ids)).tolist():
+            body = (texts[k].as_py() or "").encode()
+            for f, first, count in np.sort(runs_.of(doc_ids[k]), order="first").tolist():
+                piece = body[first : first + count + length - 1]
+                if len(piece) == count + length - 1:
+                    held.setdefault((f, piece), []).append((int(doc_ids[k]), first, count))
+        turn, rows = int(ex.bucket_of(doc_ids[:1], parts)[0]) if len(doc_ids) else 0, []
+        shards = shard_of(np.array([f for f, _ in held], np.uint64), parts).tolist()
+        for ((f, body), places), part in zip(held.items(), shards, strict=True):
+            signed = f - (1 << 64) if f >> 63 else f
             several = len(places) > 1
-            doc_id, first, starts = places[0]
-            rows.append((part, signed, doc_id, first, starts, 1 + several, body))
+            rows.append((part, signed, *places[0], 1 + several, body))
             if several:
-                rows.extend((turn % parts, 0, d, a, m, 0, None) for d, a, m in places)
-        if rows:
-            kinds = [pa.int32(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.binary()]
-            names = ["part", "f", "doc_id", "first", "starts", "weight", "body"]
-            for i in range(0, len(rows), 8192):
-                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows[i : i + 8192], strict=True), kinds, strict=True)], names=names)
-
-    def send(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held, size, turn = {}, 0, 0
-        for batch in batches:
-            marks = batch.column("runs")
-            for k in np.flatnonzero(marks.is_valid().to_numpy(zero_copy_only=False)).tolist():
-                doc_id, body = batch.column("doc_id")[k].as_py(), batch.column("text")[k].as_py()
-                body = body.encode() if body else b""
-                for f, first, count in np.sort(ex.joined(marks, k, _RUN), order="first").tolist():
-                    piece = body[first : first + count + length - 1]
-                    if len(piece) == count + length - 1:
-                        held.setdefault((f, piece), []).append((doc_id, first, count))
-                        size += len(piece) + 100
-                if size >= FLUSH_BYTES:
-                    yield from flush(held, turn)
-                    held, size, turn = {}, 0, turn + 1
-        yield from flush(held, turn)
+                rows.extend((turn, 0, d, a, m, 0, None) for d, a, m in places)
+        columns = zip(*rows, strict=True) if rows else [[]] * 7
+        return pa.table([pa.array(c, k) for c, k in zip(columns, _REGION.types, strict=True)], schema=_REGION)
 
     return send
 
 
-def _sort_shard(length: int, chunk: int = CHUNK_BYTES):
-    """Byte ranges of the repeated strings of a shard."""
+def _sort_shard(parts: int, length: int, chunk: int = CHUNK_BYTES):
+    """Byte ranges of the repeated strings of a shard, by document."""
 
     def sort(table: pa.Table) -> pa.Table:
         ids, low, high = [], [], []
@@ -381,7 +379,9 @@ def _sort_shard(length: int, chunk: int = CHUNK_BYTES):
             part = table.slice(edges[begin], edges[end] - edges[begin])
             _chunk(part, length, found)
             begin = end
-        return pa.table({"doc_id": pa.array(np.concatenate(ids), pa.int64()), "low": pa.array(np.concatenate(low).astype(np.int32)), "high": pa.array(np.concatenate(high).astype(np.int32))})
+        marks = np.zeros(sum(map(len, ids)), _RANGE)
+        marks["low"], marks["high"] = np.concatenate(low), np.concatenate(high)
+        return ex.send_back(np.concatenate(ids), marks, parts)
 
     return sort
 
@@ -414,44 +414,42 @@ def _chunk(part: pa.Table, length: int, found) -> None:
     found(doc_id[single], begin[single], end[single])
 
 
-def repeated_ranges(docs: DataFrame, length: int = LENGTH, gram: int = GRAM) -> DataFrame:
-    """doc_id, low, high: byte ranges (they may overlap) covered by strings that also start elsewhere."""
-    parts = ex.parts_for(docs)
-    kept = docs.mapInArrow(_send_runs(parts, length, gram), _SENT).groupBy("part").applyInArrow(_meet_runs, _KEPT)
-    regions = ex.with_marks(docs, kept, "runs").mapInArrow(_send_regions(parts, length), _REGIONS)
-    return regions.groupBy("part").applyInArrow(_sort_shard(length), _RANGES)
+def repeated_ranges(docs: DataFrame, length: int, gram: int, parts: int) -> DataFrame:
+    """By bucket of documents: byte ranges (they may overlap) covered by strings that also start elsewhere."""
+    kept = docs.mapInArrow(_send_runs(parts, length, gram), _SENT).groupBy("part").applyInArrow(_meet_runs(parts), ex.BACK)
+    regions = ex.meet(docs, kept, parts, _send_regions(parts, length), _REGIONS)
+    return regions.groupBy("part").applyInArrow(_sort_shard(parts, length), ex.BACK)
 
 
 def dedup_bytes(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, text: bool = False) -> DataFrame:
-    """doc_id, n_bytes, n_removed, n_spans, kept_sha256 and, if asked for, kept (the remaining bytes)."""
+    """doc_id, n_bytes, n_removed, n_spans, kept_sha256 (of the remaining bytes) and, if asked for, kept (what
+    remains as a text, without characters that were cut in two)."""
     docs = ex.identified(docs)
-    schema = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", kept binary" * text
-    packed = F.struct("low", "high")
-    ranges = repeated_ranges(docs, length, gram).groupBy("doc_id").agg(F.collect_list(packed).alias("cuts"))
-
-    def apply(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            out: list[list] = [[] for _ in range(5)]
-            cuts = batch.column("cuts")
-            for k, value in enumerate(batch.column("text").to_pylist()):
-                body = (value or "").encode()
-                spans = _union(cuts[k], len(body)) if cuts[k].is_valid else []
-                kept, at, removed = [], 0, 0
-                for a, b in spans:
-                    kept.append(body[at:a])
-                    at, removed = b, removed + b - a
-                rest = b"".join([*kept, body[at:]]) if spans else body
-                for column, x in zip(out, (len(body), removed, len(spans), hashlib.sha256(rest).hexdigest(), rest if text else None), strict=True):
-                    column.append(x)
-            kinds = [pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.binary()][: 4 + text]
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), *(pa.array(c, k) for c, k in zip(out, kinds, strict=False))], names=["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept"][: 5 + text])
-
-    return docs.join(ranges, "doc_id", "left").mapInArrow(apply, schema)
-
-
-def _union(cuts: pa.Scalar, n: int) -> list[tuple[int, int]]:
-    flat = cuts.values
-    low, high = (np.minimum(flat.field(c).to_numpy(zero_copy_only=False).astype(np.int64), n) for c in ("low", "high"))
+    parts = ex.parts_for(docs)
+    schema = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", kept string" * text
+    kinds = [pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.string()][: 5 + text]
+    names = ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept"][: 5 + text]
+
+    def apply(docs: pa.Table, back: pa.Table) -> pa.Table:
+        cuts, doc_ids = ex.Marks(back, _RANGE), docs.column("doc_id").to_numpy()
+        marked, out = cuts.has(doc_ids), [[] for _ in kinds]
+        for k, value in enumerate(docs.column("text")):
+            body = (value.as_py() or "").encode()
+            spans = _union(cuts.of(doc_ids[k]), len(body)) if marked[k] else []
+            kept, at, removed = [], 0, 0
+            for a, b in spans:
+                kept.append(body[at:a])
+                at, removed = b, removed + b - a
+            rest = b"".join([*kept, body[at:]]) if spans else body
+            for column, x in zip(out, (int(doc_ids[k]), len(body), removed, len(spans), hashlib.sha256(rest).hexdigest(), rest.decode("utf-8", "ignore") if text else None), strict=False):
+                column.append(x)
+        return pa.table([pa.array(c, k) for c, k in zip(out, kinds, strict=True)], names=names)
+
+    return ex.meet(docs, repeated_ranges(docs, length, gram, parts), parts, apply, schema)
+
+
+def _union(cuts: np.ndarray, n: int) -> list[tuple[int, int]]:
+    low, high = (np.minimum(cuts[c].astype(np.int64), n) for c in ("low", "high"))
     order = np.argsort(low, kind="stable")
     low, high = low[order], np.maximum.accumulate(high[order])
     new = np.append(True, low[1:] > high[:-1])
