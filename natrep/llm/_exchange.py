@@ -59,11 +59,11 @@ def bucket(doc_id: str, buckets: int) -> F.Column:
     return F.pmod(F.shiftright(F.pmod(F.col(doc_id), F.lit(2147483629)) * F.lit(1103515245), 16), F.lit(buckets)).cast("int")
 
 
-def send_back(doc_ids: np.ndarray, marks: np.ndarray, buckets: int) -> pa.Table:
-    """One row for each bucket that has marks: its documents, marks of each, and the marks."""
+def send_back(doc_ids: np.ndarray, marks: np.ndarray, buckets: int, home: np.ndarray | None = None) -> pa.Table:
+    """One row for each bucket that has marks: its documents, marks of each, and the marks. home: the buckets, if others."""
     if not len(doc_ids):
         return _BACK.empty_table()
-    home = bucket_of(doc_ids, buckets)
+    home = bucket_of(doc_ids, buckets) if home is None else home
     order = np.lexsort((doc_ids, home))
     home, doc_ids, marks = home[order], doc_ids[order], marks[order]
     cut = np.flatnonzero(np.append(True, home[1:] != home[:-1]))

@@ -7,7 +7,8 @@ runs and byte runs, and equal content always has equal hashes whatever the batch
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+import ctypes
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -177,3 +178,48 @@ def unpack40(blob: bytes) -> np.ndarray:
 def part_of(h: np.ndarray, parts: int) -> np.ndarray:
     """Part by the high 24 bits, which pack40 drops."""
     return ((h >> U64(40)) * U64(parts) >> U64(24)).astype(np.int64)
+
+
+def release() -> None:
+    """Gives freed memory back, so that an idle Python worker keeps little of what its last task used."""
+    pa.default_memory_pool().release_unused()
+    if _trim is not None:
+        _trim(0)
+
+
+try:
+    _trim = ctypes.CDLL(None).malloc_trim
+except (AttributeError, OSError):  # another C library
+    _trim = None
+
+
+def tidy_map(run: Callable) -> Callable:
+    """A mapInArrow function that releases memory when its partition is done."""
+
+    def tidy(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        yield from run(batches)
+        release()
+
+    return tidy
+
+
+def tidy_group(run: Callable) -> Callable:
+    """The same for a function of one group."""
+
+    def tidy(table: pa.Table) -> pa.Table:
+        out = run(table)
+        release()
+        return out
+
+    return tidy
+
+
+def tidy_pair(run: Callable) -> Callable:
+    """The same for a function of two groups."""
+
+    def tidy(left: pa.Table, right: pa.Table) -> pa.Table:
+        out = run(left, right)
+        release()
+        return out
+
+    return tidy

@@ -24,6 +24,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -37,7 +38,7 @@ BURN, SAMPLES, EXACT = 2, 4, 16
 #: Discounts and strengths of the letter contexts of 0 to 3 symbols, and of the word restaurant.
 LETTER_D, LETTER_A = (0.3, 0.4, 0.5, 0.6), (4.0, 2.0, 1.0, 1.0)
 WORD_D, WORD_A = 0.6, 10.0
-PART_BYTES, FLUSH_BYTES = 32 << 20, 8 << 20
+PART_BYTES, FLUSH_BYTES = 32 << 20, 4 << 20
 END = tx.U64(0x0BADC0DE5EED1E55)
 
 
@@ -148,13 +149,22 @@ class Speller:
     """log10 of the probability of spellings."""
 
     def __init__(self, table: np.ndarray, contexts: bytes, deep: bytes, shallow: bytes):
-        self.table = table
-        shallow = np.frombuffer(shallow, "<f4").reshape(SYMBOLS**2, SYMBOLS)
-        self.log = np.tile(shallow, (SYMBOLS, 1))
-        self.log[np.frombuffer(contexts, "<i4")] = np.frombuffer(deep, "<f4").reshape(-1, SYMBOLS)
-        self.log = self.log.reshape(-1)
+        self.compact, self.table, self._log = (table, contexts, deep, shallow), table, None
         self.escape = np.float32(-np.log10(256 - (SYMBOLS - 2)))
 
+    @property
+    def log(self) -> np.ndarray:
+        """By context and symbol; made where it is first used, so that only the seen contexts travel."""
+        if self._log is None:
+            _, contexts, deep, shallow = self.compact
+            log = np.tile(np.frombuffer(shallow, "<f4").reshape(SYMBOLS**2, SYMBOLS), (SYMBOLS, 1))
+            log[np.frombuffer(contexts, "<i4")] = np.frombuffer(deep, "<f4").reshape(-1, SYMBOLS)
+            self._log = log.reshape(-1)
+        return self._log
+
+    def __reduce__(self):
+        return Speller, self.compact
+
     def spell(self, w: tx.Words, which: np.ndarray) -> np.ndarray:
         cell, word = symbols(w, which, self.table)
         return np.bincount(word, weights=self.log[cell] + np.where(cell % SYMBOLS == 1, self.escape, 0), minlength=len(which)).astype(np.float32)
@@ -174,6 +184,7 @@ def _histogram(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def _count_cells(table: np.ndarray):
+    @tx.tidy_map
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         cells, counts = np.zeros(0, np.int64), np.zeros(0, np.int64)
         for batch in batches:
@@ -190,6 +201,7 @@ def _count_cells(table: np.ndarray):
     return count
 
 
+@tx.tidy_map
 def _learn_letters(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     found = [(b.column("cell").to_numpy(), b.column("n").to_numpy()) for b in batches]
     model = LetterModel(*(np.concatenate([f[i] for f in found]) if found else np.zeros(0, np.int64) for i in (0, 1)))
@@ -214,6 +226,9 @@ _NAMES = ["part", "ids", "rows", "counts", "hashes", "spelt", "trained", "words"
 _KNOWN = "kind int, n long, v long, spelling double, ids binary, rows binary, counts binary, spelt binary, trained binary, words binary, times binary"
 
 
+_TABLE = pa.schema([("kind", pa.int32()), ("n", pa.int64()), ("v", pa.int64()), ("spelling", pa.float64()), *((c, pa.binary()) for c in ("ids", "rows", "counts", "spelt", "trained", "words", "times"))])
+
+
 def _send_words(parts: int, speller):
     """By part: a table of distinct words (hash, log10 of the spelling's probability, training tokens) and, by document,
     which of them occur how often."""
@@ -227,7 +242,7 @@ def _send_words(parts: int, speller):
         trained = np.bincount(word, weights=times * train[doc], minlength=len(unique)).astype(np.int64)
         part = tx.part_of(unique, parts)  # unique is sorted, so parts are runs
         edges = np.searchsorted(part, np.arange(parts + 1))
-        order = np.argsort(part[word], kind="stable")
+        order = np.lexsort((doc, part[word]))
         cut = np.searchsorted(part[word][order], np.arange(parts + 1))
         out = []
         for p in np.flatnonzero(np.diff(edges)):
@@ -237,6 +252,7 @@ def _send_words(parts: int, speller):
         kinds = [pa.int32(), *[pa.binary()] * 8]
         yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out, strict=True), kinds, strict=True)], names=_NAMES)
 
+    @tx.tidy_map
     def send(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         spell, held, size = speller.value, [], 0
         for batch in batches:
@@ -264,24 +280,23 @@ def _send_words(parts: int, speller):
     return send
 
 
+@tx.tidy_group
 def _count_words(table: pa.Table) -> pa.Table:
     """Kind 1: a sender's row, with each word's training tokens of the whole corpus for its own. Kind 0: the part's totals
     and its words of two and more training tokens."""
-    rows = [table.column(c).to_pylist() for c in _NAMES[1:]]
-    sizes = [len(x) // 6 for x in rows[3]]
-    hashes = np.concatenate([ex.unplanes(x, 6) for x in rows[3]])
-    trained = np.concatenate([ex.unplanes(x) for x in rows[5]])
-    spelt = np.concatenate([np.frombuffer(x, "<f4") for x in rows[4]])
+    get = lambda c: table.column(c).to_pylist()
+    hashes = [ex.unplanes(x, 6) for x in get("hashes")]
+    sizes, hashes = [len(x) for x in hashes], np.concatenate(hashes)
     _, at, word = np.unique(hashes, return_index=True, return_inverse=True)
-    total = np.bincount(word, weights=trained).astype(np.int64)
-    several = total > 1
-    spelling = float((10.0 ** spelt[at[total > 0]].astype(np.float64)).sum())
-    out = [(0, int(total.sum()), int((total > 0).sum()), spelling, None, None, None, spelt[at[several]].tobytes(), ex.planes(total[several], 8), None, None)]
-    by_row = np.split(total[word], np.cumsum(sizes)[:-1])
-    out += [(1, 0, 0, 0.0, ids, place, counts, s, ex.planes(t, 8), words, times) for ids, place, counts, _, s, _, words, times, t in zip(*rows, by_row, strict=True)]
-    kinds = [pa.int32(), pa.int64(), pa.int64(), pa.float64(), *[pa.binary()] * 7]
-    names = ["kind", "n", "v", "spelling", "ids", "rows", "counts", "spelt", "trained", "words", "times"]
-    return pa.table([pa.array(c, k) for c, k in zip(zip(*out, strict=True), kinds, strict=True)], names=names)
+    total = np.bincount(word, weights=np.concatenate([ex.unplanes(x) for x in get("trained")])).astype(np.int64)
+    spelt = np.concatenate([np.frombuffer(x, "<f4") for x in get("spelt")])[at]
+    spelling, several = float((10.0 ** spelt[total > 0].astype(np.float64)).sum()), total > 1
+    own = [pa.array([x], f.type) for x, f in zip((0, int(total.sum()), int((total > 0).sum()), spelling, None, None, None, spelt[several].tobytes(), ex.planes(total[several], 8), None, None), _TABLE, strict=True)]
+    cut = np.concatenate([[0], np.cumsum(sizes)])
+    trained = pa.array([ex.planes(total[word[a:b]], 8) for a, b in zip(cut, cut[1:], strict=False)], pa.binary())
+    n = table.num_rows
+    columns = [pa.array([1] * n, pa.int32()), pa.array([0] * n, pa.int64()), pa.array([0] * n, pa.int64()), pa.array([0.0] * n), *(table.column(c) for c in ("ids", "rows", "counts", "spelt")), trained, *(table.column(c) for c in ("words", "times"))]
+    return pa.concat_tables([pa.table(own, schema=_TABLE), pa.table(columns, schema=_TABLE)])
 
 
 def _word_tables(c: np.ndarray, spelt: np.ndarray, tables: float, sweep: int) -> np.ndarray:
@@ -309,6 +324,7 @@ def _binomial(n: np.ndarray, p: np.ndarray, u: np.ndarray) -> np.ndarray:
 
 
 def _sum_tables(tables: float, sweep: int):
+    @tx.tidy_map
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             sums = [float(_word_tables(ex.unplanes(c, 8), np.frombuffer(s, "<f4"), tables, sweep).sum()) for c, s in zip(batch.column("trained").to_pylist(), batch.column("spelt").to_pylist(), strict=True)]
@@ -317,49 +333,70 @@ def _sum_tables(tables: float, sweep: int):
     return run
 
 
-_SUMS = np.dtype([("tokens", "<i8"), ("known", "<i8"), ("base", "<f8"), ("log", "<f8"), ("spelt", "<f8"), ("doc_id", "<i8")])
+def _pieces(batch: pa.RecordBatch, column: str, limit: int) -> Iterator[pa.RecordBatch]:
+    """Runs of rows whose values of a column have at most limit bytes, or one row."""
+    size = np.cumsum(pc.binary_length(batch.column(column)).to_numpy(zero_copy_only=False).astype(np.int64))
+    first = 0
+    while first < batch.num_rows:
+        last = max(int(np.searchsorted(size, (size[first - 1] if first else 0) + limit, "right")), first + 1)
+        yield batch.slice(first, last - first)
+        first = last
 
 
-def _score(n: int, v: int, sweeps: list[float], unknown: float, parts: int):
-    """Sums by document and row of a sender. unknown: probability that a spelling is of no known word."""
+_SUMS = np.dtype([("doc_id", "<i8"), ("tokens", "<i4"), ("known", "<i4"), ("base", "<f8"), ("log", "<f8")])
+
+
+def _score(n: int, sweeps: list[float], unknown: float, parts: int):
+    """Sums by document and row of a sender. unknown: probability that a spelling is of no known word. Words are seated once
+    for all the rows of a batch."""
     mass = np.mean([(WORD_A + WORD_D * t) / (WORD_A + n) for t in sweeps])
 
+    @tx.tidy_map
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in (piece for whole in batches for piece in _pieces(whole, "trained", 4 << 20)):
+            trained = [ex.unplanes(x, 8) for x in batch.column("trained").to_pylist()]
+            cut = np.cumsum([0, *map(len, trained)])
+            spelt = np.concatenate([np.frombuffer(x, "<f4") for x in batch.column("spelt").to_pylist()])
+            pair = np.empty(len(spelt), np.dtype([("c", "<i8"), ("s", "<f4")]))
+            pair["c"], pair["s"] = np.concatenate(trained), spelt
+            order = np.lexsort((pair["s"], pair["c"]))
+            new = np.append(True, pair[order][1:] != pair[order][:-1]) if len(order) else np.zeros(0, bool)
+            word = np.empty(len(order), np.int64)
+            word[order] = np.cumsum(new) - 1
+            c, spelt = pair["c"][order][new], pair["s"][order][new]
+            p = np.zeros(len(c))
+            for sweep, tables in enumerate(sweeps, BURN):
+                p += (np.maximum(c - WORD_D * _word_tables(c, spelt, tables, sweep), 0) + (WORD_A + WORD_D * tables) * 10.0 ** spelt.astype(np.float64)) / (WORD_A + n)
+            log = np.where(c == 0, np.log10(mass * unknown), np.log10(np.maximum(p / len(sweeps), 1e-300)))
+            base = np.log10(c + 1)
             for r in range(batch.num_rows):
-                get = lambda c, r=r: batch.column(c)[r].as_py()
-                c, spelt = ex.unplanes(get("trained"), 8), np.frombuffer(get("spelt"), "<f4").astype(np.float64)
-                p, new = np.zeros(len(c)), c == 0
-                for sweep, tables in enumerate(sweeps, BURN):
-                    seated = np.maximum(c - WORD_D * _word_tables(c, spelt.astype(np.float32), tables, sweep), 0)
-                    p += (seated + (WORD_A + WORD_D * tables) * 10.0**spelt) / (WORD_A + n)
-                log = np.log10(np.maximum(p / len(sweeps), 1e-300))
-                spelled = np.where(new, np.log10(mass) + spelt, log)
-                log = np.where(new, np.log10(mass * unknown), log)
-                count, times, word = ex.unplanes(get("counts")), ex.unplanes(get("times")), ex.unplanes(get("words"))
-                doc = np.repeat(np.arange(len(count)), count)
+                get = lambda name, width=4, r=r: ex.unplanes(batch.column(name)[r].as_py(), width)
+                count, times, row = get("counts"), get("times"), get("rows", 8)
+                at, doc = word[cut[r] : cut[r + 1]][get("words")], np.repeat(np.arange(len(count)), count)
                 sums = np.zeros(len(count), _SUMS)
-                for name, x in (("tokens", times), ("known", times * ~new[word]), ("base", times * np.log10(c + 1)[word]), ("log", times * log[word]), ("spelt", times * spelled[word])):
+                for name, x in (("tokens", times), ("known", times * (c[at] > 0)), ("base", times * base[at]), ("log", times * log[at])):
                     sums[name] = np.bincount(doc, weights=x, minlength=len(count))
-                sums["doc_id"] = ex.unplanes(get("ids"), 8)
-                yield from ex.send_back(ex.unplanes(get("rows"), 8), sums, parts).to_batches()
+                sums["doc_id"] = get("ids", 8)
+                yield from ex.send_back(row, sums, parts, ex.bucket_of(row >> 12, parts)).to_batches()  # neighbours in one bucket
 
     return run
 
 
+@tx.tidy_group
 def _total(back: pa.Table) -> pa.Table:
     """One row a document of the bucket."""
     found = ex.Marks(back, _SUMS)
-    total = {name: np.add.reduceat(found.marks[name], found.first[:-1]) for name in _SUMS.names[:-1]} if len(found.ids) else {name: np.zeros(0) for name in _SUMS.names[:-1]}
-    doc_id = found.marks["doc_id"][found.first[:-1]] if len(found.ids) else np.zeros(0, np.int64)
-    return pa.table([pa.array(doc_id, pa.int64()), *(pa.array(total[c], pa.int64()) for c in ("tokens", "known")), *(pa.array(total[c], pa.float64()) for c in ("base", "log", "spelt"))], names=["doc_id", "n_tokens", "n_known", "base", "log", "spelt"])
+    some = len(found.ids) > 0
+    total = {c: np.add.reduceat(found.marks[c].astype(kind), found.first[:-1]) if some else np.zeros(0, kind) for c, kind in (("tokens", np.int64), ("known", np.int64), ("base", np.float64), ("log", np.float64))}
+    doc_id = found.marks["doc_id"][found.first[:-1]] if some else np.zeros(0, np.int64)
+    return pa.table([pa.array(doc_id), *(pa.array(x) for x in total.values())], names=["doc_id", "n_tokens", "n_known", "base", "log"])
 
 
 def score_documents(docs: DataFrame, held_out: F.Column | None = None) -> DataFrame:
-    """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score, spelt_score, perplexity (by token).
+    """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score, perplexity (by token).
 
-    score takes all unknown words for one outcome, which has the probability of all spellings that no known word has;
-    spelt_score tells them apart by their spelling.
+    The score, like the base, takes all unknown words for one outcome; it has the probability of all spellings that no known
+    word has, at the rate at which the word restaurant opens tables.
     """
     spark = docs.sparkSession
     checkpoint_dir(spark)
@@ -378,10 +415,10 @@ def score_documents(docs: DataFrame, held_out: F.Column | None = None) -> DataFr
         if sweep >= BURN:
             sweeps.append(tables)
         tables = float(single) + (words.mapInArrow(_sum_tables(tables, sweep), "t double").agg(F.sum("t")).collect()[0][0] or 0.0)
-    scored = known.where("kind = 1").select("ids", "rows", "counts", "spelt", "trained", "words", "times").mapInArrow(_score(n, v, sweeps, max(1 - spelling, 1e-12), parts), ex.BACK)
-    total = scored.groupBy("bucket").applyInArrow(_total, "doc_id long, n_tokens long, n_known long, base double, log double, spelt double")
+    scored = known.where("kind = 1").select("ids", "rows", "counts", "spelt", "trained", "words", "times").mapInArrow(_score(n, sweeps, max(1 - spelling, 1e-12), parts), ex.BACK)
+    total = scored.groupBy("bucket").applyInArrow(_total, "doc_id long, n_tokens long, n_known long, base double, log double")
     smooth = float(np.log10(n + v + 1))
     return total.select(
         "doc_id", test.alias("held_out"), "n_tokens", "n_known", F.lit(int(n)).cast("long").alias("train_tokens"),
-        (F.col("base") - F.col("n_tokens") * smooth).alias("base_score"), F.col("log").alias("score"), F.col("spelt").alias("spelt_score"), F.pow(F.lit(10.0), -F.col("log") / F.col("n_tokens")).alias("perplexity"),
+        (F.col("base") - F.col("n_tokens") * smooth).alias("base_score"), F.col("log").alias("score"), F.pow(F.lit(10.0), -F.col("log") / F.col("n_tokens")).alias("perplexity"),
     )
