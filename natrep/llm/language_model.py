@@ -158,7 +158,8 @@ class Speller:
         if self._log is None:
             _, contexts, deep, shallow = self.compact
             log = np.tile(np.frombuffer(shallow, "<f4").reshape(SYMBOLS**2, SYMBOLS), (SYMBOLS, 1))
-            log[np.frombuffer(contexts, "<i4")] = np.frombuffer(deep, "<f4").reshape(-1, SYMBOLS)
+            seen = np.frombuffer(contexts, "<i4")
+            log[seen] = np.frombuffer(deep, "<f4").reshape(len(seen), SYMBOLS)
             self._log = log.reshape(-1)
         return self._log
 
@@ -215,8 +216,8 @@ def learn_letters(train: DataFrame) -> Speller:
         histogram[r["byte"]] = r["n"]
     table = letter_table(histogram)
     cells = train.select("text").mapInArrow(_count_cells(table), "cell long, n long").groupBy("cell").agg(F.sum("n").alias("n"))
-    found = cells.repartition(1).mapInArrow(_learn_letters, "contexts binary, deep binary, shallow binary").collect()[0]
-    return Speller(table, *found)
+    found = cells.repartition(1).mapInArrow(_learn_letters, "contexts binary, deep binary, shallow binary").collect()
+    return Speller(table, *(found[0] if found else LetterModel(np.zeros(0, np.int64), np.zeros(0, np.int64)).parts()))
 
 
 # --- words -----------------------------------------------------------------------------------------------------------
