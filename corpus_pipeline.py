@@ -31,16 +31,16 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 def repeated_strings(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Strings that also start elsewhere are cut out; a document of which nothing is left goes, one without text stays."""
-    kept = suffix.dedup_bytes(docs, length=REPEATED_BYTES, gram=48, text=True).where("n_removed = 0 OR n_removed < n_bytes")
-    kept = kept.select("doc_id", "n_removed", F.col("kept").alias("cut_text"))
-    joined = docs.join(kept, "doc_id")
-    changed = F.col("n_removed") > 0
+    cut = suffix.dedup_bytes(docs, length=REPEATED_BYTES, gram=48, text=True).where("n_removed = 0 OR n_removed < n_bytes")
+    cut = cut.select("doc_id", F.when(F.col("n_removed") > 0, F.col("kept")).alias("__kept")).dropDuplicates(["doc_id"])
+    joined = docs.join(cut, "doc_id")
+    changed = F.col("__kept").isNotNull()
     columns = []
     for c in docs.columns:
         if c == "text":
-            columns.append(F.when(changed, F.col("cut_text")).otherwise(F.col("text")).alias("text"))
+            columns.append(F.when(changed, F.col("__kept")).otherwise(F.col("text")).alias("text"))
         elif c == "n_chars":
-            columns.append(F.when(changed, F.char_length("cut_text")).otherwise(F.col("n_chars")).cast(docs.schema[c].dataType).alias(c))
+            columns.append(F.when(changed, F.char_length("__kept")).otherwise(F.col("n_chars")).cast(docs.schema[c].dataType).alias(c))
         else:
             columns.append(F.col(c))
     return joined.select(*columns)

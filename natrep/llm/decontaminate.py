@@ -184,6 +184,7 @@ _RUN = pa.list_(pa.struct([("item_id", pa.int64()), ("first_word", pa.int64()),
 
 
 def _mark(items: Items):
+    @tx.tidy_map
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for row, n, data, off in tx.slices(batch.column("text")):
@@ -219,6 +220,7 @@ def mark(docs: DataFrame, benchmark: DataFrame, share: float = SHARE) -> DataFra
     return out
 
 
+@tx.tidy_map
 def _cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Texts without the contaminated runs; what stands before and after a run is kept as it is."""
     for batch in batches:
@@ -255,6 +257,7 @@ def uncontaminated(docs: DataFrame, benchmark: DataFrame, share: float = SHARE)
 
 
 def _without(items: Items):
+    @tx.tidy_map
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for row, n, data, off in tx.slices(batch.column("text")):

@@ -102,6 +102,7 @@ def _send_tokens(parts: int, shingle: int):
         kinds = [pa.int32(), *[pa.binary()] * 5]
         yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], names=_NAMES)
 
+    @tx.tidy_map
     def send(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, size, turn = [], 0, 0
         for batch in batches:
@@ -121,6 +122,7 @@ def _send_tokens(parts: int, shingle: int):
 def _meet_tokens(parts: int):
     """By document: its size, or level (one byte) and 56 bits of each token that is in several sets."""
 
+    @tx.tidy_group
     def run(table: pa.Table) -> pa.Table:
         return _shared_tokens(table, parts)
 
@@ -161,6 +163,7 @@ def _survivors(percent: int):
     """Size of each set of a bucket; and of those that can be linked the shared tokens in order, and the prefix in which a
     linked set shares one."""
 
+    @tx.tidy_group
     def choose(back: pa.Table) -> pa.Table:
         own = back.column("sizes").is_valid()
         sizes = back.filter(own)
@@ -180,6 +183,7 @@ def _survivors(percent: int):
     return choose
 
 
+@tx.tidy_map
 def _star_edges(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Edges that connect the documents of each token of a partition."""
     batches = [b for b in batches if b.num_rows]
@@ -302,6 +306,7 @@ def _join_blocks(percent: int):
         found = tree_join(tokens, table.column("n").to_numpy(), table.column("label").to_numpy(), percent)
         return [int(ids[i]) for i, _ in found], [int(ids[j]) for _, j in found]
 
+    @tx.tidy_map
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[pa.RecordBatch] = []
         last, a, b = None, [], []

@@ -55,7 +55,9 @@ class _WordEncoder:
         self.forget()
 
     def forget(self) -> None:
-        self.known: dict[int, int] = {}
+        self.hashes, self.rows = np.zeros(0, np.uint64), np.zeros(0, np.int64)  # sorted by hash; twelve times smaller than a dict
+        self.recent: dict[int, int] = {}
+        self.size = 0
         self.pool, self.used = np.zeros(1 << 16, np.uint32), 0
         self.start, self.length = np.zeros(1 << 16, np.int64), np.zeros(1 << 16, np.int64)
 
@@ -78,7 +80,7 @@ class _WordEncoder:
             if not mine:
                 continue
             flat, lengths = find([texts[i] for i in mine])
-            first = len(self.known)
+            first = self.size
             while len(self.start) < first + len(mine):
                 self.start, self.length = (np.concatenate([x, np.zeros_like(x)]) for x in (self.start, self.length))
             while len(self.pool) < self.used + len(flat):
@@ -87,7 +89,29 @@ class _WordEncoder:
             self.start[first : first + len(mine)] = self.used + np.cumsum(lengths) - lengths
             self.length[first : first + len(mine)] = lengths
             self.used += len(flat)
-            self.known.update(zip((hashes[i] for i in mine), range(first, first + len(mine)), strict=True))
+            self.recent.update(zip((hashes[i] for i in mine), range(first, first + len(mine)), strict=True))
+            self.size += len(mine)
+
+    def merge(self) -> None:
+        """Recent words join the sorted ones."""
+        n = len(self.recent)
+        hashes = np.concatenate([self.hashes, np.fromiter(self.recent, np.uint64, n)])
+        order = np.argsort(hashes)
+        self.hashes, self.rows = hashes[order], np.concatenate([self.rows, np.fromiter(self.recent.values(), np.int64, n)])[order]
+        self.recent = {}
+
+    def find(self, unique: np.ndarray) -> np.ndarray:
+        """Row of each hash, -1 if it is new."""
+        if len(self.hashes):
+            at = np.minimum(np.searchsorted(self.hashes, unique), len(self.hashes) - 1)
+            row = np.where(self.hashes[at] == unique, self.rows[at], -1)
+        else:
+            row = np.full(len(unique), -1)
+        rest = np.flatnonzero(row < 0)
+        if self.recent and len(rest):
+            get = self.recent.get
+            row[rest] = [get(h, -1) for h in unique[rest].tolist()]
+        return row
 
     def encode(self, data: np.ndarray, off: np.ndarray, end_id: int) -> tuple[np.ndarray, np.ndarray]:
         """(ids, first id of each document and the end) of a slice, end id after each document."""
@@ -97,17 +121,19 @@ class _WordEncoder:
             alone = np.append(data[1:] < 128, True)
             w = tx.Words(np.where(alone, tx.LOWER[data], data), off, classes=_CLASSES, glue=_GLUE)
         unique, at, inverse = np.unique(w.hash, return_index=True, return_inverse=True)
-        names = unique.tolist()
-        if len(self.known) + len(names) > CACHE_WORDS:
+        if self.size + len(unique) > CACHE_WORDS:
             self.forget()
-        known = self.known
-        new = [i for i, h in enumerate(names) if h not in known]
-        if new:
+        row = self.find(unique)
+        new = np.flatnonzero(row < 0)
+        if len(new):
             raw = w.data.tobytes()
             spans = at[new]
             texts = [raw[a:b].decode("utf-8", "replace") for a, b in zip(w.starts[spans].tolist(), w.ends[spans].tolist(), strict=True)]
-            self.learn([names[i] for i in new], texts)
-        index = np.fromiter((known[h] for h in names), np.int64, len(names))[inverse] if names else np.zeros(0, np.int64)
+            self.learn(unique[new].tolist(), texts)
+            row[new] = self.find(unique[new])
+            if len(self.recent) > max(20_000, len(self.hashes) // 8):
+                self.merge()
+        index = row[inverse]
         lengths = self.length[index]
         ids = self.pool[tx.ranges(self.start[index], lengths)]
         per_doc = np.bincount(w.doc, weights=lengths, minlength=w.n_docs).astype(np.int64) + 1
@@ -126,6 +152,7 @@ def _encoder(path: str) -> _WordEncoder:
 def pieces(docs: DataFrame, tokenizer: str, window: int = 2048, end_id: int = 1) -> DataFrame:
     """One row for each full window of a document and for what remains of it."""
 
+    @tx.tidy_map
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encoder = _encoder(tokenizer)
         for batch in batches:
@@ -198,6 +225,7 @@ def best_fit_decreasing(lengths: list[int], window: int) -> tuple[list[int], lis
 def pack(parts: DataFrame, window: int = 2048) -> DataFrame:
     """Adds sequence_id and offset to pieces. Sequence ids are unique over the result."""
 
+    @tx.tidy_map
     def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table = pa.Table.from_batches(list(batches)) if (batches := [b for b in batches if b.num_rows]) else None
         if table is None:

@@ -82,6 +82,7 @@ def train(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_TRAIN, bits: i
     share = int(1_000_000 * min(1.0, max_rows / max(1, known.count())))
     chosen = known.where(F.pmod(F.xxhash64("doc_id"), F.lit(1_000_000)) < share)
 
+    @tx.tidy_map
     def vectors(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             ids, label = batch.column("doc_id"), batch.column("label")
@@ -94,6 +95,7 @@ def train(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_TRAIN, bits: i
                     names=["doc_id", "label", "index", "value"],
                 )
 
+    @tx.tidy_map
     def learn(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         rows = []
         for b in batches:
@@ -114,6 +116,7 @@ def score(docs: DataFrame, weights: np.ndarray, bits: int = BITS, keep: tuple[st
     source = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"), held_out().alias("held_out"), *[F.col(c).alias(f"keep_{c}") for c in keep])
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in source.schema if f.name != "text") + ", score double"
 
+    @tx.tidy_map
     def dot(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         w = model.value.astype(np.float64)
         for batch in batches:
@@ -136,6 +139,7 @@ def accepted(docs: DataFrame, weights: np.ndarray, bits: int = BITS, threshold:
     """The rows of docs, all columns, whose text scores at least the threshold. One narrow pass."""
     model = docs.sparkSession.sparkContext.broadcast(weights)
 
+    @tx.tidy_map
     def choose(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         w = model.value.astype(np.float64)
         for batch in batches:

@@ -122,6 +122,7 @@ def _send_blocks(parts: int, block: int):
         flags = np.stack([near[entry], many[entry]], axis=1)
         yield from _send(parts, turn, ids, hashes[entry], doc[entry], place[entry], flags, np.zeros(0), doc[own], place[own])
 
+    @tx.tidy_map
     def send(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, turn = _Gathered(), 0
         for batch in batches:
@@ -143,6 +144,7 @@ def _send_blocks(parts: int, block: int):
 def _meet_blocks(parts: int):
     """Marks (places of hits) by document."""
 
+    @tx.tidy_group
     def run(table: pa.Table) -> pa.Table:
         return _hits(table, parts)
 
@@ -178,6 +180,7 @@ def _marks(found: list[tuple[np.ndarray, np.ndarray]], parts: int) -> pa.Table:
 def _send_windows(parts: int, window: int, block: int):
     """Packs the windows around hits; of equal windows held here only the earliest, marking the others."""
 
+    @tx.tidy_pair
     def send(docs: pa.Table, back: pa.Table) -> pa.Table:
         held, hits = _Gathered(), ex.Marks(back, "<i4")
         doc_ids = docs.column("doc_id").to_numpy()
@@ -225,6 +228,7 @@ def _earliest(h: np.ndarray, t: np.ndarray, d: np.ndarray, p: np.ndarray) -> tup
 def _meet_windows(parts: int):
     """Marks (starts of windows that start earlier too) by document."""
 
+    @tx.tidy_group
     def run(table: pa.Table) -> pa.Table:
         return _later(table, parts)
 
@@ -272,6 +276,7 @@ def dedup_windows(docs: DataFrame, window: int = WINDOW, text: bool = False) ->
     kinds = [pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.string()][: 4 + text]
     names = ["doc_id", "n_words", "n_removed", "kept_sha256", "kept"][: 4 + text]
 
+    @tx.tidy_pair
     def apply(docs: pa.Table, back: pa.Table) -> pa.Table:
         starts, doc_ids = ex.Marks(back, "<i4"), docs.column("doc_id").to_numpy()
         marked, out = starts.has(doc_ids), [pa.table([pa.array([], k) for k in kinds], names=names)]

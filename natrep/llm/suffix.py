@@ -277,6 +277,7 @@ def _send_runs(parts: int, length: int, gram: int):
             kinds = [pa.int32(), *[pa.binary()] * 5]
             yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], names=["part", "ids", "counts", "hashes", "firsts", "sizes"])
 
+    @tx.tidy_map
     def send(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, size, turn = [], 0, 0
         for batch in batches:
@@ -296,6 +297,7 @@ def _send_runs(parts: int, length: int, gram: int):
 def _meet_runs(parts: int):
     """The runs whose minimiser occurs again, by document."""
 
+    @tx.tidy_group
     def run(table: pa.Table) -> pa.Table:
         return _again(table, parts)
 
@@ -332,6 +334,7 @@ _RANGE = np.dtype([("low", "<i4"), ("high", "<i4")])
 def _send_regions(parts: int, length: int):
     """Rows of region bytes by shard; a region held several times goes once, its places being settled (a null body)."""
 
+    @tx.tidy_pair
     def send(docs: pa.Table, back: pa.Table) -> pa.Table:
         held, runs_ = {}, ex.Marks(back, _RUN)
         doc_ids, texts = docs.column("doc_id").to_numpy(), docs.column("text")
@@ -358,6 +361,7 @@ def _send_regions(parts: int, length: int):
 def _sort_shard(parts: int, length: int, chunk: int = CHUNK_BYTES):
     """Byte ranges of the repeated strings of a shard, by document."""
 
+    @tx.tidy_group
     def sort(table: pa.Table) -> pa.Table:
         ids, low, high = [], [], []
 
@@ -430,6 +434,7 @@ def dedup_bytes(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, text: b
     kinds = [pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.string()][: 5 + text]
     names = ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept"][: 5 + text]
 
+    @tx.tidy_pair
     def apply(docs: pa.Table, back: pa.Table) -> pa.Table:
         cuts, doc_ids = ex.Marks(back, _RANGE), docs.column("doc_id").to_numpy()
         marked, out = cuts.has(doc_ids), [[] for _ in kinds]
