@@ -23,7 +23,8 @@ def parts_for(docs: DataFrame, text: str = "text", part_bytes: int = PART_BYTES)
 
 def planes(values: np.ndarray, width: int = 4) -> bytes:
     """Little-endian integers, all first bytes before all second bytes and so on."""
-    raw = np.ascontiguousarray(values.astype(f"<u{8 if width > 4 else 4}")).view(np.uint8).reshape(len(values), -1)
+    whole = 8 if width > 4 else 4
+    raw = np.ascontiguousarray(values.astype(f"<u{whole}")).view(np.uint8).reshape(len(values), whole)
     return np.ascontiguousarray(raw[:, :width].T).tobytes()
 
 

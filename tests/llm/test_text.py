@@ -49,6 +49,11 @@ def test_packed_numbers_return():
     assert ex.unplanes(ex.planes(np.array([-3, 4]).view(np.uint64), 8), 8).tolist() == [-3, 4]
 
 
+def test_nothing_packs_to_nothing():
+    for width in (4, 6, 8):
+        assert ex.unplanes(ex.planes(np.zeros(0, np.int64), width), width).tolist() == []
+
+
 def test_marks_return_to_their_documents():
     ids, marks = np.array([7, -2, 7, 9]), np.array([1, 2, 3, 4], "<i4")
     back = ex.send_back(ids, marks, 3)
