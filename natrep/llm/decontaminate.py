@@ -5,7 +5,7 @@ words) of the item. Texts and items are compared as words of white-space text in
 
 1. Candidate windows have the item's size. A text within t edits of an item holds one of the item's t + 1 disjoint blocks
    unchanged, so a window is looked at where a block is met, at the place that the block implies; blocks are found by their
-   hash in one rolling pass. A window that lacks too many of the item's words to be within t edits is left here.
+   hash in one rolling pass. A window that lacks more than t of the item's words, or of its different words, is left here.
 2. Each window and its item are embedded by the same random walks: a walk copies the word it stands on and a random bit of
    (step, word) says whether it moves on, so that equal words after an insertion or deletion come into step again and edit
    distance becomes Hamming distance. Every repetition samples the same few places of both walks; a pair that agrees on all
@@ -37,6 +37,8 @@ SHARE = 0.2
 MIN_WORDS = 8
 REPEATS, SAMPLED = 64, 2
 ITEM_BYTES = 8 << 20
+#: Windows that are looked at together.
+CHUNK = 4096
 
 
 class Items:
@@ -65,6 +67,7 @@ class Items:
             self.blocks[size] = (h, item, place, sieve)
         pairs = np.unique(np.concatenate([self.salted(np.full(len(x), i), x) for i, x in enumerate(self.words)])) if pick else np.zeros(0, np.uint64)
         self.vocabulary = pairs
+        self.different = np.array([len(np.unique(x)) for x in self.words], np.int64)
 
     @staticmethod
     def salted(item: np.ndarray, words: np.ndarray) -> np.ndarray:
@@ -91,13 +94,16 @@ class Items:
         low = np.maximum(start - edits, w.first[doc])
         high = np.minimum(start + length + edits, w.first[doc + 1])
         keep = []
-        for i in range(0, len(item), 20_000):
-            part = slice(i, i + 20_000)
+        for i in range(0, len(item), CHUNK):
+            part = slice(i, i + CHUNK)
             span = high[part] - low[part]
+            window = np.repeat(np.arange(len(span)), span)
             key = self.salted(np.repeat(item[part], span), w.hash[tx.ranges(low[part], span)])
-            known = self.vocabulary[np.minimum(np.searchsorted(self.vocabulary, key), len(self.vocabulary) - 1)] == key
-            has = np.bincount(np.repeat(np.arange(len(span)), span), weights=known, minlength=len(span))
-            keep.append(has >= length[part] - edits[part])
+            at = np.minimum(np.searchsorted(self.vocabulary, key), len(self.vocabulary) - 1)
+            known = self.vocabulary[at] == key
+            has = np.bincount(window[known], minlength=len(span))
+            different = np.bincount(np.unique(window[known] * len(self.vocabulary) + at[known]) // len(self.vocabulary), minlength=len(span))
+            keep.append((has >= length[part] - edits[part]) & (different >= self.different[item[part]] - edits[part]))
         keep = np.concatenate(keep)
         return found[keep], np.stack([low[keep], high[keep]], axis=1)
 
@@ -159,17 +165,19 @@ def find_runs(items: Items, data: np.ndarray, off: np.ndarray) -> tuple[tx.Words
     if not len(found):
         return w, []
     width = max(len(x) for x in items.words)
-    a, b = np.zeros((len(found), width), np.uint64), np.zeros((len(found), width), np.uint64)
-    for r, (i, start, doc) in enumerate(found.tolist()):
-        own = w.hash[max(start, w.first[doc]) : min(start + len(items.words[i]), w.first[doc + 1])]
-        a[r, : len(own)], b[r, : len(items.words[i])] = own, items.words[i]
     runs: dict[tuple[int, int], list[tuple[int, int, int]]] = {}
-    for r in np.flatnonzero(sampled_alike(a, b)).tolist():
-        i, _, doc = found[r].tolist()
-        low, high = spans[r].tolist()
-        distance, start, end = best_run(items.words[i], w.hash[low:high])
-        if distance <= items.edits[i]:
-            runs.setdefault((doc, i), []).append((distance, low + start - int(w.first[doc]), end - start))
+    for begin in range(0, len(found), CHUNK):
+        part = found[begin : begin + CHUNK].tolist()
+        a, b = np.zeros((len(part), width), np.uint64), np.zeros((len(part), width), np.uint64)
+        for r, (i, start, doc) in enumerate(part):
+            own = w.hash[max(start, w.first[doc]) : min(start + len(items.words[i]), w.first[doc + 1])]
+            a[r, : len(own)], b[r, : len(items.words[i])] = own, items.words[i]
+        for r in np.flatnonzero(sampled_alike(a, b)).tolist():
+            i, _, doc = part[r]
+            low, high = spans[begin + r].tolist()
+            distance, start, end = best_run(items.words[i], w.hash[low:high])
+            if distance <= items.edits[i]:
+                runs.setdefault((doc, i), []).append((distance, low + start - int(w.first[doc]), end - start))
     out = []
     for (doc, i), mine in sorted(runs.items()):
         taken: list[tuple[int, int]] = []
