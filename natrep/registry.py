@@ -557,6 +557,20 @@ def buffered_receive(spark, sf_dir):
     return costmodel.buffered_receive(dump("w3", spark, sf_dir, f=1 << 17).windows)
 
 
+@_add("overhead_timings")
+def overhead_timings(spark, sf_dir):
+    """Seconds of hashing with local dedup, and of the reduction on top, by ranks and copies."""
+    return ex.overhead("w8", spark, sf_dir, [1, 8, 64], [3, 6])
+
+
+@_add("reused_holders", chain("w1", k=6, f=1 << 17) + "SELECT CAST(6 AS BIGINT) AS n_homes, count(*) AS n_fps, false AS short FROM freq")
+def reused_holders(spark, sf_dir):
+    """Holders that the list was cut from take the place of copies that would have to be sent."""
+    d = dump("w1", spark, sf_dir, k=6, f=1 << 17)
+    planned = exchange.plan_guarded(d.keep, d.order, 8, 6, local=d.local)
+    return metrics.achieved_copies(exchange.store(d.keep, planned), 6)
+
+
 @_add("sweep_w5")
 def sweep_w5(spark, sf_dir):
     """The sweep driver: settings by replication factor."""
@@ -656,6 +670,29 @@ def late_rows(spark, sf_dir):
     return n.crossJoin(spark.read.parquet(f"{to}/out").agg(F.count("*").alias("n_seen")))
 
 
+@_add("stream_index", f"SELECT fp, count(DISTINCT rank) AS freq FROM ({EVENTS}) GROUP BY fp")
+def stream_index(spark, sf_dir):
+    """The last state of the running index has the exact frequencies."""
+    to = _stream_folder(spark, "index")
+    updates = streaming.index(streaming.pages(_event_stream(spark, sf_dir), 8), 8, 3)
+
+    def write(batch: DataFrame, i: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{to}/out/batch={i}")
+
+    updates.writeStream.foreachBatch(write).option("checkpointLocation", f"{to}/state").outputMode("update").trigger(availableNow=True).start().awaitTermination()
+    return spark.read.parquet(f"{to}/out").groupBy("fp").agg(F.max("freq").alias("freq"))
+
+
+@_add("stream_classify", EPOCHS.replace("WITH p AS", "WITH unused AS") + f", f AS (SELECT fp, count(DISTINCT rank) AS freq FROM ({EVENTS}) GROUP BY fp ORDER BY freq DESC, fp LIMIT 100) SELECT CASE WHEN f.fp IS NULL THEN 'unlisted' ELSE 'listed' END AS side, count(*) AS n FROM ({EVENTS}) e LEFT JOIN f USING (fp) GROUP BY 1")
+def stream_classify(spark, sf_dir):
+    """A stream of chunks against the view of the last dump."""
+    to = _stream_folder(spark, "classify")
+    last = dump("w2", spark, sf_dir, f=100).view
+    streaming.start(streaming.classify(streaming.pages(_event_stream(spark, sf_dir), 8), last), f"{to}/out", f"{to}/state").awaitTermination()
+    side = F.when(F.col("verdict") == "unlisted", "unlisted").otherwise("listed")
+    return spark.read.parquet(f"{to}/out").groupBy(side.alias("side")).agg(F.count("*").alias("n"))
+
+
 @_add("stream_dedup")
 def stream_dedup(spark, sf_dir):
     to = _stream_folder(spark, "dedup")

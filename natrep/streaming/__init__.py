@@ -2,9 +2,13 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
+from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from natrep.operators import chunking
 
@@ -115,3 +119,44 @@ def dump_stream(events: DataFrame, n: int, path: str, checkpoint: str, width: st
         dated.write.mode("overwrite").option("partitionOverwriteMode", "dynamic").partitionBy("day").parquet(path)
 
     return epochs.writeStream.foreachBatch(write).option("checkpointLocation", checkpoint).outputMode("append").trigger(availableNow=True).start()
+
+
+def index(prints: DataFrame, n: int, k: int, ttl_ms: int | None = None) -> DataFrame:
+    """fp, freq, ranks: a running index of a stream of chunks, a row whenever a fingerprint changes.
+
+    A fingerprint's state is a bitmap of the n ranks that held it and its first k holders, so it does not grow with the
+    stream; a state that no chunk touches for ttl_ms of processing time is dropped.
+    """
+    width = (n + 7) // 8
+
+    def update(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        if state.hasTimedOut:
+            state.remove()
+            return
+        seen, ranks = (bytearray(state.get[0]), list(state.get[1])) if state.exists else (bytearray(width), [])
+        before = bytes(seen)
+        for frame in frames:
+            for r in frame["rank"].tolist():
+                if not seen[r // 8] >> (r % 8) & 1:
+                    seen[r // 8] |= 1 << (r % 8)
+                    if len(ranks) < k:
+                        ranks.append(int(r))
+        state.update((bytes(seen), ranks))
+        if ttl_ms:
+            state.setTimeoutDuration(ttl_ms)
+        if bytes(seen) != before:
+            yield pd.DataFrame({"fp": [key[0]], "freq": [sum(b.bit_count() for b in seen)], "ranks": [sorted(ranks)]})
+
+    timeout = GroupStateTimeout.ProcessingTimeTimeout if ttl_ms else GroupStateTimeout.NoTimeout
+    return prints.select("rank", "fp").groupBy("fp").applyInPandasWithState(update, "fp string, freq bigint, ranks array<int>", "seen binary, ranks array<int>", "update", timeout)
+
+
+def start_memory(df: DataFrame, name: str, checkpoint: str, mode: str = "append") -> StreamingQuery:
+    """Into an in-memory table; for results of a bounded size."""
+    return df.writeStream.format("memory").queryName(name).option("checkpointLocation", checkpoint).outputMode(mode).trigger(availableNow=True).start()
+
+
+def late_rows(events: DataFrame, closed: DataFrame, width: str = DAY) -> DataFrame:
+    """Rows of a batch that belong to an epoch already closed: the side route for what the watermark drops. closed: epoch."""
+    epochs = F.broadcast(closed.select("epoch").distinct())
+    return events.withColumn("epoch", F.window("ts", width)["start"]).join(epochs, "epoch", "left_semi")

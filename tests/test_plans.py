@@ -28,3 +28,13 @@ def test_filters_reach_the_scan(spark):
 
     text = sources.table(spark, TINY, "events", "event_id", "user_id").where("user_id = 3")._jdf.queryExecution().toString()
     assert "PushedFilters: [IsNotNull(user_id), EqualTo(user_id,3)]" in text
+
+
+def test_binary_minimum_takes_the_sort_path_and_gives_the_same(spark):
+    """Aggregates over byte strings cannot be hashed in place; both paths agree."""
+    from pyspark.sql import functions as F
+
+    df = spark.createDataFrame([(1, b"b"), (1, b"a"), (2, b"c")], "rank int, data binary")
+    by_bytes = df.groupBy("rank").agg(F.min("data").alias("low"))
+    assert "SortAggregate" in by_bytes._jdf.queryExecution().toString()
+    assert {r["rank"]: bytes(r["low"]) for r in by_bytes.collect()} == {1: b"a", 2: b"c"}
