@@ -95,6 +95,13 @@ def with_data(stored: DataFrame, keep: DataFrame, chunks: DataFrame) -> DataFram
     return stored.join(place, ["src", "fp"]).join(data, ["src", "region", "chunk_no"]).drop("region", "chunk_no")
 
 
+def with_payload(stored: DataFrame, fingerprinted: DataFrame) -> DataFrame:
+    """Adds data by fingerprint, whichever rank holds it: for settings without first places, and for measuring what a dump
+    moves. fingerprinted: fp, data."""
+    one = fingerprinted.groupBy("fp").agg(F.first("data").alias("data"))
+    return stored.join(one, "fp")
+
+
 def commit(stored: DataFrame, path: str, partitions: int | None = None) -> str:
     """Writes the store by home, slots in order; a repeated commit replaces the homes that it holds."""
     dealt = stored.repartition(partitions, "home") if partitions else stored.repartition("home")

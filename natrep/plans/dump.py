@@ -51,17 +51,20 @@ def choose(local: DataFrame, f: int, list_bytes: int = 40, budget: int = 8 << 30
 
 def collective_dump(
     buffers: DataFrame, n: int, k: int, f: int = 1 << 17, *, method: str = "collective", chunk_size: int | None = None, selection: str = "exact", policy: str = "rendezvous", shuffle: bool = True,
-    placement: str = "guarded", start: str = "zero", arity: int = 2, algo: str = "sha1", shuffle_key: str = "send", strategy: str = "broadcast", keep_stages: bool = False, nodes: list[int] | None = None,
+    placement: str = "guarded", start: str = "zero", arity: int = 2, algo: str = "sha1", shuffle_key: str = "send", strategy: str | None = None, keep_stages: bool = True, nodes: list[int] | None = None, reuse_local: bool = False,
 ) -> DumpResult:
     """Plans a dump of the buffers of n ranks with k homes for every chunk.
 
     chunk_size None takes every region as one chunk. selection: exact or tree. placement: guarded, or literal (the published
-    rule, which can give a chunk fewer distinct homes). keep_stages writes the local sets to the checkpoint folder once,
-    which pays as soon as a result is used more than once.
+    rule, which can give a chunk fewer distinct homes). strategy None broadcasts a view whose cap F bounds it and joins a
+    larger one by hash. keep_stages writes local sets, view and loads to the checkpoint folder, so that buffers are hashed
+    once however many stages read them; without it everything is one lazy plan. nodes: the node of each rank, so that copies
+    go to nodes without one. reuse_local lets holders outside a list keep a chunk in place of a copy that would be sent.
     """
     if method not in METHODS:
         raise ValueError(f"method is one of {METHODS}, not {method}")
     k_eff = partners.effective_k(n, k)
+    strategy = strategy or ("broadcast" if f <= view.BROADCAST_ENTRIES else "shuffle_hash")
     chunks = chunking.as_pages(buffers) if chunk_size is None else chunking.split(buffers, chunk_size)
     prints = chunking.fingerprint(chunks, algo).drop("data")
     local = localdedup.local_unique(prints)
@@ -87,7 +90,7 @@ def collective_dump(
     order = partners.shuffled(cells, n, k_eff, shuffle_key) if shuffle and method == "collective" else partners.identity(buffers.sparkSession, n)
     pmap = partners.mapped(order, n, k_eff)
     off = offsets.compute(cells, pmap)
-    planned = exchange.plan_guarded(keep, order, n, k_eff, nodes) if placement == "guarded" and method == "collective" else exchange.plan(keep, off)
+    planned = exchange.plan_guarded(keep, order, n, k_eff, nodes, local if reuse_local else None) if placement == "guarded" and method == "collective" else exchange.plan(keep, off)
     return DumpResult(n, k_eff, method, prints, local, keep, cells, order, pmap, off, offsets.windows(off), planned, exchange.store(keep, planned), listed, classified, {"k": k, "k_eff": k_eff})
 
 

@@ -6,20 +6,20 @@ from tests.conftest import TINY
 
 
 def test_scans_read_only_what_is_needed(spark):
-    d = registry.dump("w1", spark, TINY)
+    d = registry.dump("w1", spark, TINY, keep_stages=False)
     text = explain(d)["local"]
     schema = next(line for line in text.splitlines() if "ReadSchema" in line)
     assert "l_extendedprice" not in schema and "l_quantity" in schema
 
 
 def test_view_is_broadcast_and_holders_are_limited_before_they_meet(spark):
-    plans = explain(registry.dump("w1", spark, TINY))
+    plans = explain(registry.dump("w1", spark, TINY, keep_stages=False))
     assert "BroadcastHashJoin" in plans["keep"] and "WindowGroupLimit" in plans["view"] and "TakeOrderedAndProject" in plans["view"]
     assert "CartesianProduct" not in "".join(plans.values())
 
 
 def test_data_is_not_read_before_the_exchange(spark):
-    plans = explain(registry.dump("w3", spark, TINY))
+    plans = explain(registry.dump("w3", spark, TINY, keep_stages=False))
     assert all("data#" not in line for name in ("view", "load", "order") for line in plans[name].splitlines() if "Exchange" in line and "hashpartitioning" in line)
 
 
