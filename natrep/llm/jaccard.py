@@ -369,6 +369,16 @@ def links(sets: DataFrame, percent: int = PERCENT, block: int = BLOCK) -> DataFr
     return found
 
 
+def _with_label(keyed: DataFrame, classes: DataFrame, large: int = 256, salts: int = 64) -> DataFrame:
+    """doc_id, label of its class (key, n, label). Members of large classes meet the label at one of several places."""
+    spread = classes.where(F.col("n") >= large).select("key", F.col("label").alias("far"), F.explode(F.sequence(F.lit(0), F.lit(salts - 1))).alias("salt"))
+    first = keyed.withColumn("salt", F.pmod("doc_id", F.lit(salts)).cast("int")).join(spread, ["key", "salt"], "left")
+    alone = F.concat(F.lit("doc "), F.col("doc_id").cast("string"))
+    rest = first.select("doc_id", "far", F.when(F.col("far").isNull(), F.col("key")).otherwise(alone).alias("key"))
+    near = classes.where(F.col("n") < large).select("key", F.col("label").alias("near"))
+    return rest.join(near, "key", "left").select("doc_id", F.coalesce("far", "near").alias("label"))
+
+
 def similar(docs: DataFrame, shingle: int = SHINGLE, percent: int = PERCENT, block: int = BLOCK) -> DataFrame:
     """doc_id, n_shingles, component_id: the smallest doc_id that links reach, the document itself included."""
     docs = ex.identified(docs)
@@ -379,8 +389,9 @@ def similar(docs: DataFrame, shingle: int = SHINGLE, percent: int = PERCENT, blo
     candidates = sets.where("tokens IS NOT NULL")
     whole = F.octet_length("tokens") == 8 * F.col("n")  # a set with tokens of its own equals no other
     keyed = candidates.select("doc_id", F.when(whole, F.sha2("tokens", 256)).otherwise(F.concat(F.lit("doc "), F.col("doc_id").cast("string"))).alias("key"))
-    classes = keyed.groupBy("key").agg(F.min("doc_id").alias("rep"))
+    classes = keyed.groupBy("key").agg(F.min("doc_id").alias("rep"), F.count("*").alias("n"))
     distinct = candidates.join(classes.select(F.col("rep").alias("doc_id")), "doc_id", "left_semi")
     labels = connected(links(distinct, percent, block)).select(F.col("node").alias("rep"), "label")
-    placed = keyed.join(classes, "key").join(labels, "rep", "left").select("doc_id", F.coalesce("label", "rep").alias("component_id"))
+    labelled = classes.join(labels, "rep", "left").select("key", "n", F.coalesce("label", "rep").alias("label"))
+    placed = _with_label(keyed, labelled).withColumnRenamed("label", "component_id")
     return sets.select("doc_id", F.col("n").alias("n_shingles")).join(placed, "doc_id", "left").select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))

@@ -7,6 +7,7 @@ from collections import Counter
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from natrep.llm import jaccard, substring, suffix
 from natrep.llm.components import connected, forest
@@ -145,6 +146,14 @@ def test_similar_documents(spark, block):
     assert got == brute_components(rows, 75)
 
 
+def test_members_of_large_classes_find_their_label(spark):
+    rows = [(i, "hot") for i in range(10, 50)] + [(i, "few") for i in (7, 3)] + [(1, "one")]
+    keyed = spark.createDataFrame(rows, "doc_id bigint, key string")
+    classes = keyed.groupBy("key").agg(F.min("doc_id").alias("label"), F.count("*").alias("n"))
+    got = {r["doc_id"]: r["label"] for r in jaccard._with_label(keyed, classes, large=5, salts=4).collect()}
+    assert got == {i: 10 for i in range(10, 50)} | {7: 3, 3: 3, 1: 1}
+
+
 def test_tree_join_by_brute_force():
     rng = random.Random(4)
     for _ in range(30):
