@@ -629,7 +629,7 @@ def recent_frequency(spark, sf_dir):
 @_add("asof_epoch", EPOCHS + ", q AS (SELECT DISTINCT fp, TIMESTAMP '2024-01-15' AS at FROM p) SELECT q.fp, q.at, (SELECT max(epoch) FROM p WHERE p.fp = q.fp AND p.epoch <= q.at) AS epoch FROM q")
 def asof_epoch(spark, sf_dir):
     epochs = streaming.tumbling(_events(spark, sf_dir))
-    asked = epochs.select("fp").distinct().withColumn("at", F.lit("2024-01-15").cast("timestamp"))
+    asked = epochs.select("fp").distinct().withColumn("at", F.lit("2024-01-15").cast("timestamp_ntz"))
     return streaming.asof_epoch(asked, epochs)
 
 
@@ -648,7 +648,7 @@ def stream_equals_batch(spark, sf_dir):
     streaming.dump_stream(_event_stream(spark, sf_dir), 8, f"{to}/out", f"{to}/state").awaitTermination()
     last = sources.table(spark, sf_dir, "events", "ts").agg(F.date_trunc("day", F.max("ts").cast("timestamp") - F.expr("INTERVAL 1 HOUR")).alias("last"))
     found = spark.read.parquet(f"{to}/out").groupBy("epoch", "rank").agg(F.sum("copies").cast("bigint").alias("copies"))
-    return found.join(F.broadcast(last), F.col("epoch") < F.col("last")).select("epoch", "rank", "copies")
+    return found.join(F.broadcast(last), F.col("epoch") < F.col("last")).select(F.col("epoch").cast("timestamp_ntz").alias("epoch"), "rank", "copies")
 
 
 def _event_stream(spark, sf_dir):
@@ -841,7 +841,7 @@ def scalar_binary(spark, sf_dir):
 @_add("scalar_dates", "SELECT event_id, date_trunc('day', ts) AS day, strftime(ts, '%Y-%m-%d') AS label, date_diff('day', DATE '2024-01-01', CAST(ts AS DATE)) AS since FROM events")
 def scalar_dates(spark, sf_dir):
     df = sources.table(spark, sf_dir, "events", "event_id", "ts")
-    return df.select("event_id", streaming.epoch_of().alias("day"), F.date_format("ts", "yyyy-MM-dd").alias("label"), F.datediff(F.to_date("ts"), F.lit("2024-01-01").cast("date")).cast("bigint").alias("since"))
+    return df.select("event_id", streaming.epoch_of().cast("timestamp_ntz").alias("day"), F.date_format("ts", "yyyy-MM-dd").alias("label"), F.datediff(F.to_date("ts"), F.lit("2024-01-01").cast("date")).cast("bigint").alias("since"))
 
 
 @_add("scalar_arrays", chain("w2", f=200) + "SELECT fp, CAST(list_sum(ranks) AS BIGINT) AS total, list_contains(ranks, 3) AS has3, len(list_filter(ranks, lambda x: x < 4)) AS low, CAST(len(list_intersect(ranks, [1, 3, 5])) AS BIGINT) AS odd FROM view")

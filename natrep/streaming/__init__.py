@@ -69,7 +69,8 @@ def asof_epoch(asked: DataFrame, epochs: DataFrame) -> DataFrame:
 
     A window over the union of both sides, so no pair of a time and an earlier epoch is formed.
     """
-    both = asked.select("fp", "at", F.lit(1).alias("side"), F.lit(None).cast("timestamp").alias("epoch")).unionByName(epochs.select("fp", F.col("epoch").alias("at"), F.lit(0).alias("side"), "epoch").distinct())
+    kind = epochs.schema["epoch"].dataType
+    both = asked.select("fp", F.col("at").cast(kind).alias("at"), F.lit(1).alias("side"), F.lit(None).cast(kind).alias("epoch")).unionByName(epochs.select("fp", F.col("epoch").alias("at"), F.lit(0).alias("side"), "epoch").distinct())
     w = Window.partitionBy("fp").orderBy("at", "side").rowsBetween(Window.unboundedPreceding, 0)
     return both.withColumn("last", F.last("epoch", ignorenulls=True).over(w)).where("side = 1").select("fp", "at", F.col("last").alias("epoch"))
 
