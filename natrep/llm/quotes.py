@@ -10,7 +10,8 @@ its conversation in turn order.
 
 The lookup inside a conversation is an as-of window over (conversation, hash), not a join, so a passage repeated without
 end makes no pairs; the global lookup joins with one row per hash, pre-aggregated. Threads come from pointer doubling, in a
-number of rounds logarithmic in the depth, each cut by checkpoint(); without any link no round runs.
+number of rounds logarithmic in the depth, each cut by checkpoint(). Hashed passages are written once (they are read
+twice), texts never.
 
 Defined results: null conv_id or turn: the row is dropped, having no place in a conversation; null or empty text: an empty
 body without quotes; a repeated (conv_id, turn): each row is kept and linked alike; empty table: no rows.
@@ -30,11 +31,10 @@ from natrep.session import checkpoint_dir
 
 _MARK = re.compile(r"^(?:[ \t]?>)+")
 _INTRO = re.compile(r"^\s*(?:on\b.*\bwrote|.*\bschrieb|.*\bescribió|.*\ba écrit)\s*:\s*$", re.IGNORECASE)
-_BLANK = re.compile(r"\s+")
 
 
 def normalise(passage: str) -> str:
-    return _BLANK.sub(" ", passage).strip().lower()
+    return " ".join(passage.split()).lower()
 
 
 def _hash(text: str) -> int:
@@ -43,8 +43,17 @@ def _hash(text: str) -> int:
 
 def parse(text: str | None) -> tuple[str, list[tuple[int, str]]]:
     """(the text without quotes, [(level, passage)]); a line that introduces a quote belongs to the quote."""
+    text = text or ""
+    if ">" not in text:
+        runs = [[]]
+        for line in text.split("\n"):
+            if line.strip():
+                runs[-1].append(line)
+            elif runs[-1]:
+                runs.append([])
+        return re.sub(r"\n{3,}", "\n\n", text).strip(), [(0, "\n".join(r)) for r in runs if r]
     lines = []
-    for line in (text or "").split("\n"):
+    for line in text.split("\n"):
         mark = _MARK.match(line)
         lines.append((mark.group().count(">"), line[mark.end() :].strip()) if mark else (0, line))
     body, passages = [], []
@@ -90,7 +99,8 @@ def parsed(messages: DataFrame) -> DataFrame:
 
 def links(messages: DataFrame) -> DataFrame:
     """conv_id, turn, level, hash, to_conv, to_turn: every quoted passage whose original is known."""
-    units = messages.select("conv_id", "turn", F.explode("units").alias("u")).select("conv_id", "turn", "u.level", "u.hash").distinct()
+    checkpoint_dir(messages.sparkSession)
+    units = messages.select("conv_id", "turn", F.explode("units").alias("u")).select("conv_id", "turn", "u.level", "u.hash").distinct().checkpoint()
     own = F.when(F.col("level") == 0, F.col("turn"))
     earlier = Window.partitionBy("conv_id", "hash").orderBy("turn").rangeBetween(Window.unboundedPreceding, -1)
     near = units.withColumn("to_turn", F.max(own).over(earlier)).where(F.col("level") > 0)
