@@ -51,7 +51,7 @@ def choose(local: DataFrame, f: int, list_bytes: int = 40, budget: int = 8 << 30
 
 def collective_dump(
     buffers: DataFrame, n: int, k: int, f: int = 1 << 17, *, method: str = "collective", chunk_size: int | None = None, selection: str = "exact", policy: str = "rendezvous", shuffle: bool = True,
-    placement: str = "guarded", start: str = "zero", arity: int = 2, algo: str = "sha1", shuffle_key: str = "send", strategy: str | None = None, keep_stages: bool = True, nodes: list[int] | None = None, reuse_local: bool = False,
+    placement: str = "guarded", start: str = "zero", arity: int = 2, algo: str = "sha1", shuffle_key: str = "send", strategy: str | None = None, keep_stages: bool = True, nodes: list[int] | None = None, reuse_local: bool = False, local: DataFrame | None = None,
 ) -> DumpResult:
     """Plans a dump of the buffers of n ranks with k homes for every chunk.
 
@@ -60,6 +60,7 @@ def collective_dump(
     larger one by hash. keep_stages writes local sets, view and loads to the checkpoint folder, so that buffers are hashed
     once however many stages read them; without it everything is one lazy plan. nodes: the node of each rank, so that copies
     go to nodes without one. reuse_local lets holders outside a list keep a chunk in place of a copy that would be sent.
+    local: the local sets, if they are at hand (sweeps over k, f and method share them).
     """
     if method not in METHODS:
         raise ValueError(f"method is one of {METHODS}, not {method}")
@@ -67,10 +68,11 @@ def collective_dump(
     strategy = strategy or ("broadcast" if f <= view.BROADCAST_ENTRIES else "shuffle_hash")
     chunks = chunking.as_pages(buffers) if chunk_size is None else chunking.split(buffers, chunk_size)
     prints = chunking.fingerprint(chunks, algo).drop("data")
-    local = localdedup.local_unique(prints)
     if keep_stages:
         checkpoint_dir(buffers.sparkSession)
-        local = local.checkpoint()
+    if local is None:
+        local = localdedup.local_unique(prints)
+        local = local.checkpoint() if keep_stages else local
     listed = classified = None
     if method == "full":
         keep = baselines.full(prints, k_eff)

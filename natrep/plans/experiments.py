@@ -9,8 +9,9 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from natrep import sources
-from natrep.operators import chunking, metrics
+from natrep.operators import chunking, frequency, localdedup, metrics
 from natrep.plans.dump import collective_dump
+from natrep.session import checkpoint_dir
 
 #: Ranks, and chunk size in bytes (None: one region, one chunk), of each workload.
 WORKLOADS = {"w1": (8, None), "w2": (8, None), "w3": (20, 64), "w4": (16, None), "w5": (6, None), "w7": (8, None), "w8": (64, None), "w13": (16, 64), "w14_pages": (16, 32), "w14_conversations": (16, 32), "w15": (8, None), "w16": (16, None), "w18": (8, None)}
@@ -114,12 +115,14 @@ def sweep(name: str, spark: SparkSession, sf_dir: str, over: dict[str, list]) ->
     rows = []
     for n in values("n", WORKLOADS[name][0]):
         for size in values("size", WORKLOADS[name][1]):
+            checkpoint_dir(spark)
+            own = localdedup.local_unique(fingerprints(name, spark, sf_dir, n, size)).checkpoint()  # shared by all that follows
             for k in values("k", 3):
                 for f in values("f", 1 << 17):
                     for method in values("method", "collective"):
                         for shuffle in values("shuffle", True):
                             began = time.perf_counter()
-                            dump = collective_dump(workload(name, spark, sf_dir, n), n, k, f, method=method, chunk_size=size, shuffle=shuffle, placement="literal")
+                            dump = collective_dump(workload(name, spark, sf_dir, n), n, k, f, method=method, chunk_size=size, shuffle=shuffle, placement="literal", local=own)
                             sent, got = metrics.send_size(dump.load).collect()[0], metrics.receive_size(dump.windows).collect()[0]
                             unique = dump.keep.count() if method != "collective" else metrics.unique_content(dump.fingerprinted, dump.local, dump.classified, dump.view).where("method = 'collective'").collect()[0]["chunks"]
                             rows.append((name, n, size or 0, k, f, method, bool(shuffle), unique, float(sent["avg_send"]), int(sent["max_send"]), int(got["max_receive"] or 0), time.perf_counter() - began))
@@ -128,8 +131,6 @@ def sweep(name: str, spark: SparkSession, sf_dir: str, over: dict[str, list]) ->
 
 def overhead(name: str, spark: SparkSession, sf_dir: str, ns: list[int], ks: list[int], f: int = 1 << 17) -> DataFrame:
     """n, k, hash_s, reduce_s: seconds of hashing with local dedup, and of the reduction on top."""
-    from natrep.operators import frequency, localdedup
-
     rows = []
     for n in ns:
         local = localdedup.local_unique(fingerprints(name, spark, sf_dir, n))

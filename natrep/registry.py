@@ -370,8 +370,17 @@ def _sweep_sql(w: str) -> str:
     return "\nUNION ALL\n".join(f"(SELECT '{m}' AS method, {k} AS k, avg_send, max_send FROM ({chain(w, k=k, method=m, f=1 << 17)} {SENT}))" for m in SETTINGS for k in K_SWEEP)
 
 
+def _kept_local(w, spark, sf_dir):
+    """The local sets, written once for all settings of a sweep."""
+    from natrep.session import checkpoint_dir
+
+    checkpoint_dir(spark)
+    return local_sets(w, spark, sf_dir).checkpoint()
+
+
 def _k_sweep(spark, sf_dir, w):
-    return ex.union_all([metrics.send_size(dump(w, spark, sf_dir, k=k, f=1 << 17, method=m).load).select(F.lit(m).alias("method"), F.lit(k).alias("k"), "avg_send", "max_send") for m in SETTINGS for k in K_SWEEP])
+    own = _kept_local(w, spark, sf_dir)
+    return ex.union_all([metrics.send_size(dump(w, spark, sf_dir, k=k, f=1 << 17, method=m, local=own).load).select(F.lit(m).alias("method"), F.lit(k).alias("k"), "avg_send", "max_send") for m in SETTINGS for k in K_SWEEP])
 
 
 for _w in ("w1", "w2", "w3"):
@@ -449,9 +458,9 @@ def _receives(w: str, k: int, shuffle: bool) -> str:
 
 
 def _gains(spark, sf_dir, w, ks):
-    out = []
+    own, out = _kept_local(w, spark, sf_dir), []
     for k in ks:
-        plain, shuffled = (dump(w, spark, sf_dir, k=k, f=1 << 17, shuffle=x).windows for x in (False, True))
+        plain, shuffled = (dump(w, spark, sf_dir, k=k, f=1 << 17, shuffle=x, local=own).windows for x in (False, True))
         out.append(metrics.shuffle_gain(plain, shuffled).select(F.lit(k).alias("k"), "max_plain", "max_shuffled", "gain"))
     return ex.union_all(out)
 
