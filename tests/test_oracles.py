@@ -15,7 +15,7 @@ LONG = {"k_sweep_send", "k_sweep_send_w2", "k_sweep_send_w3", "shuffle_gain_k_sw
 
 def plain(df: pd.DataFrame) -> list[tuple]:
     def value(v):
-        if v is None or v is pd.NaT or (isinstance(v, float) and np.isnan(v)):
+        if v is None or v is pd.NaT or v is pd.NA or (isinstance(v, float) and np.isnan(v)):
             return "null"
         if isinstance(v, (bool, np.bool_)):
             return str(bool(v))
