@@ -344,7 +344,7 @@ def _pieces(batch: pa.RecordBatch, column: str, limit: int) -> Iterator[pa.Recor
         first = last
 
 
-_SUMS = np.dtype([("doc_id", "<i8"), ("tokens", "<i4"), ("known", "<i4"), ("base", "<f8"), ("log", "<f8")])
+_SUMS = np.dtype([("doc_id", "<i8"), ("tokens", "<i4"), ("known", "<i4"), ("base", "<f8"), ("log", "<f8"), ("spelt", "<f8")])
 
 
 def _score(n: int, sweeps: list[float], unknown: float, parts: int):
@@ -369,13 +369,14 @@ def _score(n: int, sweeps: list[float], unknown: float, parts: int):
             for sweep, tables in enumerate(sweeps, BURN):
                 p += (np.maximum(c - WORD_D * _word_tables(c, spelt, tables, sweep), 0) + (WORD_A + WORD_D * tables) * 10.0 ** spelt.astype(np.float64)) / (WORD_A + n)
             log = np.where(c == 0, np.log10(mass * unknown), np.log10(np.maximum(p / len(sweeps), 1e-300)))
+            spelled = np.where(c == 0, np.log10(mass) + spelt, log)
             base = np.log10(c + 1)
             for r in range(batch.num_rows):
                 get = lambda name, width=4, r=r: ex.unplanes(batch.column(name)[r].as_py(), width)
                 count, times, row = get("counts"), get("times"), get("rows", 8)
                 at, doc = word[cut[r] : cut[r + 1]][get("words")], np.repeat(np.arange(len(count)), count)
                 sums = np.zeros(len(count), _SUMS)
-                for name, x in (("tokens", times), ("known", times * (c[at] > 0)), ("base", times * base[at]), ("log", times * log[at])):
+                for name, x in (("tokens", times), ("known", times * (c[at] > 0)), ("base", times * base[at]), ("log", times * log[at]), ("spelt", times * spelled[at])):
                     sums[name] = np.bincount(doc, weights=x, minlength=len(count))
                 sums["doc_id"] = get("ids", 8)
                 yield from ex.send_back(row, sums, parts, ex.bucket_of(row >> 12, parts)).to_batches()  # neighbours in one bucket
@@ -388,16 +389,17 @@ def _total(back: pa.Table) -> pa.Table:
     """One row a document of the bucket."""
     found = ex.Marks(back, _SUMS)
     some = len(found.ids) > 0
-    total = {c: np.add.reduceat(found.marks[c].astype(kind), found.first[:-1]) if some else np.zeros(0, kind) for c, kind in (("tokens", np.int64), ("known", np.int64), ("base", np.float64), ("log", np.float64))}
+    total = {c: np.add.reduceat(found.marks[c].astype(kind), found.first[:-1]) if some else np.zeros(0, kind) for c, kind in (("tokens", np.int64), ("known", np.int64), ("base", np.float64), ("log", np.float64), ("spelt", np.float64))}
     doc_id = found.marks["doc_id"][found.first[:-1]] if some else np.zeros(0, np.int64)
-    return pa.table([pa.array(doc_id), *(pa.array(x) for x in total.values())], names=["doc_id", "n_tokens", "n_known", "base", "log"])
+    return pa.table([pa.array(doc_id), *(pa.array(x) for x in total.values())], names=["doc_id", "n_tokens", "n_known", "base", "log", "spelt"])
 
 
 def score_documents(docs: DataFrame, held_out: F.Column | None = None) -> DataFrame:
-    """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score, perplexity (by token).
+    """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score, spelt_score, perplexity (by token).
 
-    The score, like the base, takes all unknown words for one outcome; it has the probability of all spellings that no known
-    word has, at the rate at which the word restaurant opens tables.
+    spelt_score is the model's log10 probability of the text, and the perplexity follows from it: a word that was never seen
+    has the probability of its own spelling, at the rate at which the word restaurant opens tables. The score, to be compared
+    with the base, takes all unknown words for one outcome as the base does.
     """
     spark = docs.sparkSession
     checkpoint_dir(spark)
@@ -417,9 +419,9 @@ def score_documents(docs: DataFrame, held_out: F.Column | None = None) -> DataFr
             sweeps.append(tables)
         tables = float(single) + (words.mapInArrow(_sum_tables(tables, sweep), "t double").agg(F.sum("t")).collect()[0][0] or 0.0)
     scored = known.where("kind = 1").select("ids", "rows", "counts", "spelt", "trained", "words", "times").mapInArrow(_score(n, sweeps, max(1 - spelling, 1e-12), parts), ex.BACK)
-    total = scored.groupBy("bucket").applyInArrow(_total, "doc_id long, n_tokens long, n_known long, base double, log double")
+    total = scored.groupBy("bucket").applyInArrow(_total, "doc_id long, n_tokens long, n_known long, base double, log double, spelt double")
     smooth = float(np.log10(n + v + 1))
     return total.select(
         "doc_id", test.alias("held_out"), "n_tokens", "n_known", F.lit(int(n)).cast("long").alias("train_tokens"),
-        (F.col("base") - F.col("n_tokens") * smooth).alias("base_score"), F.col("log").alias("score"), F.pow(F.lit(10.0), -F.col("log") / F.col("n_tokens")).alias("perplexity"),
+        (F.col("base") - F.col("n_tokens") * smooth).alias("base_score"), F.col("log").alias("score"), F.col("spelt").alias("spelt_score"), F.pow(F.lit(10.0), -F.col("spelt") / F.col("n_tokens")).alias("perplexity"),
     )

@@ -257,6 +257,15 @@ def test_nothing_to_learn_from(spark):
     assert all(math.isfinite(r["score"]) for r in rows)
 
 
+def test_unknown_words_are_told_apart_by_spelling(spark):
+    rows = [(1, "the cat sat on the mat"), (2, "the rat sat"), (3, "the tat"), (4, "the zqxjkvwzqxjkv")]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string")
+    got = {r["doc_id"]: r for r in language_model.score_documents(df, F.col("doc_id") > 2).collect()}
+    assert got[3]["spelt_score"] > got[4]["spelt_score"] + 3 and got[3]["perplexity"] < got[4]["perplexity"]
+    assert got[3]["spelt_score"] < got[3]["score"] and got[1]["spelt_score"] == pytest.approx(got[1]["score"])
+    assert got[3]["perplexity"] == pytest.approx(10 ** (-got[3]["spelt_score"] / got[3]["n_tokens"]))
+
+
 def test_seating():
     rng = np.random.default_rng(2)
     c = np.array([0, 1, 5, 1000, 10**7])
