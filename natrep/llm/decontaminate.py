@@ -8,8 +8,9 @@ words) of the item. Texts and items are compared as words of white-space text in
    hash in one rolling pass. A window that lacks more than t of the item's words, or of its different words, is left here.
 2. Each window and its item are embedded by the same random walks: a walk copies the word it stands on and a random bit of
    (step, word) says whether it moves on, so that equal words after an insertion or deletion come into step again and edit
-   distance becomes Hamming distance. Every repetition samples the same few places of both walks; a pair that agrees on all
-   of them in any repetition is a candidate.
+   distance becomes Hamming distance. Every repetition samples the same few places of both walks, drawn in proportion to the
+   pair's own length, so that what else is looked at does not matter; a pair that agrees on all of them in any repetition is
+   a candidate.
 3. Candidates are verified by the exact edit distance of the item to the best run of words about the window, which also
    gives the run's bounds. Of overlapping runs of an item the closest stays (ties: the earlier).
 
@@ -124,16 +125,15 @@ def walk(words: np.ndarray, lengths: np.ndarray, steps: int, seed: int) -> np.nd
 def sampled_alike(a: np.ndarray, b: np.ndarray, repeats: int = REPEATS, sampled: int = SAMPLED) -> np.ndarray:
     """Which rows of two word matrices (one width, 0 past the end) fall in one bucket in some repetition."""
     length_a, length_b = (a != 0).sum(axis=1), (b != 0).sum(axis=1)
-    steps = 3 * a.shape[1]
+    reach = 2 * np.maximum(np.minimum(length_a, length_b), 1)  # a walk stands two steps on a word
     alike = np.zeros(len(a), bool)
     for r in range(repeats):
         rest = np.flatnonzero(~alike)
         if not len(rest):
             break
-        longest = int(max(length_a[rest].max(initial=1), 1))
-        places = np.random.default_rng(r).integers(0, max(1, min(steps, 2 * longest)), sampled)
+        places = (np.random.default_rng(r).random(sampled) * reach[rest, None]).astype(np.int64)
         last = int(places.max()) + 1
-        x, y = walk(a[rest], length_a[rest], last, r)[:, places], walk(b[rest], length_b[rest], last, r)[:, places]
+        x, y = (np.take_along_axis(walk(z[rest], n[rest], last, r), places, axis=1) for z, n in ((a, length_a), (b, length_b)))
         alike[rest] = ((x == y) & (x != 0)).all(axis=1)
     return alike
 

@@ -204,6 +204,23 @@ def test_walks_of_equal_strings_agree():
     assert not decontaminate.sampled_alike(a[:1], np.array([[9, 10, 11, 12]], np.uint64)).any()
 
 
+def test_short_copies_beside_a_long_scrambled_item():
+    rng = random.Random(12)
+    bag = ["".join(rng.choice("abcdefgh") for _ in range(7)) for _ in range(3000)]
+    items = [[rng.choice(bag) for _ in range(15)] for _ in range(60)]
+    long = rng.sample(bag, 300)
+    near = [list(x) for x in items]
+    for x in near[::2]:
+        for at in rng.sample(range(15), rng.randint(1, 3)):
+            x[at] = rng.choice(bag)
+    parts = [long[i : i + 5] for i in range(0, 300, 5)]
+    rng.shuffle(parts)
+    texts = [" ".join(x).encode() for x in [*near, sum(parts, [])]]
+    found = decontaminate.Items(list(range(61)), [" ".join(x) for x in [*items, long]])
+    _, runs = decontaminate.find_runs(found, np.frombuffer(b"".join(texts), np.uint8), np.cumsum([0, *map(len, texts)]))
+    assert {(doc, item) for doc, item, *_ in runs} == {(i, i) for i in range(60)}
+
+
 # --- sharding --------------------------------------------------------------------------------------------------------
 
 
