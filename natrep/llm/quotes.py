@@ -3,8 +3,9 @@
 A line's quote level is the number of '>' signs that begin it (blanks between them do not count). A passage is a run of
 lines of one level up to an empty line; it is normalised (signs stripped, lower case, white space collapsed) and hashed.
 Passages of level 0 are a message's own words; those of level 1 and more are looked up among the own passages (and own
-single lines) of earlier messages: first in the same conversation, where the latest earlier message wins, else anywhere,
-where the first message by (conv_id, turn) wins. A message replies to the earlier message of its conversation that holds
+single lines): first in earlier messages of the same conversation, where the latest wins, else in all other conversations
+(conv_id is a name, not a time), where the first message by (conv_id, turn) wins. A passage that is found nowhere as a whole
+is looked up by its lines and pairs of consecutive lines, and linked to the message to which most of them lead. A message replies to the earlier message of its conversation that holds
 most of its level-1 passages (ties: the later one). Threads follow those replies; a message that quotes nothing continues
 its conversation in turn order.
 
@@ -70,45 +71,58 @@ def parse(text: str | None) -> tuple[str, list[tuple[int, str]]]:
     return re.sub(r"\n{3,}", "\n\n", "\n".join(body)).strip(), [(level, p) for level, p in passages if level is not None]
 
 
-def _units(level: int, passage: str) -> set[str]:
-    """Normalised forms under which a passage is found; own passages also by line."""
-    forms = {normalise(passage)}
-    if not level:
-        forms |= {normalise(line) for line in passage.split("\n")}
-    return forms - {""}
+def _units(passage: str) -> set[str]:
+    """Normalised forms under which a passage is found: the whole, its lines, and its pairs of consecutive lines."""
+    lines = [x for x in map(normalise, passage.split("\n")) if x]
+    return {normalise(passage), *lines, *map(" ".join, zip(lines, lines[1:], strict=False))} - {""}
+
+
+def _hashed(passages: list[tuple[int, str]]) -> list[dict]:
+    """Level, hash of the quoted passage (null for own words) and hash of a form, once each."""
+    own = {(0, None, _hash(u)) for level, p in passages if not level for u in _units(p)}
+    quoted = {(level, _hash(normalise(p)), _hash(u)) for level, p in passages if level for u in _units(p)}
+    return [{"level": a, "passage": b, "hash": c} for a, b, c in (*sorted(own, key=lambda x: x[2]), *sorted(quoted))]
 
 
 def parsed(messages: DataFrame) -> DataFrame:
-    """conv_id, turn, role, body, units: array of (level, hash)."""
+    """conv_id, turn, role, body, units: array of (level, passage, hash)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        kind = pa.list_(pa.struct([("level", pa.int32()), ("hash", pa.int64())]))
+        kind = pa.list_(pa.struct([("level", pa.int32()), ("passage", pa.int64()), ("hash", pa.int64())]))
         for batch in batches:
             bodies, units = [], []
             for text in batch.column("text").to_pylist():
                 body, passages = parse(text)
                 bodies.append(body)
-                units.append([{"level": a, "hash": b} for a, b in sorted({(level, _hash(u)) for level, p in passages for u in _units(level, p)})])
+                units.append(_hashed(passages))
             yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in ("conv_id", "turn", "role")), pa.array(bodies, pa.string()), pa.array(units, kind)], names=["conv_id", "turn", "role", "body", "units"])
 
     own = messages.where(F.col("conv_id").isNotNull() & F.col("turn").isNotNull())
     return own.select(F.col("conv_id").cast("long").alias("conv_id"), F.col("turn").cast("long").alias("turn"), F.col("role").cast("string").alias("role"), F.col("text").cast("string").alias("text")).mapInArrow(
-        run, "conv_id long, turn long, role string, body string, units array<struct<level:int,hash:long>>"
+        run, "conv_id long, turn long, role string, body string, units array<struct<level:int,passage:long,hash:long>>"
     )
 
 
 def links(messages: DataFrame) -> DataFrame:
-    """conv_id, turn, level, hash, to_conv, to_turn: every quoted passage whose original is known."""
+    """conv_id, turn, level, passage, to_conv, to_turn: every quoted passage whose original is known."""
     checkpoint_dir(messages.sparkSession)
-    units = messages.select("conv_id", "turn", F.explode("units").alias("u")).select("conv_id", "turn", "u.level", "u.hash").distinct().checkpoint()
+    units = messages.select("conv_id", "turn", F.explode("units").alias("u")).select("conv_id", "turn", "u.level", "u.passage", "u.hash").distinct().checkpoint()
     own = F.when(F.col("level") == 0, F.col("turn"))
     earlier = Window.partitionBy("conv_id", "hash").orderBy("turn").rangeBetween(Window.unboundedPreceding, -1)
-    near = units.withColumn("to_turn", F.max(own).over(earlier)).where(F.col("level") > 0)
-    first = units.where(F.col("level") == 0).groupBy("hash").agg(F.min(F.struct("conv_id", "turn")).alias("first"))
-    wide = near.join(first, "hash", "left")
-    before = F.struct(F.col("first.conv_id"), F.col("first.turn")) < F.struct("conv_id", "turn")
-    far = F.col("to_turn").isNull() & before
-    return wide.select("conv_id", "turn", "level", "hash", F.when(far, F.col("first.conv_id")).when(F.col("to_turn").isNotNull(), F.col("conv_id")).alias("to_conv"), F.when(far, F.col("first.turn")).otherwise(F.col("to_turn")).alias("to_turn")).where("to_turn IS NOT NULL")
+    near = units.withColumn("near", F.max(own).over(earlier)).where(F.col("level") > 0)
+    # The first holders of two conversations, so that one of them is another than the quote's.
+    holders = units.where(F.col("level") == 0).groupBy("hash", "conv_id").agg(F.min("turn").alias("turn"))
+    two = holders.withColumn("nth", F.row_number().over(Window.partitionBy("hash").orderBy("conv_id"))).where("nth <= 2")
+    first = two.groupBy("hash").agg(*(F.min(F.when(F.col("nth") == n, F.struct("conv_id", "turn"))).alias(c) for n, c in ((1, "first"), (2, "second"))))
+    wide = near.join(first, "hash", "left").withColumn("far", F.when(F.col("first.conv_id") != F.col("conv_id"), F.col("first")).otherwise(F.col("second")))
+    here = F.col("near").isNotNull()
+    to = wide.select("conv_id", "turn", "level", "passage", "hash", F.when(here, F.col("conv_id")).otherwise(F.col("far.conv_id")).alias("to_conv"), F.coalesce("near", "far.turn").alias("to_turn")).where("to_turn IS NOT NULL")
+    # The whole passage decides, else most forms; then the own conversation, where the later message wins, else the first.
+    votes = to.groupBy("conv_id", "turn", "level", "passage", "to_conv", "to_turn").agg(F.max(F.col("hash") == F.col("passage")).alias("whole"), F.count("*").alias("n"))
+    same = F.col("to_conv") == F.col("conv_id")
+    order = F.struct("whole", "n", same.alias("same"), F.when(same, F.col("to_turn")).otherwise(F.bitwise_not("to_conv")).alias("rank"), "to_conv", "to_turn")
+    best = votes.groupBy("conv_id", "turn", "level", "passage").agg(F.max(order).alias("best"))
+    return best.select("conv_id", "turn", "level", "passage", "best.to_conv", "best.to_turn")
 
 
 def replies(found: DataFrame) -> DataFrame:
@@ -137,7 +151,7 @@ def link_quotes(messages: DataFrame) -> DataFrame:
     (the first original outside the conversation, null if none).
     """
     base = parsed(messages)
-    quotes = F.size(F.filter("units", lambda u: u["level"] > 0))
+    quotes = F.size(F.filter("units", lambda u: u["hash"] == u["passage"]))
     per_message = links(base)
     linked = per_message.groupBy("conv_id", "turn").agg(F.count("*").alias("n_linked"), F.min(F.when(F.col("to_conv") != F.col("conv_id"), F.struct("to_conv", "to_turn"))).alias("cross"))
     parents = replies(per_message)

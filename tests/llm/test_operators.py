@@ -43,6 +43,21 @@ def test_links_and_threads(spark):
     assert got[3, 1]["body"] == ""
 
 
+def test_originals_of_later_names_and_parts_of_passages(spark):
+    rows = [
+        (1, 0, "u", "> said only elsewhere\nI read that."), (7, 0, "u", "said only elsewhere"), (8, 0, "u", "> said only elsewhere\nsaid only elsewhere"),
+        (2, 0, "u", "line one\nline two\nline three"), (2, 1, "u", "no\nline two"), (2, 2, "b", "> line one\n> line two\nRight."), (2, 3, "b", "> line three\n> and words of nobody\n"),
+        (2, 4, "b", "> not this\n> nor this\nHm."), (9, 0, "u", "> line two\n> line three\nFrom there."), (10, 0, "u", "> later\nx"), (10, 1, "u", "later"),
+    ]
+    df = spark.createDataFrame(rows, "conv_id bigint, turn bigint, role string, text string")
+    got = {(r["conv_id"], r["turn"]): r for r in quotes.link_quotes(df).collect()}
+    cross = {k: (r["n_quotes"], r["n_linked"], r["cross_conv"], r["cross_turn"]) for k, r in got.items()}
+    assert cross[1, 0] == cross[8, 0] == (1, 1, 7, 0)
+    assert (got[2, 2]["reply_to"], got[2, 2]["thread"], got[2, 2]["n_quotes"], got[2, 2]["n_linked"]) == (0, 0, 1, 1)
+    assert got[2, 3]["reply_to"] == 0 and cross[2, 4] == (1, 0, None, None)
+    assert cross[9, 0] == (1, 1, 2, 0) and cross[10, 0] == (1, 0, None, None)
+
+
 def test_long_threads(spark):
     rows = [(1, i, "u", f"> message {i - 1}\nmessage {i}" if i else "message 0") for i in range(40)]
     df = spark.createDataFrame(rows, "conv_id bigint, turn bigint, role string, text string")
