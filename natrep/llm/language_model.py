@@ -1,17 +1,21 @@
-"""Hierarchical Pitman-Yor language model: a word restaurant over context restaurants that spell.
+"""Hierarchical Pitman-Yor language model: restaurants over preceding words, over a word restaurant, over letter contexts.
 
-The top restaurant serves words; its base is the probability of the word's spelling, given by restaurants of letter contexts:
+The restaurant of the two preceding words shares the parent of the nearer one with all pairs that end alike; its parent is
+the word restaurant, whose base is the probability of the word's spelling. That is given by restaurants of letter contexts:
 the restaurant of a context of three symbols shares the parent of two symbols with all that end alike, and so on to the
-empty context, whose base is uniform. A customer at a new table sends a customer to the parent restaurant.
+empty context, whose base is uniform. A customer at a new table sends a customer to the parent restaurant, at every level:
+the letters learn from the tables of the word restaurant, not from tokens. A document begins after two end tokens.
 
 Seating is sampled by Gibbs sweeps. A sweep seats the customers of every dish anew, one after the other, given the table
 counts of the rest and the parent's predictive probabilities; customers beyond EXACT of one dish are seated in blocks whose
 size grows by a tenth. Predictive probabilities are averaged over the sweeps after the first BURN.
 
-Scale: letters are at most 62 byte values, an escape and the word end, so the letter model has at most 64**4 counts whatever
-the corpus; each task sends its sums, one task samples, and the predictive tables are broadcast. Words grow with the corpus:
-they travel packed to the part that owns their hash, once for each sender, where they are counted and seated; only totals
-(tokens, distinct words, tables) reach the driver.
+Scale: runs of three words travel packed to the part that owns the middle word's hash, where both restaurants of its context
+are; they grow with the corpus and stay there in all sweeps. Each sweep, a part sends its tables to the parts that own the
+words and gets the words' probabilities, one number a distinct word each way. A part has at least all runs over one word, so
+the commonest middle word bounds the size of a part from below. Letters are at most 62 byte values, an escape and the word
+end, so the letter model has at most 64**4 counts whatever the corpus; one task samples them, and the tables are broadcast.
+Only totals (tokens, distinct words, customers, tables) reach the driver.
 
 Defined results: a null or empty text is the end token alone; repeated rows are scored each for itself; rows without doc_id
 are dropped; with no training text at all the word restaurant is empty and spellings are uniform; other columns are ignored;
@@ -20,6 +24,7 @@ an empty table gives no rows.
 
 from __future__ import annotations
 
+import ast
 from collections.abc import Iterator
 
 import numpy as np
@@ -38,7 +43,9 @@ BURN, SAMPLES, EXACT = 2, 4, 16
 #: Discounts and strengths of the letter contexts of 0 to 3 symbols, and of the word restaurant.
 LETTER_D, LETTER_A = (0.3, 0.4, 0.5, 0.6), (4.0, 2.0, 1.0, 1.0)
 WORD_D, WORD_A = 0.6, 10.0
-PART_BYTES, FLUSH_BYTES = 32 << 20, 4 << 20
+#: Discounts and strengths of the restaurants of the preceding word and of the two preceding words.
+PAIR_D, PAIR_A, RUN_D, RUN_A = 0.75, 2.0, 0.85, 1.0
+PART_BYTES, FLUSH_BYTES = 8 << 20, 4 << 20
 END = tx.U64(0x0BADC0DE5EED1E55)
 
 
@@ -184,24 +191,6 @@ def _histogram(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     yield pa.RecordBatch.from_arrays([pa.array(np.arange(256), pa.int32()), pa.array(total)], names=["byte", "n"])
 
 
-def _count_cells(table: np.ndarray):
-    @tx.tidy_map
-    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        cells, counts = np.zeros(0, np.int64), np.zeros(0, np.int64)
-        for batch in batches:
-            for _, n, data, off in tx.slices(batch.column("text")):
-                w = tx.Words(data, off, lower=True)
-                cell, _ = symbols(w, np.arange(len(w.starts)), table)
-                found, times = np.unique(cell.astype(np.int32), return_counts=True)
-                found = np.concatenate([cells, found, [0]])  # the empty word that ends a document
-                cells, at = np.unique(found, return_inverse=True)
-                counts = np.bincount(at, weights=np.concatenate([counts, times, [n]])).astype(np.int64)
-        for i in range(0, len(cells), 50_000):
-            yield pa.RecordBatch.from_arrays([pa.array(cells[i : i + 50_000], pa.int64()), pa.array(counts[i : i + 50_000], pa.int64())], names=["cell", "n"])
-
-    return count
-
-
 @tx.tidy_map
 def _learn_letters(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     found = [(b.column("cell").to_numpy(), b.column("n").to_numpy()) for b in batches]
@@ -209,68 +198,134 @@ def _learn_letters(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch
     yield pa.RecordBatch.from_arrays([pa.array([x], pa.binary()) for x in model.parts()], names=["contexts", "deep", "shallow"])
 
 
-def learn_letters(train: DataFrame) -> Speller:
+def symbol_table(train: DataFrame) -> np.ndarray:
     spread = train.select("text").mapInArrow(_histogram, "byte int, n long").groupBy("byte").agg(F.sum("n").alias("n")).collect()
     histogram = np.zeros(256, np.int64)
     for r in spread:
         histogram[r["byte"]] = r["n"]
-    table = letter_table(histogram)
-    cells = train.select("text").mapInArrow(_count_cells(table), "cell long, n long").groupBy("cell").agg(F.sum("n").alias("n"))
-    found = cells.repartition(1).mapInArrow(_learn_letters, "contexts binary, deep binary, shallow binary").collect()
+    return letter_table(histogram)
+
+
+def learn_letters(table: np.ndarray, cells: DataFrame) -> Speller:
+    """cells: cell, n; they may repeat."""
+    found = cells.groupBy("cell").agg(F.sum("n").alias("n")).repartition(1).mapInArrow(_learn_letters, "contexts binary, deep binary, shallow binary").collect()
     return Speller(table, *(found[0] if found else LetterModel(np.zeros(0, np.int64), np.zeros(0, np.int64)).parts()))
 
 
-# --- words -----------------------------------------------------------------------------------------------------------
+# --- words in context ------------------------------------------------------------------------------------------------
+
+_ROW = "kind int, part int, asker int, sweep int, n long, v long, known double, ids binary, rows binary, counts binary, data binary"
+_ROWS = pa.schema([("kind", pa.int32()), ("part", pa.int32()), ("asker", pa.int32()), ("sweep", pa.int32()), ("n", pa.int64()), ("v", pa.int64()), ("known", pa.float64()), *((c, pa.binary()) for c in ("ids", "rows", "counts", "data"))])
+#: Kinds of rows: what senders know of the runs after a word and of words; a part's restaurants, its documents, the words
+#: whose probabilities it asks for; words of a part; seatings; what is answered.
+RUNS, WORDS, SHAPE, ENTRIES, ASK, HOME, STATE, ANSWER = range(8)
+_LOW = tx.U64((1 << 48) - 1)
+
+
+def _word_tables(c: np.ndarray, spelt: np.ndarray, tables: float, sweep: int) -> np.ndarray:
+    """Tables of words in a sweep. The draws of a word depend on the word and the sweep alone, so every task that meets the
+    word seats it alike."""
+    mass = (WORD_A + WORD_D * tables) * 10.0 ** spelt.astype(np.float64)
+    key = tx.mix(c.astype(np.uint64) * tx.U64(0x9E3779B97F4A7C15) + spelt.astype("<f4").view("<u4").astype(np.uint64) + tx.U64(sweep << 40))
+    t = (c > 0).astype(np.float64)
+    at, live = 1.0, np.flatnonzero(c > 1)
+    while len(live):
+        step = 1.0 if at < EXACT else np.floor(at / 10) + 1
+        n = np.minimum(step, c[live] - at)
+        chance = mass[live] / (mass[live] + np.maximum(at + n / 2 - 0.5 - WORD_D * t[live], 1e-9))
+        key[live] = tx.mix(key[live] + tx.U64(0x2545F4914F6CDD1D))
+        draw = (key[live] >> tx.U64(11)).astype(np.float64) / (1 << 53)
+        t[live] += _binomial(n, chance, draw)
+        at += step
+        live = live[c[live] > at]
+    return np.minimum(t, c)
+
+
+def _binomial(n: np.ndarray, p: np.ndarray, u: np.ndarray) -> np.ndarray:
+    """Number of successes for a uniform draw: exact for one trial, else rounded at random about the mean."""
+    return np.where(n <= 1, u < p, np.floor(n * p + u))
+
+
+def _pack(*arrays: np.ndarray) -> bytes:
+    head = repr([(a.dtype.str, len(a)) for a in arrays]).encode()
+    raw = b"".join([len(head).to_bytes(4, "little"), head, *(np.ascontiguousarray(np.ascontiguousarray(a).view(np.uint8).reshape(len(a), a.dtype.itemsize).T).tobytes() for a in arrays)])
+    return len(raw).to_bytes(8, "little") + pa.compress(raw, "lz4_raw", asbytes=True)
+
+
+def _unpack(blob: bytes) -> list[np.ndarray]:
+    raw = pa.decompress(blob[8:], int.from_bytes(blob[:8], "little"), "lz4_raw", asbytes=True)
+    at, out = 4 + int.from_bytes(raw[:4], "little"), []
+    for kind, n in ast.literal_eval(raw[4:at].decode()):
+        size = np.dtype(kind).itemsize
+        out.append(np.ascontiguousarray(np.frombuffer(raw, np.uint8, n * size, at).reshape(size, n).T).view(kind).reshape(n))
+        at += n * size
+    return out
 
-_SENT = "part int, ids binary, rows binary, counts binary, hashes binary, spelt binary, trained binary, words binary, times binary"
-_NAMES = ["part", "ids", "rows", "counts", "hashes", "spelt", "trained", "words", "times"]
-_KNOWN = "kind int, n long, v long, spelling double, ids binary, rows binary, counts binary, spelt binary, trained binary, words binary, times binary"
 
+def _rows(found: list[dict]) -> pa.Table:
+    return pa.Table.from_pylist([{"asker": 0, "sweep": 0, "n": 0, "v": 0, "known": 0.0, **r} for r in found], schema=_ROWS)
 
-_TABLE = pa.schema([("kind", pa.int32()), ("n", pa.int64()), ("v", pa.int64()), ("spelling", pa.float64()), *((c, pa.binary()) for c in ("ids", "rows", "counts", "spelt", "trained", "words", "times"))])
 
+def _part48(h: np.ndarray, parts: int) -> np.ndarray:
+    """Part by the high half of a hash's low 48 bits: hashes in order have their parts in order."""
+    return ((h >> tx.U64(24)) * tx.U64(parts) >> tx.U64(24)).astype(np.int64)
 
-def _send_words(parts: int, speller):
-    """By part: a table of distinct words (hash, log10 of the spelling's probability, training tokens) and, by document,
-    which of them occur how often."""
+
+def _send_runs(parts: int):
+    """By part: the runs of three words whose middle word the part owns, with the documents they stand in, and the words."""
 
     def flush(held: list[tuple]) -> Iterator[pa.RecordBatch]:
         ids, rows, train = (np.concatenate([x[i] for x in held]) for i in range(3))
         shift = np.cumsum([0, *(len(x[0]) for x in held)])[:-1]
         doc = np.concatenate([x[3] + s for x, s in zip(held, shift, strict=True)])
-        token, times, spelt = (np.concatenate([x[i] for x in held]) for i in (4, 5, 6))
-        unique, at, word = np.unique(token, return_index=True, return_inverse=True)
-        trained = np.bincount(word, weights=times * train[doc], minlength=len(unique)).astype(np.int64)
-        part = tx.part_of(unique, parts)  # unique is sorted, so parts are runs
-        edges = np.searchsorted(part, np.arange(parts + 1))
-        order = np.lexsort((doc, part[word]))
-        cut = np.searchsorted(part[word][order], np.arange(parts + 1))
+        word = np.concatenate([x[4] for x in held]) & _LOW
+        size, data = np.concatenate([x[5] for x in held]), np.concatenate([x[6] for x in held])
+        start = np.concatenate([x[7] + s for x, s in zip(held, np.cumsum([0, *(len(x[6]) for x in held)]), strict=False)])
+        end, before = END & _LOW, [word]
+        for k in (1, 2):
+            last = np.full(len(word), end)
+            last[k:] = np.where(doc[k:] == doc[:-k], word[:-k], end)
+            before.append(last)
+        _, v, u = before
+        context = tx.mix(u * tx.U64(0x9E3779B97F4A7C15) + v) & _LOW
+        _, at, run = np.unique(tx.mix(context * tx.U64(0x9E3779B97F4A7C15) + word), return_index=True, return_inverse=True)
+        order = np.argsort(v[at], kind="stable")
+        place = np.empty(len(order), np.int64)
+        place[order] = np.arange(len(order))
+        at, run = at[order], place[run]
+        trained = np.bincount(run, weights=train[doc], minlength=len(at)).astype("<u4")
+        home = _part48(v[at], parts)
+        edges = np.searchsorted(home, np.arange(parts + 1))
+        tokens = np.argsort(home[run], kind="stable")
+        cut = np.searchsorted(home[run][tokens], np.arange(parts + 1))
         out = []
-        for p in np.flatnonzero(np.diff(edges)):
-            words, mine = slice(edges[p], edges[p + 1]), order[cut[p] : cut[p + 1]]
-            has, count = np.unique(doc[mine], return_counts=True)
-            out.append((int(p), ex.planes(ids[has].astype(np.int64).view(np.uint64), 8), ex.planes(rows[has].astype(np.int64).view(np.uint64), 8), ex.planes(count), ex.planes(unique[words] & tx.U64((1 << 48) - 1), 6), spelt[at[words]].astype("<f4").tobytes(), ex.planes(trained[words]), ex.planes(word[mine] - edges[p]), ex.planes(times[mine])))
-        kinds = [pa.int32(), *[pa.binary()] * 8]
-        yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out, strict=True), kinds, strict=True)], names=_NAMES)
+        for p in np.flatnonzero(np.diff(edges)).tolist():
+            mine, some = at[edges[p] : edges[p + 1]], tokens[cut[p] : cut[p + 1]]
+            has, count = np.unique(doc[some], return_counts=True)
+            out.append({"kind": RUNS, "part": p, "ids": ex.planes(ids[has].astype(np.int64).view(np.uint64), 8), "rows": ex.planes(rows[has].astype(np.int64).view(np.uint64), 8), "counts": ex.planes(count), "data": _pack(v[mine], context[mine], word[mine], trained[edges[p] : edges[p + 1]], (run[some] - edges[p]).astype("<u4"))})
+        unique, at, own = np.unique(word, return_index=True, return_inverse=True)
+        trained = np.bincount(own, weights=train[doc], minlength=len(unique)).astype("<u4")
+        edges = np.searchsorted(_part48(unique, parts), np.arange(parts + 1))
+        for p in np.flatnonzero(np.diff(edges)).tolist():
+            mine = slice(edges[p], edges[p + 1])
+            out.append({"kind": WORDS, "part": p, "data": _pack(unique[mine], size[at[mine]].astype("<u4"), data[tx.ranges(start[at[mine]], size[at[mine]])], trained[mine])})
+        yield from _rows(out).to_batches()
 
     @tx.tidy_map
     def send(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        spell, held, size = speller.value, [], 0
+        held, size = [], 0
         for batch in batches:
             ids, rows, test = (batch.column(c).to_numpy(zero_copy_only=False) for c in ("doc_id", "row", "held_out"))
             for row, n, data, off in tx.slices(batch.column("text")):
                 w = tx.Words(data, off, lower=True)
-                # Distinct words by document; sorting by hash within a document keeps the first place of each.
-                order = np.lexsort((w.hash, w.doc))
-                h, d = w.hash[order], w.doc[order]
-                first = np.flatnonzero(np.append(True, (h[1:] != h[:-1]) | (d[1:] != d[:-1]))) if len(h) else np.zeros(0, np.int64)
-                times = np.diff(np.append(first, len(h)))
-                _, at, inverse = np.unique(h[first], return_index=True, return_inverse=True)
-                spelt = spell.spell(w, order[first][at])[inverse] if len(first) else np.zeros(0, np.float32)
-                held.append((
-                    ids[row : row + n], rows[row : row + n], ~test[row : row + n].astype(bool),
-                    np.concatenate([d[first], np.arange(n)]), np.concatenate([h[first], np.full(n, END)]), np.concatenate([times, np.ones(n, np.int64)]), np.concatenate([spelt, np.full(n, spell.end())]),
-                ))
+                at = np.arange(len(w.hash)) + w.doc  # each document's words, then its end
+                ends = w.first[1:] + np.arange(n)
+                total = len(w.hash) + n
+                word, length, start = np.full(total, END), np.zeros(total, np.int64), np.zeros(total, np.int64)
+                word[at], length[at], start[at] = w.hash, w.ends - w.starts, w.starts
+                doc = np.empty(total, np.int64)
+                doc[at], doc[ends] = w.doc, np.arange(n)
+                held.append((ids[row : row + n], rows[row : row + n], ~test[row : row + n].astype(bool), doc, word, length, w.data, start))
                 size += len(data)
                 if size >= FLUSH_BYTES:
                     yield from flush(held)
@@ -281,105 +336,224 @@ def _send_words(parts: int, speller):
     return send
 
 
-@tx.tidy_group
-def _count_words(table: pa.Table) -> pa.Table:
-    """Kind 1: a sender's row, with each word's training tokens of the whole corpus for its own. Kind 0: the part's totals
-    and its words of two and more training tokens."""
-    get = lambda c: table.column(c).to_pylist()
-    hashes = [ex.unplanes(x, 6) for x in get("hashes")]
-    sizes, hashes = [len(x) for x in hashes], np.concatenate(hashes)
-    _, at, word = np.unique(hashes, return_index=True, return_inverse=True)
-    total = np.bincount(word, weights=np.concatenate([ex.unplanes(x) for x in get("trained")])).astype(np.int64)
-    spelt = np.concatenate([np.frombuffer(x, "<f4") for x in get("spelt")])[at]
-    spelling, several = float((10.0 ** spelt[total > 0].astype(np.float64)).sum()), total > 1
-    own = [pa.array([x], f.type) for x, f in zip((0, int(total.sum()), int((total > 0).sum()), spelling, None, None, None, spelt[several].tobytes(), ex.planes(total[several], 8), None, None), _TABLE, strict=True)]
-    cut = np.concatenate([[0], np.cumsum(sizes)])
-    trained = pa.array([ex.planes(total[word[a:b]], 8) for a, b in zip(cut, cut[1:], strict=False)], pa.binary())
-    n = table.num_rows
-    columns = [pa.array([1] * n, pa.int32()), pa.array([0] * n, pa.int64()), pa.array([0] * n, pa.int64()), pa.array([0.0] * n), *(table.column(c) for c in ("ids", "rows", "counts", "spelt")), trained, *(table.column(c) for c in ("words", "times"))]
-    return pa.concat_tables([pa.table(own, schema=_TABLE), pa.table(columns, schema=_TABLE)])
+def _gather(parts: int):
+    def words(part: int, blobs: list[bytes]) -> pa.Table:
+        found = [_unpack(b) for b in blobs]
+        h, size, data, trained = (np.concatenate([f[i] for f in found]) for i in range(4))
+        start = np.cumsum(size, dtype=np.int64) - size
+        unique, at, own = np.unique(h, return_index=True, return_inverse=True)
+        total = np.bincount(own, weights=trained).astype("<u4")
+        blob = _pack(unique, size[at], data[tx.ranges(start[at], size[at].astype(np.int64))], total)
+        return _rows([{"kind": HOME, "part": part, "n": int(total.sum()), "v": int((total > 0).sum()), "data": blob}])
+
+    def runs(part: int, table: pa.Table) -> pa.Table:
+        found = [_unpack(b) for b in table.column("data").to_pylist()]
+        sizes = [len(f[0]) for f in found]
+        v, context, word, trained = (np.concatenate([f[i] for f in found]) for i in range(4))
+        entries = [f[4] for f in found]
+        del found
+        ws, wi = np.unique(word, return_inverse=True)
+        _, ci = np.unique(context, return_inverse=True)
+        del context, word
+        _, at, run = np.unique(ci * len(ws) + wi, return_index=True, return_inverse=True)
+        c = np.bincount(run, weights=trained).astype("<u4")
+        ci, wi, v = ci[at], wi[at], v[at]
+        _, vi = np.unique(v, return_inverse=True)
+        pairs, pi = np.unique(vi * len(ws) + wi, return_inverse=True)
+        seen = np.unique(pi[c > 0])
+        customers = np.bincount((pairs % len(ws))[seen], minlength=len(ws)).astype("<f4")
+        out = [{"kind": SHAPE, "part": part, "data": _pack(ci.astype("<u4"), pi.astype("<u4"), c, (pairs // len(ws)).astype("<u4"), (pairs % len(ws)).astype("<u4"))}]
+        edges = np.searchsorted(_part48(ws, parts), np.arange(parts + 1))
+        out += [{"kind": ASK, "part": p, "asker": part, "data": _pack(ws[edges[p] : edges[p + 1]], customers[edges[p] : edges[p + 1]])} for p in np.flatnonzero(np.diff(edges)).tolist()]
+        cut = np.cumsum([0, *sizes])
+        docs = zip(*(table.column(k).to_pylist() for k in ("ids", "rows", "counts")), strict=True)
+        out += [{"kind": ENTRIES, "part": part, "ids": i, "rows": r, "counts": n, "data": _pack(run[a:b][e].astype("<u4"))} for a, b, e, (i, r, n) in zip(cut, cut[1:], entries, docs, strict=False)]
+        return _rows(out)
+
+    @tx.tidy_group
+    def run(table: pa.Table) -> pa.Table:
+        kind, part = table.column("kind")[0].as_py(), table.column("part")[0].as_py()
+        return runs(part, table) if kind == RUNS else words(part, table.column("data").to_pylist())
 
+    return run
 
-def _word_tables(c: np.ndarray, spelt: np.ndarray, tables: float, sweep: int) -> np.ndarray:
-    """Tables of words in a sweep. The draws of a word depend on the word and the sweep alone, so every task that meets the
-    word seats it alike."""
-    mass = (WORD_A + WORD_D * tables) * 10.0 ** spelt.astype(np.float64)
-    key = tx.mix(c.astype(np.uint64) * tx.U64(0x9E3779B97F4A7C15) + spelt.astype("<f4").view("<u4").astype(np.uint64) + tx.U64(sweep << 40))
-    t = (c > 0).astype(np.float64)
-    at, live = 1.0, np.flatnonzero(c > 1)
-    while len(live):
-        step = 1.0 if at < EXACT else np.floor(at / 10) + 1
-        n = np.minimum(step, c[live] - at)
-        chance = mass[live] / (mass[live] + np.maximum(at + n / 2 - 0.5 - WORD_D * t[live], 1e-9))
-        key[live] = tx.mix(key[live] + tx.U64(0x2545F4914F6CDD1D))
-        draw = (key[live] >> tx.U64(11)).astype(np.float64) / (1 << 53)
-        t[live] += _binomial(n, chance, draw)
-        at += step
-        live = live[c[live] > at]
-    return np.minimum(t, c)
 
+@tx.tidy_pair
+def _meet_askers(home: pa.Table, asks: pa.Table) -> pa.Table:
+    """The words of a part with, for each asker, the places of its words; and the askers' first customers."""
+    row = home.to_pylist()[0]
+    own = _unpack(row["data"])
+    out, askers, places = [], [], []
+    for r in sorted(asks.to_pylist(), key=lambda r: r["asker"]):
+        h, customers = _unpack(r["data"])
+        askers.append(r["asker"])
+        places.append(np.searchsorted(own[0], h).astype("<u4"))
+        out.append({"kind": STATE, "part": row["part"], "asker": r["asker"], "sweep": -1, "data": _pack(customers)})
+    sizes = np.array([len(x) for x in places], "<u4")
+    return _rows([{**row, "data": _pack(*own[1:], np.array(askers, "<u4"), sizes, np.concatenate(places))}, *out])
+
+
+def _spell(speller: Speller, size: np.ndarray, data: np.ndarray) -> np.ndarray:
+    w = tx.Words(np.zeros(0, np.uint8), np.zeros(2, np.int64))
+    w.data, w.ends = data, np.cumsum(size, dtype=np.int64)
+    w.starts = w.ends - size
+    return speller.spell(w, np.arange(len(size)))
+
+
+def _seat_words(tables: float | None, sweep: int, speller):
+    """Tables of a part's words given their customers; one table each in the first sweep."""
+
+    @tx.tidy_pair
+    def run(home: pa.Table, sent: pa.Table) -> pa.Table:
+        row = home.to_pylist()[0]
+        size, data, _, askers, sizes, places = _unpack(row["data"])
+        first = dict(zip(askers.tolist(), np.cumsum(sizes) - sizes, strict=True))
+        c = np.zeros(len(size))
+        for r in sent.to_pylist():
+            x = _unpack(r["data"])[0]
+            a = int(first[r["asker"]])
+            c[places[a : a + len(x)]] += x
+        t = np.minimum(c, 1.0) if tables is None else _word_tables(c, _spell(speller.value, size, data), tables, sweep)
+        return _rows([{"kind": STATE, "part": row["part"], "sweep": sweep, "n": int(c.sum()), "v": int(t.sum()), "data": _pack(c, t)}])
 
-def _binomial(n: np.ndarray, p: np.ndarray, u: np.ndarray) -> np.ndarray:
-    """Number of successes for a uniform draw: exact for one trial, else rounded at random about the mean."""
-    return np.where(n <= 1, u < p, np.floor(n * p + u))
+    return run
 
 
-def _sum_tables(tables: float, sweep: int):
-    @tx.tidy_map
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            sums = [float(_word_tables(ex.unplanes(c, 8), np.frombuffer(s, "<f4"), tables, sweep).sum()) for c, s in zip(batch.column("trained").to_pylist(), batch.column("spelt").to_pylist(), strict=True)]
-            yield pa.RecordBatch.from_arrays([pa.array(sums, pa.float64())], names=["t"])
+def _word_cells(table: np.ndarray):
+    """Spellings as the letter restaurants' customers, one for each table of a word."""
+
+    @tx.tidy_pair
+    def run(home: pa.Table, state: pa.Table) -> pa.Table:
+        size, data = _unpack(home.column("data")[0].as_py())[:2]
+        t = _unpack(state.column("data")[0].as_py())[1]
+        w = tx.Words(np.zeros(0, np.uint8), np.zeros(2, np.int64))
+        w.data, w.ends = data, np.cumsum(size, dtype=np.int64)
+        w.starts = w.ends - size
+        cell, word = symbols(w, np.flatnonzero(t), table)
+        found, at = np.unique(cell, return_inverse=True)
+        return pa.table([pa.array(found), pa.array(np.bincount(at, weights=t[t > 0][word], minlength=len(found)).astype(np.int64))], names=["cell", "n"])
 
     return run
 
 
-def _pieces(batch: pa.RecordBatch, column: str, limit: int) -> Iterator[pa.RecordBatch]:
-    """Runs of rows whose values of a column have at most limit bytes, or one row."""
-    size = np.cumsum(pc.binary_length(batch.column(column)).to_numpy(zero_copy_only=False).astype(np.int64))
-    first = 0
-    while first < batch.num_rows:
-        last = max(int(np.searchsorted(size, (size[first - 1] if first else 0) + limit, "right")), first + 1)
-        yield batch.slice(first, last - first)
-        first = last
+def _answer(tables: float, customers: float, speller):
+    """log10 of the words' probabilities to the parts that ask, and the part's sum over the words of the training texts."""
 
+    @tx.tidy_pair
+    def run(home: pa.Table, state: pa.Table) -> pa.Table:
+        row = home.to_pylist()[0]
+        size, data, raw, askers, sizes, places = _unpack(row["data"])
+        c, t = _unpack(state.column("data")[0].as_py())
+        spelt = _spell(speller.value, size, data).astype(np.float64)
+        mass = (WORD_A + WORD_D * tables) / (WORD_A + customers)
+        own = np.maximum(c - WORD_D * t, 0) / (WORD_A + customers)
+        with np.errstate(divide="ignore"):
+            log = np.where(own > 0, np.log10(own + mass * 10.0**spelt), np.log10(mass) + spelt)
+        cut = np.cumsum([0, *sizes.tolist()])
+        known = float((10.0 ** log[raw > 0]).sum())
+        return _rows([{"kind": ANSWER, "part": int(g), "asker": row["part"], "known": known, "data": _pack(log[places[a:b]].astype("<f4"), raw[places[a:b]])} for g, a, b in zip(askers, cut, cut[1:], strict=False)])
 
-_SUMS = np.dtype([("doc_id", "<i8"), ("tokens", "<i4"), ("known", "<i4"), ("base", "<f8"), ("log", "<f8"), ("spelt", "<f8")])
+    return run
 
 
-def _score(n: int, sweeps: list[float], unknown: float, parts: int):
-    """Sums by document and row of a sender. unknown: probability that a spelling is of no known word. Words are seated once
-    for all the rows of a batch."""
-    mass = np.mean([(WORD_A + WORD_D * t) / (WORD_A + n) for t in sweeps])
+class Restaurants:
+    """The restaurants of one part: runs of three words over pairs of words, which share the middle word."""
+
+    def __init__(self, blob: bytes):
+        self.context, self.pair, self.c, self.v, self.word = (x.astype(np.int64) for x in _unpack(blob))
+        self.several = np.flatnonzero(self.c > 1)
+        self.total = np.bincount(self.context, weights=self.c)
+
+    def first(self) -> tuple[np.ndarray, np.ndarray]:
+        t = np.minimum(self.c, 1).astype(np.float64)
+        return t, np.minimum(np.bincount(self.pair, weights=t), 1.0)
+
+    def load(self, blob: bytes) -> tuple[np.ndarray, np.ndarray]:
+        several, pairs = _unpack(blob)[:2]
+        t = np.minimum(self.c, 1).astype(np.float64)
+        t[self.several] = several
+        return t, pairs.astype(np.float64)
+
+    def levels(self, t: np.ndarray, tp: np.ndarray, p0: np.ndarray) -> tuple[np.ndarray, ...]:
+        """By run: open mass, probability of the word after the middle word; by pair: open mass."""
+        c = np.bincount(self.pair, weights=t)
+        customers, tables = np.bincount(self.v, weights=c), np.bincount(self.v, weights=tp)
+        spare = (PAIR_A + PAIR_D * tables)[self.v]
+        p1 = (np.maximum(c - PAIR_D * tp, 0) + spare * p0[self.word]) / (PAIR_A + customers)[self.v]
+        return (RUN_A + RUN_D * np.bincount(self.context, weights=t))[self.context], p1, spare
+
+    def probability(self, t: np.ndarray, tp: np.ndarray, p0: np.ndarray) -> np.ndarray:
+        spare, p1, _ = self.levels(t, tp, p0)
+        return (np.maximum(self.c - RUN_D * t, 0) + spare * p1[self.pair]) / (RUN_A + self.total)[self.context]
+
+    def sweep(self, t: np.ndarray, tp: np.ndarray, p0: np.ndarray, rng: np.random.Generator) -> tuple[np.ndarray, np.ndarray]:
+        spare, p1, open_pairs = self.levels(t, tp, p0)
+        t = t.copy()
+        s = self.several
+        t[s] = _seat(self.c[s].astype(np.float64), spare[s] * p1[self.pair[s]], RUN_D, rng)
+        return t, _seat(np.bincount(self.pair, weights=t), open_pairs * p0[self.word], PAIR_D, rng)
+
+
+def _answers(rows: list[dict]) -> tuple[list[tuple[int, int, float]], np.ndarray, np.ndarray]:
+    """(part, number of its words that are asked for, its sum over known words), log10 of probabilities and training tokens of all words of a part's restaurants."""
+    found = [(r["asker"], *_unpack(r["data"]), r["known"]) for r in sorted((r for r in rows if r["kind"] == ANSWER), key=lambda r: r["asker"])]
+    return [(f[0], len(f[1]), f[3]) for f in found], np.concatenate([f[1] for f in found]).astype(np.float64), np.concatenate([f[2] for f in found])
+
+
+def _seat_runs(sweep: int):
+    @tx.tidy_pair
+    def run(shape: pa.Table, sent: pa.Table) -> pa.Table:
+        part, rest = shape.column("part")[0].as_py(), Restaurants(shape.column("data")[0].as_py())
+        rows = sent.to_pylist()
+        before = [r["data"] for r in rows if r["kind"] == SHAPE]
+        t, tp = rest.load(before[0]) if before else rest.first()
+        asked, log, raw = _answers(rows)
+        new, pairs = rest.sweep(t, tp, np.maximum(10.0**log, 1e-300), np.random.default_rng((part, sweep)))
+        customers = np.bincount(rest.word, weights=pairs, minlength=len(log)).astype("<f4")
+        # The answers belong to the seating before this sweep.
+        out = [{"kind": SHAPE, "part": part, "sweep": sweep, "data": _pack(new[rest.several].astype("<u4"), pairs.astype("<u4"), log.astype("<f4"), raw)}]
+        at = 0
+        for p, n, known in asked:
+            out.append({"kind": STATE, "part": p, "asker": part, "sweep": sweep, "known": known, "data": _pack(customers[at : at + n])})
+            at += n
+        return _rows(out)
 
-    @tx.tidy_map
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in (piece for whole in batches for piece in _pieces(whole, "trained", 4 << 20)):
-            trained = [ex.unplanes(x, 8) for x in batch.column("trained").to_pylist()]
-            cut = np.cumsum([0, *map(len, trained)])
-            spelt = np.concatenate([np.frombuffer(x, "<f4") for x in batch.column("spelt").to_pylist()])
-            pair = np.empty(len(spelt), np.dtype([("c", "<i8"), ("s", "<f4")]))
-            pair["c"], pair["s"] = np.concatenate(trained), spelt
-            order = np.lexsort((pair["s"], pair["c"]))
-            new = np.append(True, pair[order][1:] != pair[order][:-1]) if len(order) else np.zeros(0, bool)
-            word = np.empty(len(order), np.int64)
-            word[order] = np.cumsum(new) - 1
-            c, spelt = pair["c"][order][new], pair["s"][order][new]
-            p = np.zeros(len(c))
-            for sweep, tables in enumerate(sweeps, BURN):
-                p += (np.maximum(c - WORD_D * _word_tables(c, spelt, tables, sweep), 0) + (WORD_A + WORD_D * tables) * 10.0 ** spelt.astype(np.float64)) / (WORD_A + n)
-            log = np.where(c == 0, np.log10(mass * unknown), np.log10(np.maximum(p / len(sweeps), 1e-300)))
-            spelled = np.where(c == 0, np.log10(mass) + spelt, log)
-            base = np.log10(c + 1)
-            for r in range(batch.num_rows):
-                get = lambda name, width=4, r=r: ex.unplanes(batch.column(name)[r].as_py(), width)
-                count, times, row = get("counts"), get("times"), get("rows", 8)
-                at, doc = word[cut[r] : cut[r + 1]][get("words")], np.repeat(np.arange(len(count)), count)
-                sums = np.zeros(len(count), _SUMS)
-                for name, x in (("tokens", times), ("known", times * (c[at] > 0)), ("base", times * base[at]), ("log", times * log[at]), ("spelt", times * spelled[at])):
-                    sums[name] = np.bincount(doc, weights=x, minlength=len(count))
-                sums["doc_id"] = get("ids", 8)
-                yield from ex.send_back(row, sums, parts, ex.bucket_of(row >> 12, parts)).to_batches()  # neighbours in one bucket
+    return run
+
+
+_SUMS = np.dtype([("doc_id", "<i8"), ("tokens", "<i4"), ("known", "<i4"), ("base", "<f8"), ("log", "<f8"), ("spelt", "<f8")])
+
+
+def _score_runs(unknown: list[float], parts: int):
+    """Sums by document and row of a sender, of probabilities averaged over the sweeps. unknown: the probability of all
+    unknown words by sweep."""
+
+    @tx.tidy_pair
+    def run(shape: pa.Table, rows: pa.Table) -> pa.Table:
+        rest = Restaurants(shape.column("data")[0].as_py())
+        states = {s: d for k, s, d in zip(*(rows.column(c).to_pylist() for c in ("kind", "sweep", "data")), strict=True) if k == SHAPE}
+        p, one, top = np.zeros(len(rest.c)), np.zeros(len(rest.c)), None
+        for sweep, other in enumerate(unknown, BURN):
+            log, raw = _unpack(states[sweep])[2:]
+            log, new = log.astype(np.float64), raw == 0
+            t, tp = rest.load(states[sweep - 1])
+            x = rest.probability(t, tp, np.where(new, 1.0, 10.0**log))
+            new, log = new[rest.word][rest.pair], log[rest.word][rest.pair]
+            top = log if top is None else top
+            p += np.where(new, x * 10.0 ** (log - top), x) / len(unknown)
+            one += np.where(new, x * other, x) / len(unknown)
+        raw = raw[rest.word][rest.pair].astype(np.int64)
+        log, spelt, base = np.log10(one), np.log10(p) + np.where(new, top, 0), np.log10(raw + 1)
+        out = []
+        for r in rows.filter(pc.equal(rows.column("kind"), ENTRIES)).to_pylist():
+            count, row, at = ex.unplanes(r["counts"]), ex.unplanes(r["rows"], 8), _unpack(r["data"])[0]
+            doc = np.repeat(np.arange(len(count)), count)
+            sums = np.zeros(len(count), _SUMS)
+            sums["doc_id"], sums["tokens"] = ex.unplanes(r["ids"], 8), count
+            for name, x in (("known", raw > 0), ("base", base), ("log", log), ("spelt", spelt)):
+                sums[name] = np.bincount(doc, weights=x[at], minlength=len(count))
+            out.append(ex.send_back(row, sums, parts, ex.bucket_of(row >> 12, parts)))  # neighbours in one bucket
+        return pa.concat_tables(out)
 
     return run
 
@@ -406,19 +580,30 @@ def score_documents(docs: DataFrame, held_out: F.Column | None = None) -> DataFr
     test = held_out if held_out is not None else test_fold()
     docs = ex.identified(docs).withColumn("held_out", test)
     parts = ex.parts_for(docs, part_bytes=PART_BYTES)
-    speller = spark.sparkContext.broadcast(learn_letters(docs.where(~F.col("held_out"))))
-    sent = docs.withColumn("row", F.monotonically_increasing_id()).mapInArrow(_send_words(parts, speller), _SENT)
-    known = sent.groupBy("part").applyInArrow(_count_words, _KNOWN).checkpoint()
-    totals = known.where("kind = 0")
-    n, v, spelling = totals.agg(F.coalesce(F.sum("n"), F.lit(0)), F.coalesce(F.sum("v"), F.lit(0)), F.coalesce(F.sum("spelling"), F.lit(0.0))).collect()[0]
-    words = totals.select("v", "spelt", "trained")
-    single = words.agg(F.coalesce(F.sum(F.col("v") - F.octet_length("trained") / 8), F.lit(0.0))).collect()[0][0]
-    tables, sweeps = float(v), []
+    table = symbol_table(docs.where(~F.col("held_out")))
+    sent = docs.withColumn("row", F.monotonically_increasing_id()).mapInArrow(_send_runs(parts), _ROW)
+    known = sent.groupBy("kind", "part").applyInArrow(_gather(parts), _ROW).checkpoint()
+    of = lambda df, kind: df.where(F.col("kind") == kind)
+    meet = lambda x, y, run, schema=_ROW: x.groupBy("part").cogroup(y.groupBy("part")).applyInArrow(run, schema)
+    n, v = of(known, HOME).agg(F.coalesce(F.sum("n"), F.lit(0)), F.coalesce(F.sum("v"), F.lit(0))).collect()[0]
+    shape = of(known, SHAPE).repartition(parts, "part").checkpoint()  # stays where it is in every sweep
+    met = meet(of(known, HOME), of(known, ASK), _meet_askers).checkpoint()
+    home, customers, tables, speller, states, unknown = of(met, HOME), of(met, STATE), None, None, [], []
     for sweep in range(BURN + SAMPLES):
+        seated = meet(home, customers, _seat_words(tables, sweep, speller)).checkpoint()
+        total, tables = (float(x) for x in seated.agg(F.coalesce(F.sum("n"), F.lit(0)), F.coalesce(F.sum("v"), F.lit(0))).collect()[0])
+        speller = spark.sparkContext.broadcast(learn_letters(table, meet(home, seated, _word_cells(table), "cell long, n long")))
+        answers = meet(home, seated, _answer(tables, total, speller))
+        seats = meet(shape, answers.unionByName(states[-1]) if states else answers, _seat_runs(sweep)).checkpoint()
+        states.append(of(seats, SHAPE))
+        customers = of(seats, STATE)
         if sweep >= BURN:
-            sweeps.append(tables)
-        tables = float(single) + (words.mapInArrow(_sum_tables(tables, sweep), "t double").agg(F.sum("t")).collect()[0][0] or 0.0)
-    scored = known.where("kind = 1").select("ids", "rows", "counts", "spelt", "trained", "words", "times").mapInArrow(_score(n, sweeps, max(1 - spelling, 1e-12), parts), ex.BACK)
+            sums = customers.groupBy("part").agg(F.max("known").alias("known")).agg(F.coalesce(F.sum("known"), F.lit(0.0))).collect()[0][0]
+            unknown.append(max(1 - sums, 1e-12))
+    rows = of(known, ENTRIES).select(*(F.col(c).alias(c) for c in _ROWS.names))  # columns of their own beside those of shape
+    for state in states[BURN - 1 :]:
+        rows = rows.unionByName(state)
+    scored = meet(shape, rows, _score_runs(unknown, parts), ex.BACK)
     total = scored.groupBy("bucket").applyInArrow(_total, "doc_id long, n_tokens long, n_known long, base double, log double, spelt double")
     smooth = float(np.log10(n + v + 1))
     return total.select(

@@ -298,6 +298,30 @@ def test_unknown_words_are_told_apart_by_spelling(spark):
     assert got[3]["perplexity"] == pytest.approx(10 ** (-got[3]["spelt_score"] / got[3]["n_tokens"]))
 
 
+def test_words_are_scored_in_their_context(spark):
+    train = [(i, "we drink green tea and they read old books") for i in range(30)]
+    test = [(100, "we drink green tea"), (101, "tea green drink we"), (102, "they read old books"), (103, "they read green books")]
+    df = spark.createDataFrame(train + test, "doc_id bigint, text string")
+    got = {r["doc_id"]: r for r in language_model.score_documents(df, F.col("doc_id") >= 100).collect()}
+    assert got[100]["base_score"] == pytest.approx(got[101]["base_score"])
+    assert got[100]["score"] > got[101]["score"] + 2 and got[102]["score"] > got[103]["score"] + 1
+
+
+def test_context_restaurants_are_a_distribution():
+    rng = np.random.default_rng(4)
+    context, word = (x.reshape(-1) for x in np.meshgrid(np.arange(6), np.arange(5), indexing="ij"))
+    v = context // 3  # two middle words with three contexts each
+    c = rng.integers(0, 6, len(word))
+    pairs, pair = np.unique(v * 5 + word, return_inverse=True)
+    rest = language_model.Restaurants(language_model._pack(*(x.astype("<u4") for x in (context, pair, c, pairs // 5, pairs % 5))))
+    p0 = np.array([0.4, 0.3, 0.15, 0.1, 0.05])
+    t, tp = rest.first()
+    for _ in range(3):
+        assert np.allclose(np.bincount(context, weights=rest.probability(t, tp, p0)), 1)
+        t, tp = rest.sweep(t, tp, p0, rng)
+        assert (t <= c).all() and (tp <= np.bincount(pair, weights=t)).all() and ((t > 0) == (c > 0)).all()
+
+
 def test_seating():
     rng = np.random.default_rng(2)
     c = np.array([0, 1, 5, 1000, 10**7])
