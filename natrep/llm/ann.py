@@ -12,7 +12,8 @@ Queries go in blocks of at most about QUERY_BLOCK, whose broadcast is bounded.
 
 Defined results: vectors that are null, zero, or hold null or non-finite components take no part, neither do those of another
 length than the commonest one (ties: the longer); equal distances go to the smaller vec_id; rows of one vec_id are never
-neighbours of it; an empty table gives no rows.
+neighbours of it; repeated query rows are one query, and an id with several vectors is one query at the distance of its nearest
+vector; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -118,6 +119,7 @@ class Codebook:
 def search(vectors: DataFrame, queries: DataFrame, k: int = 10, rerank: int = RERANK) -> DataFrame:
     """query_id, rank, vec_id, score: the k nearest of every query. Both frames as usable() gives them."""
     spark = vectors.sparkSession
+    queries = queries.select("vec_id", "v").distinct()
     n, nq = vectors.count(), queries.count()
     if not n or not nq:
         return spark.createDataFrame([], "query_id long, rank int, vec_id long, score double")
@@ -144,6 +146,7 @@ def _scan(shared, k: int, rerank: int):
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         book, ids, queries = shared.value
         luts = [book.tables(q).astype(np.float32) for q in queries]
+        own = np.append(np.flatnonzero(np.append(True, ids[1:] != ids[:-1])), len(ids)).tolist()  # an id's vectors stand together
         for batch in batches:
             table = pa.Table.from_batches([batch]).sort_by("vec_id").to_batches()
             for part in (b for whole in table for b in (whole.slice(i, 8192) for i in range(0, whole.num_rows, 8192))):
@@ -153,17 +156,20 @@ def _scan(shared, k: int, rerank: int):
                 codes = np.ascontiguousarray(book.packed(book.encode(x)).T)
                 half = ((x * x).sum(axis=1) / 2).astype(np.float32)
                 out = []
-                for query_id, q, lut in zip(ids.tolist(), queries, luts, strict=True):
-                    approx = -half
-                    for row, code in zip(lut, codes, strict=True):
-                        approx += row[code]
-                    approx[vec_ids == query_id] = -np.inf
-                    take = min(rerank, len(approx))
-                    edge = np.partition(approx, len(approx) - take)[len(approx) - take]
-                    sure, tied = np.flatnonzero(approx > edge), np.flatnonzero(approx == edge)
-                    near = np.concatenate([sure, tied[: take - len(sure)]])  # among ties the smaller ids come first
+                for a, b in zip(own, own[1:], strict=False):
+                    query_id, found = int(ids[a]), []
+                    for lut in luts[a:b]:
+                        approx = -half
+                        for row, code in zip(lut, codes, strict=True):
+                            approx += row[code]
+                        approx[vec_ids == query_id] = -np.inf
+                        take = min(rerank, len(approx))
+                        edge = np.partition(approx, len(approx) - take)[len(approx) - take]
+                        sure, tied = np.flatnonzero(approx > edge), np.flatnonzero(approx == edge)
+                        found.append(np.concatenate([sure, tied[: take - len(sure)]]))  # among ties the smaller ids come first
+                    near = found[0] if len(found) == 1 else np.unique(np.concatenate(found))
                     near = near[vec_ids[near] != query_id]
-                    distance = np.sqrt(((exact[near] - q) ** 2).sum(axis=1))
+                    distance = np.sqrt(np.min([((exact[near] - q) ** 2).sum(axis=1) for q in queries[a:b]], axis=0))
                     order = np.lexsort((vec_ids[near], distance))[:k]
                     out.append((np.full(len(order), query_id), vec_ids[near][order], distance[order]))
                 if out:

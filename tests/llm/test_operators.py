@@ -363,6 +363,17 @@ def test_odd_vectors_take_no_part(spark):
     assert ann.search(ann.usable(df.where("vec_id < 0")), vectors).count() == 0
 
 
+def test_repeated_query_rows_are_one_query(spark):
+    rows = [(i, [float(i), 1.0]) for i in range(1, 21)] + [(100, [0.0, 1.0])] * 3 + [(200, [0.5, 1.0]), (200, [20.2, 1.0])]
+    vectors = ann.usable(spark.createDataFrame(rows, "vec_id bigint, embedding array<float>"))
+    got = {}
+    for r in sorted(ann.search(vectors, vectors.where("vec_id >= 100")).collect(), key=lambda r: r["rank"]):
+        got.setdefault(r["query_id"], []).append((r["rank"], r["vec_id"]))
+    assert got[100] == list(enumerate([200, *range(1, 10)], 1))
+    # Nearest to either vector: 20 at 0.2, 1 and 100 (three rows) at 0.5, 19 at 1.2, 2 at 1.5, 18 at 2.2, 3 at 2.5, 17 at 3.2.
+    assert got[200] == list(enumerate([20, 1, 100, 100, 100, 19, 2, 18, 3, 17], 1))
+
+
 def test_anisotropic_codes_lower_the_parallel_error():
     x = np.random.default_rng(3).normal(size=(1000, 64))
     book = ann.Codebook(x)
