@@ -17,13 +17,15 @@ words) of the item. Texts and items are compared as words of white-space text in
 The items go to the tasks in blocks of at most ITEM_BYTES of text, so the broadcast is bounded; documents are never shuffled
 by content, and no pair of documents or windows is formed. A common word pair costs a look-up, not a join.
 
-Defined results: null or empty texts and items have no words and match nothing; items of fewer than MIN_WORDS words are too
-short to tell and are not searched; repeated items are reported each; repeated rows are judged each for itself; rows without
+Items of fewer than MIN_WORDS words have too few places to sample: all their candidate windows are verified.
+
+Defined results: null or empty texts and items have no words and match nothing; repeated items are reported each; repeated rows are judged each for itself; rows without
 doc_id are dropped; an empty benchmark leaves every text as it is; an empty table gives no rows.
 """
 
 from __future__ import annotations
 
+from bisect import bisect
 from collections.abc import Iterator
 
 import numpy as np
@@ -49,7 +51,7 @@ class Items:
         raw = [t.encode() for t in texts]
         off = np.concatenate([[0], np.cumsum([len(t) for t in raw])]).astype(np.int64)
         w = tx.Words(np.frombuffer(b"".join(raw), np.uint8), off, lower=True)
-        pick = [k for k in range(len(ids)) if w.per_doc[k] >= MIN_WORDS]
+        pick = [k for k in range(len(ids)) if w.per_doc[k]]
         self.ids = np.array([ids[k] for k in pick], np.int64)
         self.words = [w.hash[w.first[k] : w.first[k + 1]] for k in pick]
         self.edits = [int(share * len(x)) for x in self.words]
@@ -172,7 +174,10 @@ def find_runs(items: Items, data: np.ndarray, off: np.ndarray) -> tuple[tx.Words
         for r, (i, start, doc) in enumerate(part):
             own = w.hash[max(start, w.first[doc]) : min(start + len(items.words[i]), w.first[doc + 1])]
             a[r, : len(own)], b[r, : len(items.words[i])] = own, items.words[i]
-        for r in np.flatnonzero(sampled_alike(a, b)).tolist():
+        short = (b != 0).sum(axis=1) < MIN_WORDS
+        alike = short.copy()
+        alike[~short] = sampled_alike(a[~short], b[~short])
+        for r in np.flatnonzero(alike).tolist():
             i, _, doc = part[r]
             low, high = spans[begin + r].tolist()
             distance, start, end = best_run(items.words[i], w.hash[low:high])
@@ -182,8 +187,9 @@ def find_runs(items: Items, data: np.ndarray, off: np.ndarray) -> tuple[tx.Words
     for (doc, i), mine in sorted(runs.items()):
         taken: list[tuple[int, int]] = []
         for distance, start, size in sorted(set(mine)):
-            if all(start >= b or start + size <= a for a, b in taken):
-                taken.append((start, start + size))
+            at = bisect(taken, (start, start + size))
+            if (not at or taken[at - 1][1] <= start) and (at == len(taken) or start + size <= taken[at][0]):
+                taken.insert(at, (start, start + size))
                 out.append((doc, i, start, size, distance))
     return w, out
 

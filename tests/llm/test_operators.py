@@ -236,6 +236,18 @@ def test_short_copies_beside_a_long_scrambled_item():
     assert {(doc, item) for doc, item, *_ in runs} == {(i, i) for i in range(60)}
 
 
+def test_short_items_are_searched(spark):
+    items = [(1, "what is the capital of peru"), (2, "name four seas"), (3, "why"), (4, " "), (5, "who wrote the odyssey now")]
+    docs = [
+        (1, "Quiz: What is the\ncapital of Peru ? Lima"), (2, "what is the capital city of peru"), (3, "what was the capital of chile"), (4, "name four seas"),
+        (5, "name all four seas"), (6, "but WHY so and why not"), (7, "whyever"), (8, "who wrote odyssey now"), (9, None),
+    ]
+    benchmark, df = spark.createDataFrame(items, "item_id bigint, text string"), spark.createDataFrame(docs, "doc_id bigint, text string")
+    got = {r["doc_id"]: [(x["item_id"], x["first_word"], x["n_words"], x["distance"]) for x in r["runs"]] for r in decontaminate.mark(df, benchmark).collect()}
+    assert got == {1: [(1, 1, 6, 0)], 2: [(1, 0, 7, 1)], 3: [], 4: [(2, 0, 3, 0)], 5: [], 6: [(3, 1, 1, 0), (3, 4, 1, 0)], 7: [], 8: [(5, 0, 4, 1)], 9: []}
+    assert {r["doc_id"] for r in decontaminate.uncontaminated(df, benchmark).collect()} == {3, 5, 7, 9}
+
+
 # --- sharding --------------------------------------------------------------------------------------------------------
 
 
