@@ -7,9 +7,11 @@ data while the size of a part does not.
 
 from __future__ import annotations
 
+import gc
+
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Bytes of text for each part of an exchange.
@@ -104,3 +106,10 @@ def meet(docs: DataFrame, marks: DataFrame, buckets: int, run, schema: str) -> D
 def identified(docs: DataFrame) -> DataFrame:
     """doc_id and text, without rows that have no doc_id."""
     return docs.where(F.col("doc_id").isNotNull()).select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+
+
+def release(spark: SparkSession) -> None:
+    """Lets Spark drop the files of shuffles that nothing refers to any more; otherwise they stay until the driver happens to
+    collect its garbage. For jobs that write as much in a step as the cluster should hold in all."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()

@@ -6,16 +6,17 @@ the restaurant of a context of three symbols shares the parent of two symbols wi
 empty context, whose base is uniform. A customer at a new table sends a customer to the parent restaurant, at every level:
 the letters learn from the tables of the word restaurant, not from tokens. A document begins after two end tokens.
 
-Seating is sampled by Gibbs sweeps. A sweep seats the customers of every dish anew, one after the other, given the table
-counts of the rest and the parent's predictive probabilities; customers beyond EXACT of one dish are seated in blocks whose
-size grows by a tenth. Predictive probabilities are averaged over the sweeps after the first BURN.
+Seating is sampled by Gibbs sweeps. In a sweep all customers of a dish leave and come again, a tenth of those seated at a
+time, given the tables of the other dishes and the parent's predictive probabilities. Probabilities are averaged over the
+sweeps after the first BURN: those of words and spellings first, then those of runs given them.
 
 Scale: runs of three words travel packed to the part that owns the middle word's hash, where both restaurants of its context
-are; they grow with the corpus and stay there in all sweeps. Each sweep, a part sends its tables to the parts that own the
-words and gets the words' probabilities, one number a distinct word each way. A part has at least all runs over one word, so
-the commonest middle word bounds the size of a part from below. Letters are at most 62 byte values, an escape and the word
-end, so the letter model has at most 64**4 counts whatever the corpus; one task samples them, and the tables are broadcast.
-Only totals (tokens, distinct words, customers, tables) reach the driver.
+are. They grow with the corpus, and stay there in all sweeps; parts are gathered, and scored, in TURNS. In a sweep, a part
+sends its tables to the parts that own the words and gets the words' probabilities, one number a distinct word each way, of
+words in pairs that occur more than once: other pairs have one customer at one table, whatever the seating. A part has at
+least all runs over one word, so the commonest middle word bounds the size of a part from below. Letters are at most 62 byte
+values, an escape and the word end, so the letter model has at most 64**4 counts whatever the corpus; one task samples them,
+and the tables are broadcast. Only totals (tokens, distinct words, customers, tables) reach the driver.
 
 Defined results: a null or empty text is the end token alone; repeated rows are scored each for itself; rows without doc_id
 are dropped; with no training text at all the word restaurant is empty and spellings are uniform; other columns are ignored;
@@ -26,6 +27,7 @@ from __future__ import annotations
 
 import ast
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -39,13 +41,15 @@ from natrep.session import checkpoint_dir
 
 FOLDS, TEST_FOLD = 7, 2
 SYMBOLS = 64
-BURN, SAMPLES, EXACT = 2, 4, 16
+BURN, SAMPLES = 2, 4
 #: Discounts and strengths of the letter contexts of 0 to 3 symbols, and of the word restaurant.
 LETTER_D, LETTER_A = (0.3, 0.4, 0.5, 0.6), (4.0, 2.0, 1.0, 1.0)
 WORD_D, WORD_A = 0.6, 10.0
 #: Discounts and strengths of the restaurants of the preceding word and of the two preceding words.
 PAIR_D, PAIR_A, RUN_D, RUN_A = 0.75, 2.0, 0.85, 1.0
-PART_BYTES, FLUSH_BYTES = 8 << 20, 4 << 20
+PART_BYTES, FLUSH_BYTES = 8 << 20, 12 << 20
+#: Parts are gathered, and scored, in as many turns, so that what travels at a time is less than what is kept.
+TURNS = 2
 END = tx.U64(0x0BADC0DE5EED1E55)
 
 
@@ -81,14 +85,17 @@ def letter_table(histogram: np.ndarray) -> np.ndarray:
     return table
 
 
-def _seat(c: np.ndarray, open_mass: np.ndarray, d: float, rng: np.random.Generator) -> np.ndarray:
-    """Tables of each dish after c customers; open_mass: (strength + discount * tables) * parent's probability."""
+def _seat(c: np.ndarray, mass: np.ndarray | float, before: np.ndarray | float, parent: np.ndarray, d: float, rng: np.random.Generator) -> np.ndarray:
+    """Tables of each dish after its c customers have left and come again; mass: strength + discount * tables of the restaurant,
+    before: the dish's own tables among them, parent: the dish's probability there. A tenth of those seated come at a time."""
     t = (c > 0).astype(np.float64)
     at, live = 1.0, np.flatnonzero(c > 1)
+    rest = np.broadcast_to(mass - d * np.asarray(before), c.shape)
     while len(live):
-        step = 1.0 if at < EXACT else np.floor(at / 10) + 1
+        step = max(1.0, np.floor(at / 10))
         n = np.minimum(step, c[live] - at)
-        chance = open_mass[live] / (open_mass[live] + np.maximum(at + n / 2 - 0.5 - d * t[live], 1e-9))
+        opening = (rest[live] + d * t[live]) * parent[live]
+        chance = opening / (opening + np.maximum(at + n / 2 - 0.5 - d * t[live], 1e-9))
         t[live] += rng.binomial(n.astype(np.int64), np.clip(chance, 0, 1))
         at += step
         live = live[c[live] > at]
@@ -123,7 +130,7 @@ class LetterModel:
             for k in (3, 2, 1, 0):
                 parent = dense[k - 1][keys[k] % SYMBOLS**k] if k else np.full(len(keys[0]), 1 / SYMBOLS)
                 total = np.bincount(contexts[k][1], weights=tables[k])[contexts[k][1]] if len(keys[k]) else np.zeros(0)
-                tables[k] = _seat(customers[k], (LETTER_A[k] + LETTER_D[k] * total) * parent, LETTER_D[k], rng)
+                tables[k] = _seat(customers[k], LETTER_A[k] + LETTER_D[k] * total, tables[k], parent, LETTER_D[k], rng)
                 if k:
                     customers[k - 1] = np.bincount(up[k], weights=tables[k], minlength=len(keys[k - 1]))
 
@@ -214,101 +221,136 @@ def learn_letters(table: np.ndarray, cells: DataFrame) -> Speller:
 
 # --- words in context ------------------------------------------------------------------------------------------------
 
-_ROW = "kind int, part int, asker int, sweep int, n long, v long, known double, ids binary, rows binary, counts binary, data binary"
-_ROWS = pa.schema([("kind", pa.int32()), ("part", pa.int32()), ("asker", pa.int32()), ("sweep", pa.int32()), ("n", pa.int64()), ("v", pa.int64()), ("known", pa.float64()), *((c, pa.binary()) for c in ("ids", "rows", "counts", "data"))])
-#: Kinds of rows: what senders know of the runs after a word and of words; a part's restaurants, its documents, the words
-#: whose probabilities it asks for; words of a part; seatings; what is answered.
-RUNS, WORDS, SHAPE, ENTRIES, ASK, HOME, STATE, ANSWER = range(8)
+_ROWS = pa.schema([("kind", pa.int32()), ("part", pa.int32()), ("asker", pa.int32()), ("sweep", pa.int32()), ("flush", pa.int64()), ("n", pa.int64()), ("v", pa.int64()), ("known", pa.float64()), ("data", pa.binary())])
+_ROW = "kind int, part int, asker int, sweep int, flush long, n long, v long, known double, data binary"
+#: Kinds of rows: what senders know of the runs after a word, of words and of documents; a part's restaurants, its tokens, the
+#: words whose probabilities it asks for; words of a part; seatings; spellings; what is answered; sums of documents.
+RUNS, WORDS, DOCS, SHAPE, ENTRIES, ASK, HOME, STATE, CELLS, ANSWER, SUMS = range(11)
 _LOW = tx.U64((1 << 48) - 1)
-
-
-def _word_tables(c: np.ndarray, spelt: np.ndarray, tables: float, sweep: int) -> np.ndarray:
-    """Tables of words in a sweep. The draws of a word depend on the word and the sweep alone, so every task that meets the
-    word seats it alike."""
-    mass = (WORD_A + WORD_D * tables) * 10.0 ** spelt.astype(np.float64)
-    key = tx.mix(c.astype(np.uint64) * tx.U64(0x9E3779B97F4A7C15) + spelt.astype("<f4").view("<u4").astype(np.uint64) + tx.U64(sweep << 40))
-    t = (c > 0).astype(np.float64)
-    at, live = 1.0, np.flatnonzero(c > 1)
-    while len(live):
-        step = 1.0 if at < EXACT else np.floor(at / 10) + 1
-        n = np.minimum(step, c[live] - at)
-        chance = mass[live] / (mass[live] + np.maximum(at + n / 2 - 0.5 - WORD_D * t[live], 1e-9))
-        key[live] = tx.mix(key[live] + tx.U64(0x2545F4914F6CDD1D))
-        draw = (key[live] >> tx.U64(11)).astype(np.float64) / (1 << 53)
-        t[live] += _binomial(n, chance, draw)
-        at += step
-        live = live[c[live] > at]
-    return np.minimum(t, c)
-
-
-def _binomial(n: np.ndarray, p: np.ndarray, u: np.ndarray) -> np.ndarray:
-    """Number of successes for a uniform draw: exact for one trial, else rounded at random about the mean."""
-    return np.where(n <= 1, u < p, np.floor(n * p + u))
+_CODEC = pa.Codec("zstd", compression_level=1)
 
 
 def _pack(*arrays: np.ndarray) -> bytes:
-    head = repr([(a.dtype.str, len(a)) for a in arrays]).encode()
-    raw = b"".join([len(head).to_bytes(4, "little"), head, *(np.ascontiguousarray(np.ascontiguousarray(a).view(np.uint8).reshape(len(a), a.dtype.itemsize).T).tobytes() for a in arrays)])
-    return len(raw).to_bytes(8, "little") + pa.compress(raw, "lz4_raw", asbytes=True)
+    """Arrays as byte planes, whole numbers (none below zero) in as few as the largest needs."""
+    head, planes = [], []
+    for a in arrays:
+        kind, size = (a.dtype.str, a.dtype.itemsize) if a.dtype.kind == "f" else ("<u8", (int(a.max()).bit_length() + 7) // 8 if len(a) else 0)
+        head.append((kind, len(a), size))
+        a = np.ascontiguousarray(a if a.dtype.kind == "f" else a.astype("<u8"))
+        raw = a.view(np.uint8).reshape(len(a), a.dtype.itemsize)
+        planes.append(np.ascontiguousarray(raw[:, :size].T).tobytes())
+    text = repr(head).encode()
+    raw = b"".join([len(text).to_bytes(4, "little"), text, *planes])
+    return len(raw).to_bytes(8, "little") + _CODEC.compress(raw, asbytes=True)
 
 
 def _unpack(blob: bytes) -> list[np.ndarray]:
-    raw = pa.decompress(blob[8:], int.from_bytes(blob[:8], "little"), "lz4_raw", asbytes=True)
+    """The arrays; whole numbers as signed 64-bit ones."""
+    raw = _CODEC.decompress(blob[8:], int.from_bytes(blob[:8], "little"), asbytes=True)
     at, out = 4 + int.from_bytes(raw[:4], "little"), []
-    for kind, n in ast.literal_eval(raw[4:at].decode()):
-        size = np.dtype(kind).itemsize
-        out.append(np.ascontiguousarray(np.frombuffer(raw, np.uint8, n * size, at).reshape(size, n).T).view(kind).reshape(n))
+    for kind, n, size in ast.literal_eval(raw[4:at].decode()):
+        whole = np.zeros((n, np.dtype(kind).itemsize), np.uint8)
+        whole[:, :size] = np.frombuffer(raw, np.uint8, n * size, at).reshape(size, n).T
+        values = whole.reshape(-1).view(kind)
+        out.append(values if kind != "<u8" else values.view(np.int64))
         at += n * size
     return out
 
 
 def _rows(found: list[dict]) -> pa.Table:
-    return pa.Table.from_pylist([{"asker": 0, "sweep": 0, "n": 0, "v": 0, "known": 0.0, **r} for r in found], schema=_ROWS)
+    return pa.Table.from_pylist([{"part": 0, "asker": 0, "sweep": 0, "flush": 0, "n": 0, "v": 0, "known": 0.0, **r} for r in found], schema=_ROWS)
 
 
 def _part48(h: np.ndarray, parts: int) -> np.ndarray:
     """Part by the high half of a hash's low 48 bits: hashes in order have their parts in order."""
-    return ((h >> tx.U64(24)) * tx.U64(parts) >> tx.U64(24)).astype(np.int64)
+    return ((h.astype(np.uint64) >> tx.U64(24)) * tx.U64(parts) >> tx.U64(24)).astype(np.int64)
+
+
+def _steps(x: np.ndarray) -> np.ndarray:
+    """Differences of numbers in ascending order."""
+    return np.diff(x, prepend=0)
+
+
+def _changes(*columns: np.ndarray) -> np.ndarray:
+    """Where sorted rows differ from the row before; the first one does."""
+    out = np.zeros(len(columns[0]), bool)
+    out[:1] = True
+    for c in columns:
+        out[1:] |= c[1:] != c[:-1]
+    return out
+
+
+def _restarted(x: np.ndarray, new: np.ndarray) -> np.ndarray:
+    """Differences that start anew, with the number itself, where new is set."""
+    return np.where(new, x, x - np.append(0, x[:-1]))
+
+
+def _summed(x: np.ndarray, new: np.ndarray) -> np.ndarray:
+    """The numbers of _restarted."""
+    total, first = np.cumsum(x), np.flatnonzero(new)
+    return total - np.repeat(total[first] - x[first], np.diff(np.append(first, len(x))))
+
+
+def _run_keys(v: np.ndarray, u: np.ndarray, w: np.ndarray, n: int) -> np.ndarray:
+    """One number for each run of numbers below n, in the order of (v, u, w)."""
+    if n >= 1 << 21:  # the product of three would not fit
+        return np.unique(v * n + u, return_inverse=True)[1] * n + w
+    return (v * n + u) * n + w
+
+
+def _ranked(n: int, *columns: np.ndarray) -> tuple[np.ndarray, ...]:
+    """The numbers below n that the columns hold, and the columns as places among them."""
+    seen = np.zeros(n, bool)
+    for c in columns:
+        seen[c] = True
+    place = np.cumsum(seen) - 1
+    return np.flatnonzero(seen), *(place[c] for c in columns)
 
 
-def _send_runs(parts: int):
-    """By part: the runs of three words whose middle word the part owns, with the documents they stand in, and the words."""
+def _send_runs(parts: int, turn: int):
+    """By part of this turn: the runs of three words whose middle word the part owns, with the documents they stand in, and
+    the part's words. The words of a row are numbers in a list of the row's own."""
 
     def flush(held: list[tuple]) -> Iterator[pa.RecordBatch]:
         ids, rows, train = (np.concatenate([x[i] for x in held]) for i in range(3))
         shift = np.cumsum([0, *(len(x[0]) for x in held)])[:-1]
         doc = np.concatenate([x[3] + s for x, s in zip(held, shift, strict=True)])
-        word = np.concatenate([x[4] for x in held]) & _LOW
-        size, data = np.concatenate([x[5] for x in held]), np.concatenate([x[6] for x in held])
-        start = np.concatenate([x[7] + s for x, s in zip(held, np.cumsum([0, *(len(x[6]) for x in held)]), strict=False)])
-        end, before = END & _LOW, [word]
-        for k in (1, 2):
-            last = np.full(len(word), end)
-            last[k:] = np.where(doc[k:] == doc[:-k], word[:-k], end)
-            before.append(last)
-        _, v, u = before
-        context = tx.mix(u * tx.U64(0x9E3779B97F4A7C15) + v) & _LOW
-        _, at, run = np.unique(tx.mix(context * tx.U64(0x9E3779B97F4A7C15) + word), return_index=True, return_inverse=True)
-        order = np.argsort(v[at], kind="stable")
-        place = np.empty(len(order), np.int64)
-        place[order] = np.arange(len(order))
-        at, run = at[order], place[run]
-        trained = np.bincount(run, weights=train[doc], minlength=len(at)).astype("<u4")
-        home = _part48(v[at], parts)
+        vocabulary, at, w = np.unique(np.concatenate([x[4] for x in held]) & _LOW, return_index=True, return_inverse=True)
+        n, end = len(vocabulary), int(np.searchsorted(vocabulary, END & _LOW))
+        home = _part48(vocabulary, parts)
+        here = home % TURNS == turn
+        vocabulary = vocabulary.astype(np.int64)
+        out = [{"kind": DOCS, "part": int(rows[0] % parts), "flush": int(rows[0]), "data": ids.astype("<i8").tobytes()}] if not turn else []
+        size, start = np.concatenate([x[5] for x in held])[at], np.concatenate([x[7] + s for x, s in zip(held, np.cumsum([0, *(len(x[6]) for x in held)]), strict=False)])[at]
+        data = np.concatenate([x[6] for x in held])
+        trained = np.bincount(w, weights=train[doc], minlength=n).astype(np.int64)
         edges = np.searchsorted(home, np.arange(parts + 1))
-        tokens = np.argsort(home[run], kind="stable")
-        cut = np.searchsorted(home[run][tokens], np.arange(parts + 1))
-        out = []
         for p in np.flatnonzero(np.diff(edges)).tolist():
-            mine, some = at[edges[p] : edges[p + 1]], tokens[cut[p] : cut[p + 1]]
-            has, count = np.unique(doc[some], return_counts=True)
-            out.append({"kind": RUNS, "part": p, "ids": ex.planes(ids[has].astype(np.int64).view(np.uint64), 8), "rows": ex.planes(rows[has].astype(np.int64).view(np.uint64), 8), "counts": ex.planes(count), "data": _pack(v[mine], context[mine], word[mine], trained[edges[p] : edges[p + 1]], (run[some] - edges[p]).astype("<u4"))})
-        unique, at, own = np.unique(word, return_index=True, return_inverse=True)
-        trained = np.bincount(own, weights=train[doc], minlength=len(unique)).astype("<u4")
-        edges = np.searchsorted(_part48(unique, parts), np.arange(parts + 1))
+            if p % TURNS == turn:
+                mine = slice(edges[p], edges[p + 1])
+                out.append({"kind": WORDS, "part": p, "data": _pack(_steps(vocabulary[mine]), size[mine], data[tx.ranges(start[mine], size[mine])], trained[mine])})
+        del data, start, size
+        before = []
+        for k in (1, 2):
+            last = np.full(len(w), end)
+            last[k:] = np.where(doc[k:] == doc[:-k], w[:-k], end)
+            before.append(last)
+        v, u = before
+        tokens = np.flatnonzero(here[v])
+        v, u, w, doc = v[tokens], u[tokens], w[tokens], doc[tokens]
+        order = np.argsort(_run_keys(v, u, w, n), kind="stable")  # parts are in order too
+        v, u, w, doc = v[order], u[order], w[order], doc[order]
+        first = np.flatnonzero(_changes(v, u, w))
+        count = np.diff(np.append(first, len(w)))
+        v, u, w = v[first], u[first], w[first]
+        flags = np.packbits(train)
+        edges = np.searchsorted(home[v], np.arange(parts + 1))
+        ends = np.append(first, len(doc))[edges]
         for p in np.flatnonzero(np.diff(edges)).tolist():
-            mine = slice(edges[p], edges[p + 1])
-            out.append({"kind": WORDS, "part": p, "data": _pack(unique[mine], size[at[mine]].astype("<u4"), data[tx.ranges(start[at[mine]], size[at[mine]])], trained[mine])})
+            a, b = edges[p], edges[p + 1]
+            listed, vi, ui, wi = _ranked(n, v[a:b], u[a:b], w[a:b])
+            blob = _pack(_steps(vocabulary[listed]), _steps(vi), _restarted(ui, _changes(vi)), wi, count[a:b], doc[ends[p] : ends[p + 1]], flags)
+            out.append({"kind": RUNS, "part": p, "flush": int(rows[0]), "n": len(ids), "data": blob})
         yield from _rows(out).to_batches()
 
     @tx.tidy_map
@@ -321,11 +363,11 @@ def _send_runs(parts: int):
                 at = np.arange(len(w.hash)) + w.doc  # each document's words, then its end
                 ends = w.first[1:] + np.arange(n)
                 total = len(w.hash) + n
-                word, length, start = np.full(total, END), np.zeros(total, np.int64), np.zeros(total, np.int64)
+                word, length, start = np.full(total, END), np.zeros(total, np.int32), np.zeros(total, np.int32)
                 word[at], length[at], start[at] = w.hash, w.ends - w.starts, w.starts
-                doc = np.empty(total, np.int64)
+                doc = np.empty(total, np.int32)
                 doc[at], doc[ends] = w.doc, np.arange(n)
-                held.append((ids[row : row + n], rows[row : row + n], ~test[row : row + n].astype(bool), doc, word, length, w.data, start))
+                held.append((ids[row : row + n], rows[row : row + n], ~test[row : row + n].astype(bool), doc, word, length, w.data, start.astype(np.int64)))
                 size += len(data)
                 if size >= FLUSH_BYTES:
                     yield from flush(held)
@@ -339,40 +381,51 @@ def _send_runs(parts: int):
 def _gather(parts: int):
     def words(part: int, blobs: list[bytes]) -> pa.Table:
         found = [_unpack(b) for b in blobs]
-        h, size, data, trained = (np.concatenate([f[i] for f in found]) for i in range(4))
-        start = np.cumsum(size, dtype=np.int64) - size
+        h, size, data, trained = (np.concatenate([np.cumsum(f[0]) if not i else f[i] for f in found]) for i in range(4))
+        start = np.cumsum(size) - size
         unique, at, own = np.unique(h, return_index=True, return_inverse=True)
-        total = np.bincount(own, weights=trained).astype("<u4")
-        blob = _pack(unique, size[at], data[tx.ranges(start[at], size[at].astype(np.int64))], total)
+        total = np.bincount(own, weights=trained).astype(np.int64)
+        blob = _pack(_steps(unique), size[at], data[tx.ranges(start[at], size[at])], total)
         return _rows([{"kind": HOME, "part": part, "n": int(total.sum()), "v": int((total > 0).sum()), "data": blob}])
 
     def runs(part: int, table: pa.Table) -> pa.Table:
+        flushes, docs = table.column("flush").to_pylist(), table.column("n").to_pylist()
         found = [_unpack(b) for b in table.column("data").to_pylist()]
-        sizes = [len(f[0]) for f in found]
-        v, context, word, trained = (np.concatenate([f[i] for f in found]) for i in range(4))
-        entries = [f[4] for f in found]
-        del found
-        ws, wi = np.unique(word, return_inverse=True)
-        _, ci = np.unique(context, return_inverse=True)
-        del context, word
-        _, at, run = np.unique(ci * len(ws) + wi, return_index=True, return_inverse=True)
-        c = np.bincount(run, weights=trained).astype("<u4")
-        ci, wi, v = ci[at], wi[at], v[at]
-        _, vi = np.unique(v, return_inverse=True)
-        pairs, pi = np.unique(vi * len(ws) + wi, return_inverse=True)
-        seen = np.unique(pi[c > 0])
-        customers = np.bincount((pairs % len(ws))[seen], minlength=len(ws)).astype("<f4")
-        out = [{"kind": SHAPE, "part": part, "data": _pack(ci.astype("<u4"), pi.astype("<u4"), c, (pairs // len(ws)).astype("<u4"), (pairs % len(ws)).astype("<u4"))}]
-        edges = np.searchsorted(_part48(ws, parts), np.arange(parts + 1))
-        out += [{"kind": ASK, "part": p, "asker": part, "data": _pack(ws[edges[p] : edges[p + 1]], customers[edges[p] : edges[p + 1]])} for p in np.flatnonzero(np.diff(edges)).tolist()]
+        hashes, place = np.unique(np.concatenate([np.cumsum(f[0]) for f in found]), return_inverse=True)
+        n, base, columns, trained = len(hashes), 0, [], []
+        for f in found:
+            vi = np.cumsum(f[1])
+            columns.append([place[base + x] for x in (vi, _summed(f[2], _changes(vi)), f[3])])
+            base += len(f[0])
+            train = np.unpackbits(f[6].astype(np.uint8)).astype(np.int64)[f[5]]
+            trained.append(np.add.reduceat(train, np.cumsum(f[4]) - f[4]))
+        entries = [(f[4], f[5]) for f in found]
+        sizes = [len(f[4]) for f in found]
+        v, u, w = (np.concatenate([c[i] for c in columns]) for i in range(3))
+        del found, columns
+        _, at, run = np.unique(_run_keys(v, u, w, n), return_index=True, return_inverse=True)
+        c = np.bincount(run, weights=np.concatenate(trained)).astype(np.int64)
+        v, u, w = v[at], u[at], w[at]
+        pairs, pair = np.unique(v * n + w, return_inverse=True)
+        listed, word = np.unique(pairs % n, return_inverse=True)
+        new_v, new_pair = _changes(v), _changes(pairs // n)
+        inside = pair - np.flatnonzero(new_pair)[np.cumsum(new_v) - 1]
+        out = [{"kind": SHAPE, "part": part, "data": _pack(_changes(v, u), new_v, inside, c, new_pair, _restarted(word, new_pair))}]
+        tokens = np.bincount(pair, weights=c)
+        fixed, moving = (np.bincount(word[x], minlength=len(listed)) for x in (tokens == 1, tokens > 1))
+        edges = np.searchsorted(_part48(hashes[listed], parts), np.arange(parts + 1))
+        for p in np.flatnonzero(np.diff(edges)).tolist():
+            mine = slice(edges[p], edges[p + 1])
+            out.append({"kind": ASK, "part": p, "asker": part, "data": _pack(_steps(hashes[listed[mine]]), fixed[mine], moving[mine])})
         cut = np.cumsum([0, *sizes])
-        docs = zip(*(table.column(k).to_pylist() for k in ("ids", "rows", "counts")), strict=True)
-        out += [{"kind": ENTRIES, "part": part, "ids": i, "rows": r, "counts": n, "data": _pack(run[a:b][e].astype("<u4"))} for a, b, e, (i, r, n) in zip(cut, cut[1:], entries, docs, strict=False)]
+        out += [{"kind": ENTRIES, "part": part, "flush": f, "n": d, "data": _pack(_steps(run[a:b]), *e)} for f, d, a, b, e in zip(flushes, docs, cut, cut[1:], entries, strict=False)]
         return _rows(out)
 
     @tx.tidy_group
     def run(table: pa.Table) -> pa.Table:
         kind, part = table.column("kind")[0].as_py(), table.column("part")[0].as_py()
+        if kind == DOCS:
+            return table
         return runs(part, table) if kind == RUNS else words(part, table.column("data").to_pylist())
 
     return run
@@ -380,78 +433,105 @@ def _gather(parts: int):
 
 @tx.tidy_pair
 def _meet_askers(home: pa.Table, asks: pa.Table) -> pa.Table:
-    """The words of a part with, for each asker, the places of its words; and the askers' first customers."""
+    """The words of a part with, for each asker, the places of its words, and with the customers of the first seating: those of
+    pairs of words that occur once, which never change, and the others."""
     row = home.to_pylist()[0]
-    own = _unpack(row["data"])
-    out, askers, places = [], [], []
+    h, size, data, raw = _unpack(row["data"])
+    h, fixed, first = np.cumsum(h), np.zeros(len(h), np.int64), np.zeros(len(h), np.int64)
+    askers, sizes, places, moves = [], [], [], []
     for r in sorted(asks.to_pylist(), key=lambda r: r["asker"]):
-        h, customers = _unpack(r["data"])
-        askers.append(r["asker"])
-        places.append(np.searchsorted(own[0], h).astype("<u4"))
-        out.append({"kind": STATE, "part": row["part"], "asker": r["asker"], "sweep": -1, "data": _pack(customers)})
-    sizes = np.array([len(x) for x in places], "<u4")
-    return _rows([{**row, "data": _pack(*own[1:], np.array(askers, "<u4"), sizes, np.concatenate(places))}, *out])
+        asked, once, more = _unpack(r["data"])
+        at = np.searchsorted(h, np.cumsum(asked))
+        fixed[at] += once
+        first[at] += more
+        askers.append(r["asker"]), sizes.append(len(at)), places.append(_steps(at)), moves.append(more > 0)
+    arrays = (np.concatenate([np.zeros(0, np.int64), *x]) for x in (places, moves))
+    return _rows([{**row, "data": _pack(size, data, raw, fixed, first, np.array(askers, np.int64), np.array(sizes, np.int64), *arrays)}])
+
+
+class Home:
+    """The words of a part, and for each asker the places of its words, all or those whose customers change."""
+
+    def __init__(self, table: pa.Table):
+        self.part = table.column("part")[0].as_py()
+        self.size, data, self.raw, self.fixed, self.first, self.askers, sizes, places, moves = _unpack(table.column("data")[0].as_py())
+        self.data = data.astype(np.uint8)
+        cut = np.cumsum([0, *sizes.tolist()])
+        self.places = [np.cumsum(places[a:b]) for a, b in zip(cut, cut[1:], strict=False)]
+        self.moving = [p[moves[a:b] > 0] for p, a, b in zip(self.places, cut, cut[1:], strict=False)]
+
+    def words(self) -> tx.Words:
+        w = tx.Words(np.zeros(0, np.uint8), np.zeros(2, np.int64))
+        w.data, w.ends = self.data, np.cumsum(self.size)
+        w.starts = w.ends - self.size
+        return w
 
+    def spelt(self, speller: Speller) -> np.ndarray:
+        return speller.spell(self.words(), np.arange(len(self.size))).astype(np.float64)
 
-def _spell(speller: Speller, size: np.ndarray, data: np.ndarray) -> np.ndarray:
-    w = tx.Words(np.zeros(0, np.uint8), np.zeros(2, np.int64))
-    w.data, w.ends = data, np.cumsum(size, dtype=np.int64)
-    w.starts = w.ends - size
-    return speller.spell(w, np.arange(len(size)))
+    def levels(self, c: np.ndarray, t: np.ndarray, tables: float, customers: float, spelt: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """The share of each word's own customers, and log10 of its share of what goes to the spellings."""
+        return np.maximum(c - WORD_D * t, 0) / (WORD_A + customers), np.log10((WORD_A + WORD_D * tables) / (WORD_A + customers)) + spelt
 
 
-def _seat_words(tables: float | None, sweep: int, speller):
-    """Tables of a part's words given their customers; one table each in the first sweep."""
+def _seat_words(table: np.ndarray, tables: float | None, sweep: int, speller):
+    """Tables of a part's words given their customers (one each in the first sweep), and their spellings as customers of the
+    letter restaurants, one for each table."""
 
     @tx.tidy_pair
     def run(home: pa.Table, sent: pa.Table) -> pa.Table:
-        row = home.to_pylist()[0]
-        size, data, _, askers, sizes, places = _unpack(row["data"])
-        first = dict(zip(askers.tolist(), np.cumsum(sizes) - sizes, strict=True))
-        c = np.zeros(len(size))
+        own = Home(home)
+        c = (own.fixed + (0 if sweep else own.first)).astype(np.float64)
+        moving = dict(zip(own.askers.tolist(), own.moving, strict=True))
         for r in sent.to_pylist():
-            x = _unpack(r["data"])[0]
-            a = int(first[r["asker"]])
-            c[places[a : a + len(x)]] += x
-        t = np.minimum(c, 1.0) if tables is None else _word_tables(c, _spell(speller.value, size, data), tables, sweep)
-        return _rows([{"kind": STATE, "part": row["part"], "sweep": sweep, "n": int(c.sum()), "v": int(t.sum()), "data": _pack(c, t)}])
+            c[moving[r["asker"]]] += _unpack(r["data"])[0]
+        rng = np.random.default_rng((own.part, sweep, 1))
+        t = np.minimum(c, 1.0) if tables is None else _seat(c, WORD_A + WORD_D * tables, 0.0, 10.0 ** own.spelt(speller.value), WORD_D, rng)
+        cell, word = symbols(own.words(), np.flatnonzero(t), table)
+        cells, at = np.unique(cell, return_inverse=True)
+        n = np.bincount(at, weights=t[t > 0][word], minlength=len(cells)).astype(np.int64)
+        state = {"kind": STATE, "part": own.part, "sweep": sweep, "n": int(c.sum()), "v": int(t.sum()), "data": _pack(c.astype(np.int64), t.astype(np.int64))}
+        return _rows([state, {"kind": CELLS, "part": own.part, "sweep": sweep, "data": _pack(cells, n)}])
 
     return run
 
 
-def _word_cells(table: np.ndarray):
-    """Spellings as the letter restaurants' customers, one for each table of a word."""
+@tx.tidy_map
+def _cells(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        for blob in batch.column("data").to_pylist():
+            yield pa.RecordBatch.from_arrays([pa.array(x) for x in _unpack(blob)], names=["cell", "n"])
+
+
+def _answer(tables: float, customers: float, speller):
+    """Probabilities of the words whose customers change, to the parts that ask for them."""
 
     @tx.tidy_pair
     def run(home: pa.Table, state: pa.Table) -> pa.Table:
-        size, data = _unpack(home.column("data")[0].as_py())[:2]
-        t = _unpack(state.column("data")[0].as_py())[1]
-        w = tx.Words(np.zeros(0, np.uint8), np.zeros(2, np.int64))
-        w.data, w.ends = data, np.cumsum(size, dtype=np.int64)
-        w.starts = w.ends - size
-        cell, word = symbols(w, np.flatnonzero(t), table)
-        found, at = np.unique(cell, return_inverse=True)
-        return pa.table([pa.array(found), pa.array(np.bincount(at, weights=t[t > 0][word], minlength=len(found)).astype(np.int64))], names=["cell", "n"])
+        own = Home(home)
+        share, log = own.levels(*_unpack(state.column("data")[0].as_py()), tables, customers, own.spelt(speller.value))
+        p = np.maximum(share + 10.0**log, 1e-37).astype("<f4")
+        return _rows([{"kind": ANSWER, "part": int(g), "asker": own.part, "data": _pack(p[at])} for g, at in zip(own.askers, own.moving, strict=True)])
 
     return run
 
 
-def _answer(tables: float, customers: float, speller):
-    """log10 of the words' probabilities to the parts that ask, and the part's sum over the words of the training texts."""
+def _answer_all(totals: list[tuple[float, float]], spellers: list):
+    """log10 of the probabilities of all words, averaged over the seatings given, and their training tokens, to the parts that
+    ask; known: the part's sum over the words of the training texts."""
 
     @tx.tidy_pair
-    def run(home: pa.Table, state: pa.Table) -> pa.Table:
-        row = home.to_pylist()[0]
-        size, data, raw, askers, sizes, places = _unpack(row["data"])
-        c, t = _unpack(state.column("data")[0].as_py())
-        spelt = _spell(speller.value, size, data).astype(np.float64)
-        mass = (WORD_A + WORD_D * tables) / (WORD_A + customers)
-        own = np.maximum(c - WORD_D * t, 0) / (WORD_A + customers)
-        with np.errstate(divide="ignore"):
-            log = np.where(own > 0, np.log10(own + mass * 10.0**spelt), np.log10(mass) + spelt)
-        cut = np.cumsum([0, *sizes.tolist()])
-        known = float((10.0 ** log[raw > 0]).sum())
-        return _rows([{"kind": ANSWER, "part": int(g), "asker": row["part"], "known": known, "data": _pack(log[places[a:b]].astype("<f4"), raw[places[a:b]])} for g, a, b in zip(askers, cut, cut[1:], strict=False)])
+    def run(home: pa.Table, states: pa.Table) -> pa.Table:
+        own = Home(home)
+        top, p = None, 0.0
+        for data, (tables, customers), speller in zip((r["data"] for r in sorted(states.to_pylist(), key=lambda r: r["sweep"])), totals, spellers, strict=True):
+            share, log = own.levels(*_unpack(data), tables, customers, own.spelt(speller.value))
+            top = np.where(share > 0, 0.0, log) if top is None else top  # spellings of long words are too small for numbers
+            p = p + (share + 10.0 ** (log - top)) / len(totals)
+        log = np.log10(p) + top
+        known = float((10.0 ** log[own.raw > 0]).sum())
+        rows = [{"kind": ANSWER, "part": int(g), "asker": own.part, "data": _pack(log[at].astype("<f4"), own.raw[at])} for g, at in zip(own.askers, own.places, strict=True)]
+        return _rows([*rows, {"kind": STATE, "part": own.part, "known": known}])
 
     return run
 
@@ -460,44 +540,56 @@ class Restaurants:
     """The restaurants of one part: runs of three words over pairs of words, which share the middle word."""
 
     def __init__(self, blob: bytes):
-        self.context, self.pair, self.c, self.v, self.word = (x.astype(np.int64) for x in _unpack(blob))
+        new_context, new_v, inside, self.c, new_pair, word = _unpack(blob)
+        self.context = np.cumsum(new_context) - 1
+        self.v, self.word = np.cumsum(new_pair) - 1, _summed(word, new_pair > 0)
+        self.pair = inside + np.flatnonzero(new_pair)[np.cumsum(new_v) - 1]
         self.several = np.flatnonzero(self.c > 1)
+        #: Pairs that occur more than once: the others have a customer and a table at most, whatever the seating.
+        self.moving = np.bincount(self.pair, weights=self.c) > 1
+        self.open = np.flatnonzero(self.moving)
         self.total = np.bincount(self.context, weights=self.c)
 
+    def asked(self) -> np.ndarray:
+        """The words of moving pairs, in order."""
+        return np.unique(self.word[self.open])
+
     def first(self) -> tuple[np.ndarray, np.ndarray]:
         t = np.minimum(self.c, 1).astype(np.float64)
         return t, np.minimum(np.bincount(self.pair, weights=t), 1.0)
 
     def load(self, blob: bytes) -> tuple[np.ndarray, np.ndarray]:
-        several, pairs = _unpack(blob)[:2]
-        t = np.minimum(self.c, 1).astype(np.float64)
-        t[self.several] = several
-        return t, pairs.astype(np.float64)
+        t, tp = self.first()
+        t[self.several], tp[self.open] = _unpack(blob)
+        return t, tp
+
+    def packed(self, t: np.ndarray, tp: np.ndarray) -> bytes:
+        return _pack(t[self.several].astype(np.int64), tp[self.open].astype(np.int64))
 
     def levels(self, t: np.ndarray, tp: np.ndarray, p0: np.ndarray) -> tuple[np.ndarray, ...]:
-        """By run: open mass, probability of the word after the middle word; by pair: open mass."""
+        """By context: tables; by middle word: tables; by pair: probability of the word after the middle word."""
         c = np.bincount(self.pair, weights=t)
         customers, tables = np.bincount(self.v, weights=c), np.bincount(self.v, weights=tp)
-        spare = (PAIR_A + PAIR_D * tables)[self.v]
-        p1 = (np.maximum(c - PAIR_D * tp, 0) + spare * p0[self.word]) / (PAIR_A + customers)[self.v]
-        return (RUN_A + RUN_D * np.bincount(self.context, weights=t))[self.context], p1, spare
+        p1 = (np.maximum(c - PAIR_D * tp, 0) + (PAIR_A + PAIR_D * tables)[self.v] * p0[self.word]) / (PAIR_A + customers)[self.v]
+        return np.bincount(self.context, weights=t), tables, p1
 
     def probability(self, t: np.ndarray, tp: np.ndarray, p0: np.ndarray) -> np.ndarray:
-        spare, p1, _ = self.levels(t, tp, p0)
-        return (np.maximum(self.c - RUN_D * t, 0) + spare * p1[self.pair]) / (RUN_A + self.total)[self.context]
+        tables, _, p1 = self.levels(t, tp, p0)
+        return (np.maximum(self.c - RUN_D * t, 0) + (RUN_A + RUN_D * tables)[self.context] * p1[self.pair]) / (RUN_A + self.total)[self.context]
 
     def sweep(self, t: np.ndarray, tp: np.ndarray, p0: np.ndarray, rng: np.random.Generator) -> tuple[np.ndarray, np.ndarray]:
-        spare, p1, open_pairs = self.levels(t, tp, p0)
-        t = t.copy()
+        tables, open_, p1 = self.levels(t, tp, p0)
+        t, tp = t.copy(), tp.copy()
         s = self.several
-        t[s] = _seat(self.c[s].astype(np.float64), spare[s] * p1[self.pair[s]], RUN_D, rng)
-        return t, _seat(np.bincount(self.pair, weights=t), open_pairs * p0[self.word], PAIR_D, rng)
+        t[s] = _seat(self.c[s].astype(np.float64), RUN_A + RUN_D * tables[self.context[s]], t[s], p1[self.pair[s]], RUN_D, rng)
+        o = self.open
+        tp[o] = _seat(np.bincount(self.pair, weights=t)[o], PAIR_A + PAIR_D * open_[self.v[o]], tp[o], p0[self.word[o]], PAIR_D, rng)
+        return t, tp
 
 
-def _answers(rows: list[dict]) -> tuple[list[tuple[int, int, float]], np.ndarray, np.ndarray]:
-    """(part, number of its words that are asked for, its sum over known words), log10 of probabilities and training tokens of all words of a part's restaurants."""
-    found = [(r["asker"], *_unpack(r["data"]), r["known"]) for r in sorted((r for r in rows if r["kind"] == ANSWER), key=lambda r: r["asker"])]
-    return [(f[0], len(f[1]), f[3]) for f in found], np.concatenate([f[1] for f in found]).astype(np.float64), np.concatenate([f[2] for f in found])
+def _answers(rows: list[dict]) -> list[tuple]:
+    """(part, what it answers) in the order of the words."""
+    return [(r["asker"], *_unpack(r["data"])) for r in sorted((r for r in rows if r["kind"] == ANSWER), key=lambda r: r["asker"])]
 
 
 def _seat_runs(sweep: int):
@@ -507,73 +599,73 @@ def _seat_runs(sweep: int):
         rows = sent.to_pylist()
         before = [r["data"] for r in rows if r["kind"] == SHAPE]
         t, tp = rest.load(before[0]) if before else rest.first()
-        asked, log, raw = _answers(rows)
-        new, pairs = rest.sweep(t, tp, np.maximum(10.0**log, 1e-300), np.random.default_rng((part, sweep)))
-        customers = np.bincount(rest.word, weights=pairs, minlength=len(log)).astype("<f4")
-        # The answers belong to the seating before this sweep.
-        out = [{"kind": SHAPE, "part": part, "sweep": sweep, "data": _pack(new[rest.several].astype("<u4"), pairs.astype("<u4"), log.astype("<f4"), raw)}]
-        at = 0
-        for p, n, known in asked:
-            out.append({"kind": STATE, "part": p, "asker": part, "sweep": sweep, "known": known, "data": _pack(customers[at : at + n])})
-            at += n
+        asked, found = rest.asked(), _answers(rows)
+        p0 = np.ones(int(rest.word.max(initial=-1)) + 1)
+        p0[asked] = np.concatenate([np.zeros(0), *(f[1] for f in found)])
+        t, tp = rest.sweep(t, tp, p0, np.random.default_rng((part, sweep)))
+        customers = np.bincount(rest.word[rest.open], weights=tp[rest.open], minlength=len(p0))[asked].astype(np.int64)
+        out = [{"kind": SHAPE, "part": part, "sweep": sweep, "data": rest.packed(t, tp)}]
+        for (p, x), end in zip(found, np.cumsum([len(f[1]) for f in found]), strict=True):
+            out.append({"kind": STATE, "part": p, "asker": part, "sweep": sweep, "data": _pack(customers[end - len(x) : end])})
         return _rows(out)
 
     return run
 
 
-_SUMS = np.dtype([("doc_id", "<i8"), ("tokens", "<i4"), ("known", "<i4"), ("base", "<f8"), ("log", "<f8"), ("spelt", "<f8")])
+#: Sums travel as whole numbers of these shares of one.
+_FINE, _COARSE = float(1 << 36), float(1 << 22)
 
 
-def _score_runs(unknown: list[float], parts: int):
-    """Sums by document and row of a sender, of probabilities averaged over the sweeps. unknown: the probability of all
-    unknown words by sweep."""
+def _score_runs(unknown: float):
+    """Sums by document, of probabilities averaged over the seatings. unknown: the probability of all unknown words."""
 
     @tx.tidy_pair
     def run(shape: pa.Table, rows: pa.Table) -> pa.Table:
         rest = Restaurants(shape.column("data")[0].as_py())
-        states = {s: d for k, s, d in zip(*(rows.column(c).to_pylist() for c in ("kind", "sweep", "data")), strict=True) if k == SHAPE}
-        p, one, top = np.zeros(len(rest.c)), np.zeros(len(rest.c)), None
-        for sweep, other in enumerate(unknown, BURN):
-            log, raw = _unpack(states[sweep])[2:]
-            log, new = log.astype(np.float64), raw == 0
-            t, tp = rest.load(states[sweep - 1])
-            x = rest.probability(t, tp, np.where(new, 1.0, 10.0**log))
-            new, log = new[rest.word][rest.pair], log[rest.word][rest.pair]
-            top = log if top is None else top
-            p += np.where(new, x * 10.0 ** (log - top), x) / len(unknown)
-            one += np.where(new, x * other, x) / len(unknown)
-        raw = raw[rest.word][rest.pair].astype(np.int64)
-        log, spelt, base = np.log10(one), np.log10(p) + np.where(new, top, 0), np.log10(raw + 1)
-        out = []
-        for r in rows.filter(pc.equal(rows.column("kind"), ENTRIES)).to_pylist():
-            count, row, at = ex.unplanes(r["counts"]), ex.unplanes(r["rows"], 8), _unpack(r["data"])[0]
-            doc = np.repeat(np.arange(len(count)), count)
-            sums = np.zeros(len(count), _SUMS)
-            sums["doc_id"], sums["tokens"] = ex.unplanes(r["ids"], 8), count
-            for name, x in (("known", raw > 0), ("base", base), ("log", log), ("spelt", spelt)):
-                sums[name] = np.bincount(doc, weights=x[at], minlength=len(count))
-            out.append(ex.send_back(row, sums, parts, ex.bucket_of(row >> 12, parts)))  # neighbours in one bucket
-        return pa.concat_tables(out)
+        kinds = rows.column("kind")
+        found = _answers(rows.filter(pc.equal(kinds, ANSWER)).to_pylist())
+        log, raw = (np.concatenate([np.zeros(0), *(f[i] for f in found)]).astype(np.float64) for i in (1, 2))
+        new = raw == 0
+        states = rows.filter(pc.equal(kinds, SHAPE)).column("data").to_pylist()
+        p0, p = np.where(new, 1.0, 10.0**log), np.zeros(len(rest.c))
+        for data in states:
+            p += rest.probability(*rest.load(data), p0) / len(states)
+        word = rest.word[rest.pair]
+        new, score = new[word], np.log10(p)
+        pooled = score + np.where(new, np.log10(unknown), 0)
+        score = score + np.where(new, log[word], 0)
+        base, part, out = np.log10(raw + 1)[word], shape.column("part")[0].as_py(), []
+        for r in rows.filter(pc.equal(kinds, ENTRIES)).to_pylist():
+            steps, count, doc = _unpack(r["data"])
+            at = np.repeat(np.cumsum(steps), count)
+            tokens = np.bincount(doc, minlength=r["n"])
+            total = lambda x, share: np.rint(np.bincount(doc, weights=x[at], minlength=r["n"]) * share).astype(np.int64)  # noqa: B023, E731
+            sums = (tokens, total(new, 1), total(base, _FINE), total(-score, _COARSE), total(pooled - score + 40 * new, _COARSE))
+            out.append({"kind": SUMS, "part": part, "flush": r["flush"], "data": _pack(*(np.maximum(x, 0) for x in sums))})
+        return _rows(out)
 
     return run
 
 
-@tx.tidy_group
-def _total(back: pa.Table) -> pa.Table:
-    """One row a document of the bucket."""
-    found = ex.Marks(back, _SUMS)
-    some = len(found.ids) > 0
-    total = {c: np.add.reduceat(found.marks[c].astype(kind), found.first[:-1]) if some else np.zeros(0, kind) for c, kind in (("tokens", np.int64), ("known", np.int64), ("base", np.float64), ("log", np.float64), ("spelt", np.float64))}
-    doc_id = found.marks["doc_id"][found.first[:-1]] if some else np.zeros(0, np.int64)
-    return pa.table([pa.array(doc_id), *(pa.array(x) for x in total.values())], names=["doc_id", "n_tokens", "n_known", "base", "log", "spelt"])
+@tx.tidy_pair
+def _total(docs: pa.Table, sums: pa.Table) -> pa.Table:
+    """One row for each document of a flush."""
+    ids = np.frombuffer(docs.column("data")[0].as_py(), "<i8")
+    total = [np.zeros(len(ids), np.int64) for _ in range(5)]
+    for blob in sums.column("data").to_pylist():
+        for x, more in zip(total, _unpack(blob), strict=True):
+            x += more
+    tokens, new, base, score, more = total
+    columns = (ids, tokens, tokens - new, base / _FINE, -score / _COARSE, (more - score) / _COARSE - 40 * new)
+    return pa.table([pa.array(x) for x in columns], names=["doc_id", "n_tokens", "n_known", "base", "score", "pooled"])
 
 
 def score_documents(docs: DataFrame, held_out: F.Column | None = None) -> DataFrame:
-    """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score, spelt_score, perplexity (by token).
+    """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score, pooled_score, perplexity (by token).
 
-    spelt_score is the model's log10 probability of the text, and the perplexity follows from it: a word that was never seen
-    has the probability of its own spelling, at the rate at which the word restaurant opens tables. The score, to be compared
-    with the base, takes all unknown words for one outcome as the base does.
+    score is the model's log10 probability of the text, and the perplexity follows from it: a word that was never seen has the
+    probability of its own spelling, at the rate at which the word restaurant opens tables. pooled_score takes all unknown
+    words for one outcome, as the base does.
     """
     spark = docs.sparkSession
     checkpoint_dir(spark)
@@ -581,32 +673,41 @@ def score_documents(docs: DataFrame, held_out: F.Column | None = None) -> DataFr
     docs = ex.identified(docs).withColumn("held_out", test)
     parts = ex.parts_for(docs, part_bytes=PART_BYTES)
     table = symbol_table(docs.where(~F.col("held_out")))
-    sent = docs.withColumn("row", F.monotonically_increasing_id()).mapInArrow(_send_runs(parts), _ROW)
-    known = sent.groupBy("kind", "part").applyInArrow(_gather(parts), _ROW).checkpoint()
+    docs = docs.withColumn("row", F.monotonically_increasing_id())
     of = lambda df, kind: df.where(F.col("kind") == kind)
-    meet = lambda x, y, run, schema=_ROW: x.groupBy("part").cogroup(y.groupBy("part")).applyInArrow(run, schema)
+    meet = lambda x, y, run, by="part", schema=_ROW: x.groupBy(by).cogroup(y.groupBy(by)).applyInArrow(run, schema)
+    known = None
+    for turn in range(TURNS):
+        some = docs.mapInArrow(_send_runs(parts, turn), _ROW).groupBy("kind", "part").applyInArrow(_gather(parts), _ROW).checkpoint()
+        known = some if known is None else known.unionByName(some)
+        ex.release(spark)
     n, v = of(known, HOME).agg(F.coalesce(F.sum("n"), F.lit(0)), F.coalesce(F.sum("v"), F.lit(0))).collect()[0]
-    shape = of(known, SHAPE).repartition(parts, "part").checkpoint()  # stays where it is in every sweep
-    met = meet(of(known, HOME), of(known, ASK), _meet_askers).checkpoint()
-    home, customers, tables, speller, states, unknown = of(met, HOME), of(met, STATE), None, None, [], []
+    shape, home = of(known, SHAPE), meet(of(known, HOME), of(known, ASK), _meet_askers).checkpoint()
+    customers, tables, speller = of(home, STATE), None, None
+    seatings, states, totals, spellers = [], [], [], []
     for sweep in range(BURN + SAMPLES):
-        seated = meet(home, customers, _seat_words(tables, sweep, speller)).checkpoint()
-        total, tables = (float(x) for x in seated.agg(F.coalesce(F.sum("n"), F.lit(0)), F.coalesce(F.sum("v"), F.lit(0))).collect()[0])
-        speller = spark.sparkContext.broadcast(learn_letters(table, meet(home, seated, _word_cells(table), "cell long, n long")))
-        answers = meet(home, seated, _answer(tables, total, speller))
-        seats = meet(shape, answers.unionByName(states[-1]) if states else answers, _seat_runs(sweep)).checkpoint()
-        states.append(of(seats, SHAPE))
+        seated = meet(home, customers, _seat_words(table, tables, sweep, speller)).checkpoint()
+        total, tables = (float(x) for x in of(seated, STATE).agg(F.coalesce(F.sum("n"), F.lit(0)), F.coalesce(F.sum("v"), F.lit(0))).collect()[0])
+        speller = spark.sparkContext.broadcast(learn_letters(table, of(seated, CELLS).mapInArrow(_cells, "cell long, n long")))
+        answers = meet(home, of(seated, STATE), _answer(tables, total, speller))
+        seats = meet(shape, answers.unionByName(seatings[-1]) if seatings else answers, _seat_runs(sweep)).checkpoint()
+        seatings.append(of(seats, SHAPE))
         customers = of(seats, STATE)
         if sweep >= BURN:
-            sums = customers.groupBy("part").agg(F.max("known").alias("known")).agg(F.coalesce(F.sum("known"), F.lit(0.0))).collect()[0][0]
-            unknown.append(max(1 - sums, 1e-12))
-    rows = of(known, ENTRIES).select(*(F.col(c).alias(c) for c in _ROWS.names))  # columns of their own beside those of shape
-    for state in states[BURN - 1 :]:
-        rows = rows.unionByName(state)
-    scored = meet(shape, rows, _score_runs(unknown, parts), ex.BACK)
-    total = scored.groupBy("bucket").applyInArrow(_total, "doc_id long, n_tokens long, n_known long, base double, log double, spelt double")
+            states.append(of(seated, STATE)), totals.append((tables, total)), spellers.append(speller)
+        ex.release(spark)
+    answers = meet(home, reduce(DataFrame.unionByName, states), _answer_all(totals, spellers)).checkpoint()
+    unknown = max(1 - (of(answers, STATE).agg(F.sum("known")).collect()[0][0] or 0.0), 1e-12)
+    scored = None
+    for turn in range(TURNS):
+        mine = lambda df: df.where(F.col("part") % TURNS == turn)  # noqa: B023, E731
+        rows = reduce(DataFrame.unionByName, (mine(x) for x in (of(known, ENTRIES), of(answers, ANSWER), *seatings[BURN:])))
+        sums = meet(mine(shape), rows.select(*(F.col(c).alias(c) for c in _ROWS.names)), _score_runs(unknown)).checkpoint()
+        scored = sums if scored is None else scored.unionByName(sums)
+        ex.release(spark)
+    total = meet(of(known, DOCS), scored, _total, "flush", "doc_id long, n_tokens long, n_known long, base double, score double, pooled double")
     smooth = float(np.log10(n + v + 1))
     return total.select(
         "doc_id", test.alias("held_out"), "n_tokens", "n_known", F.lit(int(n)).cast("long").alias("train_tokens"),
-        (F.col("base") - F.col("n_tokens") * smooth).alias("base_score"), F.col("log").alias("score"), F.col("spelt").alias("spelt_score"), F.pow(F.lit(10.0), -F.col("spelt") / F.col("n_tokens")).alias("perplexity"),
+        (F.col("base") - F.col("n_tokens") * smooth).alias("base_score"), "score", F.col("pooled").alias("pooled_score"), F.pow(F.lit(10.0), -F.col("score") / F.col("n_tokens")).alias("perplexity"),
     )

@@ -7,9 +7,12 @@ import zlib
 from collections import Counter
 
 import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 import pytest
 from pyspark.sql import functions as F
 
+from natrep.llm import _text as tx
 from natrep.llm import ann, decontaminate, language_model, packing, quality, queries, quotes, sharding
 from tests.conftest import SMALL, TINY
 
@@ -284,7 +287,10 @@ def test_base_score_and_held_out_gain(spark):
         assert r["base_score"] == pytest.approx(sum(math.log10((count[w] + 1) / (n + v + 1)) for w in t), rel=1e-9)
         assert r["score"] < 0
     test = [r for r in rows if r["held_out"]]
-    assert sum(r["score"] for r in test) > sum(r["base_score"] for r in test)
+    assert sum(r["pooled_score"] for r in test) > sum(r["base_score"] for r in test)
+    plain = [r for r in test if r["n_known"] == r["n_tokens"]]
+    assert plain and all(r["score"] == pytest.approx(r["pooled_score"], abs=1e-3) for r in plain)
+    assert sum(r["score"] for r in plain) > sum(r["base_score"] for r in plain)
 
 
 def test_letter_model_is_a_distribution():
@@ -305,9 +311,9 @@ def test_unknown_words_are_told_apart_by_spelling(spark):
     rows = [(1, "the cat sat on the mat"), (2, "the rat sat"), (3, "the tat"), (4, "the zqxjkvwzqxjkv")]
     df = spark.createDataFrame(rows, "doc_id bigint, text string")
     got = {r["doc_id"]: r for r in language_model.score_documents(df, F.col("doc_id") > 2).collect()}
-    assert got[3]["spelt_score"] > got[4]["spelt_score"] + 3 and got[3]["perplexity"] < got[4]["perplexity"]
-    assert got[3]["spelt_score"] < got[3]["score"] and got[1]["spelt_score"] == pytest.approx(got[1]["score"])
-    assert got[3]["perplexity"] == pytest.approx(10 ** (-got[3]["spelt_score"] / got[3]["n_tokens"]))
+    assert got[3]["score"] > got[4]["score"] + 3 and got[3]["perplexity"] < got[4]["perplexity"]
+    assert got[3]["score"] < got[3]["pooled_score"] and got[1]["score"] == pytest.approx(got[1]["pooled_score"], abs=1e-4)
+    assert got[3]["perplexity"] == pytest.approx(10 ** (-got[3]["score"] / got[3]["n_tokens"]))
 
 
 def test_words_are_scored_in_their_context(spark):
@@ -319,28 +325,102 @@ def test_words_are_scored_in_their_context(spark):
     assert got[100]["score"] > got[101]["score"] + 2 and got[102]["score"] > got[103]["score"] + 1
 
 
-def test_context_restaurants_are_a_distribution():
-    rng = np.random.default_rng(4)
-    context, word = (x.reshape(-1) for x in np.meshgrid(np.arange(6), np.arange(5), indexing="ij"))
-    v = context // 3  # two middle words with three contexts each
-    c = rng.integers(0, 6, len(word))
-    pairs, pair = np.unique(v * 5 + word, return_inverse=True)
-    rest = language_model.Restaurants(language_model._pack(*(x.astype("<u4") for x in (context, pair, c, pairs // 5, pairs % 5))))
-    p0 = np.array([0.4, 0.3, 0.15, 0.1, 0.05])
+def local_rows(texts, held_out, parts):
+    """Rows of the gathered model, made without Spark, by kind."""
+    n = len(texts)
+    batch = pa.RecordBatch.from_arrays([pa.array(range(n), pa.int64()), pa.array(range(n), pa.int64()), pa.array(held_out), pa.array(texts)], names=["doc_id", "row", "held_out", "text"])
+    out = {}
+    for turn in range(language_model.TURNS):
+        sent = pa.Table.from_batches(language_model._send_runs(parts, turn)([batch]), language_model._ROWS)
+        for kind, part in {(r["kind"], r["part"]) for r in sent.to_pylist()}:
+            mine = sent.filter(pc.and_(pc.equal(sent["kind"], kind), pc.equal(sent["part"], part)))
+            for r in language_model._gather(parts)(mine).to_pylist():
+                out.setdefault(r["kind"], []).append(r)
+    return out
+
+
+@pytest.mark.parametrize("parts", [1, 3])
+def test_context_restaurants_against_brute_force(parts):
+    rng = random.Random(4)
+    texts = [" ".join(rng.choices("abcdefgh", [8, 7, 6, 5, 4, 3, 2, 1], k=rng.randrange(0, 30))) for _ in range(30)]
+    held_out = [i % 7 == 2 for i in range(30)]
+    rows = local_rows(texts, held_out, parts)
+    names = {int(tx.Words(np.frombuffer(w.encode(), np.uint8), np.array([0, len(w)])).hash[0] & language_model._LOW): w for w in "abcdefgh"} | {int(language_model.END & language_model._LOW): "</s>"}
+    count = Counter()
+    seen = set()
+    for text, test in zip(texts, held_out, strict=True):
+        words = ["</s>", "</s>", *text.split(), "</s>"]
+        for run in zip(words, words[1:], words[2:], strict=False):
+            seen.add(run)
+            count[run] += not test
+    total = sum(count.values())
+    p0 = {w: (i + 1) / 45 for i, w in enumerate(sorted(names.values()))}
+    asks = {}
+    for r in rows[language_model.ASK]:
+        h, fixed, moving = language_model._unpack(r["data"])
+        asks.setdefault(r["asker"], []).append((r["part"], [names[int(x)] for x in np.cumsum(h)], fixed, moving))
+    draws = np.random.default_rng(1)
+    checked, words_customers = 0, Counter()
+    for r in rows[language_model.SHAPE]:
+        rest = language_model.Restaurants(r["data"])
+        own = [w for _, ws, _, _ in sorted(asks[r["part"]], key=lambda x: x[0]) for w in ws]
+        p = np.array([p0[w] for w in own])
+        t, tp = rest.first()
+        for _, ws, fixed, moving in asks[r["part"]]:
+            words_customers.update(dict(zip(ws, (fixed + moving).tolist(), strict=True)))
+        for _ in range(3):
+            t, tp = rest.sweep(t, tp, p, draws)
+            assert (t <= rest.c).all() and ((t > 0) == (rest.c > 0)).all() and (tp <= np.bincount(rest.pair, weights=t)).all()
+        again = rest.load(rest.packed(t, tp))
+        assert (again[0] == t).all() and (again[1] == tp).all()
+        got = rest.probability(t, tp, p)
+        # The same by plain sums over the runs, restaurant by restaurant.
+        for i in range(len(rest.c)):
+            mine = [j for j in range(len(rest.c)) if rest.context[j] == rest.context[i]]
+            middle = [q for q in range(len(tp)) if rest.v[q] == rest.v[rest.pair[i]]]
+            customers = {q: sum(t[j] for j in range(len(rest.c)) if rest.pair[j] == q) for q in middle}
+            q = rest.pair[i]
+            parent = (max(customers[q] - 0.75 * tp[q], 0) + (2 + 0.75 * sum(tp[x] for x in middle)) * p[rest.word[q]]) / (2 + sum(customers.values()))
+            want = (max(rest.c[i] - 0.85 * t[i], 0) + (1 + 0.85 * sum(t[j] for j in mine)) * parent) / (1 + sum(rest.c[j] for j in mine))
+            assert got[i] == pytest.approx(want)
+            checked += 1
+    assert checked == len(seen) and sum(r["n"] for r in rows[language_model.HOME]) == total
+    assert words_customers == Counter(w for _, w in {(v, w) for (_, v, w), n in count.items() if n})
+
+
+def test_a_context_is_a_distribution():
+    """Probabilities of all words after a context sum to one."""
+    words = [f"w{i}" for i in range(5)]
+    texts = [f"{a} {b} {c}" for a in words for b in words for c in words] * 2
+    rest = [language_model.Restaurants(r["data"]) for r in local_rows(texts, [False] * len(texts), 1)[language_model.SHAPE]][0]
+    p0 = np.full(int(rest.word.max()) + 1, 1 / 6)  # five words and the end
     t, tp = rest.first()
     for _ in range(3):
-        assert np.allclose(np.bincount(context, weights=rest.probability(t, tp, p0)), 1)
-        t, tp = rest.sweep(t, tp, p0, rng)
-        assert (t <= c).all() and (tp <= np.bincount(pair, weights=t)).all() and ((t > 0) == (c > 0)).all()
+        t, tp = rest.sweep(t, tp, p0, np.random.default_rng(3))
+        tables, _, p1 = rest.levels(t, tp, p0)
+        spare = (language_model.RUN_A + language_model.RUN_D * tables) / (language_model.RUN_A + rest.total)
+        whole = np.bincount(rest.context, weights=rest.probability(t, tp, p0)) + spare * (1 - np.bincount(rest.context, weights=p1[rest.pair]))
+        seen = np.bincount(rest.v, minlength=len(p0)) == 6  # all words are listed after these
+        middle = np.bincount(rest.v, weights=p1)
+        assert np.allclose(middle[seen], 1) and np.allclose(whole[:1], whole[0]) and (whole < 1 + 1e-9).all()
 
 
 def test_seating():
     rng = np.random.default_rng(2)
     c = np.array([0, 1, 5, 1000, 10**7])
-    t = language_model._seat(c.astype(float), np.full(5, 0.5), 0.5, rng)
+    t = language_model._seat(c.astype(float), 0.5, 0.0, np.full(5, 1.0), 0.5, rng)
     assert t[0] == 0 and t[1] == 1 and (t <= c).all() and (t[2:] >= 1).all()
-    again = language_model._word_tables(c, np.full(5, -6, np.float32), 1000.0, 1)
-    assert (again == language_model._word_tables(c, np.full(5, -6, np.float32), 1000.0, 1)).all()
+
+    def one_by_one(n, mass, d):
+        t = 1
+        for at in range(1, n):
+            opening = mass + d * t
+            t += rng.random() < opening / (opening + at - d * t)
+        return t
+
+    blocks = language_model._seat(np.full(400, 300.0), 2.0, 0.0, np.full(400, 1.0), 0.5, rng)
+    plain = np.array([one_by_one(300, 2.0, 0.5) for _ in range(400)])
+    assert abs(blocks.mean() - plain.mean()) < 4 * np.hypot(blocks.std(), plain.std()) / 20 and 0.7 < blocks.std() / plain.std() < 1.4
 
 
 # --- nearest neighbours ----------------------------------------------------------------------------------------------
