@@ -8,6 +8,7 @@ data while the size of a part does not.
 from __future__ import annotations
 
 import gc
+import time
 
 import numpy as np
 import pyarrow as pa
@@ -111,5 +112,7 @@ def identified(docs: DataFrame) -> DataFrame:
 def release(spark: SparkSession) -> None:
     """Lets Spark drop the files of shuffles that nothing refers to any more; otherwise they stay until the driver happens to
     collect its garbage. For jobs that write as much in a step as the cluster should hold in all."""
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()
+    for _ in range(2):  # the first finds the plans, the second what they held
+        gc.collect()
+        spark.sparkContext._jvm.System.gc()
+        time.sleep(0.2)

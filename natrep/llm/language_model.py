@@ -50,6 +50,8 @@ PAIR_D, PAIR_A, RUN_D, RUN_A = 0.75, 2.0, 0.85, 1.0
 PART_BYTES, FLUSH_BYTES = 8 << 20, 12 << 20
 #: Parts are gathered, and scored, in as many turns, so that what travels at a time is less than what is kept.
 TURNS = 2
+#: Middle words of more tokens than this, or than this share of all, have their contexts split.
+HOT_TOKENS, HOT_WORDS = 1 << 20, 1 << 16
 END = tx.U64(0x0BADC0DE5EED1E55)
 
 
@@ -64,17 +66,16 @@ def symbols(w: tx.Words, which: np.ndarray, table: np.ndarray) -> tuple[np.ndarr
     """(context and symbol as one number below 64**4, word) of the spelling of some words, the word end included."""
     length = w.ends[which] - w.starts[which] + 1
     flat = tx.ranges(w.starts[which], length)
-    inside = flat - np.repeat(w.starts[which], length)
     last = np.cumsum(length) - 1
     flat[last] = 0
-    s = table[w.data[flat]].astype(np.int64) if len(w.data) else np.zeros(len(flat), np.int64)
+    s = table.astype(np.int32)[w.data[flat]] if len(w.data) else np.zeros(len(flat), np.int32)
     s[last] = 0
-    cell = s.copy()
+    cell, before = s.copy(), s
     for k in (1, 2, 3):
-        before = np.zeros_like(s)
-        before[k:] = s[:-k]
-        cell += np.where(inside >= k, before, 0) << (6 * k)
-    return cell, np.repeat(np.arange(len(which)), length)
+        before = np.append(np.zeros(1, np.int32), before[:-1])[: len(s)]
+        before[last + 1 - length] = 0  # at the start of a word
+        cell += before << (6 * k)
+    return cell, np.repeat(np.arange(len(which), dtype=np.int32), length)
 
 
 def letter_table(histogram: np.ndarray) -> np.ndarray:
@@ -163,8 +164,7 @@ class Speller:
     """log10 of the probability of spellings."""
 
     def __init__(self, table: np.ndarray, contexts: bytes, deep: bytes, shallow: bytes):
-        self.compact, self.table, self._log = (table, contexts, deep, shallow), table, None
-        self.escape = np.float32(-np.log10(256 - (SYMBOLS - 2)))
+        self.compact, self._log = (table, contexts, deep, shallow), None
 
     @property
     def log(self) -> np.ndarray:
@@ -174,28 +174,16 @@ class Speller:
             log = np.tile(np.frombuffer(shallow, "<f4").reshape(SYMBOLS**2, SYMBOLS), (SYMBOLS, 1))
             seen = np.frombuffer(contexts, "<i4")
             log[seen] = np.frombuffer(deep, "<f4").reshape(len(seen), SYMBOLS)
+            log[:, 1] -= np.log10(256 - (SYMBOLS - 2))  # the escape stands for any of the other bytes
             self._log = log.reshape(-1)
         return self._log
 
     def __reduce__(self):
         return Speller, self.compact
 
-    def spell(self, w: tx.Words, which: np.ndarray) -> np.ndarray:
-        cell, word = symbols(w, which, self.table)
-        return np.bincount(word, weights=self.log[cell] + np.where(cell % SYMBOLS == 1, self.escape, 0), minlength=len(which)).astype(np.float32)
-
-    def end(self) -> np.float32:
-        """The end token is spelt as an empty word."""
-        return np.float32(self.log[0])
-
-
-def _histogram(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    total = np.zeros(256, np.int64)
-    for batch in batches:
-        for _, _, data, _ in tx.slices(batch.column("text")):
-            total += np.bincount(tx.LOWER[data], minlength=256)
-    total[tx.WHITE] = 0
-    yield pa.RecordBatch.from_arrays([pa.array(np.arange(256), pa.int32()), pa.array(total)], names=["byte", "n"])
+    def sums(self, cell: np.ndarray, word: np.ndarray, n: int) -> np.ndarray:
+        """By word, given the symbols of n words. The end token is spelt as an empty word."""
+        return np.bincount(word, weights=self.log[cell], minlength=n).astype(np.float32)
 
 
 @tx.tidy_map
@@ -205,14 +193,6 @@ def _learn_letters(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch
     yield pa.RecordBatch.from_arrays([pa.array([x], pa.binary()) for x in model.parts()], names=["contexts", "deep", "shallow"])
 
 
-def symbol_table(train: DataFrame) -> np.ndarray:
-    spread = train.select("text").mapInArrow(_histogram, "byte int, n long").groupBy("byte").agg(F.sum("n").alias("n")).collect()
-    histogram = np.zeros(256, np.int64)
-    for r in spread:
-        histogram[r["byte"]] = r["n"]
-    return letter_table(histogram)
-
-
 def learn_letters(table: np.ndarray, cells: DataFrame) -> Speller:
     """cells: cell, n; they may repeat."""
     found = cells.groupBy("cell").agg(F.sum("n").alias("n")).repartition(1).mapInArrow(_learn_letters, "contexts binary, deep binary, shallow binary").collect()
@@ -223,9 +203,10 @@ def learn_letters(table: np.ndarray, cells: DataFrame) -> Speller:
 
 _ROWS = pa.schema([("kind", pa.int32()), ("part", pa.int32()), ("asker", pa.int32()), ("sweep", pa.int32()), ("flush", pa.int64()), ("n", pa.int64()), ("v", pa.int64()), ("known", pa.float64()), ("data", pa.binary())])
 _ROW = "kind int, part int, asker int, sweep int, flush long, n long, v long, known double, data binary"
-#: Kinds of rows: what senders know of the runs after a word, of words and of documents; a part's restaurants, its tokens, the
-#: words whose probabilities it asks for; words of a part; seatings; spellings; what is answered; sums of documents.
-RUNS, WORDS, DOCS, SHAPE, ENTRIES, ASK, HOME, STATE, CELLS, ANSWER, SUMS = range(11)
+#: Kinds of rows: what senders know of words, of documents and of the runs about a middle word; words of a part, all and those
+#: that occur more than once; bytes of words; a part's restaurants, all and what of them can change; its tokens; the words
+#: whose probabilities it asks for; seatings; spellings; what is answered; sums of documents.
+WORDS, DOCS, RUNS, HOME, REPEATED, BYTES, SHAPE, CORE, ENTRIES, ASK, STATE, CELLS, ANSWER, SUMS = range(14)
 _LOW = tx.U64((1 << 48) - 1)
 _CODEC = pa.Codec("zstd", compression_level=1)
 
@@ -298,6 +279,25 @@ def _run_keys(v: np.ndarray, u: np.ndarray, w: np.ndarray, n: int) -> np.ndarray
     return (v * n + u) * n + w
 
 
+def _distinct(x: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Different values in order, where each stands, and the place of each row's value among them."""
+    order = np.argsort(x)
+    new = _changes(x[order])
+    inverse = np.empty(len(x), np.int32)
+    inverse[order] = np.cumsum(new, dtype=np.int32) - 1
+    return x[order[new]], order[new], inverse
+
+
+def _listed(x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Different values in order, and the place of each row's value among them; for values that repeat much."""
+    found = pc.dictionary_encode(pa.array(x))
+    values = found.dictionary.to_numpy()
+    order = np.argsort(values)
+    place = np.empty(len(order), np.int32)
+    place[order] = np.arange(len(order), dtype=np.int32)
+    return values[order], place[found.indices.to_numpy()]
+
+
 def _ranked(n: int, *columns: np.ndarray) -> tuple[np.ndarray, ...]:
     """The numbers below n that the columns hold, and the columns as places among them."""
     seen = np.zeros(n, bool)
@@ -307,38 +307,162 @@ def _ranked(n: int, *columns: np.ndarray) -> tuple[np.ndarray, ...]:
     return np.flatnonzero(seen), *(place[c] for c in columns)
 
 
-def _send_runs(parts: int, turn: int):
-    """By part of this turn: the runs of three words whose middle word the part owns, with the documents they stand in, and
-    the part's words. The words of a row are numbers in a list of the row's own."""
+class Hot:
+    """Middle words that occur so often that their contexts are split into classes by the word before."""
+
+    def __init__(self, hashes: np.ndarray, classes: np.ndarray):
+        order = np.argsort(hashes)
+        self.hashes, self.classes = hashes[order], classes[order]
+
+    def of(self, vocabulary: np.ndarray) -> np.ndarray:
+        """Classes of each word."""
+        if not len(self.hashes):
+            return np.ones(len(vocabulary), np.int64)
+        at = np.minimum(np.searchsorted(self.hashes, vocabulary), len(self.hashes) - 1)
+        return np.where(self.hashes[at] == vocabulary, self.classes[at], 1)
+
+
+def _held_words(batches: Iterator[pa.RecordBatch], flush) -> Iterator[pa.RecordBatch]:
+    """flush(held) for some megabytes of text at a time. held: doc_ids, rows, which are learnt from, and by token: document, hash,
+    length and place of the word in the bytes that come last."""
+    held, size = [], 0
+    for batch in batches:
+        ids, rows, test = (batch.column(c).to_numpy(zero_copy_only=False) for c in ("doc_id", "row", "held_out"))
+        for row, n, data, off in tx.slices(batch.column("text")):
+            w = tx.Words(data, off, lower=True)
+            at = np.arange(len(w.hash)) + w.doc  # each document's words, then its end
+            ends = w.first[1:] + np.arange(n)
+            total = len(w.hash) + n
+            word, length, start = np.full(total, END), np.zeros(total, np.int32), np.zeros(total, np.int64)
+            word[at], length[at], start[at] = w.hash, w.ends - w.starts, w.starts
+            doc = np.empty(total, np.int32)
+            doc[at], doc[ends] = w.doc, np.arange(n)
+            held.append((ids[row : row + n], rows[row : row + n], ~test[row : row + n].astype(bool), doc, word & _LOW, length, start, w.data))
+            size += len(data)
+            if size >= FLUSH_BYTES:
+                yield from flush(held)
+                held, size = [], 0
+    if held:
+        yield from flush(held)
+
+
+def _tokens(held: list[tuple]) -> tuple[np.ndarray, ...]:
+    """Per document: id, row, whether it is learnt from; per token: document, hash."""
+    ids, rows, train, word = (np.concatenate([x[i] for x in held]) for i in (0, 1, 2, 4))
+    shift = np.cumsum([0, *(len(x[0]) for x in held)])[:-1]
+    return ids, rows, train, np.concatenate([x[3] + s for x, s in zip(held, shift, strict=True)]), word
+
+
+def _send_words(parts: int):
+    """By part: the words that it owns, their spellings, and how often they occur, in texts to learn from and in others."""
 
     def flush(held: list[tuple]) -> Iterator[pa.RecordBatch]:
-        ids, rows, train = (np.concatenate([x[i] for x in held]) for i in range(3))
-        shift = np.cumsum([0, *(len(x[0]) for x in held)])[:-1]
-        doc = np.concatenate([x[3] + s for x, s in zip(held, shift, strict=True)])
-        vocabulary, at, w = np.unique(np.concatenate([x[4] for x in held]) & _LOW, return_index=True, return_inverse=True)
-        n, end = len(vocabulary), int(np.searchsorted(vocabulary, END & _LOW))
-        home = _part48(vocabulary, parts)
-        here = home % TURNS == turn
+        ids, rows, train, doc, word = _tokens(held)
+        out = [{"kind": DOCS, "part": int(rows[0] % parts), "flush": int(rows[0]), "data": ids.astype("<i8").tobytes()}]
+        vocabulary, own = _listed(word)
+        at = np.empty(len(vocabulary), np.int64)
+        at[own] = np.arange(len(own))
+        size, data = np.concatenate([x[5] for x in held])[at], np.concatenate([x[7] for x in held])
+        start = np.concatenate([x[6] + s for x, s in zip(held, np.cumsum([0, *(len(x[7]) for x in held)]), strict=False)])[at]
+        every = np.bincount(own, minlength=len(vocabulary))
+        trained = np.bincount(own, weights=train[doc], minlength=len(vocabulary)).astype(np.int64)
+        edges = np.searchsorted(_part48(vocabulary, parts), np.arange(parts + 1))
         vocabulary = vocabulary.astype(np.int64)
-        out = [{"kind": DOCS, "part": int(rows[0] % parts), "flush": int(rows[0]), "data": ids.astype("<i8").tobytes()}] if not turn else []
-        size, start = np.concatenate([x[5] for x in held])[at], np.concatenate([x[7] + s for x, s in zip(held, np.cumsum([0, *(len(x[6]) for x in held)]), strict=False)])[at]
-        data = np.concatenate([x[6] for x in held])
-        trained = np.bincount(w, weights=train[doc], minlength=n).astype(np.int64)
-        edges = np.searchsorted(home, np.arange(parts + 1))
         for p in np.flatnonzero(np.diff(edges)).tolist():
-            if p % TURNS == turn:
-                mine = slice(edges[p], edges[p + 1])
-                out.append({"kind": WORDS, "part": p, "data": _pack(_steps(vocabulary[mine]), size[mine], data[tx.ranges(start[mine], size[mine])], trained[mine])})
-        del data, start, size
+            mine = slice(edges[p], edges[p + 1])
+            out.append({"kind": WORDS, "part": p, "data": _pack(_steps(vocabulary[mine]), size[mine], data[tx.ranges(start[mine], size[mine])], trained[mine], (every - trained)[mine])})
+        yield from _rows(out).to_batches()
+
+    @tx.tidy_map
+    def send(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        yield from _held_words(batches, flush)
+
+    return send
+
+
+@tx.tidy_group
+def _gather_words(table: pa.Table) -> pa.Table:
+    """The words of a part; n and v: tokens and distinct words of the texts to learn from, known: tokens of all texts; and how
+    often each byte occurs."""
+    kind, part = table.column("kind")[0].as_py(), table.column("part")[0].as_py()
+    if kind == DOCS:
+        return table
+    found = [_unpack(b) for b in table.column("data").to_pylist()]
+    h, size, data, trained, other = (np.concatenate([np.cumsum(f[0]) if not i else f[i] for f in found]) for i in range(5))
+    start = np.cumsum(size) - size
+    unique, own = _listed(h)
+    at = np.empty(len(unique), np.int64)
+    at[own] = np.arange(len(own))
+    raw, other, size = np.bincount(own, weights=trained).astype(np.int64), np.bincount(own, weights=other).astype(np.int64), size[at]
+    data = data[tx.ranges(start[at], size)].astype(np.uint8)
+    often = np.bincount(data, weights=np.repeat(raw, size), minlength=256).astype(np.int64)
+    home = {"kind": HOME, "part": part, "n": int(raw.sum()), "v": int((raw > 0).sum()), "known": float(raw.sum() + other.sum()), "data": _pack(_steps(unique), size, data, raw, other)}
+    return _rows([home, {"kind": BYTES, "part": part, "data": often.astype("<i8").tobytes()}])
+
+
+def _often(limit: float):
+    @tx.tidy_map
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for blob in batch.column("data").to_pylist():
+                h, _, _, raw, other = _unpack(blob)
+                some = np.flatnonzero(raw + other > limit)
+                yield pa.RecordBatch.from_arrays([pa.array(np.cumsum(h)[some]), pa.array((raw + other)[some])], names=["h", "n"])
+
+    return run
+
+
+def _byte_counts(rows: DataFrame) -> np.ndarray:
+    @tx.tidy_map
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total = sum((np.frombuffer(blob, "<i8") for b in batches for blob in b.column("data").to_pylist()), np.zeros(256, np.int64))
+        yield pa.RecordBatch.from_arrays([pa.array(np.arange(256), pa.int32()), pa.array(total)], names=["byte", "n"])
+
+    out = np.zeros(256, np.int64)
+    for r in rows.mapInArrow(run, "byte int, n long").groupBy("byte").agg(F.sum("n").alias("n")).collect():
+        out[r["byte"]] = r["n"]
+    return out
+
+
+def hot_words(home: DataFrame, tokens: int) -> Hot:
+    """Words with more than HOT_TOKENS tokens, or a HOT_WORDS-th of all: no more than HOT_WORDS."""
+    limit = max(HOT_TOKENS, tokens / HOT_WORDS)
+    found = home.mapInArrow(_often(limit), "h long, n long").collect()
+    return Hot(*(np.array(x, np.int64) for x in ([r["h"] for r in found], [-int(-r["n"] // limit) for r in found])))
+
+
+def _send_runs(parts: int, turn: int, hot: Hot):
+    """By part of this turn: the runs of three words whose middle word (or class of its contexts) the part owns, with the
+    documents they stand in. The words of a row are numbers in lists of the row's own."""
+
+    def flush(held: list[tuple]) -> Iterator[pa.RecordBatch]:
+        ids, rows, train, doc, word = _tokens(held)
+        vocabulary, w = _listed(word)
+        w = w.astype(np.int64)
+        n, end = len(vocabulary), int(np.searchsorted(vocabulary, END & _LOW))
         before = []
         for k in (1, 2):
             last = np.full(len(w), end)
             last[k:] = np.where(doc[k:] == doc[:-k], w[:-k], end)
             before.append(last)
         v, u = before
-        tokens = np.flatnonzero(here[v])
+        vocabulary = vocabulary.astype(np.int64)
+        # Middles: the words, and after them the further classes of contexts of hot ones.
+        classes = hot.of(vocabulary)
+        split = np.flatnonzero(classes[v] > 1)
+        kind = (tx.mix(vocabulary[u[split]].astype(np.uint64)) >> tx.U64(8)).astype(np.int64) % classes[v[split]]
+        split, kind = split[kind > 0], kind[kind > 0]
+        more, at = np.unique(v[split] * (int(classes.max()) + 1) + kind, return_inverse=True)
+        middles = np.concatenate([vocabulary, (tx.mix(vocabulary[more // (int(classes.max()) + 1)].astype(np.uint64) + tx.mix(more.astype(np.uint64) % tx.U64(int(classes.max()) + 1))) & _LOW).astype(np.int64)])
+        v[split] = n + at
+        order = np.argsort(middles, kind="stable")
+        place = np.empty(len(order), np.int64)
+        place[order] = np.arange(len(order))
+        middles, v = middles[order], place[v]
+        home = _part48(middles, parts)
+        tokens = np.flatnonzero((home % TURNS == turn)[v])
         v, u, w, doc = v[tokens], u[tokens], w[tokens], doc[tokens]
-        order = np.argsort(_run_keys(v, u, w, n), kind="stable")  # parts are in order too
+        order = np.argsort(_run_keys(v, u, w, n))  # parts are in order too
         v, u, w, doc = v[order], u[order], w[order], doc[order]
         first = np.flatnonzero(_changes(v, u, w))
         count = np.diff(np.append(first, len(w)))
@@ -346,152 +470,149 @@ def _send_runs(parts: int, turn: int):
         flags = np.packbits(train)
         edges = np.searchsorted(home[v], np.arange(parts + 1))
         ends = np.append(first, len(doc))[edges]
+        out = []
         for p in np.flatnonzero(np.diff(edges)).tolist():
             a, b = edges[p], edges[p + 1]
-            listed, vi, ui, wi = _ranked(n, v[a:b], u[a:b], w[a:b])
-            blob = _pack(_steps(vocabulary[listed]), _steps(vi), _restarted(ui, _changes(vi)), wi, count[a:b], doc[ends[p] : ends[p + 1]], flags)
+            new = _changes(v[a:b])
+            listed, ui, wi = _ranked(n, u[a:b], w[a:b])
+            blob = _pack(_steps(vocabulary[listed]), _steps(middles[v[a:b][new]]), new, _restarted(ui, new), wi, count[a:b], doc[ends[p] : ends[p + 1]], flags)
             out.append({"kind": RUNS, "part": p, "flush": int(rows[0]), "n": len(ids), "data": blob})
         yield from _rows(out).to_batches()
 
     @tx.tidy_map
     def send(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held, size = [], 0
-        for batch in batches:
-            ids, rows, test = (batch.column(c).to_numpy(zero_copy_only=False) for c in ("doc_id", "row", "held_out"))
-            for row, n, data, off in tx.slices(batch.column("text")):
-                w = tx.Words(data, off, lower=True)
-                at = np.arange(len(w.hash)) + w.doc  # each document's words, then its end
-                ends = w.first[1:] + np.arange(n)
-                total = len(w.hash) + n
-                word, length, start = np.full(total, END), np.zeros(total, np.int32), np.zeros(total, np.int32)
-                word[at], length[at], start[at] = w.hash, w.ends - w.starts, w.starts
-                doc = np.empty(total, np.int32)
-                doc[at], doc[ends] = w.doc, np.arange(n)
-                held.append((ids[row : row + n], rows[row : row + n], ~test[row : row + n].astype(bool), doc, word, length, w.data, start.astype(np.int64)))
-                size += len(data)
-                if size >= FLUSH_BYTES:
-                    yield from flush(held)
-                    held, size = [], 0
-        if held:
-            yield from flush(held)
+        yield from _held_words(batches, flush)
 
     return send
 
 
-def _gather(parts: int):
-    def words(part: int, blobs: list[bytes]) -> pa.Table:
-        found = [_unpack(b) for b in blobs]
-        h, size, data, trained = (np.concatenate([np.cumsum(f[0]) if not i else f[i] for f in found]) for i in range(4))
-        start = np.cumsum(size) - size
-        unique, at, own = np.unique(h, return_index=True, return_inverse=True)
-        total = np.bincount(own, weights=trained).astype(np.int64)
-        blob = _pack(_steps(unique), size[at], data[tx.ranges(start[at], size[at])], total)
-        return _rows([{"kind": HOME, "part": part, "n": int(total.sum()), "v": int((total > 0).sum()), "data": blob}])
+def _gather_runs(parts: int):
+    """The restaurants of a part, its tokens by sender, and the words it asks for."""
 
-    def runs(part: int, table: pa.Table) -> pa.Table:
-        flushes, docs = table.column("flush").to_pylist(), table.column("n").to_pylist()
+    @tx.tidy_group
+    def run(table: pa.Table) -> pa.Table:
+        part, flushes, docs = table.column("part")[0].as_py(), table.column("flush").to_pylist(), table.column("n").to_pylist()
         found = [_unpack(b) for b in table.column("data").to_pylist()]
-        hashes, place = np.unique(np.concatenate([np.cumsum(f[0]) for f in found]), return_inverse=True)
-        n, base, columns, trained = len(hashes), 0, [], []
-        for f in found:
-            vi = np.cumsum(f[1])
-            columns.append([place[base + x] for x in (vi, _summed(f[2], _changes(vi)), f[3])])
-            base += len(f[0])
-            train = np.unpackbits(f[6].astype(np.uint8)).astype(np.int64)[f[5]]
-            trained.append(np.add.reduceat(train, np.cumsum(f[4]) - f[4]))
-        entries = [(f[4], f[5]) for f in found]
-        sizes = [len(f[4]) for f in found]
-        v, u, w = (np.concatenate([c[i] for c in columns]) for i in range(3))
-        del found, columns
-        _, at, run = np.unique(_run_keys(v, u, w, n), return_index=True, return_inverse=True)
+        del table
+        hashes, place = _listed(np.concatenate([np.cumsum(f[0]) for f in found]))
+        _, middle = _listed(np.concatenate([np.cumsum(f[1]) for f in found]))
+        n, at, to, columns, trained, entries = len(hashes), 0, 0, [], [], []
+        for i, (listed, mine, new, ui, wi, count, doc, flags) in enumerate(found):
+            columns.append((middle[to + np.cumsum(new) - 1], place[at + _summed(ui, new > 0)], place[at + wi]))
+            at, to = at + len(listed), to + len(mine)
+            train = np.unpackbits(flags.astype(np.uint8))[doc].astype(np.int32)
+            trained.append(np.add.reduceat(train, np.cumsum(count) - count))
+            entries.append((count.astype(np.int32), doc.astype(np.int32)))
+            found[i] = None
+        v, u, w = (np.concatenate([c[i] for c in columns]).astype(np.int64) for i in range(3))
+        del columns, place, middle
+        _, at, run = _distinct(_run_keys(v, u, w, n))
         c = np.bincount(run, weights=np.concatenate(trained)).astype(np.int64)
+        del trained
         v, u, w = v[at], u[at], w[at]
-        pairs, pair = np.unique(v * n + w, return_inverse=True)
-        listed, word = np.unique(pairs % n, return_inverse=True)
-        new_v, new_pair = _changes(v), _changes(pairs // n)
+        pairs, _, pair = _distinct(v * n + w)
+        listed, word = _listed(pairs % n)
+        new_v, new_pair, new_context = _changes(v), _changes(pairs // n), _changes(v, u)
         inside = pair - np.flatnonzero(new_pair)[np.cumsum(new_v) - 1]
-        out = [{"kind": SHAPE, "part": part, "data": _pack(_changes(v, u), new_v, inside, c, new_pair, _restarted(word, new_pair))}]
+        out = [{"kind": SHAPE, "part": part, "data": _pack(new_context, new_v, inside, c, new_pair, _restarted(word, new_pair))}]
+        out.append({"kind": CORE, "part": part, "data": Core.blob(np.cumsum(new_context) - 1, pair, c, np.cumsum(new_pair) - 1, word)})
         tokens = np.bincount(pair, weights=c)
         fixed, moving = (np.bincount(word[x], minlength=len(listed)) for x in (tokens == 1, tokens > 1))
         edges = np.searchsorted(_part48(hashes[listed], parts), np.arange(parts + 1))
         for p in np.flatnonzero(np.diff(edges)).tolist():
             mine = slice(edges[p], edges[p + 1])
             out.append({"kind": ASK, "part": p, "asker": part, "data": _pack(_steps(hashes[listed[mine]]), fixed[mine], moving[mine])})
-        cut = np.cumsum([0, *sizes])
-        out += [{"kind": ENTRIES, "part": part, "flush": f, "n": d, "data": _pack(_steps(run[a:b]), *e)} for f, d, a, b, e in zip(flushes, docs, cut, cut[1:], entries, strict=False)]
+        cut = np.cumsum([0, *(len(e[0]) for e in entries)])
+        out += [{"kind": ENTRIES, "part": part, "flush": f, "n": d, "data": _pack(_steps(run[a:b].astype(np.int64)), *e)} for f, d, a, b, e in zip(flushes, docs, cut, cut[1:], entries, strict=False)]
         return _rows(out)
 
-    @tx.tidy_group
-    def run(table: pa.Table) -> pa.Table:
-        kind, part = table.column("kind")[0].as_py(), table.column("part")[0].as_py()
-        if kind == DOCS:
-            return table
-        return runs(part, table) if kind == RUNS else words(part, table.column("data").to_pylist())
+    return run
+
+
+def _meet_askers(table: np.ndarray):
+    """The words of a part with, for each asker, the places of its words; and of those that occur more than once, the customers of
+    the first seating: those of pairs that occur once, which never change, and the others. Words that occur once have a
+    customer and a table, so their spellings are customers of the letters for good."""
+
+    @tx.tidy_pair
+    def run(home: pa.Table, asks: pa.Table) -> pa.Table:
+        part = home.column("part")[0].as_py()
+        h, size, data, raw, _ = _unpack(home.column("data")[0].as_py())
+        h, data, fixed, first = np.cumsum(h), data.astype(np.uint8), np.zeros(len(h), np.int64), np.zeros(len(h), np.int64)
+        askers, sizes, places, moving = [], [], [], []
+        several = np.flatnonzero(raw > 1)
+        rank = np.cumsum(raw > 1) - 1
+        for r in sorted(asks.to_pylist(), key=lambda r: r["asker"]):
+            asked, once, more = _unpack(r["data"])
+            at = np.searchsorted(h, np.cumsum(asked))
+            fixed[at] += once
+            first[at] += more
+            askers.append(r["asker"]), sizes.append(len(at)), places.append(_steps(at)), moving.append(rank[at[more > 0]])
+        whole = lambda x: np.concatenate([np.zeros(0, np.int64), *x])
+        askers = np.array(askers, np.int64)
+        w = _words(size, data)
+        flat = tx.ranges(w.starts[several], size[several])
+        cell, _ = symbols(w, np.flatnonzero(raw == 1), table)
+        cells, n = np.unique(cell, return_counts=True)
+        once = int((raw == 1).sum())
+        return _rows([
+            {"kind": HOME, "part": part, "data": _pack(size, data, raw, askers, np.array(sizes, np.int64), whole(places))},
+            {"kind": REPEATED, "part": part, "data": _pack(size[several], data[flat], fixed[several], first[several], askers, np.array([len(x) for x in moving], np.int64), whole(map(_steps, moving)))},
+            {"kind": CELLS, "part": part, "n": once, "v": once, "data": _pack(cells, n)},
+        ])
 
     return run
 
 
-@tx.tidy_pair
-def _meet_askers(home: pa.Table, asks: pa.Table) -> pa.Table:
-    """The words of a part with, for each asker, the places of its words, and with the customers of the first seating: those of
-    pairs of words that occur once, which never change, and the others."""
-    row = home.to_pylist()[0]
-    h, size, data, raw = _unpack(row["data"])
-    h, fixed, first = np.cumsum(h), np.zeros(len(h), np.int64), np.zeros(len(h), np.int64)
-    askers, sizes, places, moves = [], [], [], []
-    for r in sorted(asks.to_pylist(), key=lambda r: r["asker"]):
-        asked, once, more = _unpack(r["data"])
-        at = np.searchsorted(h, np.cumsum(asked))
-        fixed[at] += once
-        first[at] += more
-        askers.append(r["asker"]), sizes.append(len(at)), places.append(_steps(at)), moves.append(more > 0)
-    arrays = (np.concatenate([np.zeros(0, np.int64), *x]) for x in (places, moves))
-    return _rows([{**row, "data": _pack(size, data, raw, fixed, first, np.array(askers, np.int64), np.array(sizes, np.int64), *arrays)}])
-
-
-class Home:
-    """The words of a part, and for each asker the places of its words, all or those whose customers change."""
+def _words(size: np.ndarray, data: np.ndarray) -> tx.Words:
+    w = tx.Words(np.zeros(0, np.uint8), np.zeros(2, np.int64))
+    w.data, w.ends = data, np.cumsum(size)
+    w.starts = w.ends - size
+    return w
+
+
+def _split(sizes: np.ndarray, steps: np.ndarray) -> list[np.ndarray]:
+    cut = np.cumsum([0, *sizes.tolist()])
+    return [np.cumsum(steps[a:b]) for a, b in zip(cut, cut[1:], strict=False)]
 
-    def __init__(self, table: pa.Table):
-        self.part = table.column("part")[0].as_py()
-        self.size, data, self.raw, self.fixed, self.first, self.askers, sizes, places, moves = _unpack(table.column("data")[0].as_py())
-        self.data = data.astype(np.uint8)
-        cut = np.cumsum([0, *sizes.tolist()])
-        self.places = [np.cumsum(places[a:b]) for a, b in zip(cut, cut[1:], strict=False)]
-        self.moving = [p[moves[a:b] > 0] for p, a, b in zip(self.places, cut, cut[1:], strict=False)]
 
-    def words(self) -> tx.Words:
-        w = tx.Words(np.zeros(0, np.uint8), np.zeros(2, np.int64))
-        w.data, w.ends = self.data, np.cumsum(self.size)
-        w.starts = w.ends - self.size
-        return w
+def _shares(c: np.ndarray, t: np.ndarray, tables: float, customers: float, spelt: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The share of each word's own customers, and log10 of its share of what goes to the spellings."""
+    return np.maximum(c - WORD_D * t, 0) / (WORD_A + customers), np.log10((WORD_A + WORD_D * tables) / (WORD_A + customers)) + spelt
 
-    def spelt(self, speller: Speller) -> np.ndarray:
-        return speller.spell(self.words(), np.arange(len(self.size))).astype(np.float64)
 
-    def levels(self, c: np.ndarray, t: np.ndarray, tables: float, customers: float, spelt: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """The share of each word's own customers, and log10 of its share of what goes to the spellings."""
-        return np.maximum(c - WORD_D * t, 0) / (WORD_A + customers), np.log10((WORD_A + WORD_D * tables) / (WORD_A + customers)) + spelt
+class Repeated:
+    """The words of a part that occur more than once, and for each asker the places of those whose customers change."""
+
+    def __init__(self, table: pa.Table):
+        self.part = table.column("part")[0].as_py()
+        size, data, self.fixed, self.first, self.askers, sizes, places = _unpack(table.column("data")[0].as_py())
+        self.words, self.n, self.moving = _words(size, data.astype(np.uint8)), len(size), _split(sizes, places)
+
+    def cells(self, table: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        return symbols(self.words, np.arange(self.n), table)
 
 
 def _seat_words(table: np.ndarray, tables: float | None, sweep: int, speller):
-    """Tables of a part's words given their customers (one each in the first sweep), and their spellings as customers of the
-    letter restaurants, one for each table."""
+    """Tables of words given their customers (one each in the first sweep), and their spellings as customers of the letter
+    restaurants, one for each table."""
 
     @tx.tidy_pair
     def run(home: pa.Table, sent: pa.Table) -> pa.Table:
-        own = Home(home)
+        own = Repeated(home)
         c = (own.fixed + (0 if sweep else own.first)).astype(np.float64)
         moving = dict(zip(own.askers.tolist(), own.moving, strict=True))
         for r in sent.to_pylist():
             c[moving[r["asker"]]] += _unpack(r["data"])[0]
-        rng = np.random.default_rng((own.part, sweep, 1))
-        t = np.minimum(c, 1.0) if tables is None else _seat(c, WORD_A + WORD_D * tables, 0.0, 10.0 ** own.spelt(speller.value), WORD_D, rng)
-        cell, word = symbols(own.words(), np.flatnonzero(t), table)
+        cell, word = own.cells(table)
+        if tables is None:
+            t = np.minimum(c, 1.0)
+        else:
+            t = _seat(c, WORD_A + WORD_D * tables, 0.0, 10.0 ** speller.value.sums(cell, word, own.n).astype(np.float64), WORD_D, np.random.default_rng((own.part, sweep, 1)))
         cells, at = np.unique(cell, return_inverse=True)
-        n = np.bincount(at, weights=t[t > 0][word], minlength=len(cells)).astype(np.int64)
+        n = np.bincount(at, weights=t[word]).astype(np.int64)
         state = {"kind": STATE, "part": own.part, "sweep": sweep, "n": int(c.sum()), "v": int(t.sum()), "data": _pack(c.astype(np.int64), t.astype(np.int64))}
-        return _rows([state, {"kind": CELLS, "part": own.part, "sweep": sweep, "data": _pack(cells, n)}])
+        return _rows([state, {"kind": CELLS, "part": own.part, "sweep": sweep, "data": _pack(cells[n > 0], n[n > 0])}])
 
     return run
 
@@ -500,42 +621,85 @@ def _seat_words(table: np.ndarray, tables: float | None, sweep: int, speller):
 def _cells(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         for blob in batch.column("data").to_pylist():
-            yield pa.RecordBatch.from_arrays([pa.array(x) for x in _unpack(blob)], names=["cell", "n"])
+            yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in _unpack(blob)], names=["cell", "n"])
 
 
-def _answer(tables: float, customers: float, speller):
+def _answer(table: np.ndarray, tables: float, customers: float, speller):
     """Probabilities of the words whose customers change, to the parts that ask for them."""
 
     @tx.tidy_pair
     def run(home: pa.Table, state: pa.Table) -> pa.Table:
-        own = Home(home)
-        share, log = own.levels(*_unpack(state.column("data")[0].as_py()), tables, customers, own.spelt(speller.value))
+        own = Repeated(home)
+        c, t = _unpack(state.column("data")[0].as_py())
+        share, log = _shares(c, t, tables, customers, speller.value.sums(*own.cells(table), own.n).astype(np.float64))
         p = np.maximum(share + 10.0**log, 1e-37).astype("<f4")
         return _rows([{"kind": ANSWER, "part": int(g), "asker": own.part, "data": _pack(p[at])} for g, at in zip(own.askers, own.moving, strict=True)])
 
     return run
 
 
-def _answer_all(totals: list[tuple[float, float]], spellers: list):
+def _answer_all(table: np.ndarray, totals: list[tuple[float, float]], spellers: list):
     """log10 of the probabilities of all words, averaged over the seatings given, and their training tokens, to the parts that
     ask; known: the part's sum over the words of the training texts."""
 
     @tx.tidy_pair
     def run(home: pa.Table, states: pa.Table) -> pa.Table:
-        own = Home(home)
-        top, p = None, 0.0
-        for data, (tables, customers), speller in zip((r["data"] for r in sorted(states.to_pylist(), key=lambda r: r["sweep"])), totals, spellers, strict=True):
-            share, log = own.levels(*_unpack(data), tables, customers, own.spelt(speller.value))
-            top = np.where(share > 0, 0.0, log) if top is None else top  # spellings of long words are too small for numbers
-            p = p + (share + 10.0 ** (log - top)) / len(totals)
+        part = home.column("part")[0].as_py()
+        size, data, raw, askers, sizes, places = _unpack(home.column("data")[0].as_py())
+        cell, word = symbols(_words(size, data.astype(np.uint8)), np.arange(len(size)), table)
+        top, p, several = np.zeros(len(raw)), np.zeros(len(raw)), raw > 1
+        c, t = (np.minimum(raw, 1) for _ in range(2))
+        for turn, (blob, (tables, customers), speller) in enumerate(zip((r["data"] for r in sorted(states.to_pylist(), key=lambda r: r["sweep"])), totals, spellers, strict=True)):
+            c[several], t[several] = _unpack(blob)
+            share, log = _shares(c, t, tables, customers, speller.value.sums(cell, word, len(size)).astype(np.float64))
+            top = np.where(raw > 0, 0.0, log) if not turn else top  # spellings of long words are too small for numbers
+            p += (share + 10.0 ** (log - top)) / len(totals)
         log = np.log10(p) + top
-        known = float((10.0 ** log[own.raw > 0]).sum())
-        rows = [{"kind": ANSWER, "part": int(g), "asker": own.part, "data": _pack(log[at].astype("<f4"), own.raw[at])} for g, at in zip(own.askers, own.places, strict=True)]
-        return _rows([*rows, {"kind": STATE, "part": own.part, "known": known}])
+        rows = [{"kind": ANSWER, "part": int(g), "asker": part, "data": _pack(log[at].astype("<f4"), raw[at])} for g, at in zip(askers, _split(sizes, places), strict=True)]
+        return _rows([*rows, {"kind": STATE, "part": part, "known": float((10.0 ** log[raw > 0]).sum())}])
 
     return run
 
 
+class Core:
+    """What of a part's restaurants can change: the tables of runs that occur more than once, and of the pairs they belong to.
+    The others have a customer and a table at most, whatever the seating, and are counted."""
+
+    @staticmethod
+    def blob(context: np.ndarray, pair: np.ndarray, c: np.ndarray, v: np.ndarray, word: np.ndarray) -> bytes:
+        """context, pair, c by run; v, word by pair."""
+        several, tokens = np.flatnonzero(c > 1), np.bincount(pair, weights=c)
+        open_ = np.flatnonzero(tokens > 1)
+        contexts, in_context = np.unique(context[several], return_inverse=True)
+        middles, in_middle = np.unique(v[open_], return_inverse=True)
+        _, asked = np.unique(word[open_], return_inverse=True)
+        rank = np.zeros(len(tokens), np.int64)
+        rank[open_] = np.arange(len(open_))
+        single = c == 1
+        return _pack(
+            c[several], rank[pair[several]], _steps(in_context), np.bincount(context[single], minlength=int(context.max(initial=0)) + 1)[contexts],
+            np.bincount(pair[single], minlength=len(tokens))[open_], _steps(in_middle), np.bincount(v[tokens == 1], minlength=int(v.max(initial=0)) + 1)[middles], asked,
+        )
+
+    def __init__(self, blob: bytes):
+        self.c, self.pair, context, self.context_fixed, self.pair_fixed, v, self.v_fixed, self.word = _unpack(blob)
+        self.context, self.v = np.cumsum(context), np.cumsum(v)
+
+    def first(self) -> tuple[np.ndarray, np.ndarray]:
+        return np.ones(len(self.c)), np.ones(len(self.word))
+
+    def sweep(self, t: np.ndarray, tp: np.ndarray, p0: np.ndarray, rng: np.random.Generator) -> tuple[np.ndarray, np.ndarray]:
+        """t, tp: tables of runs and of pairs; p0: of the words asked for."""
+        tables = self.context_fixed + np.bincount(self.context, weights=t, minlength=len(self.context_fixed))
+        customers = self.pair_fixed + np.bincount(self.pair, weights=t, minlength=len(self.word))
+        v_customers, v_tables = ((self.v_fixed + np.bincount(self.v, weights=x, minlength=len(self.v_fixed)))[self.v] for x in (customers, tp))
+        p0 = p0[self.word]
+        p1 = (np.maximum(customers - PAIR_D * tp, 0) + (PAIR_A + PAIR_D * v_tables) * p0) / (PAIR_A + v_customers)
+        t = _seat(self.c.astype(np.float64), RUN_A + RUN_D * tables[self.context], t, p1[self.pair], RUN_D, rng)
+        customers = self.pair_fixed + np.bincount(self.pair, weights=t, minlength=len(self.word))
+        return t, _seat(customers, PAIR_A + PAIR_D * v_tables, tp, p0, PAIR_D, rng)
+
+
 class Restaurants:
     """The restaurants of one part: runs of three words over pairs of words, which share the middle word."""
 
@@ -544,48 +708,27 @@ class Restaurants:
         self.context = np.cumsum(new_context) - 1
         self.v, self.word = np.cumsum(new_pair) - 1, _summed(word, new_pair > 0)
         self.pair = inside + np.flatnonzero(new_pair)[np.cumsum(new_v) - 1]
-        self.several = np.flatnonzero(self.c > 1)
-        #: Pairs that occur more than once: the others have a customer and a table at most, whatever the seating.
-        self.moving = np.bincount(self.pair, weights=self.c) > 1
-        self.open = np.flatnonzero(self.moving)
+        self.several, self.open = np.flatnonzero(self.c > 1), np.flatnonzero(np.bincount(self.pair, weights=self.c) > 1)
         self.total = np.bincount(self.context, weights=self.c)
 
-    def asked(self) -> np.ndarray:
-        """The words of moving pairs, in order."""
-        return np.unique(self.word[self.open])
-
-    def first(self) -> tuple[np.ndarray, np.ndarray]:
+    def load(self, several: np.ndarray, open_: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Tables of all runs and pairs, given those that Core seats."""
         t = np.minimum(self.c, 1).astype(np.float64)
-        return t, np.minimum(np.bincount(self.pair, weights=t), 1.0)
-
-    def load(self, blob: bytes) -> tuple[np.ndarray, np.ndarray]:
-        t, tp = self.first()
-        t[self.several], tp[self.open] = _unpack(blob)
+        tp = np.minimum(np.bincount(self.pair, weights=t), 1.0)
+        t[self.several], tp[self.open] = several, open_
         return t, tp
 
-    def packed(self, t: np.ndarray, tp: np.ndarray) -> bytes:
-        return _pack(t[self.several].astype(np.int64), tp[self.open].astype(np.int64))
-
-    def levels(self, t: np.ndarray, tp: np.ndarray, p0: np.ndarray) -> tuple[np.ndarray, ...]:
-        """By context: tables; by middle word: tables; by pair: probability of the word after the middle word."""
+    def levels(self, t: np.ndarray, tp: np.ndarray, p0: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """By context: tables; by pair: probability of the word after the middle word."""
         c = np.bincount(self.pair, weights=t)
         customers, tables = np.bincount(self.v, weights=c), np.bincount(self.v, weights=tp)
         p1 = (np.maximum(c - PAIR_D * tp, 0) + (PAIR_A + PAIR_D * tables)[self.v] * p0[self.word]) / (PAIR_A + customers)[self.v]
-        return np.bincount(self.context, weights=t), tables, p1
+        return np.bincount(self.context, weights=t), p1
 
     def probability(self, t: np.ndarray, tp: np.ndarray, p0: np.ndarray) -> np.ndarray:
-        tables, _, p1 = self.levels(t, tp, p0)
+        tables, p1 = self.levels(t, tp, p0)
         return (np.maximum(self.c - RUN_D * t, 0) + (RUN_A + RUN_D * tables)[self.context] * p1[self.pair]) / (RUN_A + self.total)[self.context]
 
-    def sweep(self, t: np.ndarray, tp: np.ndarray, p0: np.ndarray, rng: np.random.Generator) -> tuple[np.ndarray, np.ndarray]:
-        tables, open_, p1 = self.levels(t, tp, p0)
-        t, tp = t.copy(), tp.copy()
-        s = self.several
-        t[s] = _seat(self.c[s].astype(np.float64), RUN_A + RUN_D * tables[self.context[s]], t[s], p1[self.pair[s]], RUN_D, rng)
-        o = self.open
-        tp[o] = _seat(np.bincount(self.pair, weights=t)[o], PAIR_A + PAIR_D * open_[self.v[o]], tp[o], p0[self.word[o]], PAIR_D, rng)
-        return t, tp
-
 
 def _answers(rows: list[dict]) -> list[tuple]:
     """(part, what it answers) in the order of the words."""
@@ -594,17 +737,15 @@ def _answers(rows: list[dict]) -> list[tuple]:
 
 def _seat_runs(sweep: int):
     @tx.tidy_pair
-    def run(shape: pa.Table, sent: pa.Table) -> pa.Table:
-        part, rest = shape.column("part")[0].as_py(), Restaurants(shape.column("data")[0].as_py())
+    def run(core: pa.Table, sent: pa.Table) -> pa.Table:
+        part, own = core.column("part")[0].as_py(), Core(core.column("data")[0].as_py())
         rows = sent.to_pylist()
         before = [r["data"] for r in rows if r["kind"] == SHAPE]
-        t, tp = rest.load(before[0]) if before else rest.first()
-        asked, found = rest.asked(), _answers(rows)
-        p0 = np.ones(int(rest.word.max(initial=-1)) + 1)
-        p0[asked] = np.concatenate([np.zeros(0), *(f[1] for f in found)])
-        t, tp = rest.sweep(t, tp, p0, np.random.default_rng((part, sweep)))
-        customers = np.bincount(rest.word[rest.open], weights=tp[rest.open], minlength=len(p0))[asked].astype(np.int64)
-        out = [{"kind": SHAPE, "part": part, "sweep": sweep, "data": rest.packed(t, tp)}]
+        found = _answers(rows)
+        p0 = np.concatenate([np.zeros(0), *(f[1] for f in found)])
+        t, tp = own.sweep(*(_unpack(before[0]) if before else own.first()), p0, np.random.default_rng((part, sweep)))
+        customers = np.bincount(own.word, weights=tp, minlength=len(p0)).astype(np.int64)
+        out = [{"kind": SHAPE, "part": part, "sweep": sweep, "data": _pack(t.astype(np.int64), tp.astype(np.int64))}]
         for (p, x), end in zip(found, np.cumsum([len(f[1]) for f in found]), strict=True):
             out.append({"kind": STATE, "part": p, "asker": part, "sweep": sweep, "data": _pack(customers[end - len(x) : end])})
         return _rows(out)
@@ -629,7 +770,7 @@ def _score_runs(unknown: float):
         states = rows.filter(pc.equal(kinds, SHAPE)).column("data").to_pylist()
         p0, p = np.where(new, 1.0, 10.0**log), np.zeros(len(rest.c))
         for data in states:
-            p += rest.probability(*rest.load(data), p0) / len(states)
+            p += rest.probability(*rest.load(*_unpack(data)), p0) / len(states)
         word = rest.word[rest.pair]
         new, score = new[word], np.log10(p)
         pooled = score + np.where(new, np.log10(unknown), 0)
@@ -672,40 +813,46 @@ def score_documents(docs: DataFrame, held_out: F.Column | None = None) -> DataFr
     test = held_out if held_out is not None else test_fold()
     docs = ex.identified(docs).withColumn("held_out", test)
     parts = ex.parts_for(docs, part_bytes=PART_BYTES)
-    table = symbol_table(docs.where(~F.col("held_out")))
     docs = docs.withColumn("row", F.monotonically_increasing_id())
     of = lambda df, kind: df.where(F.col("kind") == kind)
     meet = lambda x, y, run, by="part", schema=_ROW: x.groupBy(by).cogroup(y.groupBy(by)).applyInArrow(run, schema)
+    words = docs.mapInArrow(_send_words(parts), _ROW).groupBy("kind", "part").applyInArrow(_gather_words, _ROW).checkpoint()
+    ex.release(spark)
+    n, v, tokens = (x or 0 for x in of(words, HOME).agg(F.sum("n"), F.sum("v"), F.sum("known")).collect()[0])
+    hot = hot_words(of(words, HOME), tokens)
+    table = letter_table(_byte_counts(of(words, BYTES)))
     known = None
     for turn in range(TURNS):
-        some = docs.mapInArrow(_send_runs(parts, turn), _ROW).groupBy("kind", "part").applyInArrow(_gather(parts), _ROW).checkpoint()
+        some = docs.mapInArrow(_send_runs(parts, turn, hot), _ROW).groupBy("part").applyInArrow(_gather_runs(parts), _ROW).checkpoint()
         known = some if known is None else known.unionByName(some)
         ex.release(spark)
-    n, v = of(known, HOME).agg(F.coalesce(F.sum("n"), F.lit(0)), F.coalesce(F.sum("v"), F.lit(0))).collect()[0]
-    shape, home = of(known, SHAPE), meet(of(known, HOME), of(known, ASK), _meet_askers).checkpoint()
+    home = meet(of(words, HOME), of(known, ASK), _meet_askers(table)).checkpoint()
+    once = of(home, CELLS)
+    settled_cells = once.mapInArrow(_cells, "cell long, n long").groupBy("cell").agg(F.sum("n").alias("n")).checkpoint()
+    settled = [float(x or 0) for x in once.agg(F.sum("n"), F.sum("v")).collect()[0]]
     customers, tables, speller = of(home, STATE), None, None
     seatings, states, totals, spellers = [], [], [], []
     for sweep in range(BURN + SAMPLES):
-        seated = meet(home, customers, _seat_words(table, tables, sweep, speller)).checkpoint()
-        total, tables = (float(x) for x in of(seated, STATE).agg(F.coalesce(F.sum("n"), F.lit(0)), F.coalesce(F.sum("v"), F.lit(0))).collect()[0])
-        speller = spark.sparkContext.broadcast(learn_letters(table, of(seated, CELLS).mapInArrow(_cells, "cell long, n long")))
-        answers = meet(home, of(seated, STATE), _answer(tables, total, speller))
-        seats = meet(shape, answers.unionByName(seatings[-1]) if seatings else answers, _seat_runs(sweep)).checkpoint()
+        seated = meet(of(home, REPEATED), customers, _seat_words(table, tables, sweep, speller)).checkpoint()
+        total, tables = (float(x or 0) + y for x, y in zip(of(seated, STATE).agg(F.sum("n"), F.sum("v")).collect()[0], settled, strict=True))
+        speller = spark.sparkContext.broadcast(learn_letters(table, of(seated, CELLS).mapInArrow(_cells, "cell long, n long").unionByName(settled_cells)))
+        answers = meet(of(home, REPEATED), of(seated, STATE), _answer(table, tables, total, speller))
+        seats = meet(of(known, CORE), answers.unionByName(seatings[-1]) if seatings else answers, _seat_runs(sweep)).checkpoint()
         seatings.append(of(seats, SHAPE))
         customers = of(seats, STATE)
         if sweep >= BURN:
             states.append(of(seated, STATE)), totals.append((tables, total)), spellers.append(speller)
         ex.release(spark)
-    answers = meet(home, reduce(DataFrame.unionByName, states), _answer_all(totals, spellers)).checkpoint()
+    answers = meet(of(home, HOME), reduce(DataFrame.unionByName, states), _answer_all(table, totals, spellers)).checkpoint()
     unknown = max(1 - (of(answers, STATE).agg(F.sum("known")).collect()[0][0] or 0.0), 1e-12)
     scored = None
     for turn in range(TURNS):
         mine = lambda df: df.where(F.col("part") % TURNS == turn)  # noqa: B023, E731
         rows = reduce(DataFrame.unionByName, (mine(x) for x in (of(known, ENTRIES), of(answers, ANSWER), *seatings[BURN:])))
-        sums = meet(mine(shape), rows.select(*(F.col(c).alias(c) for c in _ROWS.names)), _score_runs(unknown)).checkpoint()
+        sums = meet(mine(of(known, SHAPE)), rows.select(*(F.col(c).alias(c) for c in _ROWS.names)), _score_runs(unknown)).checkpoint()
         scored = sums if scored is None else scored.unionByName(sums)
         ex.release(spark)
-    total = meet(of(known, DOCS), scored, _total, "flush", "doc_id long, n_tokens long, n_known long, base double, score double, pooled double")
+    total = meet(of(words, DOCS), scored, _total, "flush", "doc_id long, n_tokens long, n_known long, base double, score double, pooled double")
     smooth = float(np.log10(n + v + 1))
     return total.select(
         "doc_id", test.alias("held_out"), "n_tokens", "n_known", F.lit(int(n)).cast("long").alias("train_tokens"),

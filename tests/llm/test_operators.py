@@ -325,54 +325,60 @@ def test_words_are_scored_in_their_context(spark):
     assert got[100]["score"] > got[101]["score"] + 2 and got[102]["score"] > got[103]["score"] + 1
 
 
-def local_rows(texts, held_out, parts):
-    """Rows of the gathered model, made without Spark, by kind."""
+def local_rows(texts, held_out, parts, hot=()):
+    """Rows of the gathered model, made without Spark, by kind. hot: (word, classes)."""
     n = len(texts)
     batch = pa.RecordBatch.from_arrays([pa.array(range(n), pa.int64()), pa.array(range(n), pa.int64()), pa.array(held_out), pa.array(texts)], names=["doc_id", "row", "held_out", "text"])
+    split = language_model.Hot(np.array([hash48(w) for w, _ in hot], np.int64), np.array([c for _, c in hot], np.int64))
     out = {}
-    for turn in range(language_model.TURNS):
-        sent = pa.Table.from_batches(language_model._send_runs(parts, turn)([batch]), language_model._ROWS)
+    for send, gather in ((language_model._send_words(parts), language_model._gather_words), *((language_model._send_runs(parts, turn, split), language_model._gather_runs(parts)) for turn in range(language_model.TURNS))):
+        sent = pa.Table.from_batches(send([batch]), language_model._ROWS)
         for kind, part in {(r["kind"], r["part"]) for r in sent.to_pylist()}:
             mine = sent.filter(pc.and_(pc.equal(sent["kind"], kind), pc.equal(sent["part"], part)))
-            for r in language_model._gather(parts)(mine).to_pylist():
+            for r in gather(mine).to_pylist():
                 out.setdefault(r["kind"], []).append(r)
     return out
 
 
-@pytest.mark.parametrize("parts", [1, 3])
-def test_context_restaurants_against_brute_force(parts):
+def hash48(word):
+    return int(tx.Words(np.frombuffer(word.encode(), np.uint8), np.array([0, len(word)])).hash[0] & language_model._LOW)
+
+
+@pytest.mark.parametrize(("parts", "hot"), [(1, ()), (3, ()), (3, (("a", 2), ("b", 3)))])
+def test_context_restaurants_against_brute_force(parts, hot):
     rng = random.Random(4)
     texts = [" ".join(rng.choices("abcdefgh", [8, 7, 6, 5, 4, 3, 2, 1], k=rng.randrange(0, 30))) for _ in range(30)]
     held_out = [i % 7 == 2 for i in range(30)]
-    rows = local_rows(texts, held_out, parts)
-    names = {int(tx.Words(np.frombuffer(w.encode(), np.uint8), np.array([0, len(w)])).hash[0] & language_model._LOW): w for w in "abcdefgh"} | {int(language_model.END & language_model._LOW): "</s>"}
-    count = Counter()
-    seen = set()
+    rows = local_rows(texts, held_out, parts, hot)
+    names = {hash48(w): w for w in "abcdefgh"} | {int(language_model.END & language_model._LOW): "</s>"}
+    kind = lambda u, v: int(tx.mix(np.uint64([next(h for h, w in names.items() if w == u)]))[0] >> np.uint64(8)) % dict(hot).get(v, 1)
+    count, seen = Counter(), set()
     for text, test in zip(texts, held_out, strict=True):
         words = ["</s>", "</s>", *text.split(), "</s>"]
         for run in zip(words, words[1:], words[2:], strict=False):
             seen.add(run)
             count[run] += not test
-    total = sum(count.values())
     p0 = {w: (i + 1) / 45 for i, w in enumerate(sorted(names.values()))}
     asks = {}
     for r in rows[language_model.ASK]:
         h, fixed, moving = language_model._unpack(r["data"])
         asks.setdefault(r["asker"], []).append((r["part"], [names[int(x)] for x in np.cumsum(h)], fixed, moving))
     draws = np.random.default_rng(1)
-    checked, words_customers = 0, Counter()
+    checked, customers_of_words = 0, Counter()
     for r in rows[language_model.SHAPE]:
         rest = language_model.Restaurants(r["data"])
-        own = [w for _, ws, _, _ in sorted(asks[r["part"]], key=lambda x: x[0]) for w in ws]
-        p = np.array([p0[w] for w in own])
-        t, tp = rest.first()
-        for _, ws, fixed, moving in asks[r["part"]]:
-            words_customers.update(dict(zip(ws, (fixed + moving).tolist(), strict=True)))
+        core = language_model.Core(next(x["data"] for x in rows[language_model.CORE] if x["part"] == r["part"]))
+        listed = sorted(asks[r["part"]], key=lambda x: x[0])
+        own = [w for _, ws, _, _ in listed for w in ws]
+        p, asked = (np.array([p0[w] for w in x]) for x in (own, [w for _, ws, _, moving in listed for w, m in zip(ws, moving, strict=True) if m]))
+        for _, ws, fixed, moving in listed:
+            for w, a, b in zip(ws, fixed.tolist(), moving.tolist(), strict=True):
+                customers_of_words[w] += a + b
+        state = core.first()
         for _ in range(3):
-            t, tp = rest.sweep(t, tp, p, draws)
-            assert (t <= rest.c).all() and ((t > 0) == (rest.c > 0)).all() and (tp <= np.bincount(rest.pair, weights=t)).all()
-        again = rest.load(rest.packed(t, tp))
-        assert (again[0] == t).all() and (again[1] == tp).all()
+            state = core.sweep(*state, asked, draws)
+        t, tp = rest.load(*state)
+        assert (t <= rest.c).all() and ((t > 0) == (rest.c > 0)).all() and (tp <= np.bincount(rest.pair, weights=t)).all()
         got = rest.probability(t, tp, p)
         # The same by plain sums over the runs, restaurant by restaurant.
         for i in range(len(rest.c)):
@@ -384,25 +390,46 @@ def test_context_restaurants_against_brute_force(parts):
             want = (max(rest.c[i] - 0.85 * t[i], 0) + (1 + 0.85 * sum(t[j] for j in mine)) * parent) / (1 + sum(rest.c[j] for j in mine))
             assert got[i] == pytest.approx(want)
             checked += 1
-    assert checked == len(seen) and sum(r["n"] for r in rows[language_model.HOME]) == total
-    assert words_customers == Counter(w for _, w in {(v, w) for (_, v, w), n in count.items() if n})
+    assert checked == len(seen) and sum(r["n"] for r in rows[language_model.HOME]) == sum(count.values())
+    assert customers_of_words == Counter(w for _, _, w in {(v, kind(u, v), w) for (u, v, w), n in count.items() if n})
+
+
+def test_tables_that_can_change_are_seated_as_all_would_be():
+    """The sums that Core keeps for the rest are those of all restaurants."""
+    rng = random.Random(9)
+    texts = [" ".join(rng.choices("abcdefgh", k=25)) for _ in range(20)]
+    rows = local_rows(texts, [False] * 20, 1)
+    rest, core = language_model.Restaurants(rows[language_model.SHAPE][0]["data"]), language_model.Core(rows[language_model.CORE][0]["data"])
+    state = core.first()
+    for _ in range(2):
+        state = core.sweep(*state, np.full(int(core.word.max()) + 1, 0.1), np.random.default_rng(5))
+    t, tp = rest.load(*state)
+    tables, _ = rest.levels(t, tp, np.full(int(rest.word.max()) + 1, 0.1))
+    customers = np.bincount(rest.pair, weights=t)
+    assert (core.context_fixed + np.bincount(core.context, weights=state[0]) == tables[np.unique(rest.context[rest.several])]).all()
+    assert (core.pair_fixed + np.bincount(core.pair, weights=state[0], minlength=len(core.word)) == customers[rest.open]).all()
+    middles = np.unique(rest.v[rest.open])
+    assert (core.v_fixed + np.bincount(core.v, weights=state[1]) == np.bincount(rest.v, weights=tp)[middles]).all()
 
 
 def test_a_context_is_a_distribution():
-    """Probabilities of all words after a context sum to one."""
+    """Probabilities of all words after a context, seen there or not, sum to one."""
     words = [f"w{i}" for i in range(5)]
     texts = [f"{a} {b} {c}" for a in words for b in words for c in words] * 2
-    rest = [language_model.Restaurants(r["data"]) for r in local_rows(texts, [False] * len(texts), 1)[language_model.SHAPE]][0]
-    p0 = np.full(int(rest.word.max()) + 1, 1 / 6)  # five words and the end
-    t, tp = rest.first()
-    for _ in range(3):
-        t, tp = rest.sweep(t, tp, p0, np.random.default_rng(3))
-        tables, _, p1 = rest.levels(t, tp, p0)
-        spare = (language_model.RUN_A + language_model.RUN_D * tables) / (language_model.RUN_A + rest.total)
-        whole = np.bincount(rest.context, weights=rest.probability(t, tp, p0)) + spare * (1 - np.bincount(rest.context, weights=p1[rest.pair]))
-        seen = np.bincount(rest.v, minlength=len(p0)) == 6  # all words are listed after these
-        middle = np.bincount(rest.v, weights=p1)
-        assert np.allclose(middle[seen], 1) and np.allclose(whole[:1], whole[0]) and (whole < 1 + 1e-9).all()
+    rows = local_rows(texts, [False] * len(texts), 1)
+    rest, core = language_model.Restaurants(rows[language_model.SHAPE][0]["data"]), language_model.Core(rows[language_model.CORE][0]["data"])
+    p0 = np.full(6, 1 / 6)  # five words and the end
+    state = core.sweep(*core.first(), p0, np.random.default_rng(3))
+    t, tp = rest.load(*state)
+    tables, p1 = rest.levels(t, tp, p0)
+    after = np.bincount(rest.v, weights=p1)
+    whole = np.bincount(rest.v, minlength=len(after)) == 6  # all words are listed after these
+    assert whole.any() and np.allclose(after[whole], 1)
+    middle = np.zeros(len(tables), np.int64)
+    middle[rest.context] = rest.v[rest.pair]
+    spare = (language_model.RUN_A + language_model.RUN_D * tables) / (language_model.RUN_A + rest.total)
+    total = np.bincount(rest.context, weights=rest.probability(t, tp, p0)) + spare * (1 - np.bincount(rest.context, weights=p1[rest.pair]))
+    assert np.allclose(total[whole[middle]], 1)
 
 
 def test_seating():
