@@ -26,6 +26,7 @@ WHITE = np.zeros(256, bool)
 WHITE[[0x20, 0x09, 0x0A, 0x0B, 0x0C, 0x0D]] = True
 LOWER = np.arange(256, dtype=np.uint8)
 LOWER[ord("A") : ord("Z") + 1] += 32
+_LOWER, _SOLID = LOWER.tobytes(), (~WHITE).astype(np.uint8).tobytes()
 
 
 class _Powers:
@@ -85,14 +86,18 @@ class Words:
 
     def __init__(self, data: np.ndarray, off: np.ndarray, lower: bool = False, classes: np.ndarray | None = None, glue: int | None = None):
         """classes: by byte, 0 for white space; a word also ends where the class changes, but not next to class glue."""
-        self.data = data = LOWER[data] if lower else data
+        self.data = data = np.frombuffer(data.tobytes().translate(_LOWER), np.uint8) if lower else data
         self.n_docs = len(off) - 1
         n = len(data)
+        inner = off[1:-1]
+        inner = inner[(inner > 0) & (inner < n)]
         if classes is None:
-            solid = ~WHITE[data]
-            begin, end = solid.copy(), solid.copy()
-            begin[1:] &= ~solid[:-1]
-            end[:-1] &= ~solid[1:]
+            solid = np.frombuffer(b"\0" + data.tobytes().translate(_SOLID) + b"\0", np.int8)
+            edges = np.flatnonzero(solid[1:] != solid[:-1])  # starts and ends by turns
+            if len(split := inner[(solid[inner] & solid[inner + 1]) > 0]):
+                split = np.repeat(np.unique(split), 2)
+                edges = np.insert(edges, np.searchsorted(edges, split), split)
+            self.starts, self.ends = edges[0::2], edges[1::2]
         else:
             kind = classes[data]
             solid = kind != 0
@@ -103,21 +108,28 @@ class Words:
                 change &= white | ((kind[1:] != glue) & (kind[:-1] != glue))
             begin[1:] &= change
             end[:-1] &= change
-        inner = off[1:-1]
-        inner = inner[(inner > 0) & (inner < n)]
-        begin[inner] = solid[inner]
-        end[inner - 1] = solid[inner - 1]
-        self.starts, self.ends = np.flatnonzero(begin), np.flatnonzero(end) + 1
+            begin[inner] = solid[inner]
+            end[inner - 1] = solid[inner - 1]
+            self.starts, self.ends = np.flatnonzero(begin), np.flatnonzero(end) + 1
         self.doc = np.searchsorted(off, self.starts, "right") - 1
         self.per_doc = np.bincount(self.doc, minlength=self.n_docs)
         self.first = np.concatenate([[0], np.cumsum(self.per_doc)])
         self.hash = byte_run_hashes(data, self.starts, self.ends)
 
 
-def byte_prefix(data: np.ndarray) -> np.ndarray:
-    up, _ = _byte_powers.get(len(data) + 1)
-    out = np.zeros(len(data) + 1, np.uint64)
-    np.cumsum(BYTE_CODE[data] * up[: len(data)], out=out[1:])
+def byte_prefix(data: np.ndarray, block: int = 1 << 14) -> np.ndarray:
+    """Sums of the codes of all bytes before; a block at a time, which fits a cache."""
+    n = len(data)
+    up, _ = _byte_powers.get(n + 1)
+    out = np.zeros(n + 1, np.uint64)
+    codes = np.empty(min(block, n), np.uint64)
+    for i in range(0, n, block):
+        j = min(i + block, n)
+        part, sums = codes[: j - i], out[i + 1 : j + 1]
+        np.take(BYTE_CODE, data[i:j], out=part, mode="clip")
+        part *= up[i:j]
+        np.cumsum(part, out=sums)
+        sums += out[i]
     return out
 
 

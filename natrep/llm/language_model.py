@@ -53,6 +53,8 @@ TURNS = 2
 #: Middle words of more tokens than this, or than this share of all, have their contexts split.
 HOT_TOKENS, HOT_WORDS = 1 << 20, 1 << 16
 END = tx.U64(0x0BADC0DE5EED1E55)
+#: No word has as many classes of contexts.
+FAR = 1 << 32
 
 
 def test_fold(doc_id: str = "doc_id") -> F.Column:
@@ -452,13 +454,13 @@ def _send_runs(parts: int, turn: int, hot: Hot):
         split = np.flatnonzero(classes[v] > 1)
         kind = (tx.mix(vocabulary[u[split]].astype(np.uint64)) >> tx.U64(8)).astype(np.int64) % classes[v[split]]
         split, kind = split[kind > 0], kind[kind > 0]
-        more, at = np.unique(v[split] * (int(classes.max()) + 1) + kind, return_inverse=True)
-        middles = np.concatenate([vocabulary, (tx.mix(vocabulary[more // (int(classes.max()) + 1)].astype(np.uint64) + tx.mix(more.astype(np.uint64) % tx.U64(int(classes.max()) + 1))) & _LOW).astype(np.int64)])
-        v[split] = n + at
-        order = np.argsort(middles, kind="stable")
-        place = np.empty(len(order), np.int64)
-        place[order] = np.arange(len(order))
-        middles, v = middles[order], place[v]
+        middles = vocabulary
+        if len(split):
+            more, at = np.unique(v[split] * FAR + kind, return_inverse=True)
+            further = tx.mix(vocabulary[more // FAR].astype(np.uint64) + tx.mix(more.astype(np.uint64) % tx.U64(FAR))) & _LOW
+            v[split] = n + at
+            middles, _, place = _distinct(np.concatenate([vocabulary, further.astype(np.int64)]))
+            v = place[v].astype(np.int64)
         home = _part48(middles, parts)
         tokens = np.flatnonzero((home % TURNS == turn)[v])
         v, u, w, doc = v[tokens], u[tokens], w[tokens], doc[tokens]
@@ -494,8 +496,8 @@ def _gather_runs(parts: int):
         part, flushes, docs = table.column("part")[0].as_py(), table.column("flush").to_pylist(), table.column("n").to_pylist()
         found = [_unpack(b) for b in table.column("data").to_pylist()]
         del table
-        hashes, place = _listed(np.concatenate([np.cumsum(f[0]) for f in found]))
-        _, middle = _listed(np.concatenate([np.cumsum(f[1]) for f in found]))
+        hashes, _, place = _distinct(np.concatenate([np.cumsum(f[0]) for f in found]))
+        _, _, middle = _distinct(np.concatenate([np.cumsum(f[1]) for f in found]))
         n, at, to, columns, trained, entries = len(hashes), 0, 0, [], [], []
         for i, (listed, mine, new, ui, wi, count, doc, flags) in enumerate(found):
             columns.append((middle[to + np.cumsum(new) - 1], place[at + _summed(ui, new > 0)], place[at + wi]))
@@ -511,7 +513,7 @@ def _gather_runs(parts: int):
         del trained
         v, u, w = v[at], u[at], w[at]
         pairs, _, pair = _distinct(v * n + w)
-        listed, word = _listed(pairs % n)
+        listed, word = _ranked(n, pairs % n)
         new_v, new_pair, new_context = _changes(v), _changes(pairs // n), _changes(v, u)
         inside = pair - np.flatnonzero(new_pair)[np.cumsum(new_v) - 1]
         out = [{"kind": SHAPE, "part": part, "data": _pack(new_context, new_v, inside, c, new_pair, _restarted(word, new_pair))}]
@@ -718,17 +720,32 @@ class Restaurants:
         t[self.several], tp[self.open] = several, open_
         return t, tp
 
-    def levels(self, t: np.ndarray, tp: np.ndarray, p0: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """By context: tables; by pair: probability of the word after the middle word."""
-        c = np.bincount(self.pair, weights=t)
-        customers, tables = np.bincount(self.v, weights=c), np.bincount(self.v, weights=tp)
-        p1 = (np.maximum(c - PAIR_D * tp, 0) + (PAIR_A + PAIR_D * tables)[self.v] * p0[self.word]) / (PAIR_A + customers)[self.v]
-        return np.bincount(self.context, weights=t), p1
+    def after_middle(self, customers: np.ndarray, tp: np.ndarray, p0: np.ndarray) -> np.ndarray:
+        """By pair: probability of the word after the middle word."""
+        total, tables = np.bincount(self.v, weights=customers), np.bincount(self.v, weights=tp)
+        return (np.maximum(customers - PAIR_D * tp, 0) + (PAIR_A + PAIR_D * tables)[self.v] * p0[self.word]) / (PAIR_A + total)[self.v]
 
-    def probability(self, t: np.ndarray, tp: np.ndarray, p0: np.ndarray) -> np.ndarray:
-        tables, p1 = self.levels(t, tp, p0)
+    def after_both(self, t: np.ndarray, p1: np.ndarray) -> np.ndarray:
+        """By run: probability of the word after both words, given that after the middle word."""
+        tables = np.bincount(self.context, weights=t)
         return (np.maximum(self.c - RUN_D * t, 0) + (RUN_A + RUN_D * tables)[self.context] * p1[self.pair]) / (RUN_A + self.total)[self.context]
 
+    def probability(self, t: np.ndarray, tp: np.ndarray, p0: np.ndarray) -> np.ndarray:
+        return self.after_both(t, self.after_middle(np.bincount(self.pair, weights=t), tp, p0))
+
+    def averaged(self, states: list[tuple[np.ndarray, np.ndarray]], p0: np.ndarray) -> np.ndarray:
+        """By run: the probability, averaged over seatings by level: that after the middle word first, then, given it, that after
+        both words, which tables enter linearly."""
+        t = np.minimum(self.c, 1).astype(np.float64)
+        single, pair, p1, mean = np.bincount(self.pair, weights=t), self.pair[self.several], 0.0, 0.0
+        tp = np.minimum(single, 1.0)
+        for several, open_ in states:
+            tp[self.open] = open_
+            p1 = p1 + self.after_middle(single + np.bincount(pair, weights=several - 1, minlength=len(single)), tp, p0) / len(states)
+            mean = mean + several / len(states)
+        t[self.several] = mean
+        return self.after_both(t, p1)
+
 
 def _answers(rows: list[dict]) -> list[tuple]:
     """(part, what it answers) in the order of the words."""
@@ -767,21 +784,18 @@ def _score_runs(unknown: float):
         found = _answers(rows.filter(pc.equal(kinds, ANSWER)).to_pylist())
         log, raw = (np.concatenate([np.zeros(0), *(f[i] for f in found)]).astype(np.float64) for i in (1, 2))
         new = raw == 0
-        states = rows.filter(pc.equal(kinds, SHAPE)).column("data").to_pylist()
-        p0, p = np.where(new, 1.0, 10.0**log), np.zeros(len(rest.c))
-        for data in states:
-            p += rest.probability(*rest.load(*_unpack(data)), p0) / len(states)
+        states = [tuple(_unpack(x)) for x in rows.filter(pc.equal(kinds, SHAPE)).column("data").to_pylist()]
+        score = np.log10(rest.averaged(states, np.where(new, 1.0, 10.0**log)))
         word = rest.word[rest.pair]
-        new, score = new[word], np.log10(p)
-        pooled = score + np.where(new, np.log10(unknown), 0)
-        score = score + np.where(new, log[word], 0)
-        base, part, out = np.log10(raw + 1)[word], shape.column("part")[0].as_py(), []
+        new, log, base = new[word], log[word], np.log10(raw + 1)[word]
+        score += np.where(new, log, 0)
+        part, out = shape.column("part")[0].as_py(), []
         for r in rows.filter(pc.equal(kinds, ENTRIES)).to_pylist():
             steps, count, doc = _unpack(r["data"])
             at = np.repeat(np.cumsum(steps), count)
-            tokens = np.bincount(doc, minlength=r["n"])
-            total = lambda x, share: np.rint(np.bincount(doc, weights=x[at], minlength=r["n"]) * share).astype(np.int64)  # noqa: B023, E731
-            sums = (tokens, total(new, 1), total(base, _FINE), total(-score, _COARSE), total(pooled - score + 40 * new, _COARSE))
+            unknown_at = np.flatnonzero(new[at])
+            total = lambda x, share, doc=doc, n=r["n"]: np.rint(np.bincount(doc, weights=x, minlength=n) * share).astype(np.int64)
+            sums = (np.bincount(doc, minlength=r["n"]), np.bincount(doc[unknown_at], minlength=r["n"]), total(base[at], _FINE), total(-score[at], _COARSE), total(np.log10(unknown) - log[at[unknown_at]] + 40, _COARSE, doc[unknown_at]))
             out.append({"kind": SUMS, "part": part, "flush": r["flush"], "data": _pack(*(np.maximum(x, 0) for x in sums))})
         return _rows(out)
 

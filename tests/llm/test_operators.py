@@ -379,7 +379,8 @@ def test_context_restaurants_against_brute_force(parts, hot):
             state = core.sweep(*state, asked, draws)
         t, tp = rest.load(*state)
         assert (t <= rest.c).all() and ((t > 0) == (rest.c > 0)).all() and (tp <= np.bincount(rest.pair, weights=t)).all()
-        got = rest.probability(t, tp, p)
+        got = rest.averaged([state, state], p)
+        assert np.allclose(got, rest.probability(t, tp, p))
         # The same by plain sums over the runs, restaurant by restaurant.
         for i in range(len(rest.c)):
             mine = [j for j in range(len(rest.c)) if rest.context[j] == rest.context[i]]
@@ -404,7 +405,7 @@ def test_tables_that_can_change_are_seated_as_all_would_be():
     for _ in range(2):
         state = core.sweep(*state, np.full(int(core.word.max()) + 1, 0.1), np.random.default_rng(5))
     t, tp = rest.load(*state)
-    tables, _ = rest.levels(t, tp, np.full(int(rest.word.max()) + 1, 0.1))
+    tables = np.bincount(rest.context, weights=t)
     customers = np.bincount(rest.pair, weights=t)
     assert (core.context_fixed + np.bincount(core.context, weights=state[0]) == tables[np.unique(rest.context[rest.several])]).all()
     assert (core.pair_fixed + np.bincount(core.pair, weights=state[0], minlength=len(core.word)) == customers[rest.open]).all()
@@ -421,7 +422,7 @@ def test_a_context_is_a_distribution():
     p0 = np.full(6, 1 / 6)  # five words and the end
     state = core.sweep(*core.first(), p0, np.random.default_rng(3))
     t, tp = rest.load(*state)
-    tables, p1 = rest.levels(t, tp, p0)
+    tables, p1 = np.bincount(rest.context, weights=t), rest.after_middle(np.bincount(rest.pair, weights=t), tp, p0)
     after = np.bincount(rest.v, weights=p1)
     whole = np.bincount(rest.v, minlength=len(after)) == 6  # all words are listed after these
     assert whole.any() and np.allclose(after[whole], 1)
