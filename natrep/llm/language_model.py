@@ -163,29 +163,42 @@ class LetterModel:
 
 
 class Speller:
-    """log10 of the probability of spellings."""
+    """log10 of the probabilities of symbols in their contexts."""
 
-    def __init__(self, table: np.ndarray, contexts: bytes, deep: bytes, shallow: bytes):
-        self.compact, self._log = (table, contexts, deep, shallow), None
+    def __init__(self, contexts: bytes, deep: bytes, shallow: bytes):
+        self.contexts = np.frombuffer(contexts, "<i4")
+        self.deep, self.shallow = np.frombuffer(deep, "<f4").reshape(-1, SYMBOLS), np.frombuffer(shallow, "<f4").reshape(-1, SYMBOLS)
 
-    @property
-    def log(self) -> np.ndarray:
-        """By context and symbol; made where it is first used, so that only the seen contexts travel."""
-        if self._log is None:
-            _, contexts, deep, shallow = self.compact
-            log = np.tile(np.frombuffer(shallow, "<f4").reshape(SYMBOLS**2, SYMBOLS), (SYMBOLS, 1))
-            seen = np.frombuffer(contexts, "<i4")
-            log[seen] = np.frombuffer(deep, "<f4").reshape(len(seen), SYMBOLS)
-            log[:, 1] -= np.log10(256 - (SYMBOLS - 2))  # the escape stands for any of the other bytes
-            self._log = log.reshape(-1)
-        return self._log
+    def of(self, cells: np.ndarray) -> np.ndarray:
+        """By number of context and symbol. The escape stands for any of the bytes without a symbol."""
+        context, symbol = cells // SYMBOLS, cells % SYMBOLS
+        out = self.shallow[context % SYMBOLS**2, symbol].astype(np.float64)
+        if len(self.contexts):
+            at = np.minimum(np.searchsorted(self.contexts, context), len(self.contexts) - 1)
+            out = np.where(self.contexts[at] == context, self.deep[at, symbol], out)
+        return out - np.where(symbol == 1, np.log10(256 - (SYMBOLS - 2)), 0)
 
-    def __reduce__(self):
-        return Speller, self.compact
 
-    def sums(self, cell: np.ndarray, word: np.ndarray, n: int) -> np.ndarray:
-        """By word, given the symbols of n words. The end token is spelt as an empty word."""
-        return np.bincount(word, weights=self.log[cell], minlength=n).astype(np.float32)
+class Spellings:
+    """Words as numbers in a list of their different cells. The end token is spelt as an empty word."""
+
+    def __init__(self, length: np.ndarray, cells: np.ndarray, at: np.ndarray):
+        self.length, self.cells, self.at = length, cells, at
+        self.start = np.cumsum(length) - length
+
+    @staticmethod
+    def made(w: tx.Words, which: np.ndarray, table: np.ndarray) -> Spellings:
+        cell, _ = symbols(w, which, table)
+        cells, at = np.unique(cell, return_inverse=True)
+        return Spellings(w.ends[which] - w.starts[which] + 1, cells, at)
+
+    def log(self, speller: Speller) -> np.ndarray:
+        """log10 of the probability of each word's spelling."""
+        return np.add.reduceat(speller.of(self.cells)[self.at], self.start) if len(self.start) else np.zeros(0)
+
+    def counts(self, times: np.ndarray) -> np.ndarray:
+        """How often each cell occurs if each word is written so many times."""
+        return np.bincount(self.at, weights=np.repeat(times, self.length), minlength=len(self.cells)).astype(np.int64)
 
 
 @tx.tidy_map
@@ -195,10 +208,10 @@ def _learn_letters(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch
     yield pa.RecordBatch.from_arrays([pa.array([x], pa.binary()) for x in model.parts()], names=["contexts", "deep", "shallow"])
 
 
-def learn_letters(table: np.ndarray, cells: DataFrame) -> Speller:
+def learn_letters(cells: DataFrame) -> Speller:
     """cells: cell, n; they may repeat."""
     found = cells.groupBy("cell").agg(F.sum("n").alias("n")).repartition(1).mapInArrow(_learn_letters, "contexts binary, deep binary, shallow binary").collect()
-    return Speller(table, *(found[0] if found else LetterModel(np.zeros(0, np.int64), np.zeros(0, np.int64)).parts()))
+    return Speller(*(found[0] if found else LetterModel(np.zeros(0, np.int64), np.zeros(0, np.int64)).parts()))
 
 
 # --- words in context ------------------------------------------------------------------------------------------------
@@ -553,14 +566,11 @@ def _meet_askers(table: np.ndarray):
         whole = lambda x: np.concatenate([np.zeros(0, np.int64), *x])
         askers = np.array(askers, np.int64)
         w = _words(size, data)
-        flat = tx.ranges(w.starts[several], size[several])
-        cell, _ = symbols(w, np.flatnonzero(raw == 1), table)
-        cells, n = np.unique(cell, return_counts=True)
-        once = int((raw == 1).sum())
+        often, once = (Spellings.made(w, np.flatnonzero(x), table) for x in (raw > 1, raw == 1))
         return _rows([
             {"kind": HOME, "part": part, "data": _pack(size, data, raw, askers, np.array(sizes, np.int64), whole(places))},
-            {"kind": REPEATED, "part": part, "data": _pack(size[several], data[flat], fixed[several], first[several], askers, np.array([len(x) for x in moving], np.int64), whole(map(_steps, moving)))},
-            {"kind": CELLS, "part": part, "n": once, "v": once, "data": _pack(cells, n)},
+            {"kind": REPEATED, "part": part, "data": _pack(often.length, often.cells, often.at, fixed[several], first[several], askers, np.array([len(x) for x in moving], np.int64), whole(map(_steps, moving)))},
+            {"kind": CELLS, "part": part, "n": len(once.length), "v": len(once.length), "data": _pack(once.cells, once.counts(np.ones(len(once.length))))},
         ])
 
     return run
@@ -588,14 +598,11 @@ class Repeated:
 
     def __init__(self, table: pa.Table):
         self.part = table.column("part")[0].as_py()
-        size, data, self.fixed, self.first, self.askers, sizes, places = _unpack(table.column("data")[0].as_py())
-        self.words, self.n, self.moving = _words(size, data.astype(np.uint8)), len(size), _split(sizes, places)
+        length, cells, at, self.fixed, self.first, self.askers, sizes, places = _unpack(table.column("data")[0].as_py())
+        self.spellings, self.moving = Spellings(length, cells, at), _split(sizes, places)
 
-    def cells(self, table: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        return symbols(self.words, np.arange(self.n), table)
 
-
-def _seat_words(table: np.ndarray, tables: float | None, sweep: int, speller):
+def _seat_words(tables: float | None, sweep: int, speller):
     """Tables of words given their customers (one each in the first sweep), and their spellings as customers of the letter
     restaurants, one for each table."""
 
@@ -606,15 +613,13 @@ def _seat_words(table: np.ndarray, tables: float | None, sweep: int, speller):
         moving = dict(zip(own.askers.tolist(), own.moving, strict=True))
         for r in sent.to_pylist():
             c[moving[r["asker"]]] += _unpack(r["data"])[0]
-        cell, word = own.cells(table)
         if tables is None:
             t = np.minimum(c, 1.0)
         else:
-            t = _seat(c, WORD_A + WORD_D * tables, 0.0, 10.0 ** speller.value.sums(cell, word, own.n).astype(np.float64), WORD_D, np.random.default_rng((own.part, sweep, 1)))
-        cells, at = np.unique(cell, return_inverse=True)
-        n = np.bincount(at, weights=t[word]).astype(np.int64)
+            t = _seat(c, WORD_A + WORD_D * tables, 0.0, 10.0 ** own.spellings.log(speller.value), WORD_D, np.random.default_rng((own.part, sweep, 1)))
+        n = own.spellings.counts(t)
         state = {"kind": STATE, "part": own.part, "sweep": sweep, "n": int(c.sum()), "v": int(t.sum()), "data": _pack(c.astype(np.int64), t.astype(np.int64))}
-        return _rows([state, {"kind": CELLS, "part": own.part, "sweep": sweep, "data": _pack(cells[n > 0], n[n > 0])}])
+        return _rows([state, {"kind": CELLS, "part": own.part, "sweep": sweep, "data": _pack(own.spellings.cells[n > 0], n[n > 0])}])
 
     return run
 
@@ -626,14 +631,14 @@ def _cells(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in _unpack(blob)], names=["cell", "n"])
 
 
-def _answer(table: np.ndarray, tables: float, customers: float, speller):
+def _answer(tables: float, customers: float, speller):
     """Probabilities of the words whose customers change, to the parts that ask for them."""
 
     @tx.tidy_pair
     def run(home: pa.Table, state: pa.Table) -> pa.Table:
         own = Repeated(home)
         c, t = _unpack(state.column("data")[0].as_py())
-        share, log = _shares(c, t, tables, customers, speller.value.sums(*own.cells(table), own.n).astype(np.float64))
+        share, log = _shares(c, t, tables, customers, own.spellings.log(speller.value))
         p = np.maximum(share + 10.0**log, 1e-37).astype("<f4")
         return _rows([{"kind": ANSWER, "part": int(g), "asker": own.part, "data": _pack(p[at])} for g, at in zip(own.askers, own.moving, strict=True)])
 
@@ -648,12 +653,12 @@ def _answer_all(table: np.ndarray, totals: list[tuple[float, float]], spellers:
     def run(home: pa.Table, states: pa.Table) -> pa.Table:
         part = home.column("part")[0].as_py()
         size, data, raw, askers, sizes, places = _unpack(home.column("data")[0].as_py())
-        cell, word = symbols(_words(size, data.astype(np.uint8)), np.arange(len(size)), table)
+        spellings = Spellings.made(_words(size, data.astype(np.uint8)), np.arange(len(size)), table)
         top, p, several = np.zeros(len(raw)), np.zeros(len(raw)), raw > 1
         c, t = (np.minimum(raw, 1) for _ in range(2))
         for turn, (blob, (tables, customers), speller) in enumerate(zip((r["data"] for r in sorted(states.to_pylist(), key=lambda r: r["sweep"])), totals, spellers, strict=True)):
             c[several], t[several] = _unpack(blob)
-            share, log = _shares(c, t, tables, customers, speller.value.sums(cell, word, len(size)).astype(np.float64))
+            share, log = _shares(c, t, tables, customers, spellings.log(speller.value))
             top = np.where(raw > 0, 0.0, log) if not turn else top  # spellings of long words are too small for numbers
             p += (share + 10.0 ** (log - top)) / len(totals)
         log = np.log10(p) + top
@@ -847,10 +852,10 @@ def score_documents(docs: DataFrame, held_out: F.Column | None = None) -> DataFr
     customers, tables, speller = of(home, STATE), None, None
     seatings, states, totals, spellers = [], [], [], []
     for sweep in range(BURN + SAMPLES):
-        seated = meet(of(home, REPEATED), customers, _seat_words(table, tables, sweep, speller)).checkpoint()
+        seated = meet(of(home, REPEATED), customers, _seat_words(tables, sweep, speller)).checkpoint()
         total, tables = (float(x or 0) + y for x, y in zip(of(seated, STATE).agg(F.sum("n"), F.sum("v")).collect()[0], settled, strict=True))
-        speller = spark.sparkContext.broadcast(learn_letters(table, of(seated, CELLS).mapInArrow(_cells, "cell long, n long").unionByName(settled_cells)))
-        answers = meet(of(home, REPEATED), of(seated, STATE), _answer(table, tables, total, speller))
+        speller = spark.sparkContext.broadcast(learn_letters(of(seated, CELLS).mapInArrow(_cells, "cell long, n long").unionByName(settled_cells)))
+        answers = meet(of(home, REPEATED), of(seated, STATE), _answer(tables, total, speller))
         seats = meet(of(known, CORE), answers.unionByName(seatings[-1]) if seatings else answers, _seat_runs(sweep)).checkpoint()
         seatings.append(of(seats, SHAPE))
         customers = of(seats, STATE)
