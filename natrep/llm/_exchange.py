@@ -112,7 +112,7 @@ def identified(docs: DataFrame) -> DataFrame:
 def release(spark: SparkSession) -> None:
     """Lets Spark drop the files of shuffles that nothing refers to any more; otherwise they stay until the driver happens to
     collect its garbage. For jobs that write as much in a step as the cluster should hold in all."""
-    for _ in range(2):  # the first finds the plans, the second what they held
+    for _ in range(3):  # what a plan holds is found after the plan, and dropped by a thread of its own
         gc.collect()
         spark.sparkContext._jvm.System.gc()
-        time.sleep(0.2)
+        time.sleep(0.4)
