@@ -46,9 +46,10 @@ def op4_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op5_suffix_array(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Strings of 400 bytes are cut; n_passage counts the bytes in repeated ones of 200, some thirty words and more."""
     from natrep.llm.suffix import dedup_bytes
 
-    return dedup_bytes(_table(spark, sf_dir, "documents"))
+    return dedup_bytes(_table(spark, sf_dir, "documents"), passage=200)
 
 
 def op6_substring(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -16,6 +16,9 @@ make an alphabet too large for buckets, so the string of names is ordered by dou
    a class of weight two or more marks its starts.
 3. Marked starts return to their documents as byte ranges, which are cut out.
 
+A second, shorter length can be judged by the same suffix arrays, for reporting passages too short to be cut: windows are then
+those of the shorter length, and their runs carry the bytes that the longer strings need.
+
 A sender settles equal runs that it holds several times itself, so a text that a third of all documents share costs a shard
 one entry for each sender. No pair of documents is formed; a shard's bytes are sorted in pieces of about CHUNK_BYTES, no
 minimiser being divided.
@@ -197,18 +200,22 @@ def permuted_common_prefixes(text: np.ndarray, order: np.ndarray, cap: int, stri
 # --- repeated strings ------------------------------------------------------------------------------------------------
 
 
-def repeated_starts(text: np.ndarray, region: np.ndarray, valid: np.ndarray, weight: np.ndarray, length: int) -> np.ndarray:
-    """Which starts have an equal string of this length elsewhere.
+def repeated_starts(text: np.ndarray, region: np.ndarray, valid: list[np.ndarray], weight: np.ndarray, lengths: list[int]) -> list[np.ndarray]:
+    """For each length, which starts have an equal string of this length elsewhere.
 
-    region: of each byte; valid: starts whose string ends inside their region; weight: of each region, how often it occurs.
+    region: of each byte; valid: for each length, starts whose string ends inside their region; weight: of each region, how
+    often it occurs.
     """
     order = suffix_order(text)
-    alike = permuted_common_prefixes(text, order, length)[order] >= length
-    group = np.cumsum(~alike)
-    total = np.bincount(group, weights=np.where(valid[order], weight[region[order]], 0))
-    out = np.zeros(len(text), bool)
-    out[order] = total[group] > 1
-    return out & valid
+    shared = permuted_common_prefixes(text, order, max(lengths))[order]
+    found = []
+    for length, fine in zip(lengths, valid, strict=True):
+        group = np.cumsum(shared < length)
+        total = np.bincount(group, weights=np.where(fine[order], weight[region[order]], 0))
+        out = np.zeros(len(text), bool)
+        out[order] = total[group] > 1
+        found.append(out & fine)
+    return found
 
 
 def _sliding_min(h: np.ndarray, w: int) -> np.ndarray:
@@ -328,11 +335,13 @@ def _again(table: pa.Table, parts: int) -> pa.Table:
 
 _REGIONS = "part int, f long, doc_id long, first int, starts int, weight int, body binary"
 _REGION = pa.schema([("part", pa.int32()), ("f", pa.int64()), ("doc_id", pa.int64()), ("first", pa.int32()), ("starts", pa.int32()), ("weight", pa.int32()), ("body", pa.binary())])
+#: A range of a passage that is reported only; one of the longer length has -1 - low for low.
 _RANGE = np.dtype([("low", "<i4"), ("high", "<i4")])
 
 
-def _send_regions(parts: int, length: int):
-    """Rows of region bytes by shard; a region held several times goes once, its places being settled (a null body)."""
+def _send_regions(parts: int, length: int, passage: int):
+    """Rows of region bytes by shard; a region held several times goes once, its places being settled (a null body, and the
+    region's size in place of f)."""
 
     @tx.tidy_pair
     def send(docs: pa.Table, back: pa.Table) -> pa.Table:
@@ -342,7 +351,7 @@ def _send_regions(parts: int, length: int):
             body = (texts[k].as_py() or "").encode()
             for f, first, count in np.sort(runs_.of(doc_ids[k]), order="first").tolist():
                 piece = body[first : first + count + length - 1]
-                if len(piece) == count + length - 1:
+                if len(piece) >= count + passage - 1:
                     held.setdefault((f, piece), []).append((int(doc_ids[k]), first, count))
         turn, rows = int(ex.bucket_of(doc_ids[:1], parts)[0]) if len(doc_ids) else 0, []
         shards = shard_of(np.array([f for f, _ in held], np.uint64), parts).tolist()
@@ -351,27 +360,31 @@ def _send_regions(parts: int, length: int):
             several = len(places) > 1
             rows.append((part, signed, *places[0], 1 + several, body))
             if several:
-                rows.extend((turn, 0, d, a, m, 0, None) for d, a, m in places)
+                rows.extend((turn, len(body), d, a, m, 0, None) for d, a, m in places)
         columns = zip(*rows, strict=True) if rows else [[]] * 7
         return pa.table([pa.array(c, k) for c, k in zip(columns, _REGION.types, strict=True)], schema=_REGION)
 
     return send
 
 
-def _sort_shard(parts: int, length: int, chunk: int = CHUNK_BYTES):
+def _sort_shard(parts: int, length: int, passage: int, chunk: int = CHUNK_BYTES):
     """Byte ranges of the repeated strings of a shard, by document."""
+    lengths = sorted({length, passage})
 
     @tx.tidy_group
     def sort(table: pa.Table) -> pa.Table:
         ids, low, high = [], [], []
 
-        def found(doc_id: np.ndarray, a: np.ndarray, b: np.ndarray) -> None:
-            ids.append(doc_id), low.append(a), high.append(b)
+        def found(n: int, doc_id: np.ndarray, a: np.ndarray, b: np.ndarray) -> None:
+            ids.append(doc_id), low.append(a if n < length else -1 - a), high.append(b)
 
         weights = table.column("weight").to_numpy()
         settled = table.filter(pa.array(weights == 0))
-        first, starts = (settled.column(c).to_numpy().astype(np.int64) for c in ("first", "starts"))
-        found(settled.column("doc_id").to_numpy(), first, first + starts - 1 + length)
+        size, doc_id, first, starts = (settled.column(c).to_numpy().astype(np.int64) for c in ("f", "doc_id", "first", "starts"))
+        for n in lengths:
+            inside = np.minimum(starts, size - n + 1)
+            some = inside > 0
+            found(n, doc_id[some], first[some], (first + inside - 1 + n)[some])
         table = table.filter(pa.array(weights > 0)).select(["f", "doc_id", "first", "starts", "weight", "body"]).sort_by("f").combine_chunks()
         f = table.column("f").to_numpy()
         size = np.fromiter((len(x.as_buffer()) if x.is_valid else 0 for x in table.column("body")), np.int64, table.num_rows)
@@ -381,7 +394,7 @@ def _sort_shard(parts: int, length: int, chunk: int = CHUNK_BYTES):
             end = int(np.searchsorted(total[edges], total[edges[begin]] + chunk, "right")) - 1
             end = max(end, begin + 1)
             part = table.slice(edges[begin], edges[end] - edges[begin])
-            _chunk(part, length, found)
+            _chunk(part, lengths, found)
             begin = end
         marks = np.zeros(sum(map(len, ids)), _RANGE)
         marks["low"], marks["high"] = np.concatenate(low), np.concatenate(high)
@@ -390,7 +403,7 @@ def _sort_shard(parts: int, length: int, chunk: int = CHUNK_BYTES):
     return sort
 
 
-def _chunk(part: pa.Table, length: int, found) -> None:
+def _chunk(part: pa.Table, lengths: list[int], found) -> None:
     column = lambda c: part.column(c).to_numpy().astype(np.int64)
     distinct: dict[tuple[int, bytes], int] = {}
     f, bodies = column("f").tolist(), part.column("body").to_pylist()
@@ -398,63 +411,76 @@ def _chunk(part: pa.Table, length: int, found) -> None:
     weight = np.bincount(which, weights=column("weight")).astype(np.int64)
     starts = np.zeros(len(distinct), np.int64)
     starts[which] = column("starts")
-    size = starts + length - 1
+    size = np.array([len(b) for _, b in distinct], np.int64)
     text = np.frombuffer(b"".join(b for _, b in distinct), np.uint8)
     region = np.repeat(np.arange(len(size)), size)
     offset = np.cumsum(size) - size
-    valid = np.arange(len(text)) - offset[region] < starts[region]
-    marked = repeated_starts(text, region, valid, weight, length)
-    edge = np.diff(np.concatenate([[0], marked, [0]]).astype(np.int8))
-    a, b = np.flatnonzero(edge > 0), np.flatnonzero(edge < 0)  # runs of marked starts, which never leave a region: its end is not valid
-    owner = region[a]
+    inside = np.arange(len(text)) - offset[region]
+    valid = [inside < np.minimum(starts, size - n + 1)[region] for n in lengths]
     members = np.argsort(which, kind="stable")
     low = np.searchsorted(which[members], np.arange(len(size)))
     count = np.bincount(which, minlength=len(size))
-    rows = members[tx.ranges(low[owner], count[owner])]
-    rep = np.repeat(np.arange(len(a)), count[owner])
-    doc_id, first, single = column("doc_id")[rows], column("first")[rows], column("weight")[rows] == 1
-    begin = first + (a - offset[owner])[rep]
-    end = first + (b - offset[owner])[rep] - 1 + length
-    found(doc_id[single], begin[single], end[single])
-
-
-def repeated_ranges(docs: DataFrame, length: int, gram: int, parts: int) -> DataFrame:
+    for n, marked in zip(lengths, repeated_starts(text, region, valid, weight, lengths), strict=True):
+        edge = np.diff(np.concatenate([[0], marked, [0]]).astype(np.int8))
+        a, b = np.flatnonzero(edge > 0), np.flatnonzero(edge < 0)  # runs of marked starts, which never leave a region: its end is not valid
+        owner = region[a]
+        rows = members[tx.ranges(low[owner], count[owner])]
+        rep = np.repeat(np.arange(len(a)), count[owner])
+        doc_id, first, single = column("doc_id")[rows], column("first")[rows], column("weight")[rows] == 1
+        begin = first + (a - offset[owner])[rep]
+        end = first + (b - offset[owner])[rep] - 1 + n
+        found(n, doc_id[single], begin[single], end[single])
+
+
+def repeated_ranges(docs: DataFrame, length: int, gram: int, parts: int, passage: int | None = None) -> DataFrame:
     """By bucket of documents: byte ranges (they may overlap) covered by strings that also start elsewhere."""
-    kept = docs.mapInArrow(_send_runs(parts, length, gram), _SENT).groupBy("part").applyInArrow(_meet_runs(parts), ex.BACK)
-    regions = ex.meet(docs, kept, parts, _send_regions(parts, length), _REGIONS)
-    return regions.groupBy("part").applyInArrow(_sort_shard(parts, length), ex.BACK)
+    short = passage or length
+    kept = docs.mapInArrow(_send_runs(parts, short, gram), _SENT).groupBy("part").applyInArrow(_meet_runs(parts), ex.BACK)
+    regions = ex.meet(docs, kept, parts, _send_regions(parts, length, short), _REGIONS)
+    return regions.groupBy("part").applyInArrow(_sort_shard(parts, length, short), ex.BACK)
 
 
-def dedup_bytes(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, text: bool = False) -> DataFrame:
+def dedup_bytes(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, text: bool = False, passage: int | None = None) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256 (of the remaining bytes) and, if asked for, kept (what
-    remains as a text, without characters that were cut in two)."""
+    remains as a text, without characters that were cut in two). passage: a shorter length, for n_passage, the bytes that
+    strings of that length cover which also start elsewhere; they are only counted."""
+    if passage is not None and not gram <= passage < length:
+        raise ValueError(f"a passage is shorter than {length} bytes, and not than {gram}")
     docs = ex.identified(docs)
     parts = ex.parts_for(docs)
-    schema = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", kept string" * text
-    kinds = [pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.string()][: 5 + text]
-    names = ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept"][: 5 + text]
+    fields = [("doc_id", pa.int64()), ("n_bytes", pa.int64()), ("n_removed", pa.int64()), ("n_spans", pa.int64()), ("kept_sha256", pa.string()), *[("n_passage", pa.int64())] * (passage is not None), *[("kept", pa.string())] * text]
+    schema = ", ".join(f"{name} {'string' if kind == pa.string() else 'long'}" for name, kind in fields)
 
     @tx.tidy_pair
     def apply(docs: pa.Table, back: pa.Table) -> pa.Table:
         cuts, doc_ids = ex.Marks(back, _RANGE), docs.column("doc_id").to_numpy()
-        marked, out = cuts.has(doc_ids), [[] for _ in kinds]
+        marked, out = cuts.has(doc_ids), [[] for _ in fields]
         for k, value in enumerate(docs.column("text")):
             body = (value.as_py() or "").encode()
-            spans = _union(cuts.of(doc_ids[k]), len(body)) if marked[k] else []
+            low, high = (cuts.of(doc_ids[k])[c].astype(np.int64) for c in ("low", "high")) if marked[k] else (np.zeros(0, np.int64),) * 2
+            long = low < 0
+            spans = _union(-1 - low[long], high[long], len(body))
             kept, at, removed = [], 0, 0
             for a, b in spans:
                 kept.append(body[at:a])
                 at, removed = b, removed + b - a
             rest = b"".join([*kept, body[at:]]) if spans else body
-            for column, x in zip(out, (int(doc_ids[k]), len(body), removed, len(spans), hashlib.sha256(rest).hexdigest(), rest.decode("utf-8", "ignore") if text else None), strict=False):
+            row = [int(doc_ids[k]), len(body), removed, len(spans), hashlib.sha256(rest).hexdigest()]
+            if passage is not None:
+                row.append(sum(b - a for a, b in _union(low[~long], high[~long], len(body))))
+            if text:
+                row.append(rest.decode("utf-8", "ignore"))
+            for column, x in zip(out, row, strict=True):
                 column.append(x)
-        return pa.table([pa.array(c, k) for c, k in zip(out, kinds, strict=True)], names=names)
+        return pa.table([pa.array(c, kind) for c, (_, kind) in zip(out, fields, strict=True)], names=[name for name, _ in fields])
 
-    return ex.meet(docs, repeated_ranges(docs, length, gram, parts), parts, apply, schema)
+    return ex.meet(docs, repeated_ranges(docs, length, gram, parts, passage), parts, apply, schema)
 
 
-def _union(cuts: np.ndarray, n: int) -> list[tuple[int, int]]:
-    low, high = (np.minimum(cuts[c].astype(np.int64), n) for c in ("low", "high"))
+def _union(low: np.ndarray, high: np.ndarray, n: int) -> list[tuple[int, int]]:
+    if not len(low):
+        return []
+    low, high = np.minimum(low, n), np.minimum(high, n)
     order = np.argsort(low, kind="stable")
     low, high = low[order], np.maximum.accumulate(high[order])
     new = np.append(True, low[1:] > high[:-1])

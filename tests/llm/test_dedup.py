@@ -80,6 +80,24 @@ def test_repeated_bytes(docs, length):
         assert r["kept"] == rest.decode("utf-8", "ignore")
 
 
+def test_passages_beside_repeated_bytes(docs):
+    rows, df = docs
+    bodies = {d: (t or "").encode() for d, t in rows}
+    plain = {r["doc_id"]: r for r in suffix.dedup_bytes(df, 100, 16).collect()}
+    got = {r["doc_id"]: r for r in suffix.dedup_bytes(df, 100, 16, passage=40).collect()}
+    count = Counter(b[i : i + 40] for b in bodies.values() for i in range(len(b) - 39))
+    more = 0
+    for doc_id, b in bodies.items():
+        places = {j for i in range(len(b) - 39) if count[b[i : i + 40]] > 1 for j in range(i, i + 40)}
+        r = got[doc_id]
+        assert tuple(plain[doc_id]) == (r["doc_id"], r["n_bytes"], r["n_removed"], r["n_spans"], r["kept_sha256"])
+        assert r["n_passage"] == len(places) >= r["n_removed"]
+        more += r["n_passage"] > r["n_removed"]
+    assert more
+    with pytest.raises(ValueError):
+        suffix.dedup_bytes(df, 100, 16, passage=100)
+
+
 @pytest.mark.parametrize("window", [4, 20])
 def test_repeated_windows(docs, window):
     rows, df = docs
