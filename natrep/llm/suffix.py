@@ -110,7 +110,7 @@ def _induced(s: np.ndarray, symbols: int, leftmost: np.ndarray) -> np.ndarray:
 def _doubled(names: np.ndarray) -> np.ndarray:
     """Order of the suffixes of a string of names, by ranks of twice the length in each round."""
     n = len(names)
-    order = np.argsort(names, kind="stable")
+    order = np.argsort(names)
     new = np.append(True, names[order][1:] != names[order][:-1])
     start = np.maximum.accumulate(np.where(new, np.arange(n), 0))
     rank = np.empty(n, np.int64)
@@ -122,7 +122,7 @@ def _doubled(names: np.ndarray) -> np.ndarray:
         after = mine + k
         second = np.where(after < n, rank[np.minimum(after, n - 1)] + 1, 0)
         key = (rank[mine] << 32) | second
-        by = np.argsort(key, kind="stable")
+        by = np.argsort(key)
         mine, key = mine[by], key[by]
         order[open_] = mine
         new = np.append(True, key[1:] != key[:-1])
@@ -160,16 +160,23 @@ def suffix_order(text: np.ndarray) -> np.ndarray:
 
 
 def permuted_common_prefixes(text: np.ndarray, order: np.ndarray, cap: int, stride: int = 32) -> np.ndarray:
-    """By start position, the bytes (at most cap) that a suffix shares with the one before it in the order.
+    """By start position, the bytes (at most cap) that a suffix shares with the one before it in the order, which may be one of
+    some suffixes only; others have none.
 
-    A position's value is at least its left neighbour's less one, so every stride-th is compared in full (up to cap plus
-    stride) and the others only where that bound does not settle them.
+    A position's value is at least its left neighbour's less one, if the place after the neighbour's predecessor is listed. So
+    every stride-th of neighbours is compared in full (up to cap plus stride) and the others only where that bound does not
+    settle them.
     """
     n = len(text)
-    if not n:
-        return np.zeros(0, np.int32)
+    out = np.zeros(n, np.int64)
+    if not len(order):
+        return out.astype(np.int32)
     before = np.full(n, -1, np.int64)
     before[order[1:]] = order[:-1]
+    listed = np.zeros(n + 1, bool)
+    listed[order] = True
+    mine = np.flatnonzero(listed[:n])
+    follows = np.append(False, (mine[1:] == mine[:-1] + 1) & listed[before[mine[:-1]] + 1] & (before[mine[:-1]] >= 0))
     padded = np.concatenate([text, np.zeros(8, np.uint8)]).astype(np.uint64)
     words = np.zeros(n + 1, np.uint64)
     for j in range(8):
@@ -187,13 +194,14 @@ def permuted_common_prefixes(text: np.ndarray, order: np.ndarray, cap: int, stri
             live = live[(differ == 0) & (room > 8)]
         return length
 
-    out = np.zeros(n, np.int64)
-    sample = np.arange(0, n, stride)
+    place = np.arange(len(mine))
+    inside = (place - np.maximum.accumulate(np.where(follows, 0, place))) % stride
+    sample = mine[inside == 0]
     out[sample] = shared(sample, np.zeros(len(sample), np.int64), cap + stride)
-    bound = np.maximum(np.repeat(out[sample], stride)[:n] - np.arange(n) % stride, 0)
-    rest = np.flatnonzero((bound < cap) & (np.arange(n) % stride > 0))
-    out = np.minimum(bound, cap)
-    out[rest] = shared(rest, bound[rest], cap)
+    bound = np.maximum(out[mine[place - inside]] - inside, 0)
+    out[mine] = np.minimum(bound, cap)
+    rest = np.flatnonzero((bound < cap) & (inside > 0))
+    out[mine[rest]] = shared(mine[rest], bound[rest], cap)
     return np.minimum(out, cap).astype(np.int32)
 
 
@@ -207,6 +215,7 @@ def repeated_starts(text: np.ndarray, region: np.ndarray, valid: list[np.ndarray
     often it occurs.
     """
     order = suffix_order(text)
+    order = order[np.logical_or.reduce(valid)[order]]
     shared = permuted_common_prefixes(text, order, max(lengths))[order]
     found = []
     for length, fine in zip(lengths, valid, strict=True):

@@ -59,6 +59,10 @@ def test_suffix_order_and_common_prefixes():
             while k < 12 and b + k < n and a + k < n and t[a + k] == t[b + k]:
                 k += 1
             assert got[b] == k
+        some = [i for i in order if rng.random() < 0.6]
+        got = suffix.permuted_common_prefixes(x, np.array(some, np.int64), 12, rng.choice([1, 5, 32]))
+        alike = lambda a, b: next((k for k in range(12) if max(a, b) + k >= n or t[a + k] != t[b + k]), 12)  # noqa: B023, E731
+        assert got.tolist() == [alike(some[some.index(i) - 1], i) if i in some[1:] else 0 for i in range(n)]
 
 
 @pytest.mark.parametrize("length", [40, 100])
