@@ -19,7 +19,9 @@ from natrep.functions import hex_number, pair_hash
 from natrep.schemas import expect
 
 STATELESS = ("first", "rendezvous")
-POLICIES = (*STATELESS, "running", "bucketed", "priced")
+#: Policies that count the designations of ranks as they go.
+COUNTING = ("running", "bucketed")
+POLICIES = (*STATELESS, *COUNTING, "priced")
 
 
 def cut_list(fp: Column, ranks: Column, k: int, policy: str) -> Column:
@@ -110,7 +112,7 @@ def priced(local: DataFrame, k: int, passes: int = 2) -> DataFrame:
     chosen = None
     for turn in range(passes + 1):
         order = Window.partitionBy("fp").orderBy(F.col("e") / F.col("w"), "rank")
-        weighed = pairs.join(F.broadcast(weights), "rank")
+        weighed = pairs.join(weights, "rank")
         chosen = weighed.withColumn("rn", F.row_number().over(order)).where(F.col("rn") <= k).select("rank", "fp")
         if turn < passes:
             load = chosen.groupBy("rank").agg(F.count("*").alias("n"))

@@ -5,27 +5,53 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from natrep.operators import chunking
+from natrep.operators.offsets import of_copies
 from natrep.operators.partners import effective_k
 from natrep.schemas import expect
 
 #: Ranks up to which order and nodes are sent to every task as lists.
 MAX_LISTED_RANKS = 1 << 20
+#: Digits of a fingerprint that name a stretch of them.
+STRETCH_DIGITS = 2
+
+
+def numbered(rows: DataFrame, by: list[str]) -> DataFrame:
+    """Adds index: the row's place among those of its group, in the order of fingerprints. Groups are numbered a stretch of
+    fingerprints at a time, so that the largest rank's load is not one task's."""
+    dealt = rows.withColumn("stretch", F.substring("fp", 1, STRETCH_DIGITS))
+    before = Window.partitionBy(*by).orderBy("stretch").rowsBetween(Window.unboundedPreceding, -1)
+    counts = dealt.groupBy(*by, "stretch").agg(F.count("*").alias("c"))
+    starts = counts.select(*by, "stretch", F.coalesce(F.sum("c").over(before), F.lit(0)).alias("start"))
+    inside = F.row_number().over(Window.partitionBy(*by, "stretch").orderBy("fp")) - 1
+    return dealt.join(starts, [*by, "stretch"]).withColumn("index", (F.col("start") + inside).cast("bigint")).drop("stretch", "start")
 
 
 def plan(keep: DataFrame, offsets: DataFrame) -> DataFrame:
     """src, dst, dist, fp, len, slot: every copy with its place in the receiver's window."""
     expect(keep, "rank", "fp", "fanout"), expect(offsets, "dst", "src", "dist", "off")
     copies = keep.where("fanout > 0").select(F.col("rank").alias("src"), "fp", "len", F.explode(F.sequence(F.lit(1), "fanout")).alias("dist"))
-    placed = copies.join(F.broadcast(offsets.select("src", "dist", "dst", "off")), ["src", "dist"])
-    index = F.row_number().over(Window.partitionBy("src", "dist").orderBy("fp")) - 1
-    return placed.select("src", "dst", "dist", "fp", "len", (F.col("off") + index).cast("bigint").alias("slot"))
+    placed = numbered(copies, ["src", "dist"]).join(offsets.select("src", "dist", "dst", "off"), ["src", "dist"])
+    return placed.select("src", "dst", "dist", "fp", "len", (F.col("off") + F.col("index")).cast("bigint").alias("slot"))
+
+
+def placed(copies: DataFrame, offsets: DataFrame) -> DataFrame:
+    """src, dst, fp, len, slot: copies whose receivers are chosen, each with its place in the receiver's window."""
+    found = numbered(copies.select("src", "dst", "fp", "len"), ["src", "dst"]).join(offsets.select("src", "dst", "off"), ["src", "dst"])
+    return found.select("src", "dst", "fp", "len", (F.col("off") + F.col("index")).cast("bigint").alias("slot"))
 
 
 def plan_guarded(keep: DataFrame, order: DataFrame, n: int, k: int, nodes: list[int] | None = None, local: DataFrame | None = None) -> DataFrame:
-    """src, dst, fp, len, slot: copies that never go to a rank that keeps the fingerprint already or was given it by another
+    """src, dst, fp, len, slot: the copies of guarded_copies in windows of just their size."""
+    copies = guarded_copies(keep, order, n, k, nodes, local)
+    return placed(copies, of_copies(copies, order, n))
+
+
+def guarded_copies(keep: DataFrame, order: DataFrame, n: int, k: int, nodes: list[int] | None = None, local: DataFrame | None = None) -> DataFrame:
+    """src, dst, fp, len: copies that never go to a rank that keeps the fingerprint already or was given it by another
     keeper, so every listed fingerprint gets min(K, N) distinct homes.
 
     Walks from the sender's place in the order, one fingerprint at a time; nodes (node by rank) avoids nodes that have a home,
@@ -76,23 +102,24 @@ def plan_guarded(keep: DataFrame, order: DataFrame, n: int, k: int, nodes: list[
     if local is not None:
         held = local.join(listed.select("fp"), "fp", "left_semi").groupBy("fp").agg(F.slice(F.array_sort(F.collect_set("rank")), 1, 4 * k).alias("held"))
         both = both.join(held, "fp", "left").select("fp", "len", "senders", F.col("held").alias("holders"))
-    copies = both.mapInArrow(run, "src int, dst int, fp string, len int")
-    slot = F.row_number().over(Window.partitionBy("dst").orderBy("src", "fp")) - 1
-    return copies.select("src", "dst", "fp", "len", slot.cast("bigint").alias("slot"))
+    return both.mapInArrow(run, "src int, dst int, fp string, len int")
 
 
 def store(keep: DataFrame, planned: DataFrame) -> DataFrame:
     """home, fp, role, src, len, slot: what every rank finally holds."""
-    index = F.row_number().over(Window.partitionBy("rank").orderBy("fp")) - 1
-    own = keep.select(F.col("rank").alias("home"), "fp", F.lit("kept").alias("role"), F.col("rank").alias("src"), "len", index.cast("bigint").alias("slot"))
+    own = numbered(keep.select("rank", "fp", "len"), ["rank"]).select(F.col("rank").alias("home"), "fp", F.lit("kept").alias("role"), F.col("rank").alias("src"), "len", F.col("index").alias("slot"))
     return own.unionByName(planned.select(F.col("dst").alias("home"), "fp", F.lit("received").alias("role"), "src", "len", "slot"))
 
 
-def with_data(stored: DataFrame, keep: DataFrame, chunks: DataFrame) -> DataFrame:
-    """Adds data: bytes are fetched once, from the first place where the source holds the chunk."""
-    place = keep.select(F.col("rank").alias("src"), "fp", F.col("first_region").alias("region"), F.col("first_chunk").alias("chunk_no"))
-    data = chunks.select(F.col("rank").alias("src"), "region", "chunk_no", "data").dropDuplicates(["src", "region", "chunk_no"])
-    return stored.join(place, ["src", "fp"]).join(data, ["src", "region", "chunk_no"]).drop("region", "chunk_no")
+def with_data(stored: DataFrame, keep: DataFrame, chunks: DataFrame, algo: str = "sha1") -> DataFrame:
+    """Adds data, from the first place where the source holds the chunk. The places of a chunk's copies meet first, so bytes are
+    joined once, and only those of stored chunks go on to their homes. Bytes are hashed again on the way, as regions may be
+    named twice."""
+    targets = stored.groupBy("src", "fp").agg(F.collect_list(F.struct("home", "role", "slot")).alias("targets"))
+    place = keep.select(F.col("rank").alias("src"), "fp", "len", F.col("first_region").alias("region"), F.col("first_chunk").alias("chunk_no")).join(targets, ["src", "fp"])
+    keys = ["src", "fp", "region", "chunk_no"]
+    found = chunking.fingerprint(chunks, algo).withColumnRenamed("rank", "src").select(*keys, "data").join(place, keys)
+    return found.dropDuplicates(keys).select("fp", "src", "len", F.inline("targets"), "data").select("home", "fp", "role", "src", "len", "slot", "data")
 
 
 def with_payload(stored: DataFrame, fingerprinted: DataFrame) -> DataFrame:
@@ -102,8 +129,16 @@ def with_payload(stored: DataFrame, fingerprinted: DataFrame) -> DataFrame:
     return stored.join(one, "fp")
 
 
-def commit(stored: DataFrame, path: str, partitions: int | None = None) -> str:
-    """Writes the store by home, slots in order; a repeated commit replaces the homes that it holds."""
-    dealt = stored.repartition(partitions, "home") if partitions else stored.repartition("home")
+def commit(stored: DataFrame, path: str, partitions: int | None = None, slots: int = 1 << 20) -> str:
+    """Writes the store by home, slots in order, in files of at most about this many slots; a repeated commit replaces the homes
+    that it holds."""
+    keys = ["home", "role", F.floor(F.col("slot") / slots)]
+    dealt = stored.repartition(partitions, *keys) if partitions else stored.repartition(*keys)
     dealt.sortWithinPartitions("home", "role", "slot").write.mode("overwrite").option("partitionOverwriteMode", "dynamic").partitionBy("home").parquet(path)
     return path
+
+
+def surviving(spark: SparkSession, path: str, failed: list[int]) -> DataFrame:
+    """The committed store of the homes that are left; the folders of the others are not read."""
+    found = spark.read.parquet(path).withColumn("home", F.col("home").cast("int"))
+    return found.where(~F.col("home").isin(failed)) if failed else found

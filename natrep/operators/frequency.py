@@ -24,8 +24,7 @@ def exact(local: DataFrame, k: int, policy: str = "rendezvous") -> DataFrame:
         order = Window.partitionBy("fp").orderBy(*designate.priority(policy))
         chosen = local.select("rank", "fp").withColumn("rn", F.row_number().over(order)).where(F.col("rn") <= k)
     else:
-        lists = local.groupBy("fp").agg(F.count("*").alias("freq"), F.collect_list("rank").alias("ranks")).withColumn("node", F.lit(0))
-        return _with_d(designate.truncate(lists, k, policy).drop("node"))
+        raise ValueError(f"{policy} counts loads as it goes, which the tree bounds; exact frequencies take {designate.STATELESS} or priced")
     lists = chosen.groupBy("fp").agg(F.array_sort(F.collect_list("rank")).alias("ranks"))
     return _with_d(counts(local).join(lists, "fp"))
 

@@ -19,7 +19,7 @@ def matrix(keep: DataFrame, n: int, k: int) -> DataFrame:
     those are laid out over the distances; ranks without chunks get zeros."""
     expect(keep, "rank", "len", "fanout")
     sums = keep.groupBy("rank", "fanout").agg(F.count("*").alias("c"), F.sum(F.col("len").cast("bigint")).alias("b"))
-    cells = grid(keep, n, k).alias("g").join(F.broadcast(sums).alias("s"), (F.col("g.rank") == F.col("s.rank")) & (F.col("s.fanout") >= F.col("g.dist")), "left")
+    cells = grid(keep, n, k).alias("g").join(sums.alias("s"), (F.col("g.rank") == F.col("s.rank")) & (F.col("s.fanout") >= F.col("g.dist")), "left")
     return cells.groupBy("g.rank", "g.dist").agg(F.coalesce(F.sum("c"), F.lit(0)).cast("bigint").alias("chunks"), F.coalesce(F.sum("b"), F.lit(0)).cast("bigint").alias("bytes")).select("rank", "dist", "chunks", "bytes")
 
 

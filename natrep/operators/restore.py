@@ -4,19 +4,20 @@ from __future__ import annotations
 
 from itertools import combinations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 
 def rebuild(recipe: DataFrame, stored: DataFrame, failed: list[int], ranks: list[int] | None = None) -> DataFrame:
-    """rank, region, payload from the homes that are left; a region of which a chunk is lost comes as null."""
+    """rank, region, payload from the homes that are left; a region of which a chunk is lost comes as null. Which home gives a
+    chunk is settled without its bytes, which are fetched once."""
     left = stored.where(~F.col("home").isin(failed)) if failed else stored
-    one = left.withColumn("rn", F.row_number().over(Window.partitionBy("fp").orderBy("home"))).where("rn = 1").select("fp", "data")
+    pick = left.groupBy("fp").agg(F.min(F.struct("home", "role", "slot")).alias("pick")).select("fp", "pick.*")
+    one = left.select("fp", "home", "role", "slot", "data").join(pick, ["fp", "home", "role", "slot"]).select("fp", "data")
     wanted = recipe.where(F.col("rank").isin(ranks)) if ranks is not None else recipe
-    parts = F.sort_array(F.collect_list(F.struct("chunk_no", F.hex("data").alias("hex"))))
-    joined = wanted.join(one, "fp", "left")
-    grouped = joined.groupBy("rank", "region").agg(parts.alias("parts"), F.max(F.col("data").isNull()).alias("gone"))
-    return grouped.select("rank", "region", F.when(~F.col("gone"), F.unhex(F.array_join(F.transform("parts", lambda p: p["hex"]), ""))).alias("payload"))
+    whole = F.expr("listagg(data) WITHIN GROUP (ORDER BY chunk_no)")
+    grouped = wanted.join(one, "fp", "left").groupBy("rank", "region").agg(whole.alias("payload"), F.max(F.col("data").isNull()).alias("gone"))
+    return grouped.select("rank", "region", F.when(~F.col("gone"), F.col("payload")).alias("payload"))
 
 
 def homes(stored: DataFrame) -> DataFrame:

@@ -33,7 +33,7 @@ def buffers(w: str, n: int) -> str:
     raise ValueError(w)
 
 
-def chain(w: str = "w1", n: int = 8, size: int | None = None, k: int = 3, f: int = 1024, policy: str = "rendezvous", method: str = "collective", shuffle: bool = True, pad: bool = False, start: str = "zero", cells: str | None = None, view: str | None = None) -> str:
+def chain(w: str = "w1", n: int = 8, size: int | None = None, k: int = 3, f: int = 1024, policy: str = "rendezvous", method: str = "collective", shuffle: bool = True, pad: bool = False, start: str = "zero", cells: str | None = None, view: str | None = None, first: dict[str, str] | None = None) -> str:
     """WITH buffers, chunks, prints, local, freq, view, classified, keep, cells, ranked, pmap, offsets, windows, plan, store."""
     if size:
         data = f"payload[1 + {size} * i : {size} * (i + 1)]"
@@ -75,20 +75,55 @@ def chain(w: str = "w1", n: int = 8, size: int | None = None, k: int = 3, f: int
         "plan": "SELECT k.src, o.dst, k.dist, k.fp, k.len, CAST(o.off + row_number() OVER (PARTITION BY k.src, k.dist ORDER BY k.fp) - 1 AS BIGINT) AS slot FROM (SELECT rank AS src, fp, len, CAST(unnest(generate_series(1, fanout)) AS INTEGER) AS dist FROM keep WHERE fanout > 0) k JOIN offsets o ON o.src = k.src AND o.dist = k.dist",
         "store": "SELECT rank AS home, fp, 'kept' AS role, rank AS src, len, CAST(row_number() OVER (PARTITION BY rank ORDER BY fp) - 1 AS BIGINT) AS slot FROM keep UNION ALL SELECT dst, fp, 'received', src, len, slot FROM plan",
     }
+    if first:  # tables that the view is made of
+        tables = {a: b for name, sql in tables.items() for a, b in ([*first.items()] if name == "view" else []) + [(name, sql)]}
     return "WITH " + ",\n".join(f"{name} AS ({sql})" for name, sql in tables.items()) + "\n"
 
 
-def tree(n: int, k: int, f: int, arity: int = 2, w: str = "w1", ranks: int | None = None) -> str:
-    """The tree reduction, its levels written out; entries and holders in tables of their own."""
-    out, levels, left = chain(w, ranks or n, k=k, f=f).rstrip(), 0, n
+def levels(n: int, arity: int) -> int:
+    out, left = 0, n
     while left > 1:
-        left, levels = -(-left // arity), levels + 1
-    parts = ["r0 AS (SELECT rank AS node, fp, rank FROM local)", "e0 AS (SELECT rank AS node, fp, CAST(1 AS BIGINT) AS freq FROM local)"]
-    for level in range(1, levels + 1):
-        parts.append(f"e{level} AS (SELECT node // {arity} AS node, fp, CAST(sum(freq) AS BIGINT) AS freq FROM e{level - 1} GROUP BY node // {arity}, fp QUALIFY row_number() OVER (PARTITION BY node // {arity} ORDER BY sum(freq) DESC, fp) <= {f})")
-        parts.append(f"r{level} AS (SELECT r.node // {arity} AS node, r.fp, rank FROM r{level - 1} r JOIN e{level} e ON e.node = r.node // {arity} AND e.fp = r.fp QUALIFY row_number() OVER (PARTITION BY r.node // {arity}, r.fp ORDER BY sha1(r.fp || ':' || CAST(rank AS VARCHAR)), rank) <= {k})")
-    parts.append(f"root AS (SELECT e.fp, e.freq, list(rank ORDER BY rank) AS ranks, CAST(count(*) AS INTEGER) AS d FROM e{levels} e JOIN r{levels} r ON r.fp = e.fp GROUP BY e.fp, e.freq)")
-    return out + ",\n" + ",\n".join(parts) + "\n"
+        left, out = -(-left // arity), out + 1
+    return out
+
+
+def tree_tables(n: int, k: int, f: int, arity: int = 2, leaf_cut: bool = False, tie: str = "fp") -> dict[str, str]:
+    """The levels of the tree reduction written out, entries (e) and holders (r) in tables of their own, and its root."""
+    key = lambda node: "fp" if tie == "fp" else f"sha1(fp || '/' || CAST({node} AS VARCHAR))"
+    out = {"e0": "SELECT rank AS node, fp, CAST(1 AS BIGINT) AS freq FROM local"}
+    if leaf_cut:
+        out["e0"] += f" QUALIFY row_number() OVER (PARTITION BY rank ORDER BY {key('rank')}) <= {f}"
+    out["r0"] = "SELECT node, fp, node AS rank FROM e0"
+    for level in range(1, levels(n, arity) + 1):
+        up = f"node // {arity}"
+        out[f"e{level}"] = f"SELECT {up} AS node, fp, CAST(sum(freq) AS BIGINT) AS freq FROM e{level - 1} GROUP BY {up}, fp QUALIFY row_number() OVER (PARTITION BY {up} ORDER BY sum(freq) DESC, {key(f'({up})')}) <= {f}"
+        out[f"r{level}"] = f"SELECT r.node // {arity} AS node, r.fp, rank FROM r{level - 1} r JOIN e{level} e ON e.node = r.node // {arity} AND e.fp = r.fp QUALIFY row_number() OVER (PARTITION BY r.node // {arity}, r.fp ORDER BY sha1(r.fp || ':' || CAST(rank AS VARCHAR)), rank) <= {k}"
+    last = levels(n, arity)
+    out["root"] = f"SELECT e.fp, e.freq, list(rank ORDER BY rank) AS ranks, CAST(count(*) AS INTEGER) AS d FROM e{last} e JOIN r{last} r ON r.fp = e.fp GROUP BY e.fp, e.freq"
+    return out
+
+
+def tree(n: int, k: int, f: int, arity: int = 2, w: str = "w1", leaf_cut: bool = False, tie: str = "fp", **more) -> str:
+    """The chain of a dump whose view is the root of the tree."""
+    return chain(w, n, k=k, f=f, view="SELECT fp, freq, ranks, d FROM root", first=tree_tables(n, k, f, arity, leaf_cut, tie), **more)
+
+
+def guarded(n: int, nodes: str = "{}", spare: int = 0, keep: str = "keep") -> str:
+    """filled (fp, len, held, homes, senders) and received (fp, len, src, dst): placement that avoids homes, one copy after the
+    other. nodes: the node of a rank, as an expression; spare: holders that may take a copy before others are asked."""
+    node = nodes.format
+    walk = f"list_transform(range(1, {n}), lambda j: seat[(spot[s[1] + 1] + j) % {n} + 1])"
+    if spare:
+        walk = f"list_concat(spare, {walk})"
+    fresh = f"list_filter({walk}, lambda r: NOT list_contains(acc, r) AND NOT list_contains(list_transform(acc, lambda h: {node('h')}), {node('r')}))"
+    sends = "list_transform(range(fanout), lambda x: [rank])"
+    held = f"SELECT fp, list_slice(list(rank ORDER BY rank), 1, {spare}) AS spare FROM local GROUP BY fp" if spare else "SELECT NULL AS fp, NULL AS spare WHERE false"
+    return f""", seats AS (SELECT list(rank ORDER BY pos) AS seat, list(pos ORDER BY rank) AS spot FROM ranked), spares AS ({held}),
+        asked AS (SELECT fp, max(len) AS len, list(rank ORDER BY rank) AS first, flatten(list({sends} ORDER BY rank)) AS senders FROM {keep} WHERE verdict = 'designated' GROUP BY fp HAVING sum(fanout) > 0
+                  UNION ALL SELECT fp, len, [rank], {sends} FROM {keep} WHERE verdict = 'unlisted' AND fanout > 0),
+        filled AS (SELECT fp, len, len(first) AS held, senders, list_reduce(list_prepend(first, senders), lambda acc, s: list_append(acc, {fresh}[1])) AS homes FROM asked LEFT JOIN spares USING (fp), seats),
+        received AS (SELECT fp, len, unnest(senders)[1] AS src, unnest(homes[held + 1:]) AS dst FROM filled)
+        """
 
 
 def chosen(prefix: str, ranks: str = "ranks") -> str:

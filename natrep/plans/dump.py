@@ -8,7 +8,7 @@ from io import StringIO
 
 from pyspark.sql import DataFrame
 
-from natrep.operators import baselines, chunking, exchange, frequency, load, localdedup, offsets, partners, view
+from natrep.operators import baselines, chunking, designate, exchange, frequency, load, localdedup, offsets, partners, view
 from natrep.session import checkpoint_dir
 
 METHODS = ("full", "local", "collective", "two_phase")
@@ -55,7 +55,8 @@ def collective_dump(
 ) -> DumpResult:
     """Plans a dump of the buffers of n ranks with k homes for every chunk.
 
-    chunk_size None takes every region as one chunk. selection: exact or tree. placement: guarded, or literal (the published
+    chunk_size None takes every region as one chunk. selection: exact, tree (which policies that count loads need), or auto,
+    which counts the local sets first. placement: guarded, or literal (the published
     rule, which can give a chunk fewer distinct homes). strategy None broadcasts a view whose cap F bounds it and joins a
     larger one by hash. keep_stages writes local sets, view and loads to the checkpoint folder, so that buffers are hashed
     once however many stages read them; without it everything is one lazy plan. nodes: the node of each rank, so that copies
@@ -81,6 +82,8 @@ def collective_dump(
     elif method == "two_phase":
         keep = baselines.two_phase(local, k_eff)
     else:
+        if selection == "auto":
+            selection = "tree" if policy in designate.COUNTING else choose(local, f)["selection"]
         listed = frequency.exact_top(local, k_eff, f, policy) if selection == "exact" else frequency.tree(local, n, k_eff, f, arity, policy)
         if keep_stages:
             listed = listed.checkpoint()
@@ -91,9 +94,15 @@ def collective_dump(
         cells = cells.checkpoint()
     order = partners.shuffled(cells, n, k_eff, shuffle_key) if shuffle and method == "collective" else partners.identity(buffers.sparkSession, n)
     pmap = partners.mapped(order, n, k_eff)
-    off = offsets.compute(cells, pmap)
-    planned = exchange.plan_guarded(keep, order, n, k_eff, nodes, local if reuse_local else None) if placement == "guarded" and method == "collective" else exchange.plan(keep, off)
-    return DumpResult(n, k_eff, method, prints, local, keep, cells, order, pmap, off, offsets.windows(off), planned, exchange.store(keep, planned), listed, classified, {"k": k, "k_eff": k_eff})
+    if placement == "guarded" and method == "collective":
+        copies = exchange.guarded_copies(keep, order, n, k_eff, nodes, local if reuse_local else None)
+        copies = copies.checkpoint() if keep_stages else copies
+        off = offsets.of_copies(copies, order, n)
+        planned, windows = exchange.placed(copies, off), offsets.windows(off, order)
+    else:
+        off = offsets.compute(cells, pmap)
+        planned, windows = exchange.plan(keep, off), offsets.windows(off)
+    return DumpResult(n, k_eff, method, prints, local, keep, cells, order, pmap, off, windows, planned, exchange.store(keep, planned), listed, classified, {"k": k, "k_eff": k_eff, "selection": selection})
 
 
 def explain(result: DumpResult) -> dict[str, str]:

@@ -5,16 +5,16 @@ from __future__ import annotations
 import time
 from functools import reduce
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from natrep import sources
-from natrep.operators import chunking, frequency, localdedup, metrics
+from natrep.operators import chunking, designate, frequency, localdedup, metrics
 from natrep.plans.dump import collective_dump
 from natrep.session import checkpoint_dir
 
 #: Ranks, and chunk size in bytes (None: one region, one chunk), of each workload.
-WORKLOADS = {"w1": (8, None), "w2": (8, None), "w3": (20, 64), "w4": (16, None), "w5": (6, None), "w7": (8, None), "w8": (64, None), "w13": (16, 64), "w14_pages": (16, 32), "w14_conversations": (16, 32), "w15": (8, None), "w16": (16, None), "w18": (8, None)}
+WORKLOADS = {"w1": (8, None), "w2": (8, None), "w3": (20, 64), "w4": (16, None), "w5": (6, None), "w7": (8, None), "w8": (64, None), "w13": (16, 64), "w2_4k": (64, None), "w14_pages": (16, 32), "w14_conversations": (16, 32), "w15": (8, None), "w16": (16, None), "w18": (8, None)}
 
 
 def _mod(column: str, n: int) -> Column:
@@ -58,8 +58,6 @@ def shared_and_private(spark: SparkSession, sf_dir: str, n: int) -> DataFrame:
 
 
 def _by(column: str):
-    from pyspark.sql import Window
-
     return Window.orderBy(column)
 
 
@@ -70,6 +68,8 @@ def workload(name: str, spark: SparkSession, sf_dir: str, n: int | None = None)
         return lineitem_pages(spark, sf_dir, ranks)
     if name == "w2":
         return event_pages(spark, sf_dir, ranks)
+    if name == "w2_4k":  # memory pages of four kilobytes, as alike as the records they are filled with
+        return event_pages(spark, sf_dir, ranks).withColumn("payload", F.encode(F.repeat(F.decode("payload", "utf-8"), F.lit(170)), "utf-8"))
     if name == "w3":
         docs = sources.table(spark, sf_dir, "documents", "doc_id", "text", "source")
         own = F.regexp_extract("source", "([0-9]+)", 1).cast("int")
@@ -129,15 +129,36 @@ def sweep(name: str, spark: SparkSession, sf_dir: str, over: dict[str, list]) ->
     return spark.createDataFrame(rows, "workload string, n int, size int, k int, f bigint, method string, shuffle boolean, unique_chunks bigint, avg_send double, max_send bigint, max_receive bigint, seconds double")
 
 
-def overhead(name: str, spark: SparkSession, sf_dir: str, ns: list[int], ks: list[int], f: int = 1 << 17) -> DataFrame:
-    """n, k, hash_s, reduce_s: seconds of hashing with local dedup, and of the reduction on top."""
+def overhead(name: str, spark: SparkSession, sf_dir: str, ns: list[int], ks: list[int], f: int = 1 << 17, arity: int = 2) -> DataFrame:
+    """n, k, hash_s, tree_s, exact_s: seconds of hashing with local dedup, and of each reduction of the local sets."""
     rows = []
+    checkpoint_dir(spark)
     for n in ns:
-        local = localdedup.local_unique(fingerprints(name, spark, sf_dir, n))
-        hashing = metrics.time_noop(local)
+        made = localdedup.local_unique(fingerprints(name, spark, sf_dir, n))
+        hashing, local = metrics.time_noop(made), made.checkpoint()
         for k in ks:
-            rows.append((n, k, hashing, max(0.0, metrics.time_noop(frequency.exact_top(local, k, f)) - hashing)))
-    return spark.createDataFrame(rows, "n int, k int, hash_s double, reduce_s double")
+            began = time.perf_counter()
+            metrics.time_noop(frequency.tree(local, n, k, f, arity))  # its levels are jobs of their own
+            rows.append((n, k, hashing, time.perf_counter() - began, metrics.time_noop(frequency.exact_top(local, k, f))))
+    return spark.createDataFrame(rows, "n int, k int, hash_s double, tree_s double, exact_s double")
+
+
+def send_sweep(local: DataFrame, ks: range, f: int) -> DataFrame:
+    """method, k, rank, send: what each rank sends in every setting, for all k in one pass over the local sets. Exact selection,
+    rendezvous designation."""
+    own = local.groupBy("rank").agg(F.sum("copies").alias("full"), F.count("*").alias("local"))
+    plain = own.select("rank", F.explode(F.array(*(F.struct(F.lit(m).alias("method"), F.col(m).alias("n")) for m in ("full", "local")))).alias("x"), F.explode(F.array(*map(F.lit, ks))).alias("k"))
+    plain = plain.select("x.method", "k", "rank", (F.col("x.n") * (F.col("k") - 1)).cast("bigint").alias("send"))
+    top = frequency.counts(local).orderBy(F.desc("freq"), "fp").limit(f)
+    by = Window.partitionBy("fp")
+    held = local.select("rank", "fp").join(top, "fp", "left")
+    held = held.withColumn("nth", F.row_number().over(by.orderBy(*designate.priority("rendezvous")))).withColumn("place", F.row_number().over(by.orderBy("rank")) - 1)
+    each = held.select("rank", "freq", "nth", "place", F.explode(F.array(*map(F.lit, ks))).alias("k")).where("freq IS NULL OR nth <= k")
+    missing = F.greatest(F.col("k") - F.col("freq"), F.lit(0))
+    fanout = F.when(F.col("freq").isNull(), F.col("k") - 1).otherwise(F.floor(missing / F.col("freq")) + F.when(F.col("place") < missing % F.col("freq"), 1).otherwise(0))
+    sent = each.groupBy("k", "rank").agg(F.sum(fanout).cast("bigint").alias("send")).select(F.lit("collective").alias("method"), "k", "rank", "send")
+    every = plain.select("method", "k", "rank").where("method = 'local'").select(F.lit("collective").alias("method"), "k", "rank")
+    return plain.unionByName(every.join(sent, ["method", "k", "rank"], "left").fillna(0, ["send"]))
 
 
 def union_all(frames: list[DataFrame]) -> DataFrame:

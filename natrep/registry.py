@@ -83,9 +83,11 @@ def fp_sha2(spark, sf_dir):
     return chunking.fingerprint(chunking.as_pages(ex.workload("w2", spark, sf_dir)), "sha2_256").select("rank", "region", "fp")
 
 
-@_add("fp_xxhash64")
+@_add("fp_xxhash64", chain("w2") + "SELECT n, count(*) AS n_fps FROM (SELECT count(*) AS n FROM chunks GROUP BY data) GROUP BY n")
 def fp_xxhash64(spark, sf_dir):
-    return chunking.fingerprint(chunking.as_pages(ex.workload("w2", spark, sf_dir)), "xxhash64").groupBy("fp").count()
+    """DuckDB has no such hash; how many chunks share one is compared."""
+    each = chunking.fingerprint(chunking.as_pages(ex.workload("w2", spark, sf_dir)), "xxhash64").groupBy("fp").agg(F.count("*").alias("n"))
+    return each.groupBy("n").agg(F.count("*").alias("n_fps"))
 
 
 @_add("fp_user_hash", chain("w2") + "SELECT rank, region, 'x' || md5(data) AS fp FROM chunks")
@@ -218,6 +220,16 @@ def view_tree_arity4(spark, sf_dir):
 F_SWEEP = (64, 256, 1024, 4096)
 
 
+@_add("view_exact_f_sweep_w3", "\nUNION ALL\n".join(f"(SELECT {f} AS f, chunks FROM ({chain('w3', f=f)} {UNIQUE}) WHERE method = 'collective')" for f in (64, 1 << 17)))
+def view_exact_f_sweep_w3(spark, sf_dir):
+    """The same where little is shared."""
+    out = []
+    for f in (64, 1 << 17):
+        d = dump("w3", spark, sf_dir, f=f)
+        out.append(metrics.unique_content(d.fingerprinted, d.local, d.classified, d.view).where("method = 'collective'").select(F.lit(f).alias("f"), "chunks"))
+    return ex.union_all(out)
+
+
 @_add("view_exact_f_sweep", "\nUNION ALL\n".join(f"(SELECT {f} AS f, chunks FROM ({chain(f=f)} {UNIQUE}) WHERE method = 'collective')" for f in F_SWEEP))
 def view_exact_f_sweep(spark, sf_dir):
     """Unique content against F, exact selection."""
@@ -244,17 +256,17 @@ def selection_quality(spark, sf_dir):
     return metrics.selection_quality(frequency.tree(own, 8, 3, 256), frequency.counts(own), 256)
 
 
-@_add("tree_leaf_cut")
+@_add("tree_leaf_cut", sql.tree(8, 3, 256, leaf_cut=True) + LISTED + "root")
 def tree_leaf_cut(spark, sf_dir):
     return listed(frequency.tree(local_sets("w1", spark, sf_dir), 8, 3, 256, leaf_cut=True))
 
 
-@_add("tree_scatter_ties")
+@_add("tree_scatter_ties", sql.tree(8, 3, 256, tie="scatter") + LISTED + "root")
 def tree_scatter_ties(spark, sf_dir):
     return listed(frequency.tree(local_sets("w1", spark, sf_dir), 8, 3, 256, tie="scatter"))
 
 
-@_add("reduction_volume")
+@_add("reduction_volume", sql.tree(8, 3, 256) + " UNION ALL ".join(f"SELECT {i} AS level, count(DISTINCT node) AS nodes, count(*) AS entries, count(*) * 40 AS bytes FROM e{i}" for i in range(1, 4)))
 def reduction_volume(spark, sf_dir):
     return frequency.reduction_volume(local_sets("w1", spark, sf_dir), 8, 3, 256)
 
@@ -291,9 +303,8 @@ def _bucketed_sql(k: int = 3) -> str:
 
 
 def _policy(w, spark, sf_dir, policy, k=3, buckets=64):
-    lists = local_sets(w, spark, sf_dir).groupBy("fp").agg(F.count("*").alias("freq"), F.collect_list("rank").alias("ranks")).withColumn("node", F.lit(0))
-    cut = designate.truncate(lists, k, policy, buckets)
-    return cut.select("fp", "freq", "ranks", F.size("ranks").alias("d"))
+    """All lists cut in one merge of eight ranks."""
+    return frequency.tree(local_sets(w, spark, sf_dir, 8), 8, k, 1 << 17, arity=8, policy=policy, buckets=buckets)
 
 
 @_add("designate_bucketed", _bucketed_sql())
@@ -306,7 +317,15 @@ def designate_running(spark, sf_dir):
     return listed(frequency.tree(local_sets("w2", spark, sf_dir), 8, 3, 1 << 17, policy="running"))
 
 
-@_add("designate_priced")
+def _priced_sql(k: int = 3) -> str:
+    """Three rounds, the weights of each from the loads of the one before."""
+    out = chain("w2") + ", p AS (SELECT rank, fp, -ln((CAST('0x' || substr(sha1(fp || ':' || CAST(rank AS VARCHAR)), 1, 13) AS BIGINT) + 1) / 4503599627370496.0) AS e FROM local), w0 AS (SELECT DISTINCT rank, CAST(1 AS DOUBLE) AS w FROM local)"
+    for t in range(3):
+        out += f", c{t} AS (SELECT rank, fp FROM p JOIN w{t} USING (rank) QUALIFY row_number() OVER (PARTITION BY fp ORDER BY e / w, rank) <= {k}), l{t} AS (SELECT rank, count(*) AS n FROM c{t} GROUP BY rank), w{t + 1} AS (SELECT rank, w * m / greatest(n, 1) AS w FROM w{t} LEFT JOIN l{t} USING (rank), (SELECT avg(n) AS m FROM l{t}))"
+    return out + " SELECT fp, freq, array_to_string(list_transform(list(rank ORDER BY rank), lambda x: CAST(x AS VARCHAR)), ',') AS ranks, CAST(count(*) AS INTEGER) AS d FROM c2 JOIN freq USING (fp) GROUP BY fp, freq"
+
+
+@_add("designate_priced", _priced_sql())
 def designate_priced(spark, sf_dir):
     return listed(frequency.exact(local_sets("w2", spark, sf_dir), 3, "priced"))
 
@@ -316,7 +335,7 @@ def designate_priced(spark, sf_dir):
 def designate_least_loaded_udaf(spark, sf_dir):
     own = local_sets("w2", spark, sf_dir)
     loads = own.groupBy("rank").agg(F.count("*").cast("double").alias("n"))
-    return own.join(F.broadcast(loads), "rank").groupBy("fp").agg(designate.least_loaded("rank", "n", F.lit(2)).alias("ranks")).select("fp", joined(F.col("ranks")).alias("ranks"))
+    return own.join(loads, "rank").groupBy("fp").agg(designate.least_loaded("rank", "n", F.lit(2)).alias("ranks")).select("fp", joined(F.col("ranks")).alias("ranks"))
 
 
 BALANCE = ", c AS (SELECT unnest(ranks) AS rank FROM view), p AS (SELECT r AS rank, count(c.rank) AS n FROM range(8) t(r) LEFT JOIN c ON c.rank = r GROUP BY r) SELECT max(n) AS most, min(n) AS fewest, round(avg(n), 6) AS mean FROM p"
@@ -379,8 +398,8 @@ def _kept_local(w, spark, sf_dir):
 
 
 def _k_sweep(spark, sf_dir, w):
-    own = _kept_local(w, spark, sf_dir)
-    return ex.union_all([metrics.send_size(dump(w, spark, sf_dir, k=k, f=1 << 17, method=m, local=own).load).select(F.lit(m).alias("method"), F.lit(k).alias("k"), "avg_send", "max_send") for m in SETTINGS for k in K_SWEEP])
+    sent = ex.send_sweep(local_sets(w, spark, sf_dir), K_SWEEP, 1 << 17)
+    return sent.groupBy("method", "k").agg(F.round(F.avg("send"), 6).alias("avg_send"), F.max("send").alias("max_send"))
 
 
 for _w in ("w1", "w2", "w3"):
@@ -442,7 +461,11 @@ def figure_receives(spark, sf_dir):
     return ex.union_all([offsets.windows(offsets.compute(cells, partners.mapped(o, 6, 3))).agg(F.max("window_slots").alias("max_receive")).select(F.lit(name).alias("setting"), "max_receive") for name, o in orders.items()])
 
 
-@_add("best_order_figure", "SELECT CAST(110 AS BIGINT) AS max_receive")
+BEST = """WITH c AS (SELECT [100, 100, 10, 10, 10, 10] AS c), p AS (SELECT [a.r, b.r, d.r, e.r, f.r, g.r] AS p FROM range(6) a(r), range(6) b(r), range(6) d(r), range(6) e(r), range(6) f(r), range(6) g(r))
+    SELECT CAST(min(list_max(list_transform(range(6), lambda i: c[p[(i + 5) % 6 + 1] + 1] + c[p[(i + 4) % 6 + 1] + 1]))) AS BIGINT) AS max_receive FROM p, c WHERE len(list_distinct(p)) = 6"""
+
+
+@_add("best_order_figure", BEST)
 def best_order_figure(spark, sf_dir):
     """No order of the example does better than the heuristic."""
     rows = [(r["rank"], r["dist"], r["chunks"]) for r in ex.figure_load(spark).collect()]
@@ -472,6 +495,19 @@ def _gain_sql(w: str, ks) -> str:
 
 _add("receive_plain_vs_shuffled", _gain_sql("w3", (3,)))(lambda s, d: _gains(s, d, "w3", (3,)))
 _add("shuffle_gain_k_sweep", _gain_sql("w3", range(2, 7)))(lambda s, d: _gains(s, d, "w3", range(2, 7)))
+
+
+def _receive_sweep(spark, sf_dir, w, ks):
+    """Largest receive of a rank in the four settings."""
+    own, out = _kept_local(w, spark, sf_dir), []
+    for method, shuffle in (("full", False), ("local", False), ("collective", False), ("collective", True)):
+        for k in ks:
+            found = metrics.receive_size(dump(w, spark, sf_dir, k=k, f=1 << 17, method=method, shuffle=shuffle, local=own, keep_stages=False).windows)
+            out.append(found.select(F.lit(method).alias("method"), F.lit(shuffle).alias("shuffle"), F.lit(k).alias("k"), "max_receive"))
+    return ex.union_all(out)
+
+
+_add("receive_by_setting", "\nUNION ALL\n".join(f"(SELECT '{m}' AS method, {x} AS shuffle, {k} AS k, max(window_slots) AS max_receive FROM ({chain('w3', k=k, f=1 << 17, method=m, shuffle=x)} SELECT * FROM windows))" for m, x in (("full", False), ("local", False), ("collective", False), ("collective", True)) for k in (2, 6)))(lambda s, d: _receive_sweep(s, d, "w3", (2, 6)))
 _add("shared_private_example", _gain_sql("w5", (3,)))(lambda s, d: _gains(s, d, "w5", (3,)))
 
 
@@ -512,10 +548,28 @@ for _method in ("full", "local", "collective", "two_phase"):
 COPIES = "SELECT n_homes, count(*) AS n_fps, n_homes < {k} AS short FROM (SELECT fp, count(DISTINCT home) AS n_homes FROM store GROUP BY fp) GROUP BY n_homes"
 _add("achieved_copies_literal", chain("w1", k=6, f=1 << 17) + COPIES.format(k=6))(lambda s, d: metrics.achieved_copies(dump("w1", s, d, k=6, f=1 << 17).store, 6))
 _add("achieved_copies_w3", chain("w3", f=1 << 17) + COPIES.format(k=3))(lambda s, d: metrics.achieved_copies(dump("w3", s, d, f=1 << 17).store, 3))
-_add("achieved_copies_guarded", chain("w1", k=6, f=1 << 17) + "SELECT CAST(6 AS BIGINT) AS n_homes, count(*) AS n_fps, false AS short FROM freq")(lambda s, d: metrics.achieved_copies(dump("w1", s, d, k=6, f=1 << 17, placement="guarded").store, 6))
+PLACED = "SELECT fp, rank AS home FROM {keep} UNION ALL SELECT fp, dst FROM received WHERE dst IS NOT NULL"
+GUARDED_COPIES = f"SELECT n_homes, count(*) AS n_fps, n_homes < 6 AS short FROM (SELECT fp, count(DISTINCT home) AS n_homes FROM ({PLACED.format(keep='keep')}) GROUP BY fp) GROUP BY n_homes"
+_add("achieved_copies_guarded", chain("w1", k=6, f=1 << 17) + sql.guarded(8) + GUARDED_COPIES)(lambda s, d: metrics.achieved_copies(dump("w1", s, d, k=6, f=1 << 17, placement="guarded").store, 6))
+
+
+@_add("window_sizes_guarded", chain("w2", k=6, f=256) + sql.guarded(8) + "SELECT r.rank AS dst, count(dst) AS window_slots, CAST(coalesce(sum(len), 0) AS BIGINT) AS window_bytes FROM ranked r LEFT JOIN received ON dst = r.rank GROUP BY r.rank")
+def window_sizes_guarded(spark, sf_dir):
+    """Windows that just hold what the guarded plan sends, listed and unlisted chunks alike."""
+    return dump("w2", spark, sf_dir, k=6, f=256, placement="guarded").windows
+
 
+SLOTS = """, g AS (SELECT dst, src, count(*) AS slots FROM received GROUP BY dst, src),
+    o AS (SELECT g.dst, g.src, coalesce(sum(slots) OVER (PARTITION BY g.dst ORDER BY (d.pos - s.pos + 8) % 8 ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS off FROM g JOIN ranked s ON s.rank = g.src JOIN ranked d ON d.rank = g.dst)
+    SELECT r.src, r.dst, r.fp, CAST(o.off + row_number() OVER (PARTITION BY r.src, r.dst ORDER BY r.fp) - 1 AS BIGINT) AS slot FROM received r JOIN o ON o.dst = r.dst AND o.src = r.src"""
 
-@_add("node_aware_copies", chain("w1", n=16, k=3, f=1 << 17) + "SELECT CAST(3 AS BIGINT) AS n_nodes, count(*) AS n_fps FROM freq")
+
+@_add("exchange_slots_guarded", chain("w2", k=6, f=256) + sql.guarded(8) + SLOTS)
+def exchange_slots_guarded(spark, sf_dir):
+    return dump("w2", spark, sf_dir, k=6, f=256, placement="guarded").plan.select("src", "dst", "fp", "slot")
+
+
+@_add("node_aware_copies", chain("w1", n=16, k=1, f=1 << 17) + ", asks AS (SELECT rank, fp, len, verdict, 2 AS fanout FROM keep)" + sql.guarded(16, "({} % 8)", keep="asks") + f"SELECT n_nodes, count(*) AS n_fps FROM (SELECT fp, count(DISTINCT home % 8) AS n_nodes FROM ({PLACED.format(keep='keep')}) GROUP BY fp) GROUP BY n_nodes")
 def node_aware_copies(spark, sf_dir):
     """Sixteen ranks on eight nodes: every chunk reaches at least three nodes when designations already differ in node."""
     d = collective_dump(ex.workload("w1", spark, sf_dir, 16), 16, 1, 1 << 17, placement="guarded")
@@ -546,18 +600,23 @@ def restore_buffers(spark, sf_dir):
     """Buffers of all ranks, put together after the loss of two of the three homes that a chunk has."""
     buffers = ex.workload("w13", spark, sf_dir, 8)
     d = collective_dump(buffers, 8, 3, 1 << 17, chunk_size=64)
-    chunks = chunking.split(buffers, 64)
-    keep = d.keep.join(d.local.select("rank", "fp", "first_region", "first_chunk"), ["rank", "fp"]) if "first_region" not in d.keep.columns else d.keep
-    stored = exchange.with_data(d.store, keep, chunks)
+    stored = exchange.with_data(d.store, d.keep, chunking.split(buffers, 64))
     return restore.rebuild(d.recipe(), stored, [2, 5]).select("rank", "region", F.md5(F.encode(F.hex("payload"), "utf-8")).alias("digest"))
 
 
-@_add("modelled_time")
+def _modelled_sql(m: str) -> str:
+    return f"""(SELECT '{m}' AS method, round(x, 9) AS reduce_s, round(y, 9) AS exchange_s, round(z, 9) AS write_s, round(x + y + z, 9) AS total_s FROM (
+        {chain('w1', method=m)} SELECT 3 * 1024 * 40 / 125e6 AS x, greatest((SELECT max(s) FROM (SELECT sum(bytes) AS s FROM cells WHERE dist >= 1 GROUP BY rank)), (SELECT max(window_bytes) FROM windows)) / 125e6 AS y,
+        (SELECT max(bytes + window_bytes) FROM cells JOIN windows ON dst = rank WHERE dist = 0) / 100e6 AS z))"""
+
+
+@_add("modelled_time", "\nUNION ALL\n".join(map(_modelled_sql, ("full", "local", "collective"))))
 def modelled_time(spark, sf_dir):
     out = []
     for method in ("full", "local", "collective"):
         d = dump("w1", spark, sf_dir, method=method)
-        out.append(costmodel.estimate(d.load, d.windows, 8, 1024, 3).withColumn("method", F.lit(method)))
+        found = costmodel.estimate(d.load, d.windows, 8, 1024, 3)
+        out.append(found.select(F.lit(method).alias("method"), *(F.round(c, 9).alias(c) for c in ("reduce_s", "exchange_s", "write_s", "total_s"))))
     return ex.union_all(out)
 
 
@@ -568,25 +627,74 @@ def buffered_receive(spark, sf_dir):
 
 @_add("overhead_timings")
 def overhead_timings(spark, sf_dir):
-    """Seconds of hashing with local dedup, and of the reduction on top, by ranks and copies."""
-    return ex.overhead("w8", spark, sf_dir, [1, 8, 64], [3, 6])
+    """Seconds of hashing with local dedup, and of the capped tree (and of exact counts) on top, by ranks and copies."""
+    return ex.overhead("w8", spark, sf_dir, [1, 8, 64], [1, 2, 3, 4, 5, 6])
 
 
-@_add("reused_holders", chain("w1", k=6, f=1 << 17) + "SELECT CAST(6 AS BIGINT) AS n_homes, count(*) AS n_fps, false AS short FROM freq")
+@_add("reused_holders", chain("w1", k=6, f=1 << 17, policy="first") + ", one AS (SELECT rank, fp, len, verdict, 3 AS fanout FROM classified WHERE verdict = 'designated' AND rank = ranks[1])" + sql.guarded(8, spare=24, keep="one") + ", h AS (SELECT fp, dst IN (SELECT rank FROM local l WHERE l.fp = received.fp) AS held FROM received) SELECT held, count(*) AS n FROM h GROUP BY held")
 def reused_holders(spark, sf_dir):
-    """Holders that the list was cut from take the place of copies that would have to be sent."""
-    d = dump("w1", spark, sf_dir, k=6, f=1 << 17)
-    planned = exchange.plan_guarded(d.keep, d.order, 8, 6, local=d.local)
-    return metrics.achieved_copies(exchange.store(d.keep, planned), 6)
+    """Copies that one keeper of each chunk asks for go to ranks that hold the chunk anyway, as long as there are any."""
+    d = dump("w1", spark, sf_dir, k=6, f=1 << 17, policy="first")
+    one = d.keep.where((F.col("verdict") == "designated") & (F.col("rank") == F.col("ranks")[0])).withColumn("fanout", F.lit(3))
+    copies = exchange.guarded_copies(one, d.order, 8, 6, local=d.local)
+    held = copies.join(d.local.select(F.col("rank").alias("dst"), "fp", F.lit(True).alias("held")), ["dst", "fp"], "left")
+    return held.groupBy(F.coalesce("held", F.lit(False)).alias("held")).agg(F.count("*").alias("n"))
 
 
-@_add("sweep_w5")
+SWEPT = ("workload", "n", "size", "k", "f", "method", "shuffle", "unique_chunks", "avg_send", "max_send", "max_receive")
+
+
+def _sweep_w5_sql() -> str:
+    rows = []
+    for k in (2, 3):
+        for m in ("local", "collective"):
+            unique = "SELECT count(*) FROM local" if m == "local" else f"SELECT chunks FROM ({UNIQUE}) WHERE method = 'collective'"
+            rows.append(f"(SELECT 'w5' AS workload, 6 AS n, 0 AS size, {k} AS k, CAST({1 << 17} AS BIGINT) AS f, '{m}' AS method, true AS shuffle, * FROM ({chain('w5', k=k, method=m, f=1 << 17)} SELECT ({unique}) AS unique_chunks, avg_send, max_send, (SELECT max(window_slots) FROM windows) AS max_receive FROM ({SENT})))")
+    return "\nUNION ALL\n".join(rows)
+
+
+@_add("sweep_w5", _sweep_w5_sql())
 def sweep_w5(spark, sf_dir):
     """The sweep driver: settings by replication factor."""
-    return ex.sweep("w5", spark, sf_dir, {"k": [2, 3], "method": ["local", "collective"]})
+    return ex.sweep("w5", spark, sf_dir, {"k": [2, 3], "method": ["local", "collective"]}).select(*SWEPT)
+
+
+# --- whole dumps by the tree --------------------------------------------------------------------------------------------
+
+
+def _tree_dump(spark, sf_dir, w="w2", f=256, policy="rendezvous", **more):
+    return dump(w, spark, sf_dir, k=3, f=f, selection="tree", policy=policy, **more)
+
+
+_add("dump_tree_loads", sql.tree(8, 3, 256, w="w2") + "SELECT rank, dist, chunks, bytes FROM cells")(lambda s, d: _tree_dump(s, d).load)
+_add("dump_tree_windows", sql.tree(8, 3, 256, w="w2") + "SELECT dst, window_slots, window_bytes FROM windows")(lambda s, d: _tree_dump(s, d).windows)
+_add("dump_tree_stored", sql.tree(8, 3, 256, w="w2") + STORED)(lambda s, d: metrics.stored(_tree_dump(s, d).store))
+_add("dump_tree_unique_content", sql.tree(8, 3, 256) + UNIQUE)(lambda s, d: (lambda x: metrics.unique_content(x.fingerprinted, x.local, x.classified, x.view))(_tree_dump(s, d, "w1")))
+
+
+@_add("dump_tree_running")
+def dump_tree_running(spark, sf_dir):
+    """The published reduction end to end: capped tree, load-aware designation as it goes, rank order, guarded windows. The tests
+    compute it in plain Python."""
+    d = _tree_dump(spark, sf_dir, policy="running", placement="guarded")
+    sent = load.send(d.load).select("rank", "send")
+    got = d.windows.select(F.col("dst").alias("rank"), F.col("window_slots").alias("receive"))
+    kept = d.load.where("dist = 0").select("rank", F.col("chunks").alias("kept"))
+    return kept.join(sent, "rank").join(got, "rank")
 
 
-# --- epochs ----------------------------------------------------------------------------------------------------------
+@_add("view_tree_running")
+def view_tree_running(spark, sf_dir):
+    return listed(frequency.tree(local_sets("w2", spark, sf_dir), 8, 3, 256, policy="running"))
+
+
+@_add("dump_auto", chain("w2") + STORED)
+def dump_auto(spark, sf_dir):
+    """The way to count is chosen by the size of the local sets."""
+    return metrics.stored(dump("w2", spark, sf_dir, selection="auto").store)
+
+
+# --- epochs# --- epochs ----------------------------------------------------------------------------------------------------------
 
 EVENTS = "SELECT CAST(user_id % 8 AS INTEGER) AS rank, CAST(event_id AS BIGINT) AS region, user_id, ts, sha1(encode(rpad(event_type || props, 24, ' '))) AS fp FROM events"
 
@@ -660,23 +768,23 @@ def stream_equals_batch(spark, sf_dir):
     return found.join(F.broadcast(last), F.col("epoch") < F.col("last")).select(F.col("epoch").cast("timestamp_ntz").alias("epoch"), "rank", "copies")
 
 
-def _event_stream(spark, sf_dir):
-    """The table as a stream in order of time, in four files."""
+def _event_stream(spark, sf_dir, quarters=range(4)):
+    """The table as a stream of four files, in order of time or another."""
     to = _stream_folder(spark, "events")
     table = sources.table(spark, sf_dir, "events").withColumn("ts", F.col("ts").cast("timestamp")).orderBy("ts")
-    for q in range(4):
+    for q in quarters:
         table.where(F.floor((F.dayofmonth("ts") - 1) / 8) == q).coalesce(1).write.parquet(f"{to}/f{q}")
     return spark.readStream.schema(table.schema).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", True).parquet(to)
 
 
-@_add("late_rows", "SELECT count(*) AS n_rows, count(*) AS n_seen FROM events")
+@_add("late_rows", f"SELECT epoch, rank, count(*) AS copies FROM (SELECT date_trunc('day', ts) AS epoch, rank, ts FROM ({EVENTS})) WHERE day(ts) > 8 AND epoch < (SELECT date_trunc('day', max(ts) - INTERVAL 1 HOUR) FROM events) GROUP BY epoch, rank")
 def late_rows(spark, sf_dir):
-    """No row is late when files come in order of time: the stream passes on as many rows as it reads."""
+    """The file of the first eight days comes last: its rows are behind the watermark, and none of their epochs is written."""
     to = _stream_folder(spark, "late")
-    kept = streaming.with_lateness(_event_stream(spark, sf_dir), "1 hour")
-    streaming.start(kept, f"{to}/out", f"{to}/state").awaitTermination()
-    n = sources.table(spark, sf_dir, "events").agg(F.count("*").alias("n_rows"))
-    return n.crossJoin(spark.read.parquet(f"{to}/out").agg(F.count("*").alias("n_seen")))
+    streaming.dump_stream(_event_stream(spark, sf_dir, (1, 2, 3, 0)), 8, f"{to}/out", f"{to}/state").awaitTermination()
+    last = sources.table(spark, sf_dir, "events", "ts").agg(F.date_trunc("day", F.max("ts").cast("timestamp") - F.expr("INTERVAL 1 HOUR")).alias("last"))
+    found = spark.read.parquet(f"{to}/out").groupBy("epoch", "rank").agg(F.sum("copies").cast("bigint").alias("copies"))
+    return found.join(F.broadcast(last), F.col("epoch") < F.col("last")).select(F.col("epoch").cast("timestamp_ntz").alias("epoch"), "rank", "copies")
 
 
 @_add("stream_index", f"SELECT fp, count(DISTINCT rank) AS freq FROM ({EVENTS}) GROUP BY fp")
@@ -829,10 +937,10 @@ def filter_pages(spark, sf_dir):
     return df.where(F.col("url").like("http%") & F.col("html").contains("<p>")).select("page_id", F.octet_length("html").cast("bigint").alias("n"))
 
 
-@_add("filter_docs", "SELECT doc_id, lang FROM documents WHERE lang IN ('de', 'fr') AND doc_id BETWEEN 10 AND 500 AND regexp_matches(source, '^src1[0-9]$')")
+@_add("filter_docs", "SELECT doc_id, lang FROM documents WHERE lang IN ('de', 'fr') AND n_chars BETWEEN 200 AND 20000 AND regexp_matches(source, '^src1[0-9]$')")
 def filter_docs(spark, sf_dir):
-    df = sources.table(spark, sf_dir, "documents", "doc_id", "lang", "source")
-    return df.where(F.col("lang").isin("de", "fr") & F.col("doc_id").between(10, 500) & F.col("source").rlike("^src1[0-9]$")).select("doc_id", "lang")
+    df = sources.table(spark, sf_dir, "documents", "doc_id", "lang", "source", "n_chars")
+    return df.where(F.col("lang").isin("de", "fr") & F.col("n_chars").between(200, 20000) & F.col("source").rlike("^src1[0-9]$")).select("doc_id", "lang")
 
 
 @_add("scalar_json", "SELECT CAST(json_extract_string(props, '$.k') AS INTEGER) AS k, count(*) AS n FROM events GROUP BY 1")
@@ -878,6 +986,16 @@ def commit_store(spark, sf_dir):
     return spark.read.parquet(path).groupBy(F.col("home").cast("int").alias("home"), "role").agg(F.count("*").alias("n"), F.sum("slot").cast("bigint").alias("slots"))
 
 
+@_add("commit_restore", chain("w13", n=8) + "SELECT rank, region, lower(md5(hex(payload))) AS digest FROM buffers WHERE octet_length(payload) > 0")
+def commit_restore(spark, sf_dir):
+    """Chunks' bytes are written by home; then two of the three homes are gone, and all buffers come from the files that are left."""
+    buffers = ex.workload("w13", spark, sf_dir, 8)
+    d = collective_dump(buffers, 8, 3, 1 << 17, chunk_size=64)
+    path = exchange.commit(exchange.with_data(d.store, d.keep, chunking.split(buffers, 64)), _stream_folder(spark, "restore"))
+    left = exchange.surviving(spark, path, [2, 5])
+    return restore.rebuild(d.recipe(), left, []).select("rank", "region", F.md5(F.encode(F.hex("payload"), "utf-8")).alias("digest"))
+
+
 @_add("no_dump_baseline", "SELECT count(*) AS n FROM lineitem")
 def no_dump_baseline(spark, sf_dir):
     """The run without a dump: buffers are produced and thrown away (timed by bench.py)."""

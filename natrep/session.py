@@ -47,5 +47,7 @@ def checkpoint_dir(spark: SparkSession) -> str:
     current = context.getCheckpointDir()
     if not current:
         configured = spark.conf.get("spark.checkpoint.dir", None)
+        if not configured and not (context.master or "").split("[")[0] == "local":
+            raise RuntimeError("spark.checkpoint.dir must name a folder that the driver and all executors share")
         context.setCheckpointDir(configured or f"file://{tempfile.mkdtemp(prefix='natrep-checkpoint')}")
     return context.getCheckpointDir()

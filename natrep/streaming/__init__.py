@@ -159,5 +159,5 @@ def start_memory(df: DataFrame, name: str, checkpoint: str, mode: str = "append"
 
 def late_rows(events: DataFrame, closed: DataFrame, width: str = DAY) -> DataFrame:
     """Rows of a batch that belong to an epoch already closed: the side route for what the watermark drops. closed: epoch."""
-    epochs = F.broadcast(closed.select("epoch").distinct())
+    epochs = closed.select("epoch").distinct()
     return events.withColumn("epoch", F.window("ts", width)["start"]).join(epochs, "epoch", "left_semi")

@@ -1,5 +1,6 @@
 """Properties that hold for any number of ranks and copies, on random fixtures."""
 
+import hashlib
 import random
 
 import pytest
@@ -73,20 +74,31 @@ def test_any_failures_below_k_lose_nothing(spark, n, k):
     assert got == {(a, b): p for a, b, p in rows if p}
 
 
-@pytest.mark.parametrize(("n", "k"), [(4, 2), (7, 3), (9, 4)])
-def test_literal_slots_tile_every_window(spark, n, k):
+@pytest.mark.parametrize(("n", "k", "more"), [(4, 2, {"placement": "literal"}), (7, 3, {"placement": "literal"}), (9, 4, {"placement": "literal"}), (5, 3, {}), (9, 4, {}), (8, 3, {"nodes": [0, 0, 1, 1, 2, 2, 3, 3]}), (7, 4, {"reuse_local": True}), (8, 3, {"selection": "tree", "policy": "running"})])
+def test_slots_tile_every_window(spark, n, k, more):
     _, df = buffers(spark, n, n)
-    d = collective_dump(df, n, k, 3, chunk_size=8, placement="literal", keep_stages=True)
-    slots = {}
+    d = collective_dump(df, n, k, 3, chunk_size=8, keep_stages=True, **more)
+    slots, size = {}, {}
     for r in d.plan.collect():
         slots.setdefault(r["dst"], []).append(r["slot"])
-    sizes = {r["dst"]: r["window_slots"] for r in d.windows.collect()}
-    assert all(sorted(slots.get(dst, [])) == list(range(size)) for dst, size in sizes.items())
-    assert sum(sizes.values()) == load.send(d.load).agg(F.sum("send")).collect()[0][0]
+        size[r["dst"]] = size.get(r["dst"], 0) + r["len"]
+    sizes = {r["dst"]: (r["window_slots"], r["window_bytes"]) for r in d.windows.collect()}
+    assert sorted(sizes) == list(range(n)) and set(slots) <= set(sizes)
+    assert all(sorted(slots.get(dst, [])) == list(range(c)) and size.get(dst, 0) == b for dst, (c, b) in sizes.items())
+    if more.get("placement") == "literal":
+        assert sum(c for c, _ in sizes.values()) == load.send(d.load).agg(F.sum("send")).collect()[0][0]
     found = offsets.locate(d.offsets, d.plan.select("dst", "slot"))
     assert {(r["dst"], r["slot"], r["src"]) for r in found.collect()} == {(r["dst"], r["slot"], r["src"]) for r in d.plan.collect()}
 
 
+def test_regions_named_twice_give_their_own_bytes(spark):
+    rows = [(0, 1, b"aaaaaaaa"), (0, 1, b"bbbbbbbb"), (1, 1, b"bbbbbbbb"), (1, 2, b"cccccccc")]
+    df = spark.createDataFrame(rows, "rank int, region bigint, payload binary")
+    d = collective_dump(df, 2, 2, 100, keep_stages=True)
+    got = exchange.with_data(d.store, d.keep, chunking.as_pages(df)).collect()
+    assert len(got) == 6 and all(hashlib.sha1(r["data"]).hexdigest() == r["fp"] for r in got)
+
+
 def test_two_homes_are_indifferent_to_the_order(spark):
     _, df = buffers(spark, 6, 3)
     a, b = (collective_dump(df, 6, 2, 2, chunk_size=8, placement="literal", shuffle=x) for x in (True, False))
@@ -141,12 +153,133 @@ def test_capped_tree_never_overcounts(spark):
         assert len(root) <= 4 and all(r["freq"] <= exact[r["fp"]] for r in root)
 
 
-def test_running_policy_by_brute_force():
+def plain_tree(held, n, k, f, arity=2, policy="running", leaf_cut=False):
+    """The capped reduction with loops and dictionaries. held: fingerprints of each rank."""
+
+    def cut(entries):
+        top = sorted(entries, key=lambda fp: (-entries[fp][0], fp))[:f]
+        return {fp: entries[fp] for fp in top}
+
+    def fewer(entries):
+        load = {}
+        for _, ranks in entries.values():
+            for r in ranks:
+                load[r] = load.get(r, 0) + 1
+        out = {}
+        for fp in sorted(entries):
+            freq, ranks = entries[fp]
+            ranks = sorted(ranks)
+            if policy == "rendezvous":
+                ranks = sorted(sorted(ranks, key=lambda r, fp=fp: hashlib.sha1(f"{fp}:{r}".encode()).hexdigest())[:k])
+            while len(ranks) > k:
+                worst = max(ranks, key=lambda r: (load[r], -r))
+                ranks.remove(worst)
+                load[worst] -= 1
+            out[fp] = (freq, ranks)
+        return out
+
+    nodes = [{fp: (1, [r]) for fp in held[r]} for r in range(n)]
+    if leaf_cut:
+        nodes = [cut(x) for x in nodes]
+    while len(nodes) > 1:
+        above = []
+        for i in range(0, len(nodes), arity):
+            both = {}
+            for x in nodes[i : i + arity]:
+                for fp, (freq, ranks) in x.items():
+                    before = both.get(fp, (0, []))
+                    both[fp] = (before[0] + freq, before[1] + ranks)
+            above.append(cut(fewer(both)))
+        nodes = above
+    return nodes[0]
+
+
+def held_by(own, n):
+    held = [set() for _ in range(n)]
+    for r in own.select("rank", "fp").collect():
+        held[r["rank"]].add(r["fp"])
+    return held
+
+
+@pytest.mark.parametrize(("n", "arity", "f", "policy", "leaf_cut"), [(8, 2, 6, "running", False), (7, 2, 8, "running", True), (9, 3, 5, "running", False), (8, 2, 5, "rendezvous", True)])
+def test_capped_tree_by_brute_force(spark, n, arity, f, policy, leaf_cut):
+    _, df = buffers(spark, n, 50 + n, regions=4, common=12)
+    own = localdedup.local_unique(chunking.fingerprint(chunking.split(df, 8)))
+    root = frequency.tree(own, n, 3, f, arity=arity, policy=policy, leaf_cut=leaf_cut).collect()
+    assert {r["fp"]: (r["freq"], r["ranks"]) for r in root} == plain_tree(held_by(own, n), n, 3, f, arity, policy, leaf_cut)
+
+
+def test_registered_trees_by_brute_force(spark):
+    from natrep import registry
+    from tests.conftest import TINY
+
+    own = registry.local_sets("w2", spark, TINY)
+    as_list = lambda rows: {r["fp"]: (r["freq"], [int(x) for x in r["ranks"].split(",")]) for r in rows}
+    held = held_by(own, 8)
+    assert as_list(registry.queries()["view_tree_running"](spark, TINY).collect()) == plain_tree(held, 8, 3, 256)
+    assert as_list(registry.queries()["designate_running"](spark, TINY).collect()) == plain_tree(held, 8, 3, 1 << 17)
+    seven = held_by(registry.local_sets("w7", spark, TINY), 8)
+    count = [sum(r in ranks for _, ranks in plain_tree(seven, 8, 3, 1024).values()) for r in range(8)]
+    row = registry.queries()["identical_datasets_running"](spark, TINY).collect()[0]
+    assert (row["most"], row["fewest"]) == (max(count), min(count))
+
+
+def test_dump_by_the_tree_by_brute_force(spark):
+    """Reduction, designation, fan-outs, rank order and guarded windows with loops."""
+    from natrep import registry
+    from tests.conftest import TINY
+
+    n, k, f = 8, 3, 256
+    held = held_by(registry.local_sets("w2", spark, TINY), n)
+    listed = plain_tree(held, n, k, f)
+    kept = [[(fp, None) for fp in sorted(held[r]) if fp not in listed or r in listed[fp][1]] for r in range(n)]
+    fan = {}
+    for r in range(n):
+        for fp, _ in kept[r]:
+            if fp in listed:
+                ranks = listed[fp][1]
+                missing = max(k - len(ranks), 0)
+                fan[r, fp] = missing // len(ranks) + (ranks.index(r) < missing % len(ranks))
+            else:
+                fan[r, fp] = k - 1
+    send = [sum(fan[r, fp] for fp, _ in kept[r]) for r in range(n)]
+    heavy = sorted(range(n), key=lambda r: (-send[r], r))
+    order, light = [], n - 1
+    for head in heavy[: -(-n // k)]:
+        order.append(head)
+        for _ in range(k - 1):
+            if light >= -(-n // k) and len(order) < n:
+                order.append(heavy[light])
+                light -= 1
+    got = [0] * n
+    units = {}
+    for (r, fp), c in sorted(fan.items()):
+        units.setdefault(fp if fp in listed else (r, fp), []).append((r, c))
+    for senders in units.values():
+        home = {r for r, _ in senders}
+        for r, c in senders:
+            for _ in range(c):
+                to = next((x for j in range(1, n) if (x := order[(order.index(r) + j) % n]) not in home), None)
+                if to is not None:
+                    home.add(to)
+                    got[to] += 1
+    rows = {r["rank"]: (r["kept"], r["send"], r["receive"]) for r in registry.queries()["dump_tree_running"](spark, TINY).collect()}
+    assert rows == {r: (len(kept[r]), send[r], got[r]) for r in range(n)}
+
+
+def test_policies_on_one_merge():
     fps, lists = ["a", "b", "c"], [[0, 1, 2], [0, 1, 2], [0, 1, 2]]
     assert designate._running(fps, lists, 1, 0) == [[2], [1], [0]]
     assert designate._bucketed(["00000000", "00000001"], [[0, 1], [0, 1]], 2, 4) == [[0, 1], [0, 1]]
 
 
+def test_exact_frequencies_take_no_policy_that_counts(spark):
+    _, df = buffers(spark, 3, 1)
+    own = localdedup.local_unique(chunking.fingerprint(chunking.split(df, 8)))
+    with pytest.raises(ValueError):
+        frequency.exact(own, 2, "running")
+
+
 def test_fanout_round_robin(spark):
     df = spark.createDataFrame([(r, "f", 8, [1, 4], 2, "designated") for r in (1, 4)], "rank int, fp string, len int, ranks array<int>, d int, verdict string")
     assert {r["rank"]: r["fanout"] for r in view.fanout(df, 5).collect()} == {1: 2, 4: 1}

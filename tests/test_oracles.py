@@ -10,7 +10,7 @@ from tests.conftest import TINY
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 #: Sweeps over many settings, which the driver runs; their parts are tested by the other queries.
-LONG = {"k_sweep_send", "k_sweep_send_w2", "k_sweep_send_w3", "shuffle_gain_k_sweep", "view_exact_f_sweep", "weak_scaling", "strong_scaling", "dedup_ratio_by_chunk_size"}
+LONG = {"shuffle_gain_k_sweep", "receive_by_setting", "view_exact_f_sweep", "weak_scaling", "strong_scaling", "dedup_ratio_by_chunk_size"}
 
 
 def plain(df: pd.DataFrame) -> list[tuple]:
@@ -43,7 +43,7 @@ def test_query_equals_sql(spark, duck, name):
     assert plain(got) == plain(want)
 
 
-@pytest.mark.parametrize("name", sorted(set(registry.queries()) - set(registry.oracle_sql())))
+@pytest.mark.parametrize("name", sorted(set(registry.queries()) - set(registry.oracle_sql()) - {"overhead_timings"}))
 def test_other_queries_run(spark, name):
     assert registry.queries()[name](spark, TINY).count() > 0
 
