@@ -15,7 +15,8 @@ def full(fingerprinted: DataFrame, k: int) -> DataFrame:
 
 def local(local_sets: DataFrame, k: int) -> DataFrame:
     """Duplicates inside a rank go first."""
-    return local_sets.select("rank", "fp", "len", F.lit("unlisted").alias("verdict"), F.lit(k - 1).alias("fanout"))
+    places = [c for c in ("first_region", "first_chunk") if c in local_sets.columns]
+    return local_sets.select("rank", "fp", "len", *places, F.lit("unlisted").alias("verdict"), F.lit(k - 1).alias("fanout"))
 
 
 def two_phase(local_sets: DataFrame, k: int) -> DataFrame:

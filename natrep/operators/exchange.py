@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 from natrep.operators import chunking
 from natrep.operators.offsets import of_copies
 from natrep.operators.partners import effective_k
+from natrep.operators.view import BROADCAST_ENTRIES
 from natrep.schemas import expect
 
 #: Ranks up to which order and nodes are sent to every task as lists.
@@ -111,17 +112,29 @@ def store(keep: DataFrame, planned: DataFrame) -> DataFrame:
     return own.unionByName(planned.select(F.col("dst").alias("home"), "fp", F.lit("received").alias("role"), "src", "len", "slot"))
 
 
-def with_data(stored: DataFrame, keep: DataFrame, chunks: DataFrame, algo: str = "sha1") -> DataFrame:
+def with_data(stored: DataFrame, keep: DataFrame, chunks: DataFrame, algo: str = "sha1", places: int | None = None) -> DataFrame:
     """Adds data, from the first place where the source holds the chunk. The places of a chunk's copies meet first, so bytes are
     joined once, and only those of stored chunks go on to their homes. Bytes are hashed again on the way, as regions may be
-    named twice."""
+    named twice. places: the number of kept chunks, if known: up to BROADCAST_ENTRIES of them go to the tasks that hold the
+    bytes, so that no byte of another chunk moves."""
     targets = stored.groupBy("src", "fp").agg(F.collect_list(F.struct("home", "role", "slot")).alias("targets"))
     place = keep.select(F.col("rank").alias("src"), "fp", "len", F.col("first_region").alias("region"), F.col("first_chunk").alias("chunk_no")).join(targets, ["src", "fp"])
+    if places is not None and places <= BROADCAST_ENTRIES:
+        place = F.broadcast(place)
     keys = ["src", "fp", "region", "chunk_no"]
     found = chunking.fingerprint(chunks, algo).withColumnRenamed("rank", "src").select(*keys, "data").join(place, keys)
     return found.dropDuplicates(keys).select("fp", "src", "len", F.inline("targets"), "data").select("home", "fp", "role", "src", "len", "slot", "data")
 
 
+def replicated(chunks: DataFrame, pmap: DataFrame) -> DataFrame:
+    """home, role, src, region, chunk_no, data: every chunk at its rank and all of the rank's partners, without any look at its
+    content: what the full setting moves."""
+    lists = pmap.groupBy("src").agg(F.collect_list(F.struct(F.col("dst").alias("home"), F.lit("received").alias("role"))).alias("targets"))
+    kept = F.array(F.struct(F.col("src").alias("home"), F.lit("kept").alias("role")))
+    found = chunks.withColumnRenamed("rank", "src").join(lists, "src", "left")
+    return found.select("src", "region", "chunk_no", F.inline(F.concat(kept, F.coalesce("targets", F.array().cast("array<struct<home:int,role:string>>")))), "data")
+
+
 def with_payload(stored: DataFrame, fingerprinted: DataFrame) -> DataFrame:
     """Adds data by fingerprint, whichever rank holds it: for settings without first places, and for measuring what a dump
     moves. fingerprinted: fp, data."""

@@ -7,9 +7,10 @@ from dataclasses import dataclass, field
 from io import StringIO
 
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 from natrep.operators import baselines, chunking, designate, exchange, frequency, load, localdedup, offsets, partners, view
-from natrep.session import checkpoint_dir
+from natrep.session import checkpoint_dir, settled
 
 METHODS = ("full", "local", "collective", "two_phase")
 
@@ -71,9 +72,11 @@ def collective_dump(
     prints = chunking.fingerprint(chunks, algo).drop("data")
     if keep_stages:
         checkpoint_dir(buffers.sparkSession)
+    if method == "full" and keep_stages:
+        prints = prints.checkpoint()
     if local is None:
         local = localdedup.local_unique(prints)
-        local = local.checkpoint() if keep_stages else local
+        local = local.checkpoint() if keep_stages and method != "full" else local
     listed = classified = None
     if method == "full":
         keep = baselines.full(prints, k_eff)
@@ -90,19 +93,21 @@ def collective_dump(
         classified = view.classify(local, listed, strategy)
         keep = view.fanout(classified, k_eff, start)
     cells = load.matrix(keep, n, k_eff)
-    if keep_stages:
-        cells = cells.checkpoint()
+    small = (lambda df: settled(df, n * k_eff)) if keep_stages else (lambda df: df)
+    cells = small(cells)
     order = partners.shuffled(cells, n, k_eff, shuffle_key) if shuffle and method == "collective" else partners.identity(buffers.sparkSession, n)
+    order = small(order)
+    kept = cells.where("dist = 0").agg(F.sum("chunks")).collect()[0][0] if keep_stages else None
     pmap = partners.mapped(order, n, k_eff)
     if placement == "guarded" and method == "collective":
         copies = exchange.guarded_copies(keep, order, n, k_eff, nodes, local if reuse_local else None)
         copies = copies.checkpoint() if keep_stages else copies
-        off = offsets.of_copies(copies, order, n)
+        off = settled(offsets.of_copies(copies, order, n), n * n) if keep_stages else offsets.of_copies(copies, order, n)
         planned, windows = exchange.placed(copies, off), offsets.windows(off, order)
     else:
-        off = offsets.compute(cells, pmap)
+        off = small(offsets.compute(cells, pmap))
         planned, windows = exchange.plan(keep, off), offsets.windows(off)
-    return DumpResult(n, k_eff, method, prints, local, keep, cells, order, pmap, off, windows, planned, exchange.store(keep, planned), listed, classified, {"k": k, "k_eff": k_eff, "selection": selection})
+    return DumpResult(n, k_eff, method, prints, local, keep, cells, order, pmap, off, windows, planned, exchange.store(keep, planned), listed, classified, {"k": k, "k_eff": k_eff, "selection": selection, "kept": kept})
 
 
 def explain(result: DumpResult) -> dict[str, str]:

@@ -991,7 +991,7 @@ def commit_restore(spark, sf_dir):
     """Chunks' bytes are written by home; then two of the three homes are gone, and all buffers come from the files that are left."""
     buffers = ex.workload("w13", spark, sf_dir, 8)
     d = collective_dump(buffers, 8, 3, 1 << 17, chunk_size=64)
-    path = exchange.commit(exchange.with_data(d.store, d.keep, chunking.split(buffers, 64)), _stream_folder(spark, "restore"))
+    path = exchange.commit(exchange.with_data(d.store, d.keep, chunking.split(buffers, 64), places=d.notes["kept"]), _stream_folder(spark, "restore"))
     left = exchange.surviving(spark, path, [2, 5])
     return restore.rebuild(d.recipe(), left, []).select("rank", "region", F.md5(F.encode(F.hex("payload"), "utf-8")).alias("digest"))
 

@@ -7,7 +7,7 @@ import tempfile
 import zipfile
 from pathlib import Path
 
-from pyspark.sql import SparkSession
+from pyspark.sql import DataFrame, SparkSession
 
 ROOT = Path(__file__).resolve().parent.parent
 
@@ -51,3 +51,13 @@ def checkpoint_dir(spark: SparkSession) -> str:
             raise RuntimeError("spark.checkpoint.dir must name a folder that the driver and all executors share")
         context.setCheckpointDir(configured or f"file://{tempfile.mkdtemp(prefix='natrep-checkpoint')}")
     return context.getCheckpointDir()
+
+
+#: Rows up to which a table that has a row for each rank and distance is held by the driver.
+SETTLED_ROWS = 1 << 20
+
+
+def settled(df: DataFrame, rows: int) -> DataFrame:
+    """The table computed once. rows: a bound on its rows; small ones become part of the plan, others a checkpoint."""
+    checkpoint_dir(df.sparkSession)
+    return df.sparkSession.createDataFrame(df.toArrow(), df.schema) if rows <= SETTLED_ROWS else df.checkpoint()
