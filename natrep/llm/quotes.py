@@ -15,7 +15,8 @@ number of rounds logarithmic in the depth, each cut by checkpoint(). Hashed pass
 twice), texts never.
 
 Defined results: null conv_id or turn: the row is dropped, having no place in a conversation; null or empty text: an empty
-body without quotes; a repeated (conv_id, turn): each row is kept and linked alike; empty table: no rows.
+body without quotes; a repeated (conv_id, turn): each row is kept and linked alike; columns other than conv_id, turn, role and
+text are ignored; an empty table gives no rows. Texts of any length are parsed in one pass.
 """
 
 from __future__ import annotations
@@ -57,18 +58,24 @@ def parse(text: str | None) -> tuple[str, list[tuple[int, str]]]:
     for line in text.split("\n"):
         mark = _MARK.match(line)
         lines.append((mark.group().count(">"), line[mark.end() :].strip()) if mark else (0, line))
-    body, passages = [], []
-    for i, (level, line) in enumerate(lines):
-        follows = next((x for x, rest in lines[i + 1 :] if x or rest.strip()), 0) if not level and _INTRO.match(line) else 0
-        if not level and not follows:
+    after, follows = 0, [0] * len(lines)  # level of the next line that is not empty
+    for i in range(len(lines) - 1, -1, -1):
+        follows[i] = after
+        level, line = lines[i]
+        after = level if level or line.strip() else after
+    body: list[str] = []
+    passages: list[tuple[int | None, list[str]]] = []
+    for (level, line), below in zip(lines, follows, strict=True):
+        introduces = not level and below > 0 and _INTRO.match(line) is not None
+        if not level and not introduces:
             body.append(line)
-        if follows or not line.strip():
-            passages.append((None, ""))
+        if introduces or not line.strip():
+            passages.append((None, []))
         elif passages and passages[-1][0] == level:
-            passages[-1] = (level, f"{passages[-1][1]}\n{line}")
+            passages[-1][1].append(line)
         else:
-            passages.append((level, line))
-    return re.sub(r"\n{3,}", "\n\n", "\n".join(body)).strip(), [(level, p) for level, p in passages if level is not None]
+            passages.append((level, [line]))
+    return re.sub(r"\n{3,}", "\n\n", "\n".join(body)).strip(), [(level, "\n".join(p)) for level, p in passages if level is not None]
 
 
 def _units(passage: str) -> set[str]:

@@ -3,6 +3,7 @@
 import math
 import random
 import re
+import time
 import zlib
 from collections import Counter
 
@@ -61,6 +62,64 @@ def test_originals_of_later_names_and_parts_of_passages(spark):
     assert cross[9, 0] == (1, 1, 2, 0) and cross[10, 0] == (1, 0, None, None)
 
 
+def test_long_texts_are_parsed_in_one_pass():
+    began = time.perf_counter()
+    body, passages = quotes.parse("On Monday Ann wrote:\n" * 100_000 + "> quoted\n" * 100_000 + "own\n" * 100_000)
+    assert time.perf_counter() - began < 5
+    assert [level for level, _ in passages] == [0, 1, 0] and body.count("Monday") == 99_999 and passages[1][1].count("quoted") == 100_000
+
+
+def test_odd_messages(spark):
+    kind = "conv_id bigint, turn bigint, role string, text string, units string, hash string, level int"
+    assert quotes.link_quotes(spark.createDataFrame([], kind)).count() == 0
+    rows = [(1, 0, "u", "said once", "x", "y", 1), (1, 0, "u", "said once", "x", "y", 1), (1, 1, "b", "> said once\nyes", None, None, None), (1, 1, "b", "> said once\nno", None, None, None), (2, 0, None, None, None, None, None), (None, 0, "u", "> said once", None, None, 3)]
+    got = sorted((r["conv_id"], r["turn"], r["n_linked"], r["reply_to"], r["body"]) for r in quotes.link_quotes(spark.createDataFrame(rows, kind)).collect())
+    assert got == [(1, 0, 0, None, "said once"), (1, 0, 0, None, "said once"), (1, 1, 1, 0, "no"), (1, 1, 1, 0, "yes"), (2, 0, 0, None, "")]
+
+
+def plain_links(rows):
+    """Where quoted passages come from, with dictionaries. rows: conv_id, turn, text."""
+    units, own = {}, {}
+    for c, t, text in rows:
+        for level, p in quotes.parse(text)[1]:
+            if not level:
+                for u in quotes._units(p):
+                    own.setdefault(u, set()).add((c, t))
+            else:
+                units.setdefault((c, t, level, quotes.normalise(p)), set()).update(quotes._units(p))
+    out = {}
+    for (c, t, level, whole), forms in units.items():
+        votes = Counter()
+        exact = set()
+        for u in forms:
+            here = [x for x in own.get(u, ()) if x[0] == c and x[1] < t]
+            far = [x for x in own.get(u, ()) if x[0] != c]
+            to = max(here) if here else min(far) if far else None
+            if to:
+                votes[to] += 1
+                if u == whole:
+                    exact.add(to)
+        if votes:
+            out[c, t, level, whole] = max(votes, key=lambda x: (x in exact, votes[x], x[0] == c, x[1] if x[0] == c else ~x[0], x))
+    return out
+
+
+def test_links_against_brute_force(spark):
+    rng = random.Random(12)
+    lines = [f"line {i} says {i * i}" for i in range(12)]
+    rows = []
+    for c in range(12):
+        for t in range(8):
+            parts = []
+            for _ in range(rng.randint(1, 3)):
+                mark = "> " * rng.choice([0, 0, 1, 1, 2])
+                parts.append("\n".join(mark + x for x in rng.sample(lines, rng.randint(1, 3))))
+            rows.append((c, t, "\n\n".join(parts)))
+    df = spark.createDataFrame([(c, t, "u", x) for c, t, x in rows], "conv_id bigint, turn bigint, role string, text string").repartition(5)
+    got = {(r["conv_id"], r["turn"], r["level"], r["passage"]): (r["to_conv"], r["to_turn"]) for r in quotes.links(quotes.parsed(df)).collect()}
+    assert got == {(c, t, level, quotes._hash(p)): to for (c, t, level, p), to in plain_links(rows).items()} and got
+
+
 def test_long_threads(spark):
     rows = [(1, i, "u", f"> message {i - 1}\nmessage {i}" if i else "message 0") for i in range(40)]
     df = spark.createDataFrame(rows, "conv_id bigint, turn bigint, role string, text string")
