@@ -5,8 +5,8 @@ tightest open window that still holds them; a segment tree over remaining capaci
 steps. Placing is done per Spark partition of narrow piece rows (no token moves), so nothing is collected and the work
 scales with the partitions; every partition holds many thousand pieces, for which best fit leaves almost nothing open.
 
-Defined results: a null or empty text is one piece that holds the end id alone; repeated rows are packed each for itself; an
-empty table gives no rows; further columns are ignored; equal lengths are placed by doc_id, then start.
+Defined results: a null or empty text is one piece that holds the end id alone; repeated rows are packed each for itself, rows
+without doc_id too (their pieces have none); an empty table gives no rows; further columns are ignored; equal lengths are placed by doc_id, then start.
 """
 
 from __future__ import annotations
@@ -156,7 +156,7 @@ def pieces(docs: DataFrame, tokenizer: str, window: int = 2048, end_id: int = 1)
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encoder = _encoder(tokenizer)
         for batch in batches:
-            doc_ids = batch.column("doc_id").to_numpy(zero_copy_only=False)
+            doc_ids = batch.column("doc_id")
             for row, n, data, off in tx.slices(batch.column("text")):
                 ids, first = encoder.encode(data, off, end_id)
                 total = np.diff(first)
@@ -167,11 +167,11 @@ def pieces(docs: DataFrame, tokenizer: str, window: int = 2048, end_id: int = 1)
                 raw, begin = memoryview(ids.astype("<u4").tobytes()), (first[doc] + start) * 4
                 crc = [zlib.crc32(raw[a:b]) for a, b in zip(begin.tolist(), (begin + 4 * length).tolist(), strict=True)]
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(x) for x in (doc_ids[row + doc].astype(np.int64), start, length, np.array(crc, np.int64), total[doc])],
+                    [doc_ids.take(pa.array(row + doc)), *(pa.array(x) for x in (start, length, np.array(crc, np.int64), total[doc]))],
                     names=["doc_id", "start", "length", "ids_crc32", "doc_tokens"],
                 )
 
-    return docs.where(F.col("doc_id").isNotNull()).select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(cut, PIECES)
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(cut, PIECES)
 
 
 class CapacityTree:

@@ -204,6 +204,23 @@ def test_classifier_on_held_out_rows(spark):
     assert auc > 0.97 and np.mean(np.array(good) >= 0.3) > 0.97
 
 
+def test_ftrl_against_a_plain_loop():
+    rng = random.Random(3)
+    rows = [(np.array(sorted(rng.sample(range(64), 6))), np.array([rng.random() for _ in range(6)]), float(rng.random() < 0.5)) for _ in range(40)]
+    z, n = [0.0] * 65, [0.0] * 65
+    weight = lambda i: 0.0 if abs(z[i]) <= 0.02 else -(z[i] - math.copysign(0.02, z[i])) / (1.0 + math.sqrt(n[i]) + 0.05)
+    for _ in range(4):
+        for index, value, label in rows:
+            x = [*zip(index.tolist(), value.tolist(), strict=True), (64, 1.0)]
+            w = {i: weight(i) for i, _ in x}
+            p = 1 / (1 + math.exp(-sum(w[i] * v for i, v in x)))
+            for i, v in x:
+                g = (p - label) * v
+                z[i] += g - (math.sqrt(n[i] + g * g) - math.sqrt(n[i])) * w[i]
+                n[i] += g * g
+    assert np.allclose(quality.ftrl(rows, bits=6), [weight(i) for i in range(65)], atol=1e-6)
+
+
 def test_ftrl_separates():
     rng = np.random.default_rng(0)
     rows = [(np.array([0 if y else 1, 2 + int(rng.integers(0, 50))]), np.array([0.7, 0.7]), float(y)) for y in rng.integers(0, 2, 400)]

@@ -2,6 +2,7 @@
 
 import re
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -73,9 +74,43 @@ def test_no_benchmark_item_stays(spark, stages):
     assert 0 < gone < 0.2 * before.count()
 
 
+def test_what_holds_an_item_goes_as_by_brute_force(spark, stages):
+    """The edit distance of every item to the best run of words of every document."""
+    before, after = stages["benchmark_decontamination"]
+    number = {}
+    as_numbers = lambda text: np.array([number.setdefault(w, len(number) + 1) for w in WORD.findall((text or "").lower())], np.int64)
+    items = [x for r in spark.read.parquet(f"{TINY}/benchmark.parquet").collect() if len(x := as_numbers(r["text"]))]
+    kept = set()
+    for r in before.collect():
+        words = as_numbers(r["text"])
+        here = set(words.tolist())
+        near = (x for x in items if sum(w in here for w in x.tolist()) >= len(x) - int(decontaminate.SHARE * len(x)))
+        if not any(decontaminate.best_run(x, words)[0] <= int(decontaminate.SHARE * len(x)) for x in near):
+            kept.add(r["doc_id"])
+    assert {r["doc_id"] for r in after.collect()} == kept
+
+
+def test_rows_of_one_doc_id_leave_a_defined_one(spark):
+    rows = [(7, "b b b", "en", "s", 5), (7, "a a a", "fr", "t", 5), (8, None, "en", "s", 0), (8, "x", "en", "s", 1)]
+    docs = spark.createDataFrame(rows, SCHEMA).repartition(3)
+    got = {r["doc_id"]: tuple(r) for r in corpus_pipeline.near_duplicates(spark, docs, TINY).collect()}
+    assert got == {7: (7, "a a a", "fr", "t", 5), 8: (8, None, "en", "s", 0)}
+
+
 def test_all_that_is_left_is_packed(stages):
     before, after = stages["packing"]
     assert {r["doc_id"] for r in after.select("doc_id").distinct().collect()} == {r["doc_id"] for r in before.collect()}
+    pieces, places = {}, {}
+    for r in after.collect():
+        pieces.setdefault(r["doc_id"], []).append((r["start"], r["length"], r["doc_tokens"]))
+        places.setdefault(r["sequence_id"], []).append((r["offset"], r["length"]))
+    for of, whole in ((pieces, None), (places, 2048)):
+        for parts in of.values():
+            at = 0
+            for p in sorted(parts):
+                assert p[0] == at
+                at += p[1]
+            assert at <= whole if whole else at == parts[0][2]
 
 
 def test_run_equals_the_stages(spark, stages):
@@ -109,7 +144,8 @@ def test_odd_inputs(spark, empty):
     assert language_model.score_documents(df).count() == ids
     assert sharding.place(df, "doc_id", ["a", "b"], 101).count() == n
     packed = packing.pack_documents(df, queries.word_tokenizer())
-    assert packed.select("doc_id").distinct().count() == (0 if empty else 6)
+    assert packed.select("doc_id").distinct().count() == (0 if empty else 7)
+    assert packed.where("doc_id IS NULL").count() == (0 if empty else 1)
     if not empty:
         got = {r["doc_id"]: r for r in suffix.dedup_bytes(df).collect()}
         assert got[4]["n_removed"] == got[4]["n_bytes"] and got[2]["n_bytes"] == 0 and got[-6]["n_removed"] == 0
