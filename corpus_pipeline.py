@@ -6,7 +6,7 @@ columns of docs. Rows without doc_id pass the first stage only, having no identi
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from natrep.llm import decontaminate, jaccard, packing, quality, suffix
@@ -24,9 +24,12 @@ def quality_classifier(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Dat
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of documents that links connect the one with the smallest doc_id stays; repeated rows of a doc_id are one."""
+    """Of documents that links connect the one with the smallest doc_id stays; of rows of one doc_id the smallest, by text (null
+    first), then by the other columns."""
     first = jaccard.similar(docs).where("doc_id = component_id").select("doc_id")
-    return docs.join(first, "doc_id", "left_semi").dropDuplicates(["doc_id"]).select(*docs.columns)
+    rest = [F.col(c) for c in docs.columns if c not in ("doc_id", "text")]
+    one = F.row_number().over(Window.partitionBy("doc_id").orderBy(F.col("text").asc_nulls_first(), *rest))
+    return docs.join(first, "doc_id", "left_semi").withColumn("__nth", one).where("__nth = 1").select(*docs.columns)
 
 
 def repeated_strings(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
