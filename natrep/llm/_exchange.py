@@ -109,9 +109,12 @@ def identified(docs: DataFrame) -> DataFrame:
     return docs.where(F.col("doc_id").isNotNull()).select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
 
 
-def release(spark: SparkSession) -> None:
+def release(spark: SparkSession, parts: int) -> None:
     """Lets Spark drop the files of shuffles that nothing refers to any more; otherwise they stay until the driver happens to
-    collect its garbage. For jobs that write as much in a step as the cluster should hold in all."""
+    collect its garbage. For jobs that write as much in a step as the cluster should hold in all; those of a few parts go on
+    without waiting. Results do not depend on it."""
+    if parts < 16:
+        return
     for _ in range(3):  # what a plan holds is found after the plan, and dropped by a thread of its own
         gc.collect()
         spark.sparkContext._jvm.System.gc()

@@ -836,7 +836,7 @@ def score_documents(docs: DataFrame, held_out: F.Column | None = None) -> DataFr
     of = lambda df, kind: df.where(F.col("kind") == kind)
     meet = lambda x, y, run, by="part", schema=_ROW: x.groupBy(by).cogroup(y.groupBy(by)).applyInArrow(run, schema)
     words = docs.mapInArrow(_send_words(parts), _ROW).groupBy("kind", "part").applyInArrow(_gather_words, _ROW).checkpoint()
-    ex.release(spark)
+    ex.release(spark, parts)
     n, v, tokens = (x or 0 for x in of(words, HOME).agg(F.sum("n"), F.sum("v"), F.sum("known")).collect()[0])
     hot = hot_words(of(words, HOME), tokens)
     table = letter_table(_byte_counts(of(words, BYTES)))
@@ -844,7 +844,7 @@ def score_documents(docs: DataFrame, held_out: F.Column | None = None) -> DataFr
     for turn in range(TURNS):
         some = docs.mapInArrow(_send_runs(parts, turn, hot), _ROW).groupBy("part").applyInArrow(_gather_runs(parts), _ROW).checkpoint()
         known = some if known is None else known.unionByName(some)
-        ex.release(spark)
+        ex.release(spark, parts)
     home = meet(of(words, HOME), of(known, ASK), _meet_askers(table)).checkpoint()
     once = of(home, CELLS)
     settled_cells = once.mapInArrow(_cells, "cell long, n long").groupBy("cell").agg(F.sum("n").alias("n")).checkpoint()
@@ -861,7 +861,7 @@ def score_documents(docs: DataFrame, held_out: F.Column | None = None) -> DataFr
         customers = of(seats, STATE)
         if sweep >= BURN:
             states.append(of(seated, STATE)), totals.append((tables, total)), spellers.append(speller)
-        ex.release(spark)
+        ex.release(spark, parts)
     answers = meet(of(home, HOME), reduce(DataFrame.unionByName, states), _answer_all(table, totals, spellers)).checkpoint()
     unknown = max(1 - (of(answers, STATE).agg(F.sum("known")).collect()[0][0] or 0.0), 1e-12)
     scored = None
@@ -870,7 +870,7 @@ def score_documents(docs: DataFrame, held_out: F.Column | None = None) -> DataFr
         rows = reduce(DataFrame.unionByName, (mine(x) for x in (of(known, ENTRIES), of(answers, ANSWER), *seatings[BURN:])))
         sums = meet(mine(of(known, SHAPE)), rows.select(*(F.col(c).alias(c) for c in _ROWS.names)), _score_runs(unknown)).checkpoint()
         scored = sums if scored is None else scored.unionByName(sums)
-        ex.release(spark)
+        ex.release(spark, parts)
     total = meet(of(words, DOCS), scored, _total, "flush", "doc_id long, n_tokens long, n_known long, base double, score double, pooled double")
     smooth = float(np.log10(n + v + 1))
     return total.select(
