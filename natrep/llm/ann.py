@@ -8,7 +8,9 @@ becomes one table of 256 sums a byte, and a scan adds table entries. The best of
 double precision, in the task that holds the vectors, so only a query's nearest few of each partition are shuffled.
 
 The codebooks are fitted on a bounded sample (MAX_FIT vectors, by a hash of vec_id); every vector is coded and scanned.
-Queries go in blocks of at most about QUERY_BLOCK, whose broadcast is bounded.
+Codes are made once and written with their vectors, in rows of up to CHUNK; queries are written by blocks of about QUERY_BLOCK.
+Each block is broadcast, scanned against all codes and its nearest appended to a table, before the next one comes; so neither
+the plan nor what is broadcast grows with the number of queries.
 
 Defined results: vectors that are null, zero, or hold null or non-finite components take no part, neither do those of another
 length than the commonest one (ties: the longer); equal distances go to the smaller vec_id; rows of one vec_id are never
@@ -18,6 +20,7 @@ vector; an empty table gives no rows.
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Iterator
 
 import numpy as np
@@ -25,11 +28,16 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from natrep.session import checkpoint_dir
+
 MAX_FIT = 16_384
 QUERY_BLOCK = 4096
 RERANK = 256
+CHUNK = 8192
 THRESHOLD = 0.2
+CODED = "ids binary, codes binary, half binary, vectors binary"
 RESULT = "query_id long, vec_id long, score double"
+RANKED = "query_id long, rank int, vec_id long, score double"
 
 
 def usable(df: DataFrame, key: str = "vec_id", vector: str = "embedding") -> DataFrame:
@@ -119,10 +127,11 @@ class Codebook:
 def search(vectors: DataFrame, queries: DataFrame, k: int = 10, rerank: int = RERANK) -> DataFrame:
     """query_id, rank, vec_id, score: the k nearest of every query. Both frames as usable() gives them."""
     spark = vectors.sparkSession
+    folder = f"{checkpoint_dir(spark)}/nearest-{uuid.uuid4().hex}"
     queries = queries.select("vec_id", "v").distinct()
     n, nq = vectors.count(), queries.count()
     if not n or not nq:
-        return spark.createDataFrame([], "query_id long, rank int, vec_id long, score double")
+        return spark.createDataFrame([], RANKED)
     share = int(1_000_000 * min(1.0, MAX_FIT / n)) or 1
     sample = vectors.where(F.pmod(F.xxhash64("vec_id"), F.lit(1_000_000)) < share)
     taken = sample.toPandas()
@@ -130,16 +139,42 @@ def search(vectors: DataFrame, queries: DataFrame, k: int = 10, rerank: int = RE
         taken = vectors.limit(16).toPandas()
     taken = taken.sort_values("vec_id", kind="stable")
     book = Codebook(np.vstack(taken["v"].to_numpy()))
-    blocks, found = -(-nq // QUERY_BLOCK), None
+    coded = vectors.mapInArrow(_encode(spark.sparkContext.broadcast(book)), CODED).checkpoint()
+    blocks = -(-nq // QUERY_BLOCK)
+    block = F.pmod(F.xxhash64("vec_id", F.lit("block")), F.lit(blocks)).cast("int")
+    queries.withColumn("block", block).repartition("block").write.partitionBy("block").parquet(f"{folder}/queries")
     for at in range(blocks):
-        rows = queries.where(F.pmod(F.xxhash64("vec_id", F.lit("block")), F.lit(blocks)) == at).toPandas().sort_values("vec_id", kind="stable")
+        rows = spark.read.schema("vec_id long, v array<double>, block int").parquet(f"{folder}/queries").where(F.col("block") == at)
+        rows = rows.select("vec_id", "v").toPandas().sort_values("vec_id", kind="stable")
         if not len(rows):
             continue
-        share_out = spark.sparkContext.broadcast((book, rows["vec_id"].to_numpy(), np.vstack(rows["v"].to_numpy())))
-        best = vectors.mapInArrow(_scan(share_out, k, rerank), RESULT)
-        found = best if found is None else found.unionByName(best)
-    ranked = found.withColumn("rank", F.row_number().over(Window.partitionBy("query_id").orderBy("score", "vec_id"))).where(F.col("rank") <= k)
-    return ranked.select("query_id", "rank", "vec_id", "score")
+        shared = spark.sparkContext.broadcast((book, rows["vec_id"].to_numpy(), np.vstack(rows["v"].to_numpy())))
+        found = coded.mapInArrow(_scan(shared, k, rerank), RESULT)
+        ranked = found.withColumn("rank", F.row_number().over(Window.partitionBy("query_id").orderBy("score", "vec_id"))).where(F.col("rank") <= k)
+        ranked.select("query_id", "rank", "vec_id", "score").write.mode("append").parquet(f"{folder}/nearest")
+        shared.destroy()
+    return spark.read.schema(RANKED).parquet(f"{folder}/nearest")
+
+
+def _encode(shared):
+    """Rows of up to CHUNK vectors in the order of their ids: ids, codes by byte, half squared norms, and the vectors, in single
+    precision where that is all they have."""
+
+    def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        book = shared.value
+        for batch in batches:
+            table = pa.Table.from_batches([batch]).sort_by("vec_id").combine_chunks()
+            for part in (b for i in range(0, table.num_rows, CHUNK) for b in table.slice(i, CHUNK).to_batches()):
+                exact = _matrix(part.column("v"))
+                x = book.centred(exact)
+                codes = np.ascontiguousarray(book.packed(book.encode(x)).T)
+                half = ((x * x).sum(axis=1) / 2).astype("<f4")
+                single = exact.astype("<f4")
+                kept = single if (single == exact).all() else exact.astype("<f8")
+                ids = part.column("vec_id").to_numpy(zero_copy_only=False).astype("<i8")
+                yield pa.RecordBatch.from_arrays([pa.array([a.tobytes()], pa.binary()) for a in (ids, codes, half, kept)], names=["ids", "codes", "half", "vectors"])
+
+    return encode
 
 
 def _scan(shared, k: int, rerank: int):
@@ -147,32 +182,28 @@ def _scan(shared, k: int, rerank: int):
         book, ids, queries = shared.value
         luts = [book.tables(q).astype(np.float32) for q in queries]
         own = np.append(np.flatnonzero(np.append(True, ids[1:] != ids[:-1])), len(ids)).tolist()  # an id's vectors stand together
-        for batch in batches:
-            table = pa.Table.from_batches([batch]).sort_by("vec_id").to_batches()
-            for part in (b for whole in table for b in (whole.slice(i, 8192) for i in range(0, whole.num_rows, 8192))):
-                vec_ids = part.column("vec_id").to_numpy(zero_copy_only=False)
-                exact = _matrix(part.column("v"))
-                x = book.centred(exact)
-                codes = np.ascontiguousarray(book.packed(book.encode(x)).T)
-                half = ((x * x).sum(axis=1) / 2).astype(np.float32)
-                out = []
-                for a, b in zip(own, own[1:], strict=False):
-                    query_id, found = int(ids[a]), []
-                    for lut in luts[a:b]:
-                        approx = -half
-                        for row, code in zip(lut, codes, strict=True):
-                            approx += row[code]
-                        approx[vec_ids == query_id] = -np.inf
-                        take = min(rerank, len(approx))
-                        edge = np.partition(approx, len(approx) - take)[len(approx) - take]
-                        sure, tied = np.flatnonzero(approx > edge), np.flatnonzero(approx == edge)
-                        found.append(np.concatenate([sure, tied[: take - len(sure)]]))  # among ties the smaller ids come first
-                    near = found[0] if len(found) == 1 else np.unique(np.concatenate(found))
-                    near = near[vec_ids[near] != query_id]
-                    distance = np.sqrt(np.min([((exact[near] - q) ** 2).sum(axis=1) for q in queries[a:b]], axis=0))
-                    order = np.lexsort((vec_ids[near], distance))[:k]
-                    out.append((np.full(len(order), query_id), vec_ids[near][order], distance[order]))
-                if out:
-                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in zip(*out, strict=True)], names=["query_id", "vec_id", "score"])
+        for chunk in (c for batch in batches for c in zip(*(column.to_pylist() for column in batch.columns), strict=True)):
+            vec_ids, half = np.frombuffer(chunk[0], "<i8"), np.frombuffer(chunk[2], "<f4")
+            codes = np.frombuffer(chunk[1], np.uint8).reshape(-1, len(vec_ids))
+            wide = len(chunk[3]) == 8 * len(vec_ids) * queries.shape[1]
+            exact = np.frombuffer(chunk[3], "<f8" if wide else "<f4").reshape(len(vec_ids), -1).astype(np.float64)
+            out = []
+            for a, b in zip(own, own[1:], strict=False):
+                query_id, found = int(ids[a]), []
+                for lut in luts[a:b]:
+                    approx = -half
+                    for row, code in zip(lut, codes, strict=True):
+                        approx += row[code]
+                    approx[vec_ids == query_id] = -np.inf
+                    take = min(rerank, len(approx))
+                    edge = np.partition(approx, len(approx) - take)[len(approx) - take]
+                    sure, tied = np.flatnonzero(approx > edge), np.flatnonzero(approx == edge)
+                    found.append(np.concatenate([sure, tied[: take - len(sure)]]))  # among ties the smaller ids come first
+                near = found[0] if len(found) == 1 else np.unique(np.concatenate(found))
+                near = near[vec_ids[near] != query_id]
+                distance = np.sqrt(np.min([((exact[near] - q) ** 2).sum(axis=1) for q in queries[a:b]], axis=0))
+                order = np.lexsort((vec_ids[near], distance))[:k]
+                out.append((np.full(len(order), query_id), vec_ids[near][order], distance[order]))
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in zip(*out, strict=True)], names=["query_id", "vec_id", "score"])
 
     return scan

@@ -570,6 +570,23 @@ def test_repeated_query_rows_are_one_query(spark):
     assert got[200] == list(enumerate([20, 1, 100, 100, 100, 19, 2, 18, 3, 17], 1))
 
 
+def test_blocks_of_queries_give_the_same(spark, monkeypatch):
+    """Vectors of double precision, chunks smaller than a batch, and queries in many blocks."""
+    x = np.random.default_rng(4).normal(size=(600, 6))
+    df = spark.createDataFrame([(i, row.tolist()) for i, row in enumerate(x)], "vec_id bigint, embedding array<double>").repartition(3)
+    vectors = ann.usable(df)
+    asked = vectors.where("vec_id % 10 = 0")
+    whole = sorted(tuple(r) for r in ann.search(vectors, asked, rerank=600).collect())
+    monkeypatch.setattr(ann, "QUERY_BLOCK", 7)
+    assert sorted(tuple(r) for r in ann.search(vectors, asked, rerank=600).collect()) == whole
+    d = np.sqrt(((x[:, None] - x[None, ::10]) ** 2).sum(axis=2))
+    for j in range(60):
+        d[10 * j, j] = np.inf
+        best = np.lexsort((np.arange(600), d[:, j]))[:10]
+        assert [r[2] for r in whole if r[0] == 10 * j] == best.tolist()
+        assert np.allclose([r[3] for r in whole if r[0] == 10 * j], d[best, j], rtol=0, atol=1e-12)
+
+
 def test_anisotropic_codes_lower_the_parallel_error():
     x = np.random.default_rng(3).normal(size=(1000, 64))
     book = ann.Codebook(x)
