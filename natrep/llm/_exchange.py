@@ -58,6 +58,11 @@ def bucket_of(doc_ids: np.ndarray, buckets: int) -> np.ndarray:
     return ((doc_ids % 2147483629 * 1103515245) >> 16) % buckets
 
 
+def settled_at(doc_ids: np.ndarray, parts: int) -> int:
+    """The part that takes what a sender has settled: any would do, so each flush has its own, by its first document."""
+    return int(bucket_of(doc_ids[:1], parts)[0])
+
+
 def bucket(doc_id: str, buckets: int) -> F.Column:
     """Documents of about one part's text, which are brought together with what is known about them."""
     return F.pmod(F.shiftright(F.pmod(F.col(doc_id), F.lit(2147483629)) * F.lit(1103515245), 16), F.lit(buckets)).cast("int")

@@ -76,7 +76,7 @@ def _send_tokens(parts: int, shingle: int):
     """Tokens by part. flags: 1 stands for HEAVY or more sets, which are settled here. Rows of part -1 - p carry sizes (no
     hashes) or settled tokens (eight bytes each)."""
 
-    def flush(held: list[tuple], turn: int) -> Iterator[pa.RecordBatch]:
+    def flush(held: list[tuple]) -> Iterator[pa.RecordBatch]:
         ids = np.concatenate([x[0] for x in held])
         shift = np.cumsum([0, *(len(x[0]) for x in held)])[:-1]
         doc = np.concatenate([x[1] + s for x, s in zip(held, shift, strict=True)])
@@ -96,25 +96,25 @@ def _send_tokens(parts: int, shingle: int):
         for p in np.flatnonzero(np.diff(cut)):
             mine = entry[cut[p] : cut[p + 1]]
             rows.append((int(p), *ex.pack_docs(ids, doc[mine]), tx.pack40(token[mine]), ex.planes(token[mine] >> tx.U64(40), 3), np.packbits(heavy[mine]).tobytes()))
-        rows.append((turn % parts, ex.planes(ids.astype(np.int64).view(np.uint64), 8), ex.planes(np.bincount(doc, minlength=len(ids))), None, None, None))
+        rows.append((ex.settled_at(ids, parts), ex.planes(ids.astype(np.int64).view(np.uint64), 8), ex.planes(np.bincount(doc, minlength=len(ids))), None, None, None))
         if len(own := np.flatnonzero(heavy)):
-            rows.append((turn % parts, *ex.pack_docs(ids, doc[own]), token[own].astype("<u8").tobytes(), None, None))
+            rows.append((ex.settled_at(ids, parts), *ex.pack_docs(ids, doc[own]), token[own].astype("<u8").tobytes(), None, None))
         kinds = [pa.int32(), *[pa.binary()] * 5]
         yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], names=_NAMES)
 
     @tx.tidy_map
     def send(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held, size, turn = [], 0, 0
+        held, size = [], 0
         for batch in batches:
             doc_ids = batch.column("doc_id").to_numpy(zero_copy_only=False)
             for row, n, data, off in tx.slices(batch.column("text")):
                 held.append((doc_ids[row : row + n], *shingle_sets(data, off, shingle)))
                 size += len(data)
                 if size >= FLUSH_BYTES:
-                    yield from flush(held, turn)
-                    held, size, turn = [], 0, turn + 1
+                    yield from flush(held)
+                    held, size = [], 0
         if held:
-            yield from flush(held, turn)
+            yield from flush(held)
 
     return send
 

@@ -69,7 +69,7 @@ class _Gathered:
         return tuple(np.concatenate(x) if x else np.zeros(0, np.uint64) for x in (self.ids, self.hash, self.doc, self.place, self.tail))
 
 
-def _send(parts: int, turn: int, ids: np.ndarray, hashes: np.ndarray, doc: np.ndarray, place: np.ndarray, flags: np.ndarray, tail: np.ndarray, settled: np.ndarray, own: np.ndarray) -> Iterator[pa.RecordBatch]:
+def _send(parts: int, ids: np.ndarray, hashes: np.ndarray, doc: np.ndarray, place: np.ndarray, flags: np.ndarray, tail: np.ndarray, settled: np.ndarray, own: np.ndarray) -> Iterator[pa.RecordBatch]:
     """Entries by part, and what is settled already as (document row, place) pairs in a row without hashes."""
     order = np.argsort(part := tx.part_of(hashes, parts), kind="stable")
     cut = np.searchsorted(part[order], np.arange(parts + 1))
@@ -78,7 +78,7 @@ def _send(parts: int, turn: int, ids: np.ndarray, hashes: np.ndarray, doc: np.nd
         mine = order[cut[p] : cut[p + 1]]
         rows.append((int(p), *ex.pack_docs(ids, doc[mine]), tx.pack40(hashes[mine]), ex.planes(tail[mine], 5) if len(tail) else b"", ex.planes(_deltas(doc[mine], place[mine])), np.packbits(flags[mine]).tobytes()))
     if len(settled):
-        rows.append((turn % parts, *ex.pack_docs(ids, settled), b"", b"", ex.planes(_deltas(settled, own)), b""))
+        rows.append((ex.settled_at(ids, parts), *ex.pack_docs(ids, settled), b"", b"", ex.planes(_deltas(settled, own)), b""))
     if rows:
         yield _rows(rows)
 
@@ -105,7 +105,7 @@ def _received(table: pa.Table) -> Iterator[tuple[np.ndarray, ...]]:
 def _send_blocks(parts: int, block: int):
     """Packs every rolling block of documents that have a window; flags two bits: aligned, and held several times here."""
 
-    def flush(held: _Gathered, turn: int) -> Iterator[pa.RecordBatch]:
+    def flush(held: _Gathered) -> Iterator[pa.RecordBatch]:
         ids, hashes, doc, place, _ = held.arrays()
         order = np.argsort(hashes, kind="stable")
         sorted_ = hashes[order]
@@ -120,11 +120,11 @@ def _send_blocks(parts: int, block: int):
         several[order] = np.repeat(size > 1, size)
         own = np.flatnonzero(several)
         flags = np.stack([near[entry], many[entry]], axis=1)
-        yield from _send(parts, turn, ids, hashes[entry], doc[entry], place[entry], flags, np.zeros(0), doc[own], place[own])
+        yield from _send(parts, ids, hashes[entry], doc[entry], place[entry], flags, np.zeros(0), doc[own], place[own])
 
     @tx.tidy_map
     def send(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held, turn = _Gathered(), 0
+        held = _Gathered()
         for batch in batches:
             doc_ids = batch.column("doc_id").to_numpy(zero_copy_only=False)
             for row, n, data, off in tx.slices(batch.column("text")):
@@ -133,10 +133,10 @@ def _send_blocks(parts: int, block: int):
                 at = at[w.per_doc[w.doc[at]] >= 2 * block]
                 held.add(doc_ids[row : row + n], len(data), tx.gram_hashes(w.hash, block)[at], w.doc[at], at - w.first[w.doc[at]])
                 if held.bytes >= FLUSH_BYTES:
-                    yield from flush(held, turn)
-                    held, turn = _Gathered(), turn + 1
+                    yield from flush(held)
+                    held = _Gathered()
         if held.docs:
-            yield from flush(held, turn)
+            yield from flush(held)
 
     return send
 
@@ -205,8 +205,7 @@ def _send_windows(parts: int, window: int, block: int):
         order = np.lexsort((place, ids[doc], tail, hashes))
         first, later = _earliest(hashes[order], tail[order], ids[doc][order], place[order])
         entry, own = np.sort(order[first]), np.sort(order[later])
-        turn = int(ex.bucket_of(doc_ids[:1], parts)[0])
-        return pa.Table.from_batches(_send(parts, turn, ids, hashes[entry], doc[entry], place[entry], np.zeros(len(entry), bool), _window_tail(hashes[entry], tail[entry]), doc[own], place[own]), _EMPTY)
+        return pa.Table.from_batches(_send(parts, ids, hashes[entry], doc[entry], place[entry], np.zeros(len(entry), bool), _window_tail(hashes[entry], tail[entry]), doc[own], place[own]), _EMPTY)
 
     return send
 

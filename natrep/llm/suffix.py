@@ -272,7 +272,7 @@ def shard_of(f: np.ndarray, parts: int) -> np.ndarray:
 def _send_runs(parts: int, length: int, gram: int):
     """Packs runs by the part of their minimiser; those known to be met again here are settled (a row of full hashes)."""
 
-    def flush(held: list[tuple], turn: int) -> Iterator[pa.RecordBatch]:
+    def flush(held: list[tuple]) -> Iterator[pa.RecordBatch]:
         ids = np.concatenate([x[0] for x in held])
         shift = np.cumsum([0, *(len(x[0]) for x in held)])[:-1]
         f, first, count, small = (np.concatenate([x[i] for x in held]) for i in (1, 3, 4, 5))
@@ -288,24 +288,24 @@ def _send_runs(parts: int, length: int, gram: int):
             mine = order[cut[p] : cut[p + 1]]
             rows.append((int(p), *ex.pack_docs(ids, doc[mine]), ex.planes(f[mine], 8), ex.planes(first[mine]), ex.planes(np.where(known[mine], 0, count[mine]))))
         if len(own := np.flatnonzero(known)):
-            rows.append((turn % parts, *ex.pack_docs(ids, doc[own]), f[own].astype("<u8").tobytes(), ex.planes(first[own]), ex.planes(-count[own].astype(np.int64) & 0xFFFFFFFF)))
+            rows.append((ex.settled_at(ids, parts), *ex.pack_docs(ids, doc[own]), f[own].astype("<u8").tobytes(), ex.planes(first[own]), ex.planes(-count[own].astype(np.int64) & 0xFFFFFFFF)))
         if rows:
             kinds = [pa.int32(), *[pa.binary()] * 5]
             yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], names=["part", "ids", "counts", "hashes", "firsts", "sizes"])
 
     @tx.tidy_map
     def send(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held, size, turn = [], 0, 0
+        held, size = [], 0
         for batch in batches:
             doc_ids = batch.column("doc_id").to_numpy(zero_copy_only=False)
             for row, n, data, off in tx.slices(batch.column("text")):
                 held.append((doc_ids[row : row + n], *runs(data, off, length, gram)))
                 size += len(data)
                 if size >= FLUSH_BYTES:
-                    yield from flush(held, turn)
-                    held, size, turn = [], 0, turn + 1
+                    yield from flush(held)
+                    held, size = [], 0
         if held:
-            yield from flush(held, turn)
+            yield from flush(held)
 
     return send
 
