@@ -72,6 +72,57 @@ _NAMES = ["part", "ids", "counts", "hashes", "high", "flags"]
 _LEVEL = tx.U64(56)
 
 
+def _rows(rows: list[tuple]) -> pa.RecordBatch:
+    kinds = [pa.int32(), *[pa.binary()] * 5]
+    return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], names=_NAMES)
+
+
+def _by_part(part: np.ndarray, ids: np.ndarray, doc: np.ndarray, token: np.ndarray, heavy: np.ndarray) -> list[tuple]:
+    order, rows = np.argsort(part, kind="stable"), []
+    for p, a, b in ex.runs_of(part[order]):
+        mine = order[a:b]
+        rows.append((p, *ex.pack_docs(ids, doc[mine]), tx.pack40(token[mine]), ex.planes(token[mine] >> tx.U64(40), 3), np.packbits(heavy[mine]).tobytes()))
+    return rows
+
+
+def _tokens(ids: bytes, counts: bytes, hashes: bytes, high: bytes, flags: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Document, token and flag of the entries of a row."""
+    token = tx.unpack40(hashes) | (ex.unplanes(high, 3).astype(np.uint64) << tx.U64(40))
+    return ex.unpack_docs(ids, counts), token, np.unpackbits(np.frombuffer(flags, np.uint8))[: len(token)].astype(bool)
+
+
+def _split_tokens(parts: int):
+    """Rows about a range of parts, by part."""
+
+    def split(table: pa.Table) -> pa.Table:
+        mine = table.filter(table.column("high").is_valid())
+        out, got = [table.filter(table.column("high").is_null())], [_tokens(*row) for row in zip(*(mine.column(c).to_pylist() for c in _NAMES[1:]), strict=True)]
+        if got:
+            ids, token, heavy = (np.concatenate([g[i] for g in got]) for i in range(3))
+            unique, doc = np.unique(ids, return_inverse=True)
+            order = np.argsort(doc, kind="stable")
+            out.append(pa.Table.from_batches([_rows(_by_part(tx.part_of(token[order], parts), unique, doc[order], token[order], heavy[order]))]))
+        return pa.concat_tables(out)
+
+    return split
+
+
+def _split_shared(parts: int):
+    """Rows of _SHARED about a range of buckets, by bucket."""
+
+    def split(table: pa.Table) -> pa.Table:
+        out = []
+        for kind, other in (("marks", "sizes"), ("sizes", "marks")):
+            mine = table.filter(table.column(kind).is_valid())
+            if mine.num_rows:
+                found = ex.split_back(parts)(mine.select(["bucket", "ids", "counts", kind]).rename_columns(["bucket", "ids", "counts", "marks"]))
+                found = found.rename_columns(["bucket", "ids", "counts", kind]).append_column(other, pa.nulls(found.num_rows, pa.binary()))
+                out.append(found.select(table.column_names))
+        return pa.concat_tables(out)
+
+    return split
+
+
 def _send_tokens(parts: int, shingle: int):
     """Tokens by part. flags: 1 stands for HEAVY or more sets, which are settled here. Rows of part -1 - p carry sizes (no
     hashes) or settled tokens (eight bytes each)."""
@@ -90,17 +141,13 @@ def _send_tokens(parts: int, shingle: int):
         keep = ~heavy
         keep[order[first]] = True
         entry = np.flatnonzero(keep)
-        entry = entry[np.argsort(tx.part_of(token[entry], parts), kind="stable")]
-        cut = np.searchsorted(tx.part_of(token[entry], parts), np.arange(parts + 1))
-        rows = []
-        for p in np.flatnonzero(np.diff(cut)):
-            mine = entry[cut[p] : cut[p + 1]]
-            rows.append((int(p), *ex.pack_docs(ids, doc[mine]), tx.pack40(token[mine]), ex.planes(token[mine] >> tx.U64(40), 3), np.packbits(heavy[mine]).tobytes()))
+        part = tx.part_of(token[entry], parts)
+        part -= part % ex.span_for(parts)
+        rows = _by_part(part, ids, doc[entry], token[entry], heavy[entry])
         rows.append((ex.settled_at(ids, parts), ex.planes(ids.astype(np.int64).view(np.uint64), 8), ex.planes(np.bincount(doc, minlength=len(ids))), None, None, None))
         if len(own := np.flatnonzero(heavy)):
             rows.append((ex.settled_at(ids, parts), *ex.pack_docs(ids, doc[own]), token[own].astype("<u8").tobytes(), None, None))
-        kinds = [pa.int32(), *[pa.binary()] * 5]
-        yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], names=_NAMES)
+        yield _rows(rows)
 
     @tx.tidy_map
     def send(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -138,8 +185,7 @@ def _shared_tokens(table: pa.Table, parts: int) -> pa.Table:
         elif high is None:
             out.append((ex.unpack_docs(ids, counts), (tx.U64(255) << _LEVEL) | (np.frombuffer(hashes, "<u8") >> tx.U64(8))))
         else:
-            token = tx.unpack40(hashes) | (ex.unplanes(high, 3).astype(np.uint64) << tx.U64(40))
-            got.append((ex.unpack_docs(ids, counts), token, np.unpackbits(np.frombuffer(flags, np.uint8))[: len(token)].astype(bool)))
+            got.append(_tokens(ids, counts, hashes, high, flags))
     if got:
         ids, token, heavy = (np.concatenate([g[i] for g in got]) for i in range(3))
         order = np.argsort(token, kind="stable")
@@ -384,8 +430,9 @@ def similar(docs: DataFrame, shingle: int = SHINGLE, percent: int = PERCENT, blo
     docs = ex.identified(docs)
     checkpoint_dir(docs.sparkSession)
     parts = ex.parts_for(docs)
-    shared = docs.mapInArrow(_send_tokens(parts, shingle), _SENT).groupBy("part").applyInArrow(_meet_tokens(parts), _SHARED)
-    sets = shared.groupBy("bucket").applyInArrow(_survivors(percent), "doc_id long, n long, tokens binary, prefix array<long>").checkpoint()
+    sent = ex.routed(docs.mapInArrow(_send_tokens(parts, shingle), _SENT), parts, _split_tokens(parts))
+    shared = sent.groupBy("part").applyInArrow(_meet_tokens(parts), _SHARED)
+    sets = ex.routed(shared, parts, _split_shared(parts), "bucket").groupBy("bucket").applyInArrow(_survivors(percent), "doc_id long, n long, tokens binary, prefix array<long>").checkpoint()
     candidates = sets.where("tokens IS NOT NULL")
     whole = F.octet_length("tokens") == 8 * F.col("n")  # a set with tokens of its own equals no other
     keyed = candidates.select("doc_id", F.when(whole, F.sha2("tokens", 256)).otherwise(F.concat(F.lit("doc "), F.col("doc_id").cast("string"))).alias("key"))

@@ -26,6 +26,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 
 from natrep.llm import _exchange as ex
@@ -71,18 +72,42 @@ class _Gathered:
 
 def _send(parts: int, ids: np.ndarray, hashes: np.ndarray, doc: np.ndarray, place: np.ndarray, flags: np.ndarray, tail: np.ndarray, settled: np.ndarray, own: np.ndarray) -> Iterator[pa.RecordBatch]:
     """Entries by part, and what is settled already as (document row, place) pairs in a row without hashes."""
-    order = np.argsort(part := tx.part_of(hashes, parts), kind="stable")
-    cut = np.searchsorted(part[order], np.arange(parts + 1))
-    rows = []
-    for p in np.flatnonzero(np.diff(cut)):
-        mine = order[cut[p] : cut[p + 1]]
-        rows.append((int(p), *ex.pack_docs(ids, doc[mine]), tx.pack40(hashes[mine]), ex.planes(tail[mine], 5) if len(tail) else b"", ex.planes(_deltas(doc[mine], place[mine])), np.packbits(flags[mine]).tobytes()))
+    part = tx.part_of(hashes, parts)
+    part -= part % ex.span_for(parts)
+    rows = _by_part(part, ids, hashes, doc, place, flags, tail)
     if len(settled):
         rows.append((ex.settled_at(ids, parts), *ex.pack_docs(ids, settled), b"", b"", ex.planes(_deltas(settled, own)), b""))
     if rows:
         yield _rows(rows)
 
 
+def _by_part(part: np.ndarray, ids: np.ndarray, hashes: np.ndarray, doc: np.ndarray, place: np.ndarray, flags: np.ndarray, tail: np.ndarray) -> list[tuple]:
+    order, rows = np.argsort(part, kind="stable"), []
+    for p, a, b in ex.runs_of(part[order]):
+        mine = order[a:b]
+        rows.append((p, *ex.pack_docs(ids, doc[mine]), tx.pack40(hashes[mine]), ex.planes(tail[mine], 5) if len(tail) else b"", ex.planes(_deltas(doc[mine], place[mine])), np.packbits(flags[mine]).tobytes()))
+    return rows
+
+
+def _split(parts: int, bits: int, tails: bool):
+    """Rows about a range of parts, by part. bits: flags of an entry; tails: whether they are wanted after."""
+
+    def split(table: pa.Table) -> pa.Table:
+        settled = pc.equal(pc.binary_length(table.column("hashes")), 0)
+        out, got = [table.filter(settled)], list(_received(table.filter(pc.invert(settled))))
+        if got:
+            ids, place, hashes, tail = (np.concatenate([g[i] for g in got]) for i in range(4))
+            flags = np.concatenate([g[4][: bits * len(g[0])] for g in got]).reshape(-1, bits)
+            unique, doc = np.unique(ids, return_inverse=True)
+            order = np.lexsort((place, doc))
+            tail = tail[order].astype(np.uint64)
+            part = tx.part_of(hashes[order] | (tail >> tx.U64(16)) << tx.U64(40), parts)
+            out.append(pa.Table.from_batches([_rows(_by_part(part, unique, hashes[order], doc[order], place[order], flags[order], tail if tails else np.zeros(0)))]))
+        return pa.concat_tables(out)
+
+    return split
+
+
 def _deltas(doc: np.ndarray, place: np.ndarray) -> np.ndarray:
     out = place.astype(np.int64)
     out[1:] -= np.where(doc[1:] == doc[:-1], out[:-1], 0)
@@ -120,7 +145,8 @@ def _send_blocks(parts: int, block: int):
         several[order] = np.repeat(size > 1, size)
         own = np.flatnonzero(several)
         flags = np.stack([near[entry], many[entry]], axis=1)
-        yield from _send(parts, ids, hashes[entry], doc[entry], place[entry], flags, np.zeros(0), doc[own], place[own])
+        tail = _window_tail(hashes[entry], np.zeros(1, np.uint64)) if ex.span_for(parts) > 1 else np.zeros(0)  # names the part in a range
+        yield from _send(parts, ids, hashes[entry], doc[entry], place[entry], flags, tail, doc[own], place[own])
 
     @tx.tidy_map
     def send(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -263,8 +289,10 @@ def marked_windows(docs: DataFrame, window: int, parts: int) -> DataFrame:
     if window % 2:
         raise ValueError("the window must be an even number of words, twice the block")
     block = window // 2
-    hits = docs.mapInArrow(_send_blocks(parts, block), _SENT).groupBy("part").applyInArrow(_meet_blocks(parts), ex.BACK)
-    return ex.meet(docs, hits, parts, _send_windows(parts, window, block), _SENT).groupBy("part").applyInArrow(_meet_windows(parts), ex.BACK)
+    blocks = ex.routed(docs.mapInArrow(_send_blocks(parts, block), _SENT), parts, _split(parts, 2, False))
+    hits = blocks.groupBy("part").applyInArrow(_meet_blocks(parts), ex.BACK)
+    windows = ex.routed(ex.meet(docs, hits, parts, _send_windows(parts, window, block), _SENT), parts, _split(parts, 1, True))
+    return windows.groupBy("part").applyInArrow(_meet_windows(parts), ex.BACK)
 
 
 def dedup_windows(docs: DataFrame, window: int = WINDOW, text: bool = False) -> DataFrame:

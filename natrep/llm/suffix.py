@@ -269,6 +269,50 @@ def shard_of(f: np.ndarray, parts: int) -> np.ndarray:
     return tx.part_of(tx.mix(f ^ tx.U64(0xA5A5A5A55A5A5A5A)), parts)
 
 
+_NAMES = ["part", "ids", "counts", "hashes", "firsts", "sizes"]
+
+
+def _rows(rows: list[tuple]) -> pa.RecordBatch:
+    kinds = [pa.int32(), *[pa.binary()] * 5]
+    return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], names=_NAMES)
+
+
+def _by_part(part: np.ndarray, ids: np.ndarray, doc: np.ndarray, f: np.ndarray, first: np.ndarray, count: np.ndarray) -> list[tuple]:
+    order, rows = np.argsort(part, kind="stable"), []
+    for p, a, b in ex.runs_of(part[order]):
+        mine = order[a:b]
+        rows.append((p, *ex.pack_docs(ids, doc[mine]), ex.planes(f[mine], 8), ex.planes(first[mine]), ex.planes(count[mine])))
+    return rows
+
+
+def _runs_of_row(ids: bytes, counts: bytes, hashes: bytes, firsts: bytes, sizes: bytes) -> tuple[np.ndarray, np.ndarray, bool]:
+    """Document and entry of the runs of a row, and whether they are settled."""
+    size = ex.unplanes(sizes).astype(np.int32)
+    entry = np.zeros(len(size), _RUN)
+    entry["first"], entry["count"] = ex.unplanes(firsts), np.abs(size)
+    settled = bool(len(size) and size[0] < 0)
+    entry["f"] = np.frombuffer(hashes, "<u8") if settled else ex.unplanes(hashes, 8).view(np.uint64)
+    return ex.unpack_docs(ids, counts), entry, settled
+
+
+def _split_runs(parts: int):
+    """Rows about a range of parts, by part."""
+
+    def split(table: pa.Table) -> pa.Table:
+        found = [_runs_of_row(*row) for row in zip(*(table.column(c).to_pylist() for c in _NAMES[1:]), strict=True)]
+        settled = np.array([f[2] for f in found], bool)
+        out, got = [table.filter(pa.array(settled))], [f for f in found if not f[2]]
+        if got:
+            ids, entry = (np.concatenate([g[i] for g in got]) for i in (0, 1))
+            unique, doc = np.unique(ids, return_inverse=True)
+            order = np.argsort(doc, kind="stable")
+            f, first, count = (np.ascontiguousarray(entry[c][order]) for c in ("f", "first", "count"))
+            out.append(pa.Table.from_batches([_rows(_by_part(shard_of(f, parts), unique, doc[order], f, first, count))]))
+        return pa.concat_tables(out)
+
+    return split
+
+
 def _send_runs(parts: int, length: int, gram: int):
     """Packs runs by the part of their minimiser; those known to be met again here are settled (a row of full hashes)."""
 
@@ -281,17 +325,13 @@ def _send_runs(parts: int, length: int, gram: int):
         twice = np.unique(small[1:][small[1:] == small[:-1]])
         known = np.isin(f, twice) | (f >= _ceiling(length - gram + 1))
         sent = np.sort(np.unique(f, return_index=True)[1])
-        order = sent[np.argsort(shard_of(f[sent], parts), kind="stable")]
-        cut = np.searchsorted(shard_of(f[order], parts), np.arange(parts + 1))
-        rows = []
-        for p in np.flatnonzero(np.diff(cut)):
-            mine = order[cut[p] : cut[p + 1]]
-            rows.append((int(p), *ex.pack_docs(ids, doc[mine]), ex.planes(f[mine], 8), ex.planes(first[mine]), ex.planes(np.where(known[mine], 0, count[mine]))))
+        part = shard_of(f[sent], parts)
+        part -= part % ex.span_for(parts)
+        rows = _by_part(part, ids, doc[sent], f[sent], first[sent], np.where(known[sent], 0, count[sent]))
         if len(own := np.flatnonzero(known)):
             rows.append((ex.settled_at(ids, parts), *ex.pack_docs(ids, doc[own]), f[own].astype("<u8").tobytes(), ex.planes(first[own]), ex.planes(-count[own].astype(np.int64) & 0xFFFFFFFF)))
         if rows:
-            kinds = [pa.int32(), *[pa.binary()] * 5]
-            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], names=["part", "ids", "counts", "hashes", "firsts", "sizes"])
+            yield _rows(rows)
 
     @tx.tidy_map
     def send(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -322,13 +362,9 @@ def _meet_runs(parts: int):
 
 def _again(table: pa.Table, parts: int) -> pa.Table:
     got, out = [], []
-    for ids, counts, hashes, firsts, sizes in zip(*(table.column(c).to_pylist() for c in ("ids", "counts", "hashes", "firsts", "sizes")), strict=True):
-        size = ex.unplanes(sizes).astype(np.int32)
-        entry = np.zeros(len(size), _RUN)
-        entry["first"], entry["count"] = ex.unplanes(firsts), np.abs(size)
-        settled = len(size) and size[0] < 0
-        entry["f"] = np.frombuffer(hashes, "<u8") if settled else ex.unplanes(hashes, 8).view(np.uint64)
-        (out if settled else got).append((ex.unpack_docs(ids, counts), entry))
+    for row in zip(*(table.column(c).to_pylist() for c in _NAMES[1:]), strict=True):
+        ids, entry, settled = _runs_of_row(*row)
+        (out if settled else got).append((ids, entry))
     if got:
         ids, entry = (np.concatenate([g[i] for g in got]) for i in (0, 1))
         order = np.argsort(entry["f"], kind="stable")
@@ -444,7 +480,8 @@ def _chunk(part: pa.Table, lengths: list[int], found) -> None:
 def repeated_ranges(docs: DataFrame, length: int, gram: int, parts: int, passage: int | None = None) -> DataFrame:
     """By bucket of documents: byte ranges (they may overlap) covered by strings that also start elsewhere."""
     short = passage or length
-    kept = docs.mapInArrow(_send_runs(parts, short, gram), _SENT).groupBy("part").applyInArrow(_meet_runs(parts), ex.BACK)
+    sent = ex.routed(docs.mapInArrow(_send_runs(parts, short, gram), _SENT), parts, _split_runs(parts))
+    kept = sent.groupBy("part").applyInArrow(_meet_runs(parts), ex.BACK)
     regions = ex.meet(docs, kept, parts, _send_regions(parts, length, short), _REGIONS)
     return regions.groupBy("part").applyInArrow(_sort_shard(parts, length, short), ex.BACK)
 

@@ -6,10 +6,12 @@ import re
 from collections import Counter
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
-from natrep.llm import jaccard, substring, suffix
+from natrep.llm import _exchange, jaccard, substring, suffix
+from natrep.llm import _text as tx
 from natrep.llm.components import connected, forest
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
@@ -129,6 +131,45 @@ def test_small_slices_and_flushes_give_the_same(docs, monkeypatch):
     assert sorted(tuple(r) for r in suffix.dedup_bytes(df.repartition(40), 100, 16).collect()) == whole
 
 
+@pytest.mark.parametrize("parts", [5000, 400_000])
+def test_ranges_of_parts_give_the_same(spark, docs, monkeypatch, parts):
+    """So many parts that senders address ranges of them, which are split in a second step."""
+    rows, df = docs
+    run = {
+        "windows": lambda: substring.dedup_windows(df, 20),
+        "bytes": lambda: suffix.dedup_bytes(df, 100, 16, passage=40),
+        "sets": lambda: jaccard.similar(df),
+    }
+    whole = {name: sorted(map(tuple, f().collect())) for name, f in run.items()}
+    monkeypatch.setattr(_exchange, "parts_for", lambda *_, **__: parts)
+    for name, f in run.items():
+        assert sorted(map(tuple, f().collect())) == whole[name], name
+
+
+def test_rows_keep_their_size_whatever_the_parts(spark):
+    """Rows and bytes that senders write at 4000 and 400,000 parts, and that splitting the entries of one range makes of them."""
+    texts = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text").coalesce(1)
+    steps = {
+        "blocks": lambda p: texts.mapInArrow(substring._send_blocks(p, 10), substring._SENT),
+        "tokens": lambda p: texts.mapInArrow(jaccard._send_tokens(p, 5), jaccard._SENT),
+        "runs": lambda p: texts.mapInArrow(suffix._send_runs(p, 200, 32), suffix._SENT),
+    }
+    for name, step in steps.items():
+        few, many = step(4000).toArrow(), step(400_000).toArrow()
+        assert many.num_rows <= few.num_rows and many.nbytes <= 1.3 * few.nbytes, (name, few.nbytes, many.nbytes)
+
+    parts, n, rng = 400_000, 300_000, np.random.default_rng(6)
+    span = _exchange.span_for(parts)
+    low, high = ((7 * span << 24) // parts + 1, (8 * span << 24) // parts - 1)  # high bits of the hashes of range 7
+    token = (rng.integers(low, high, n).astype(np.uint64) << tx.U64(40)) | rng.integers(0, 1 << 40, n).astype(np.uint64)
+    ids, doc = np.arange(1000), np.sort(rng.integers(0, 1000, n))
+    part = tx.part_of(token, parts)
+    assert (part // span == 7).all()
+    sent = pa.Table.from_batches([jaccard._rows(jaccard._by_part(part - part % span, ids, doc, token, np.zeros(n, bool)))])
+    split = jaccard._split_tokens(parts)(sent)
+    assert split.num_rows <= span and split.nbytes <= 3 * sent.nbytes and set(split.column("part").to_pylist()) == set(part.tolist())
+
+
 def brute_components(rows, percent):
     lower = str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
     sets = {}
