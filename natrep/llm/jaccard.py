@@ -11,9 +11,11 @@
    sizes and the largest number of tokens that a bitmap can hide. Two nodes are compared only if their sizes can fit and the
    bits they have in common allow the overlap that the smallest sizes need. Pairs of sets that remain are verified exactly,
    unless they are connected already.
-6. Blocks above BLOCK sets are dealt to pieces: each piece is joined with itself, then with the next one, then with every
-   other, and after each round whatever is connected is never compared again. So a large group of near copies, being one
-   component after two rounds, needs no further comparison, and any other block is still compared in full.
+6. Blocks above BLOCK sets are dealt to pieces: each piece is joined with itself, then with the next one, and after each round
+   whatever is connected is never compared again. So a large group of near copies, being one component after two rounds,
+   needs no further comparison. Of any other block each piece is joined with every other if there are no more than PIECES of
+   them; beyond, the sets of each prefix token that occurs in different components are joined (in pieces, too, if they are
+   many). So a set goes to at most PIECES places or one for each of its prefix tokens, however large the block.
 
 Tokens in HEAVY or more sets of a sender's text have the highest level everywhere and do not travel one by one.
 
@@ -39,6 +41,8 @@ from natrep.session import checkpoint_dir
 SHINGLE, PERCENT = 5, 75
 HEAVY = 8
 BLOCK = 2000
+#: Pieces of a block that are all joined with each other.
+PIECES = 64
 FLUSH_BYTES = 6 << 20
 BITS, FAN = 4096, 8
 
@@ -387,7 +391,26 @@ def _joined_blocks(rows: DataFrame, percent: int) -> DataFrame:
     return dealt.mapInArrow(_join_blocks(percent), "a long, b long")
 
 
-def links(sets: DataFrame, percent: int = PERCENT, block: int = BLOCK) -> DataFrame:
+_SET = ["doc_id", "n", "tokens", "label"]
+
+
+def _by_pieces(open_: DataFrame, others: F.Column) -> DataFrame:
+    """Rows of _BLOCK: sets (block, piece) for the join with each of other pieces."""
+    dealt = open_.withColumn("with", F.explode(F.array_distinct(others)))
+    return dealt.select("block", F.least("piece", "with").alias("piece"), F.greatest("piece", "with").alias("other"), *_SET)
+
+
+def _by_tokens(open_: DataFrame, block: int) -> DataFrame:
+    """Rows of _BLOCK: the sets of each prefix token that is met in several components; its pieces are joined with all."""
+    held = open_.select(F.explode("prefix").alias("block"), "doc_id", "label")
+    tokens = held.groupBy("block").agg(F.min("label").alias("low"), F.max("label").alias("high"), F.count("*").alias("n_sets")).where("low < high")
+    tokens = tokens.select("block", F.ceil(F.col("n_sets") / block).cast("int").alias("pieces"))
+    met = held.select("block", "doc_id").join(tokens, "block").join(open_.select(*_SET), "doc_id")
+    met = met.withColumn("piece", F.pmod(F.xxhash64("doc_id"), F.col("pieces")).cast("int"))
+    return _by_pieces(met, F.sequence(F.lit(0), F.col("pieces") - 1))
+
+
+def links(sets: DataFrame, percent: int = PERCENT, block: int = BLOCK, pieces: int = PIECES) -> DataFrame:
     """a, b: links that connect whatever is linked. sets: distinct ones, doc_id, n, tokens, prefix."""
     checkpoint_dir(sets.sparkSession)
     stars = sets.select(F.explode("prefix").alias("token"), "doc_id").repartition("token").mapInArrow(_star_edges, "a long, b long")
@@ -401,17 +424,23 @@ def links(sets: DataFrame, percent: int = PERCENT, block: int = BLOCK) -> DataFr
     large = dealt.where("pieces > 1")
     if large.isEmpty():
         return found
+    after, before = (F.pmod(F.col("piece") + step, F.col("pieces")) for step in (1, -1))
     for step in ("next", "rest"):
         labels = connected(found).select(F.col("node").alias("doc_id"), "label")
         tagged = large.join(labels, "doc_id", "left").withColumn("label", F.coalesce("label", "doc_id"))
         open_ = tagged.groupBy("block").agg(F.min("label").alias("low"), F.max("label").alias("high")).where("low < high").select("block")
         tagged = tagged.join(open_, "block", "left_semi")
-        after = F.pmod(F.col("piece") + 1, F.col("pieces"))
-        before = F.pmod(F.col("piece") - 1, F.col("pieces"))
-        others = F.array(after, before) if step == "next" else F.filter(F.sequence(F.lit(0), F.col("pieces") - 1), lambda x: (x != F.col("piece")) & (x != after) & (x != before))
-        pairs = tagged.withColumn("with", F.explode(F.array_distinct(others))).where("with <> piece")
-        pairs = pairs.select("block", F.least("piece", "with").alias("piece"), F.greatest("piece", "with").alias("other"), "doc_id", "n", "tokens", "label")
-        found = found.union(_joined_blocks(pairs, percent)).checkpoint()
+        if step == "next":
+            rounds = [_by_pieces(tagged, F.filter(F.array(after, before), lambda x: x != F.col("piece")))]
+        else:
+            rest = F.filter(F.sequence(F.lit(0), F.col("pieces") - 1), lambda x: (x != F.col("piece")) & (x != after) & (x != before))
+            rounds = [_by_pieces(tagged.where(F.col("pieces") <= pieces), rest)]
+            if not large.where(F.col("pieces") > pieces).isEmpty():
+                vast = tagged.where(F.col("pieces") > pieces).drop("block", "piece", "pieces")
+                rounds.append(_by_tokens(vast.join(sets.select("doc_id", "prefix"), "doc_id"), block))
+        for rows in rounds:
+            found = found.union(_joined_blocks(rows, percent))
+        found = found.checkpoint()
     return found
 
 
@@ -425,7 +454,7 @@ def _with_label(keyed: DataFrame, classes: DataFrame, large: int = 256, salts: i
     return rest.join(near, "key", "left").select("doc_id", F.coalesce("far", "near").alias("label"))
 
 
-def similar(docs: DataFrame, shingle: int = SHINGLE, percent: int = PERCENT, block: int = BLOCK) -> DataFrame:
+def similar(docs: DataFrame, shingle: int = SHINGLE, percent: int = PERCENT, block: int = BLOCK, pieces: int = PIECES) -> DataFrame:
     """doc_id, n_shingles, component_id: the smallest doc_id that links reach, the document itself included."""
     docs = ex.identified(docs)
     checkpoint_dir(docs.sparkSession)
@@ -438,7 +467,7 @@ def similar(docs: DataFrame, shingle: int = SHINGLE, percent: int = PERCENT, blo
     keyed = candidates.select("doc_id", F.when(whole, F.sha2("tokens", 256)).otherwise(F.concat(F.lit("doc "), F.col("doc_id").cast("string"))).alias("key"))
     classes = keyed.groupBy("key").agg(F.min("doc_id").alias("rep"), F.count("*").alias("n"))
     distinct = candidates.join(classes.select(F.col("rep").alias("doc_id")), "doc_id", "left_semi")
-    labels = connected(links(distinct, percent, block)).select(F.col("node").alias("rep"), "label")
+    labels = connected(links(distinct, percent, block, pieces)).select(F.col("node").alias("rep"), "label")
     labelled = classes.join(labels, "rep", "left").select("key", "n", F.coalesce("label", "rep").alias("label"))
     placed = _with_label(keyed, labelled).withColumnRenamed("label", "component_id")
     return sets.select("doc_id", F.col("n").alias("n_shingles")).join(placed, "doc_id", "left").select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))

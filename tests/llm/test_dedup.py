@@ -193,9 +193,9 @@ def brute_components(rows, percent):
     return {k: (len(sets[k]), find(k)) for k in sets}
 
 
-@pytest.mark.parametrize("block", [2000, 7])
-def test_similar_documents(spark, block):
-    """Also with blocks so small that they are dealt to pieces."""
+@pytest.mark.parametrize(("block", "pieces"), [(2000, 64), (7, 64), (4, 1)])
+def test_similar_documents(spark, block, pieces):
+    """Also with blocks so small that they are dealt to pieces, and with so many pieces that they are joined by tokens."""
     rng = random.Random(8)
     rows = corpus(11, 60, 60)
     base = [f"w{i}" for i in range(80)]
@@ -205,7 +205,7 @@ def test_similar_documents(spark, block):
         rows.append((1000 + i, " ".join(own)))
     rows += [(5000, "A b"), (5001, "a  B"), (5002, "a b c"), (5003, None), (5004, " \n")]
     df = spark.createDataFrame(rows, "doc_id bigint, text string").repartition(4)
-    got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in jaccard.similar(df, block=block).collect()}
+    got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in jaccard.similar(df, block=block, pieces=pieces).collect()}
     assert got == brute_components(rows, 75)
 
 
