@@ -44,7 +44,7 @@ def span_for(parts: int) -> int:
 def runs_of(keys: np.ndarray) -> Iterator[tuple[int, int, int]]:
     """(key, from, to) of equal neighbours."""
     cut = np.flatnonzero(np.append(True, keys[1:] != keys[:-1])) if len(keys) else np.zeros(0, np.int64)
-    yield from zip(keys[cut].tolist(), cut.tolist(), [*cut[1:].tolist(), len(keys)], strict=True)
+    yield from zip(keys[cut].tolist(), cut.tolist(), [*cut[1:].tolist(), len(keys)][: len(cut)], strict=True)
 
 
 def routed(rows: DataFrame, parts: int, split: Callable[[pa.Table], pa.Table], by: str = "part") -> DataFrame:

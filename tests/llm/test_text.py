@@ -54,6 +54,11 @@ def test_nothing_packs_to_nothing():
         assert ex.unplanes(ex.planes(np.zeros(0, np.int64), width), width).tolist() == []
 
 
+def test_runs_of_equal_numbers():
+    assert list(ex.runs_of(np.array([4, 4, 9, 4]))) == [(4, 0, 2), (9, 2, 3), (4, 3, 4)]
+    assert list(ex.runs_of(np.zeros(0, np.int64))) == []
+
+
 def test_marks_return_to_their_documents():
     ids, marks = np.array([7, -2, 7, 9]), np.array([1, 2, 3, 4], "<i4")
     back = ex.send_back(ids, marks, 3)
