@@ -1,6 +1,9 @@
 """Queries of the worked examples on tables made for the test, against loops: their results come from the rows of the table."""
 
 from itertools import permutations
+from math import log10
+
+import pytest
 
 from natrep import registry
 
@@ -30,3 +33,16 @@ def test_best_order_of_the_orders(spark, tmp_path):
     assert c == [20, 18, 2, 1, 1, 2]
     rows = registry.best_order_figure(spark, orders(spark, tmp_path, KEYS)).collect()
     assert [r["max_receive"] for r in rows] == [min(largest(o, c) for o in permutations(range(6)))]
+
+
+def test_collision_risk_of_the_documents(spark, tmp_path):
+    texts = ["a" * 64 + "b" * 64, "b" * 64 + "a" * 63, "a" * 128, "äö" * 40, "", None, "c"]
+    spark.createDataFrame([(i, t, f"src{i % 3}") for i, t in enumerate(texts)], "doc_id bigint, text string, source string").write.parquet(f"{tmp_path}/documents.parquet")
+    n = len({b[i : i + 64] for t in texts if t for b in [t.encode()] for i in range(0, len(b), 64)})
+    rows = registry.collision_risk(spark, str(tmp_path)).collect()
+    assert {r["bits"]: r["log10_pairs"] for r in rows} == {b: pytest.approx(log10(n * n / 2 ** (b + 1)), abs=1e-6) for b in (32, 64, 128, 160)}
+
+
+def test_no_chunks_have_no_collision_risk(spark, tmp_path):
+    spark.createDataFrame([(1, "", "src1")], "doc_id bigint, text string, source string").write.parquet(f"{tmp_path}/documents.parquet")
+    assert [(r["bits"], r["log10_pairs"]) for r in registry.collision_risk(spark, str(tmp_path)).collect()] == [(b, None) for b in (32, 64, 128, 160)]
