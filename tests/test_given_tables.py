@@ -35,6 +35,18 @@ def test_best_order_of_the_orders(spark, tmp_path):
     assert [r["max_receive"] for r in rows] == [min(largest(o, c) for o in permutations(range(6)))]
 
 
+def shuffled(c) -> list[int]:
+    """The two heaviest in front of two of the lightest each."""
+    heavy = sorted(range(6), key=lambda r: (-c[r], r))
+    return [heavy[0], heavy[5], heavy[4], heavy[1], heavy[3], heavy[2]]
+
+
+def test_receives_of_the_orders(spark, tmp_path):
+    c = held(KEYS)
+    rows = registry.figure_receives(spark, orders(spark, tmp_path, KEYS)).collect()
+    assert {r["setting"]: r["max_receive"] for r in rows} == {"plain": largest(range(6), c), "shuffled": largest(shuffled(c), c)}
+
+
 def test_collision_risk_of_the_documents(spark, tmp_path):
     texts = ["a" * 64 + "b" * 64, "b" * 64 + "a" * 63, "a" * 128, "äö" * 40, "", None, "c"]
     spark.createDataFrame([(i, t, f"src{i % 3}") for i, t in enumerate(texts)], "doc_id bigint, text string, source string").write.parquet(f"{tmp_path}/documents.parquet")

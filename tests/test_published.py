@@ -3,7 +3,7 @@
 import pytest
 
 from natrep import registry
-from natrep.operators import chunking, frequency, localdedup, metrics, partners
+from natrep.operators import chunking, frequency, localdedup, metrics, offsets, partners
 from natrep.plans import experiments as ex
 from tests.conftest import SMALL, TINY
 
@@ -15,7 +15,15 @@ def test_redundancy_of_the_workloads(spark, workload, counts):
 
 
 def test_figure_receives(spark):
-    assert {r["setting"]: r["max_receive"] for r in registry.figure_receives(spark, TINY).collect()} == {"plain": 200, "shuffled": 110}
+    assert {r["setting"]: r["max_receive"] for r in registry.figure_receives(spark, SMALL).collect()} == {"plain": 15000 * 200 / 240, "shuffled": 15000 * 110 / 240}
+
+
+@pytest.mark.parametrize(("shuffle", "most"), [(False, 200), (True, 110)])
+def test_figure_receives_by_the_published_loads(spark, shuffle, most):
+    cells = ex.figure_load(spark)
+    order = partners.shuffled(cells, 6, 3) if shuffle else partners.identity(spark, 6)
+    windows = offsets.windows(offsets.compute(cells, partners.mapped(order, 6, 3)))
+    assert max(r["window_slots"] for r in windows.collect()) == most
 
 
 def test_figure_order(spark):
