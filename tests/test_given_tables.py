@@ -47,6 +47,13 @@ def test_receives_of_the_orders(spark, tmp_path):
     assert {r["setting"]: r["max_receive"] for r in rows} == {"plain": largest(range(6), c), "shuffled": largest(shuffled(c), c)}
 
 
+def test_order_of_the_orders(spark, tmp_path):
+    """The first two change places, since rank 1 holds more."""
+    keys = [*range(9), *range(10, 20), *range(34, 44), 20, 21, 45, 22, 23]
+    order = {r["pos"]: r["rank"] for r in registry.shuffle_order_figure(spark, orders(spark, tmp_path, keys)).collect()}
+    assert [order[p] for p in range(6)] == shuffled(held(keys)) == [1, 5, 4, 0, 2, 3]
+
+
 def test_collision_risk_of_the_documents(spark, tmp_path):
     texts = ["a" * 64 + "b" * 64, "b" * 64 + "a" * 63, "a" * 128, "äö" * 40, "", None, "c"]
     spark.createDataFrame([(i, t, f"src{i % 3}") for i, t in enumerate(texts)], "doc_id bigint, text string, source string").write.parquet(f"{tmp_path}/documents.parquet")
