@@ -54,6 +54,22 @@ def test_order_of_the_orders(spark, tmp_path):
     assert [order[p] for p in range(6)] == shuffled(held(keys)) == [1, 5, 4, 0, 2, 3]
 
 
+def test_naive_partners_of_the_documents(spark, tmp_path):
+    """Three copies that are missing go round the holders, each to the next ranks."""
+    holders = {"own": [0], "alone": [5, 5], "a pair": [5, 19], "of three": [1, 2, 3], "of all four": [7, 8, 9, 18]}
+    rows = [(text, f"src{rank}") for text, ranks in holders.items() for rank in ranks]
+    spark.createDataFrame([(i, *row) for i, row in enumerate(rows)], "doc_id bigint, text string, source string").write.parquet(f"{tmp_path}/documents.parquet")
+    want = {(r, d): ((r + d) % 20, 0, 0) for r in range(20) for d in (1, 2, 3)}
+    for text, ranks in holders.items():
+        asked = sorted(set(ranks))
+        for i in range(4 - len(asked)):
+            cell = asked[i % len(asked)], i // len(asked) + 1
+            dst, chunks, size = want[cell]
+            want[cell] = dst, chunks + 1, size + len(text)
+    assert want[5, 1] == (6, 2, len("alonea pair")) and want[19, 1] == (0, 1, 6)
+    assert {(r["src"], r["dist"]): (r["dst"], r["chunks"], r["bytes"]) for r in registry.partners_naive(spark, str(tmp_path)).collect()} == want
+
+
 def test_collision_risk_of_the_documents(spark, tmp_path):
     texts = ["a" * 64 + "b" * 64, "b" * 64 + "a" * 63, "a" * 128, "äö" * 40, "", None, "c"]
     spark.createDataFrame([(i, t, f"src{i % 3}") for i, t in enumerate(texts)], "doc_id bigint, text string, source string").write.parquet(f"{tmp_path}/documents.parquet")
