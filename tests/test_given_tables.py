@@ -55,18 +55,13 @@ def test_order_of_the_orders(spark, tmp_path):
 
 
 def test_naive_partners_of_the_documents(spark, tmp_path):
-    """Three copies that are missing go round the holders, each to the next ranks."""
-    holders = {"own": [0], "alone": [5, 5], "a pair": [5, 19], "of three": [1, 2, 3], "of all four": [7, 8, 9, 18]}
-    rows = [(text, f"src{rank}") for text, ranks in holders.items() for rank in ranks]
+    """All chunks of a rank, repeated ones too, go to each of the next three."""
+    texts = {0: ["a" * 64, "a" * 65], 5: ["b", "b", "ä" * 40], 18: ["a" * 64], 19: ["", None, "c" * 200], 38: ["d"]}
+    rows = [(text, f"src{rank}") for rank, many in texts.items() for text in many]
     spark.createDataFrame([(i, *row) for i, row in enumerate(rows)], "doc_id bigint, text string, source string").write.parquet(f"{tmp_path}/documents.parquet")
-    want = {(r, d): ((r + d) % 20, 0, 0) for r in range(20) for d in (1, 2, 3)}
-    for text, ranks in holders.items():
-        asked = sorted(set(ranks))
-        for i in range(4 - len(asked)):
-            cell = asked[i % len(asked)], i // len(asked) + 1
-            dst, chunks, size = want[cell]
-            want[cell] = dst, chunks + 1, size + len(text)
-    assert want[5, 1] == (6, 2, len("alonea pair")) and want[19, 1] == (0, 1, 6)
+    own = {r: [len((t or "").encode()) for x, many in texts.items() if x % 20 == r for t in many] for r in range(20)}
+    want = {(r, d): ((r + d) % 20, sum(-(-n // 64) for n in own[r]), sum(own[r])) for r in range(20) for d in (1, 2, 3)}
+    assert want[0, 1] == (1, 3, 129) and want[18, 3] == (1, 2, 65)
     assert {(r["src"], r["dist"]): (r["dst"], r["chunks"], r["bytes"]) for r in registry.partners_naive(spark, str(tmp_path)).collect()} == want
 
 
